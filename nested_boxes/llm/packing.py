@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from .textcore import as_bytes, cut, pieces, prepare
 
-CACHE_WORDS = 300_000
+CACHE_WORDS = 400_000
 #: Texts whose characters all lie here are split by the rule below; others go to the tokenizer as a whole.
 _PLAIN = re.compile("[\t\n\r -~¡-įı-ɏ]*")
 _coders: dict[str, WordCoder] = {}
@@ -51,48 +51,56 @@ class WordCoder:
         split = spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]
         self.specials = tuple(t["content"] for t in spec["added_tokens"])
         self.split = regex.compile(split)
+        suffix = spec["model"]["end_of_word_suffix"]  # the last piece of a part, and no other, ends so
+        self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
+        self.ends[[i for piece, i in self.tokenizer.get_vocab(with_added_tokens=False).items() if piece.endswith(suffix)]] = True
         self.known: dict[str, bytes] = {}
         self.parts: dict[str, bytes] = {}
 
+    def _split(self, token: str) -> list[str]:
+        if token.isalpha():
+            return [token]
+        if token[-1] in ".,!?" and token[:-1].isalpha():
+            return [token[:-1], token[-1]]
+        return self.split.findall(token)
+
     def _learn(self, tokens: set[str]) -> None:
         if len(self.known) > CACHE_WORDS:
             self.known.clear()
+        if len(self.parts) > 2 * CACHE_WORDS:
             self.parts.clear()
-        split = {t: self.split.findall(t) for t in tokens}
-        fresh = list({p for ps in split.values() for p in ps} - self.parts.keys())
+        split = {t: self._split(t) for t in tokens.difference(self.known)}
+        fresh = list({p for ps in split.values() for p in ps}.difference(self.parts))
         for i in range(0, len(fresh), 5000):
             some = fresh[i : i + 5000]
-            coded = self.tokenizer.encode(" ".join(some), add_special_tokens=False)
+            coded = self.tokenizer.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0]
             ids = np.array(coded.ids, dtype="<u4")
-            at = np.searchsorted(np.array(coded.word_ids), np.arange(len(some) + 1))
+            at = np.concatenate([[0], np.flatnonzero(self.ends[ids]) + 1])
             raw = ids.tobytes()
             for p, a, b in zip(some, (at[:-1] * 4).tolist(), (at[1:] * 4).tolist(), strict=True):
                 self.parts[p] = raw[a:b]
+        parts = self.parts
         for t, ps in split.items():
-            self.known[t] = self.parts[ps[0]] if len(ps) == 1 else b"".join([self.parts[p] for p in ps])
+            self.known[t] = parts[ps[0]] if len(ps) == 1 else b"".join([parts[p] for p in ps])
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """The ids of each text, as little-endian 32-bit numbers."""
-        out: list[bytes] = []
-        ready: list[tuple[int, list[str]]] = []
+        out = [b""] * len(texts)
+        plain: list[tuple[int, list[str]]] = []
+        seen: set[str] = set()
         for i, text in enumerate(texts):
-            out.append(b"")
             if not text:
                 continue
             if _PLAIN.fullmatch(text) and not any(s in text for s in self.specials):
-                ready.append((i, text.lower().split()))
+                tokens = text.lower().split()
+                seen.update(tokens)
+                plain.append((i, tokens))
             else:
                 out[i] = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
-        missing = {t for _, ts in ready for t in ts}.difference(self.known)
-        if missing:
-            self._learn(missing)
-        get = self.known.get
-        for i, ts in ready:
-            try:
-                out[i] = b"".join([self.known[t] for t in ts])
-            except KeyError:  # the cache was cleared for new ones
-                self._learn({t for t in ts if get(t) is None})
-                out[i] = b"".join([self.known[t] for t in ts])
+        self._learn(seen)
+        get = self.known.__getitem__
+        for i, tokens in plain:
+            out[i] = b"".join(map(get, tokens))
         return out
 
 
