@@ -26,12 +26,26 @@ from pyspark.sql import functions as F
 
 from .textcore import as_bytes, cut, pieces, prepare
 
-CACHE_WORDS = 400_000
+CACHE_WORDS = 500_000
 #: Texts whose characters all lie here are split by the rule below; others go to the tokenizer as a whole.
 _PLAIN = re.compile("[\t\n\r -~¡-įı-ɏ]*")
 _coders: dict[str, WordCoder] = {}
 
 
+#: A full stop or comma next to another mark, with which it would be one part.
+_STUCK = re.compile("[.,](?:(?![\\s0-9a-zÀ-ÖØ-öø-ɏ]|$)|(?<![\\s0-9a-zÀ-ÖØ-öø-ɏ][.,]))")
+
+
+class _Known(dict):
+    """Ids by part; what is asked for and not known is noted."""
+
+    def __init__(self):
+        self.missed: list[str] = []
+
+    def __missing__(self, token: str) -> None:
+        self.missed.append(token)
+
+
 class WordCoder:
     """Ids of whole texts for a tokenizer whose merges never cross white space or the parts of its split pattern.
 
@@ -54,53 +68,50 @@ class WordCoder:
         suffix = spec["model"]["end_of_word_suffix"]  # the last piece of a part, and no other, ends so
         self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
         self.ends[[i for piece, i in self.tokenizer.get_vocab(with_added_tokens=False).items() if piece.endswith(suffix)]] = True
-        self.known: dict[str, bytes] = {}
-        self.parts: dict[str, bytes] = {}
-
-    def _split(self, token: str) -> list[str]:
-        if token.isalpha():
-            return [token]
-        if token[-1] in ".,!?" and token[:-1].isalpha():
-            return [token[:-1], token[-1]]
-        return self.split.findall(token)
+        self.known = _Known()
 
     def _learn(self, tokens: set[str]) -> None:
-        if len(self.known) > CACHE_WORDS:
-            self.known.clear()
-        if len(self.parts) > 2 * CACHE_WORDS:
-            self.parts.clear()
-        split = {t: self._split(t) for t in tokens.difference(self.known)}
-        fresh = list({p for ps in split.values() for p in ps}.difference(self.parts))
+        known = self.known
+        split = {t: [t] if t.isalpha() else self.split.findall(t) for t in tokens}
+        fresh = list({p for ps in split.values() for p in ps if p not in known})
         for i in range(0, len(fresh), 5000):
             some = fresh[i : i + 5000]
             coded = self.tokenizer.encode_batch_fast([" ".join(some)], add_special_tokens=False)[0]
             ids = np.array(coded.ids, dtype="<u4")
-            at = np.concatenate([[0], np.flatnonzero(self.ends[ids]) + 1])
+            at = (np.flatnonzero(self.ends[ids]) * 4 + 4).tolist()
             raw = ids.tobytes()
-            for p, a, b in zip(some, (at[:-1] * 4).tolist(), (at[1:] * 4).tolist(), strict=True):
-                self.parts[p] = raw[a:b]
-        parts = self.parts
+            known.update(zip(some, [raw[a:b] for a, b in zip([0, *at], at, strict=False)], strict=True))
         for t, ps in split.items():
-            self.known[t] = parts[ps[0]] if len(ps) == 1 else b"".join([parts[p] for p in ps])
+            if len(ps) != 1:
+                known[t] = b"".join([known[p] for p in ps])
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """The ids of each text, as little-endian 32-bit numbers."""
         out = [b""] * len(texts)
-        plain: list[tuple[int, list[str]]] = []
-        seen: set[str] = set()
+        plain: list[tuple[int, list[bytes | None]]] = []
+        known = self.known
+        if len(known) > CACHE_WORDS:
+            known.clear()
+        get = known.__getitem__
         for i, text in enumerate(texts):
             if not text:
                 continue
             if _PLAIN.fullmatch(text) and not any(s in text for s in self.specials):
-                tokens = text.lower().split()
-                seen.update(tokens)
-                plain.append((i, tokens))
+                text = text.lower()
+                if not _STUCK.search(text):
+                    text = text.replace(".", " . ").replace(",", " , ")
+                plain.append((i, list(map(get, text.split()))))
             else:
                 out[i] = np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
-        self._learn(seen)
-        get = self.known.__getitem__
-        for i, tokens in plain:
-            out[i] = b"".join(map(get, tokens))
+        self._learn(set(known.missed))
+        missed = iter(known.missed)
+        for i, ids in plain:
+            at = -1
+            for _ in range(ids.count(None)):
+                at = ids.index(None, at + 1)
+                ids[at] = get(next(missed))
+            out[i] = b"".join(ids)
+        known.missed.clear()
         return out
 
 
