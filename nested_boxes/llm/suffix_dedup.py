@@ -6,8 +6,9 @@ string, and only inside the anchor's context (all strings that hold the anchor).
 contexts form classes, counted with map-side partial sums. A class of two or more is repeated as a whole. Classes that
 meet others of their anchor are cut at every column where any two of them part ways; these pieces are symbols, and a
 bucket's suffix array over its symbol strings (with longest common prefixes) gives the longest repeated stretch from
-each column. Anchors with many classes (a frequent passage between ever different neighbours) are never collected into
-one task: their strings are counted by key, ranges of start places first, single places where a range is undecided.
+each column. In groups of more than `small` classes nearly every column is such a cut, so there strings are counted column
+by column instead; groups of more than `big` classes (a frequent passage between ever different neighbours) are not
+brought into one task: their strings are counted by key, ranges of start places first, single places where undecided.
 
 Defined results: null is empty; texts shorter than `length` lose nothing; matches never cross documents; repeated rows
 are copies of each other, so both lose all shared strings; overlaps inside one document count.
@@ -19,13 +20,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textcore import PrefixHash, mix, pieces, prepare, text_buffer
+from . import keyfilter
+from .textcore import PrefixHash, cut, mix, pieces, prepare, text_buffer
 
 GRAM = 100
-BIG_GROUP = 48
+SMALL_GROUP = 48
+BIG_GROUP = 20_000
 RANGE = 38
 BUCKET_SYMBOLS = 60_000
 
@@ -192,6 +196,30 @@ class Bucket:
         self.__init__(self.length)
 
 
+def aligned_repeats(contexts: list[tuple[object, bytes, bytes]], length: int, gram: int) -> Iterator[tuple[object, int, int]]:
+    """(who, first column, end column) for a larger group: strings are counted column by column, by their hashes."""
+    sizes = np.array([len(left) + len(right) for _, left, right in contexts])
+    zero = np.array([len(left) for _, left, _ in contexts])
+    at = np.concatenate([[0], np.cumsum(sizes)])
+    hashes = PrefixHash(np.frombuffer(b"".join(x for _, left, right in contexts for x in (left, right)), np.uint8))
+    repeated = np.zeros((len(contexts), length - gram + 1), bool)
+    for column in range(gram - length, 1):
+        own = np.flatnonzero((zero + column >= 0) & (zero + column + length <= sizes))
+        start = at[own] + zero[own] + column
+        key = hashes.spans(start, start + length)
+        order = np.argsort(key, kind="stable")
+        equal = key[order][1:] == key[order][:-1]
+        twice = np.zeros(len(own), bool)
+        twice[order[1:][equal]] = True
+        twice[order[:-1][equal]] = True
+        repeated[own, column - (gram - length)] = twice
+    for row in np.flatnonzero(repeated.any(axis=1)).tolist():
+        line = np.concatenate([[False], repeated[row], [False]])
+        edges = np.flatnonzero(line[1:] != line[:-1])
+        for a, b in zip(edges[::2].tolist(), edges[1::2].tolist(), strict=True):
+            yield contexts[row][0], a + gram - length, b - 1 + gram - length + length
+
+
 def anchors(data: np.ndarray, at: np.ndarray, length: int, gram: int, hashes: PrefixHash) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(document, place, key) of the anchors of all strings of `length` bytes."""
     none = np.zeros(0, np.int64)
@@ -228,51 +256,77 @@ def _keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
     return docs.select(F.col(doc_id).cast("long").alias("__d"), F.coalesce(F.col(text).cast("binary"), F.lit(b"")).alias("__t")).withColumn("__h", F.xxhash64("__d", "__t"))
 
 
-def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, gram: int = GRAM, big: int = BIG_GROUP) -> DataFrame:
+def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, gram: int = GRAM, small: int = SMALL_GROUP, big: int = BIG_GROUP) -> DataFrame:
     """(__d, __h, lo, hi): byte ranges, overlapping at will, whose union is covered by repeated strings."""
     prepare(docs.sparkSession)
     keyed = _keyed(docs, doc_id, text)
 
-    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in pieces(batches, "__t"):
-            data, at = text_buffer(part.column(1))
-            hashes = PrefixHash(data)
-            doc, p, key = anchors(data, at, length, gram, hashes)
-            lo, hi = np.maximum(at[doc], p + gram - length), np.minimum(at[doc + 1], p + length)
-            same = mix(hashes.spans(lo, hi) ^ mix((p - lo).astype(np.uint64) + np.uint64(7)))
-            take = pa.array(doc)
-            yield pa.RecordBatch.from_arrays([part.column(0).take(take), part.column(2).take(take), pa.array(key.view(np.int64)), pa.array(same.view(np.int64)), pa.array(p - at[doc], pa.int32()), pa.array(lo - at[doc], pa.int32()), pa.array(hi - at[doc], pa.int32())], ["__d", "__h", "ah", "ch", "p", "lo", "hi"])
-
-    found = keyed.mapInArrow(find, "__d long, __h long, ah long, ch long, p int, lo int, hi int")
-    classes = found.groupBy("ah", "ch").agg(F.count("*").alias("n"), F.min(F.struct("__d", "__h", "p", "lo", "hi")).alias("one"))
-    groups = classes.groupBy("ah").agg(F.count("*").alias("d"), F.sum("n").alias("total"))
+    def find(column: int | None, bits: Broadcast | None) -> DataFrame:
+        """Anchors with their contexts' hashes; with a filter only those whose key in the column may be in it."""
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for part in pieces(batches, "__t"):
+                data, at = text_buffer(part.column(1))
+                hashes = PrefixHash(data)
+                doc, p, key = anchors(data, at, length, gram, hashes)
+                if column == 0:
+                    own = keyfilter.may_hold(bits.value, key)
+                    doc, p, key = doc[own], p[own], key[own]
+                lo, hi = np.maximum(at[doc], p + gram - length), np.minimum(at[doc + 1], p + length)
+                same = mix(hashes.spans(lo, hi) ^ mix((p - lo).astype(np.uint64) + np.uint64(7)))
+                if column == 1:
+                    own = keyfilter.may_hold(bits.value, same)
+                    doc, p, key, same, lo, hi = doc[own], p[own], key[own], same[own], lo[own], hi[own]
+                take = pa.array(doc)
+                yield pa.RecordBatch.from_arrays([part.column(0).take(take), part.column(2).take(take), pa.array(key.view(np.int64)), pa.array(same.view(np.int64)), pa.array(p - at[doc], pa.int32()), pa.array(lo - at[doc], pa.int32()), pa.array(hi - at[doc], pa.int32())], ["__d", "__h", "ah", "ch", "p", "lo", "hi"])
+
+        return keyed.mapInArrow(run, "__d long, __h long, ah long, ch long, p int, lo int, hi int")
+
+    share = docs.sparkSession.sparkContext.broadcast
+    frequent = find(None, None).groupBy("ah").agg(F.count("*").alias("n")).where("n > 1")
+    classes = cut(find(0, share(keyfilter.build(frequent, "ah"))).groupBy("ah", "ch").agg(F.count("*").alias("n"), F.min(F.struct("__d", "__h", "p", "lo", "hi")).alias("one")))
     repeated = classes.where("n > 1").select("ah", "ch")
-    whole = found.join(repeated.hint("merge"), ["ah", "ch"]).select(*ROW_KEY, "lo", "hi")
+    whole = find(1, share(keyfilter.build(repeated, "ch"))).join(repeated.hint("merge"), ["ah", "ch"]).select(*ROW_KEY, "lo", "hi")
     # classes that meet others of their anchor; those of two or more rows are there as partners only
-    open_classes = classes.join(groups.where("d > 1"), "ah").select("ah", "d", (F.col("n") == 1).alias("open"), "one.*")
-    spots = open_classes.groupBy(*ROW_KEY).agg(F.collect_list(F.struct("ah", "d", "open", "p", "lo", "hi")).alias("spots"))
-    kind = "ah long, d long, open boolean, __d long, __h long, p int, lo int, left binary, right binary"
-    fetched = keyed.join(spots.hint("merge"), [keyed["__d"].eqNullSafe(spots["__d"]), keyed["__h"] == spots["__h"]]).select(keyed["__d"], keyed["__h"], "__t", "spots")
-
-    def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last = None
-        for part in pieces(batches, "__t"):
-            rows: list[tuple] = []
-            for d, h, t, spots_ in zip(*(part.column(i).to_pylist() for i in range(4)), strict=True):
-                if (d, h) == last:  # a repeated row
-                    continue
-                last = (d, h)
-                for s in spots_:
-                    rows.append((s["ah"], s["d"], s["open"], d, h, s["p"], s["lo"], t[s["lo"] : s["p"]], t[s["p"] : s["hi"]]))
-            for i in range(0, len(rows), 2000):
-                yield pa.RecordBatch.from_arrays([pa.array(list(c), kind_) for c, kind_ in zip(zip(*rows[i : i + 2000], strict=True), [pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary(), pa.binary()], strict=True)], ["ah", "d", "open", "__d", "__h", "p", "lo", "left", "right"])
-
-    contexts = fetched.mapInArrow(fetch, kind)
+    groups = classes.groupBy("ah").agg(F.count("*").alias("d"), F.max((F.col("n") == 1).cast("int")).alias("any")).where("d > 1 AND any = 1").select("ah", "d")
+    open_classes = cut(classes.join(groups.hint("merge"), "ah").select("ah", "d", (F.col("n") == 1).alias("open"), "one.*"))
+    kind = "ah long, open boolean, __d long, __h long, p int, left binary, right binary"
+
+    def contexts(chosen: DataFrame) -> DataFrame:
+        """The bytes around the chosen anchors, before and from the anchor on."""
+        spots = chosen.groupBy(*ROW_KEY).agg(F.collect_list(F.struct("ah", "open", "p", "lo", "hi")).alias("spots"))
+        texts = keyfilter.passing(keyed, "__h", keyfilter.build(chosen, "__h"))
+        fetched = texts.join(spots.hint("merge"), [texts["__d"].eqNullSafe(spots["__d"]), texts["__h"] == spots["__h"]]).select(texts["__d"], texts["__h"], "__t", "spots")
+
+        def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            last = None
+            for part in pieces(batches, "__t"):
+                rows: list[tuple] = []
+                for d, h, t, spots_ in zip(*(part.column(i).to_pylist() for i in range(4)), strict=True):
+                    if (d, h) == last:  # a repeated row
+                        continue
+                    last = (d, h)
+                    for s in spots_:
+                        rows.append((s["ah"], s["open"], d, h, s["p"], t[s["lo"] : s["p"]], t[s["p"] : s["hi"]]))
+                for i in range(0, len(rows), 2000):
+                    yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(zip(*rows[i : i + 2000], strict=True), [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary()], strict=True)], ["ah", "open", "__d", "__h", "p", "left", "right"])
+
+        return fetched.mapInArrow(fetch, kind)
 
     def sort_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bucket, group, last = Bucket(length), [], None
         names = ["__d", "__h", "lo", "hi"]
 
+        def settle() -> Iterator[pa.RecordBatch]:
+            nonlocal group
+            own, group = group, []
+            if len(own) <= small:
+                bucket.add(last, own)
+                yield from flush(False)
+            else:
+                rows = [(w[0], w[1], w[2] + a, w[2] + b) for w, a, b in aligned_repeats(own, length, gram) if w[3]]
+                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kind_) for i, kind_ in enumerate([pa.int64(), pa.int64(), pa.int32(), pa.int32()])], names)
+
         def flush(final: bool) -> Iterator[pa.RecordBatch]:
             if len(bucket.text) >= BUCKET_SYMBOLS or final and bucket.text:
                 rows = [(w[0], w[1], w[2] + a, w[2] + b) for w, a, b in bucket.resolve() if w[3]]
@@ -281,16 +335,22 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
         for batch in batches:
             for ah, is_open, d, h, p, left, right in zip(*(batch.column(i).to_pylist() for i in range(7)), strict=True):
                 if ah != last and group:
-                    bucket.add(last, group)
-                    group = []
-                    yield from flush(False)
+                    yield from settle()
                 last = ah
                 group.append(((d, h, p, is_open), left, right))
         if group:
-            bucket.add(last, group)
+            yield from settle()
         yield from flush(True)
 
-    small = contexts.where(F.col("d") <= big).select("ah", "open", "__d", "__h", "p", "left", "right").repartition("ah").sortWithinPartitions("ah").mapInArrow(sort_buckets, "__d long, __h long, lo int, hi int")
+    result = whole.unionByName(contexts(open_classes.where(F.col("d") <= big)).repartition("ah").sortWithinPartitions("ah").mapInArrow(sort_buckets, "__d long, __h long, lo int, hi int"))
+    huge = open_classes.where(F.col("d") > big)
+    if huge.limit(1).count():
+        result = result.unionByName(_count_ranges(contexts(huge), length, gram))
+    return result
+
+
+def _count_ranges(contexts: DataFrame, length: int, gram: int) -> DataFrame:
+    """The same for groups that no single task should hold: counts by key over ranges of start places, then single places."""
 
     def ranges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -313,7 +373,7 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
             for i in range(0, len(out), 5000):
                 yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(zip(*out[i : i + 5000], strict=True), kinds, strict=True)], ["ah", "r", "first", "last", "core", "whole", "open", "__d", "__h", "zero", "single"])
 
-    spread = contexts.where(F.col("d") > big).select("ah", "open", "__d", "__h", "p", "left", "right").mapInArrow(ranges, "ah long, r int, first int, last int, core long, whole long, open boolean, __d long, __h long, zero int, single array<long>")
+    spread = contexts.mapInArrow(ranges, "ah long, r int, first int, last int, core long, whole long, open boolean, __d long, __h long, zero int, single array<long>")
     span = ["ah", "first", "last", "whole"]
     wholes = spread.groupBy(*span).agg(F.count("*").alias("n_whole"))
     cores = spread.groupBy("ah", "r", "core").agg(F.count("*").alias("n_core"))
@@ -323,7 +383,7 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     singles = judged.select("ah", "first", "zero", "open", "n_whole", *ROW_KEY, F.posexplode("single").alias("i", "wh")).withColumn("a", F.col("first") + F.col("i"))
     counts = singles.groupBy("ah", "a", "wh").agg(F.count("*").alias("n"))
     late = singles.where("open AND n_whole = 1").join(counts.where("n > 1").hint("merge"), ["ah", "a", "wh"]).select(*ROW_KEY, (F.col("zero") + F.col("a")).alias("lo"), (F.col("zero") + F.col("a") + length).alias("hi"))
-    return whole.unionByName(small).unionByName(decided).unionByName(late)
+    return decided.unionByName(late)
 
 
 def merge_ranges(ranges: list[int]) -> list[tuple[int, int]]:
@@ -338,12 +398,15 @@ def merge_ranges(ranges: list[int]) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, gram: int = GRAM, big: int = BIG_GROUP) -> DataFrame:
+def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, gram: int = GRAM, small: int = SMALL_GROUP, big: int = BIG_GROUP) -> DataFrame:
     """(doc_id, n_bytes, spans array, kept binary) of every row."""
-    found = covered_ranges(docs, doc_id, text, length, gram, big)
-    cover = found.groupBy(*ROW_KEY).agg(F.collect_set(F.shiftleft(F.col("lo").cast("long"), 32).bitwiseOR(F.col("hi").cast("long"))).alias("ranges"))
+    found = covered_ranges(docs, doc_id, text, length, gram, small, big)
+    cover = cut(found.groupBy(*ROW_KEY).agg(F.collect_set(F.shiftleft(F.col("lo").cast("long"), 32).bitwiseOR(F.col("hi").cast("long"))).alias("ranges")))
     keyed = _keyed(docs, doc_id, text)
-    joined = keyed.join(cover.hint("merge"), [keyed["__d"].eqNullSafe(cover["__d"]), keyed["__h"] == cover["__h"]], "left").select(keyed["__d"], "__t", "ranges")
+    bits = keyfilter.build(cover, "__h")
+    hit = keyfilter.passing(keyed, "__h", bits)
+    joined = hit.join(cover.hint("merge"), [hit["__d"].eqNullSafe(cover["__d"]), hit["__h"] == cover["__h"]], "left").select(hit["__d"], "__t", "ranges")
+    clean = keyfilter.passing(keyed, "__h", bits, False).select("__d", "__t", F.lit(None).cast("array<long>").alias("ranges"))
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches, "__t"):
@@ -358,7 +421,7 @@ def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
                 kept.append(b"".join([*rest, t[left:]]))
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t) for t in texts], pa.int64()), pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), pa.array(kept, pa.binary())], ["doc_id", "n_bytes", "spans", "kept"])
 
-    return joined.mapInArrow(apply, "doc_id long, n_bytes long, spans array<struct<start:long,end:long>>, kept binary")
+    return joined.unionByName(clean).mapInArrow(apply, "doc_id long, n_bytes long, spans array<struct<start:long,end:long>>, kept binary")
 
 
 def digest(removed: DataFrame) -> DataFrame:
