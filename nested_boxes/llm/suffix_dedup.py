@@ -200,19 +200,28 @@ def aligned_repeats(contexts: list[tuple[object, bytes, bytes]], length: int, gr
     """(who, first column, end column) for a larger group: strings are counted column by column, by their hashes."""
     sizes = np.array([len(left) + len(right) for _, left, right in contexts])
     zero = np.array([len(left) for _, left, _ in contexts])
-    at = np.concatenate([[0], np.cumsum(sizes)])
-    hashes = PrefixHash(np.frombuffer(b"".join(x for _, left, right in contexts for x in (left, right)), np.uint8))
-    repeated = np.zeros((len(contexts), length - gram + 1), bool)
-    for column in range(gram - length, 1):
-        own = np.flatnonzero((zero + column >= 0) & (zero + column + length <= sizes))
-        start = at[own] + zero[own] + column
-        key = hashes.spans(start, start + length)
+    width = length - gram + 1
+    keys = np.zeros((len(contexts), width), np.uint64)
+    first, last = np.maximum(width - 1 - zero, 0), np.minimum(width - 1 - zero + sizes - length + 1, width)  # columns that a context has
+    for i in range(0, len(contexts), 500):  # hashes of a bounded part at a time
+        some = contexts[i : i + 500]
+        at = np.concatenate([[0], np.cumsum(sizes[i : i + 500])])
+        hashes = PrefixHash(np.frombuffer(b"".join(x for _, left, right in some for x in (left, right)), np.uint8))
+        for j in range(len(some)):
+            a, b = int(first[i + j]), int(last[i + j])
+            if a < b:
+                start = at[j] + zero[i + j] - width + 1 + np.arange(a, b)
+                keys[i + j, a:b] = hashes.spans(start, start + length)
+    repeated = np.zeros(keys.shape, bool)
+    for column in range(width):
+        own = np.flatnonzero((first <= column) & (column < last))
+        key = keys[own, column]
         order = np.argsort(key, kind="stable")
         equal = key[order][1:] == key[order][:-1]
         twice = np.zeros(len(own), bool)
         twice[order[1:][equal]] = True
         twice[order[:-1][equal]] = True
-        repeated[own, column - (gram - length)] = twice
+        repeated[own, column] = twice
     for row in np.flatnonzero(repeated.any(axis=1)).tolist():
         line = np.concatenate([[False], repeated[row], [False]])
         edges = np.flatnonzero(line[1:] != line[:-1])
