@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from . import keyfilter
 from .graph import components
 from .textcore import Words, as_bytes, cut, mix, pieces, prepare, text_buffer
 
@@ -147,14 +148,17 @@ def judge(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
 def count_exactly(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, doc_id: str, text: str) -> DataFrame:
     """(a, b, similarity) of pairs, from the shingles of one text of each node."""
     wanted = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).distinct()
-    who = nodes.join(wanted.hint("merge"), "node").select("node", F.col("rep").alias("__r"))
-    texts = docs.select(F.col(doc_id).cast("long").alias("__d"), as_bytes(text).alias("__t")).join(who.hint("merge"), F.col("__d") == F.col("__r")).select("node", "__t")
+    who = cut(nodes.select("node", "one").join(wanted.hint("merge"), "node").select("node", F.col("one.__d").alias("__r"), F.col("one.__h").alias("__g")))
+    keyed = docs.select(F.col(doc_id).cast("long").alias("__d"), _row_hash(doc_id, text), as_bytes(text).alias("__t"))
+    # only these texts are shuffled, apart from the filter's few false positives
+    few = keyfilter.passing(keyed, "__h", keyfilter.build(who, "__g"))
+    texts = few.join(who.hint("merge"), F.col("__d").eqNullSafe(F.col("__r")) & (F.col("__h") == F.col("__g"))).select("node", "__t")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches, "__t"):
             words = Words(*text_buffer(part.column(1)))
             node = part.column(0).to_numpy()
-            right = node_keys(words).view(np.int64) == node  # ids need not be unique
+            right = node_keys(words).view(np.int64) == node  # row hashes could meet by chance
             doc, key, weight = counted(*shingles(words))
             at = np.searchsorted(doc, np.arange(words.n_docs + 1))
             raw = [(key[a:b].tobytes(), weight[a:b].astype(np.uint32).tobytes()) if ok else None for a, b, ok in zip(at[:-1], at[1:], right, strict=True)]
@@ -211,7 +215,7 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     prepare(docs.sparkSession)
     rows = cut(sketch(docs, doc_id, text))
     worded = rows.where("n_words > 0")
-    nodes = worded.groupBy("node").agg(F.min(F.struct("__d", "__h")).alias("one"), F.min("__d").alias("rep"), F.count("*").alias("n"), F.min("sig").alias("sig"))
+    nodes = cut(worded.groupBy("node").agg(F.min(F.struct("__d", "__h")).alias("one"), F.count("*").alias("n"), F.min("sig").alias("sig")))
     links = cut(links_of(docs, nodes, doc_id, text, threshold))
     roots = components(links)
     degree = links.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("n_links"))
@@ -226,6 +230,11 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
 
 def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row of each class, unchanged; rows without a word stay, one for each (id, text)."""
-    kept = near_duplicates(docs, doc_id, text).where("is_kept").select(F.col("doc_id").alias("__k"), "row_hash").distinct()
+    verdicts = near_duplicates(docs, doc_id, text).groupBy(F.col("doc_id").alias("__k"), F.col("row_hash").alias("__g")).agg(F.first("is_kept").alias("__kept"), F.count("*").alias("__n"))
+    touched = cut(verdicts.where("NOT __kept OR __n > 1"))  # rows that go, and rows that repeat an id and a text
     keyed = docs.withColumn("__d", F.col(doc_id).cast("long")).withColumn("__h", _row_hash(doc_id, text))
-    return keyed.join(kept.hint("merge"), [F.col("__d").eqNullSafe(F.col("__k")), F.col("__h") == F.col("row_hash")]).select(*keyed.columns).dropDuplicates(["__d", "__h"]).select(*docs.columns)
+    bits = keyfilter.build(touched, "__g")
+    joined = keyfilter.passing(keyed, "__h", bits).join(touched.hint("merge"), [F.col("__d").eqNullSafe(F.col("__k")), F.col("__h") == F.col("__g")], "left")
+    untouched = joined.where("__n IS NULL").select(*docs.columns)
+    repeats = joined.where("__kept").dropDuplicates(["__d", "__h"]).select(*docs.columns)
+    return keyfilter.passing(keyed, "__h", bits, False).select(*docs.columns).unionByName(untouched).unionByName(repeats)
