@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from .textcore import Words, as_bytes, pieces, prepare, text_buffer, word_keys, word_list
 
 SAMPLE_EVERY = 16
-SHARD_BYTES = 4 << 20
+SHARD_BYTES = 1 << 20
 
 
 def sort_segments(text: np.ndarray, n_symbols: int) -> np.ndarray:

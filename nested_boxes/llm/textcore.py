@@ -6,6 +6,7 @@ A text is its UTF-8 bytes; null counts as empty. A word is a maximal run of byte
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -14,7 +15,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 CHUNK_BYTES = 1 << 20
-BATCH_ROWS = 2000
+BATCH_ROWS = 500
+TRIM_BYTES = 8 << 20
 
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
@@ -82,9 +84,22 @@ def text_buffer(array: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return raw[at[0] : at[-1]], at - at[0]
 
 
+def trim() -> None:
+    """Gives freed memory back to the system, as workers are kept for later tasks."""
+    pa.default_memory_pool().release_unused()
+    libc = ctypes.CDLL(None)
+    if hasattr(libc, "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 def pieces(batches: Iterator[pa.RecordBatch], column: str, most: int = CHUNK_BYTES) -> Iterator[pa.RecordBatch]:
     """Slices of the batches with at most `most` text bytes each (a longer text is alone in its slice)."""
+    since = 0
     for batch in batches:
+        since += batch.nbytes
+        if since > TRIM_BYTES:
+            trim()
+            since = 0
         _, at = text_buffer(batch.column(batch.schema.get_field_index(column)))
         i = 0
         while i < batch.num_rows:
@@ -92,6 +107,7 @@ def pieces(batches: Iterator[pa.RecordBatch], column: str, most: int = CHUNK_BYT
             j = min(max(j, i + 1), batch.num_rows)
             yield batch.slice(i, j - i)
             i = j
+    trim()
 
 
 class Words:
