@@ -127,7 +127,7 @@ def cut_documents(docs: DataFrame, path: str, end_id: int = 1, capacity: int = 4
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         code, end = coder(path), np.array([end_id], dtype="<u4").tobytes()
-        for part in pieces(batches, "__text"):
+        for part in pieces(batches, "__text", 2 << 20, tidy=False):
             rows: list[tuple[int, int, int, int, int]] = []
             texts = [t.decode() if t else None for t in part.column(1).to_pylist()]
             for d, ids in enumerate(code.encode(texts)):

@@ -92,12 +92,15 @@ def trim() -> None:
         libc.malloc_trim(0)
 
 
-def pieces(batches: Iterator[pa.RecordBatch], column: str, most: int = CHUNK_BYTES) -> Iterator[pa.RecordBatch]:
-    """Slices of the batches with at most `most` text bytes each (a longer text is alone in its slice)."""
+def pieces(batches: Iterator[pa.RecordBatch], column: str, most: int = CHUNK_BYTES, tidy: bool = True) -> Iterator[pa.RecordBatch]:
+    """Slices of the batches with at most `most` text bytes each (a longer text is alone in its slice).
+
+    tidy gives freed memory back now and then; users that keep large tables of small objects leave it off, as it walks over them.
+    """
     since = 0
     for batch in batches:
         since += batch.nbytes
-        if since > TRIM_BYTES:
+        if tidy and since > TRIM_BYTES:
             trim()
             since = 0
         _, at = text_buffer(batch.column(batch.schema.get_field_index(column)))
@@ -107,7 +110,8 @@ def pieces(batches: Iterator[pa.RecordBatch], column: str, most: int = CHUNK_BYT
             j = min(max(j, i + 1), batch.num_rows)
             yield batch.slice(i, j - i)
             i = j
-    trim()
+    if tidy:
+        trim()
 
 
 class Words:

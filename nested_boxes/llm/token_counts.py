@@ -103,7 +103,7 @@ def count_tokens(docs: DataFrame, path: str, doc_id: str = "doc_id", text: str =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = counter(path)
-        for part in pieces(batches, "__t"):
+        for part in pieces(batches, "__t", tidy=False):
             texts = part.column(1).to_pylist()
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t or "") for t in texts], pa.int64()), pa.array([own.total(t) for t in texts], pa.int64())], ["doc_id", "n_chars", "n_tokens"])
 
