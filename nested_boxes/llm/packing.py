@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from .textcore import as_bytes, cut, pieces, prepare
 
-CACHE_WORDS = 500_000
+CACHE_WORDS = 1_000_000
 #: Texts whose characters all lie here are split by the rule below; others go to the tokenizer as a whole.
 _PLAIN = re.compile("[\t\n\r -~¡-įı-ɏ]*")
 _coders: dict[str, WordCoder] = {}
@@ -127,7 +127,7 @@ def cut_documents(docs: DataFrame, path: str, end_id: int = 1, capacity: int = 4
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         code, end = coder(path), np.array([end_id], dtype="<u4").tobytes()
-        for part in pieces(batches, "__text", 2 << 20, tidy=False):
+        for part in pieces(batches, "__text", tidy=False):
             rows: list[tuple[int, int, int, int, int]] = []
             texts = [t.decode() if t else None for t in part.column(1).to_pylist()]
             for d, ids in enumerate(code.encode(texts)):
@@ -189,7 +189,7 @@ def solve(counts: np.ndarray, lengths: np.ndarray, capacity: int, rounds: int, s
     return [(dict(k), x) for k, x in used.items()]
 
 
-def plan(histogram: dict[int, int], capacity: int = 4096, rounds: int = 60, restarts: int = 4) -> list[tuple[tuple[int, ...], int]]:
+def plan(histogram: dict[int, int], capacity: int = 4096, rounds: int = 40, restarts: int = 3) -> list[tuple[tuple[int, ...], int]]:
     """(lengths of a sequence, number of such sequences) that hold the histogram exactly."""
     left = dict(histogram)
     out: list[tuple[tuple[int, ...], int]] = []
