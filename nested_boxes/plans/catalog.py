@@ -364,7 +364,7 @@ for _name, (_spark_sql, _duck_sql) in R.STATEMENTS.items():
 
 def _small(name: str) -> Callable[[SparkSession, str], DataFrame]:
     """A workload at a size that suits a regular run; the functions themselves take the published sizes."""
-    less = {"w01_trial_effect": {"avg_dims": (4, 8), "rows": 600, "builds": 2}, "w02a_clusterers_by_size": {"sizes": (300, 600)}, "w02b_clusterers_by_dims": {"dims": (8, 53), "rows": 300}, "w03a_avg_dims": {"grid": (2, 8, 20)}, "w03b_cluster_count": {"grid": (5, 20)}, "w04_dynamic_share": {"shares": (0.0, 0.5)}, "w05_size_histograms": {"sizes": (250, 1000)}, "w06_size_planted": {"sizes": (500, 1000)}, "w07_dims": {"dims": (16, 64), "n": 800}, "w08_noise": {"shares": (0.05, 0.4), "n": 800}, "w09_variance_depth": {"n": 1000}, "w10_cost_depth": {"depths": (4, 14), "n": 800}, "w12_cost_shift1": {"xs": (1, 8)}, "w14_cost_shiftd": {"xs": (0, 3)}, "w15_planted_clusters": {"counts": (4, 64), "n": 800}, "w16_k_sweep": {"ks": (1, 20), "n": 800}, "w18_ablations": {"n": 800}}.get(name, {})
+    less = {"w00_default": {"n": 400}, "w01_trial_effect": {"avg_dims": (4, 8), "rows": 600, "builds": 2}, "w02a_clusterers_by_size": {"sizes": (300, 600)}, "w02b_clusterers_by_dims": {"dims": (8, 53), "rows": 300}, "w03a_avg_dims": {"grid": (2, 8, 20)}, "w03b_cluster_count": {"grid": (5, 20)}, "w04_dynamic_share": {"shares": (0.0, 0.5)}, "w05_size_histograms": {"sizes": (250, 1000)}, "w06_size_planted": {"sizes": (500, 1000)}, "w07_dims": {"dims": (16, 64), "n": 400}, "w08_noise": {"shares": (0.05, 0.4), "n": 400}, "w09_variance_depth": {"n": 1000}, "w10_cost_depth": {"depths": (4, 14), "n": 400}, "w12_cost_shift1": {"xs": (1, 8)}, "w14_cost_shiftd": {"xs": (0, 3)}, "w15_planted_clusters": {"counts": (4, 64), "n": 400}, "w16_k_sweep": {"ks": (1, 20), "n": 400}, "w18_ablations": {"n": 400}}.get(name, {})
     quick = {} if "variance" in name else {"n_queries": 20}
     return lambda spark, sf_dir: workloads.WORKLOADS[name](spark, sf_dir, **less, **quick)
 

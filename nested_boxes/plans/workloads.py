@@ -63,8 +63,8 @@ def _planted(spark: SparkSession, sf_dir: str, **p: object) -> DataFrame:
     return generators.planted_hierarchy(spark, n=n, **p)
 
 
-def w00_default(spark: SparkSession, sf_dir: str, n_queries: int = 100) -> DataFrame:
-    sets = {"emb": features.embeddings(spark, sf_dir), "charhist": features.char_vectors(spark, sf_dir), "planted": _planted(spark, sf_dir, n=2000)}
+def w00_default(spark: SparkSession, sf_dir: str, n_queries: int = 100, n: int = 10_000) -> DataFrame:
+    sets = {"emb": features.embeddings(spark, sf_dir), "charhist": features.char_vectors(spark, sf_dir), "planted": _planted(spark, sf_dir, n=n)}
     return sweep([measure("w00", name, "none", 0, v, _some(ALL), n_queries) for name, v in sets.items()])
 
 

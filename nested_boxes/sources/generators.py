@@ -15,8 +15,9 @@ P = 2147483647
 def unit_hash(key: Column, j: Column | int, seed: int = 42) -> Column:
     """A number in [0, 1) from two integers: squaring rounds modulo a prime."""
     j = F.lit(j) if isinstance(j, int) else j
-    x = key.cast("long") * 69621 + j.cast("long") * 16807 + seed
-    for extra in (None, key.cast("long") + j.cast("long") * 7, None):
+    key = F.pmod(key.cast("long"), F.lit(P))  # packed ids would overflow
+    x = key * 69621 + j.cast("long") * 16807 + seed
+    for extra in (None, key + j.cast("long") * 7, None):
         x = x % P
         x = (x * x) % P + 12345
         if extra is not None:
@@ -26,6 +27,7 @@ def unit_hash(key: Column, j: Column | int, seed: int = 42) -> Column:
 
 def unit_hash_np(key: np.ndarray, j: int, seed: int = 42) -> np.ndarray:
     """The same in numpy."""
+    key = key % P
     x = key * 69621 + j * 16807 + seed
     for extra in (0, key + j * 7, 0):
         x = x % P

@@ -65,3 +65,12 @@ def test_streams(spark, tmp_path):
 
     got = streams.run_to_table(streams.windowed(streams.event_stream(spark, SF)), "tumbling_out", str(tmp_path / "c"))
     assert got.agg({"n": "sum"}).first()[0] == spark.read.parquet(f"{SF}/events.parquet").count()
+
+
+def test_hash_is_the_same_in_numpy_and_for_packed_ids(spark):
+    import numpy as np
+    from pyspark.sql import functions as F
+
+    keys = [0, 1, 12345, 2**31, 2**56 + 17]
+    frame = spark.createDataFrame([(k,) for k in keys], "k long").select(generators.unit_hash(F.col("k"), 3).alias("u"))
+    assert [r.u for r in frame.collect()] == generators.unit_hash_np(np.array(keys), 3).tolist()
