@@ -49,6 +49,16 @@ class Boxes:
                 out[self.full] = np.add.reduceat(miss**p, self.starts) ** (1.0 / p)
         return out
 
+    @property
+    def effort(self) -> int:
+        """Dimensions touched when all gaps are taken."""
+        return int(self.sizes.sum())
+
+    def fit(self, i: int, x: np.ndarray) -> None:
+        """Tight bounds around the given objects, in the box's own dimensions."""
+        self.low[i], self.up[i] = bounds_of(x, self.dims[i])
+        self._flat()
+
     def stretch(self, i: int, x: np.ndarray) -> None:
         self.low[i] = np.minimum(self.low[i], x[self.dims[i]])
         self.up[i] = np.maximum(self.up[i], x[self.dims[i]])
@@ -62,6 +72,44 @@ class Boxes:
         return float(np.exp(np.sum(np.log(after) - np.log(before))))
 
 
+class RotatedBoxes(Boxes):
+    """Boxes in axes of their own: the directions of least variance of each cluster, as many as it has dimensions.
+
+    Axes are orthonormal, so a gap in them never exceeds the Euclidean distance; each box needs a transform of the query.
+    """
+
+    @classmethod
+    def around(cls, groups: list[np.ndarray], dims: list[np.ndarray]) -> RotatedBoxes:
+        axes = []
+        for x, s in zip(groups, dims, strict=True):
+            centred = x - x.mean(axis=0)
+            axes.append(np.linalg.eigh(centred.T @ centred)[1][:, : len(s)])
+        ends = [bounds_of(x @ a, np.arange(a.shape[1])) for x, a in zip(groups, axes, strict=True)]
+        out = cls(dims, [e[0] for e in ends], [e[1] for e in ends])
+        out.axes = axes
+        return out
+
+    @property
+    def effort(self) -> int:
+        return int(sum(a.size for a in self.axes))
+
+    def gaps(self, q: np.ndarray, p: float = 2.0) -> np.ndarray:
+        if p != 2.0:
+            raise ValueError("rotated boxes bound Euclidean distances only")
+        return np.array([np.sqrt((np.maximum(np.maximum(lo - y, y - up), 0.0) ** 2).sum()) if len(lo) else 0.0 for lo, up, y in zip(self.low, self.up, (q @ a for a in self.axes), strict=True)])
+
+    def fit(self, i: int, x: np.ndarray) -> None:
+        self.low[i], self.up[i] = bounds_of(x @ self.axes[i], np.arange(self.axes[i].shape[1]))
+
+    def stretch(self, i: int, x: np.ndarray) -> None:
+        y = x @ self.axes[i]
+        self.low[i], self.up[i] = np.minimum(self.low[i], y), np.maximum(self.up[i], y)
+
+    def growth(self, i: int, x: np.ndarray, domain: np.ndarray) -> float:
+        y, eps = x @ self.axes[i], 1e-9 * max(float(domain.max(initial=0.0)), 1e-300)
+        return float(np.exp(np.sum(np.log(np.maximum(self.up[i], y) - np.minimum(self.low[i], y) + eps) - np.log(self.up[i] - self.low[i] + eps))))
+
+
 def bounds_of(x: np.ndarray, dims: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return x[:, dims].min(axis=0), x[:, dims].max(axis=0)
 

@@ -7,7 +7,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-from ..functions.kernels import Best, Boxes, beyond, bounds_of, distances
+from ..functions.kernels import Best, Boxes, RotatedBoxes, beyond, bounds_of, distances
 from .clusterers import Clusterer, Clustering, MedoidClusterer, compactness
 
 
@@ -21,7 +21,10 @@ class TreeConfig:
     trial_and_score: bool = True
     criterion: str = "search"  # or "compactness"
     test_scope: str = "database"  # or "subtree"
-    redraw: str = "node"  # or "never"
+    redraw: str = "node"  # or "level" or "never"
+    schedule: str = "one_by_one"  # or "level": a level's nodes are chosen on the tree as it was before the level
+    score_mode: str = "delta"  # or "full": also search for test objects that cannot open the node
+    hull: str = "axis"  # or "rotated"
     k_score: int = 5
     max_depth: int = 30
     metric: float = 2.0
@@ -71,19 +74,21 @@ class BoxTree:
     def _grow(self, start: int) -> None:
         todo = [start]
         while todo:
-            at = todo.pop(0)
-            node = self.nodes[at]
-            if len(node.own) < self.config.min_size or node.depth >= self.config.max_depth:
-                continue
-            best = self._best_clustering(at)
-            if best is not None:
-                self._split(at, best)
-                todo += node.children
+            take = len(todo) if self.config.schedule == "level" else 1
+            wave, todo = todo[:take], todo[take:]
+            chosen = [(at, self._best_clustering(at)) for at in wave if len(self.nodes[at].own) >= self.config.min_size and self.nodes[at].depth < self.config.max_depth]
+            for at, best in chosen:
+                if best is not None:
+                    self._split(at, best)
+                    todo += self.nodes[at].children
 
     def _split(self, at: int, c: Clustering) -> None:
         node, rows = self.nodes[at], np.array(self.nodes[at].own)
-        low_up = [bounds_of(self.x[rows[k.rows]], k.dims) for k in c.clusters]
-        node.boxes = Boxes([k.dims for k in c.clusters], [b[0] for b in low_up], [b[1] for b in low_up])
+        if self.config.hull == "rotated":
+            node.boxes = RotatedBoxes.around([self.x[rows[k.rows]] for k in c.clusters], [k.dims for k in c.clusters])
+        else:
+            low_up = [bounds_of(self.x[rows[k.rows]], k.dims) for k in c.clusters]
+            node.boxes = Boxes([k.dims for k in c.clusters], [b[0] for b in low_up], [b[1] for b in low_up])
         node.own = rows[c.outliers].tolist()
         node.children = []
         for slot, k in enumerate(c.clusters):
@@ -92,7 +97,7 @@ class BoxTree:
 
     def _tests(self, at: int) -> np.ndarray:
         c = self.config
-        rng = np.random.default_rng([c.seed, at if c.redraw == "node" else 0])
+        rng = np.random.default_rng([c.seed, {"node": at, "level": self.nodes[at].depth}.get(c.redraw, 0)])
         pool = np.array(self._below(at)) if c.test_scope == "subtree" else np.flatnonzero(self.alive)
         return rng.permutation(pool)[: c.test_size]
 
@@ -112,7 +117,7 @@ class BoxTree:
             self.log.append({"node": at, "trial": 0, "score": None, "chosen": True, "calc": 0})
             return first if usable(first) else None
         tests = self._tests(at)
-        if c.criterion == "search":
+        if c.criterion == "search" and c.score_mode == "delta":
             # a test object that does not open the unsplit node will not open it split either
             tests = np.array([t for t in tests if at in self._opened(self.x[t], c.k_score)], np.int64)
         best, best_score, idle, spent = None, -np.inf, 0, 0
@@ -177,7 +182,7 @@ class BoxTree:
                 if gaps is None:
                     gaps, limit_then = node.boxes.gaps(q, p), best.limit
                 cost.n_region += len(gaps)
-                cost.n_dim_ops += int(node.boxes.sizes.sum())
+                cost.n_dim_ops += node.boxes.effort
                 for slot in np.flatnonzero(~np.asarray(beyond(gaps, limit_then))):
                     child = node.children[slot]
                     heapq.heappush(heap, (max(gap, gaps[slot]) if bound == "path_max" else float(gaps[slot]), child))
@@ -243,6 +248,15 @@ class BoxTree:
         inner = [n for n in own if n.boxes is not None]
         return {"nodes": len(own), "leaves": len(own) - len(inner), "depth": max(n.depth for n in own), "parked": sum(len(n.own) for n in inner), "objects": int(self.alive.sum()), "avg_dims": float(np.mean(np.concatenate([n.boxes.sizes for n in inner]))) if inner else 0.0}
 
+    def tables(self) -> dict[str, list[tuple]]:
+        """Rows of the stored form: nodes, boxes (one row for each dimension of a box), members and the log of trials."""
+        live = self.live()
+        nodes = [(i, self.nodes[i].parent, self.nodes[i].depth, self.path(i), "leaf" if self.nodes[i].boxes is None else "inner", self.nodes[i].n_total, len(self.nodes[i].own) if self.nodes[i].boxes is not None else 0) for i in live]
+        boxes = [(i, self.nodes[i].children[slot], int(d), float(lo), float(up)) for i in live if self.nodes[i].boxes is not None for slot in range(len(self.nodes[i].boxes)) for d, lo, up in zip(self.nodes[i].boxes.dims[slot], self.nodes[i].boxes.low[slot], self.nodes[i].boxes.up[slot], strict=True)]
+        members = [(int(self.ids[r]), i, self.nodes[i].boxes is not None) for i in live for r in self.nodes[i].own]
+        log = [(e["node"], e["trial"], e["score"], e["chosen"], e["calc"]) for e in self.log]
+        return {"nodes": nodes, "boxes": boxes, "members": members, "build_log": log}
+
     def representations(self, vec_id: int) -> list[tuple[int, list[int]]]:
         """(level, dimensions of the box) on the object's path."""
         row = int(np.flatnonzero(self.ids == vec_id)[0])
@@ -251,21 +265,53 @@ class BoxTree:
 
     # updates
 
-    def insert(self, ids: np.ndarray, x: np.ndarray) -> None:
-        """One after the other: into the leaf with the closest box, or parked higher up where boxes would grow too much."""
+    def insert(self, ids: np.ndarray, x: np.ndarray, mode: str = "sequential") -> None:
+        """One after the other: into the leaf with the closest box, or parked higher up where boxes would grow too much.
+
+        In mode "batch" all objects are placed by the boxes as they stand, so the order within the batch has no effect;
+        boxes are stretched afterwards and each overgrown subtree is clustered anew once.
+        """
+        if mode == "batch":
+            self._insert_batch(np.asarray(ids, np.int64), np.asarray(x, np.float64))
+            return
         for vec_id, v in zip(np.asarray(ids, np.int64), np.asarray(x, np.float64), strict=True):
             self.x, self.ids, self.alive = np.vstack([self.x, v]), np.append(self.ids, vec_id), np.append(self.alive, True)
-            row, at = len(self.x) - 1, self._closest_leaf(v)
-            while at > 0 and self.nodes[self.nodes[at].parent].boxes.growth(self.nodes[at].slot, v, self.domain) > self.config.max_growth:
-                at = self.nodes[at].parent
-            self.nodes[at].own.append(row)
-            for i in self.path(at):
-                self.nodes[i].n_total += 1
-                if i:
-                    self.nodes[self.nodes[i].parent].boxes.stretch(self.nodes[i].slot, v)
+            row, at = len(self.x) - 1, self._settle(v)
+            self._place(row, at)
             self.domain = np.maximum(self.domain, np.abs(v - self.x[0]))
             self._recluster_overgrown(at)
 
+    def _insert_batch(self, ids: np.ndarray, x: np.ndarray) -> None:
+        if not len(ids):
+            return
+        targets, first = [self._settle(v) for v in x], len(self.x)
+        self.x, self.ids, self.alive = np.vstack([self.x.reshape(first, x.shape[1]), x]), np.concatenate([self.ids, ids]), np.append(self.alive, np.ones(len(ids), bool))
+        for i, at in enumerate(targets):
+            self._place(first + i, at)
+        self.domain = self.x[self.alive].max(axis=0) - self.x[self.alive].min(axis=0)
+        for at in sorted(set(targets)):
+            if not self.nodes[at].gone:
+                self._recluster_overgrown(at)
+
+    def upsert(self, ids: np.ndarray, x: np.ndarray, mode: str = "sequential") -> int:
+        """Replaces known ids, adds the others; returns how many were replaced."""
+        replaced = self.delete(ids)
+        self.insert(ids, x, mode)
+        return replaced
+
+    def _settle(self, v: np.ndarray) -> int:
+        at = self._closest_leaf(v)
+        while at > 0 and self.nodes[self.nodes[at].parent].boxes.growth(self.nodes[at].slot, v, self.domain) > self.config.max_growth:
+            at = self.nodes[at].parent
+        return at
+
+    def _place(self, row: int, at: int) -> None:
+        self.nodes[at].own.append(row)
+        for i in self.path(at):
+            self.nodes[i].n_total += 1
+            if i:
+                self.nodes[self.nodes[i].parent].boxes.stretch(self.nodes[i].slot, self.x[row])
+
     def _closest_leaf(self, v: np.ndarray) -> int:
         best = (np.inf, np.inf, 0)
         for i in self.live():
@@ -324,5 +370,4 @@ class BoxTree:
             boxes, slot = self.nodes[self.nodes[i].parent].boxes, self.nodes[i].slot
             rows = self._below(i)
             if rows:
-                boxes.low[slot], boxes.up[slot] = bounds_of(self.x[rows], boxes.dims[slot])
-                boxes._flat()
+                boxes.fit(slot, self.x[rows])

@@ -78,6 +78,15 @@ def knn(vectors: DataFrame, queries: DataFrame, method: str | Callable = "box_tr
     return nearest(search_in_buckets(vectors, queries, METHODS[method] if isinstance(method, str) else method, k, bucket_rows), k)
 
 
+#: Boxes of the upper tier that one broadcast may hold.
+MAX_BUCKETS = 1_000_000
+
+
+def _bounds(tree: BoxTree, dims: list[int]) -> list[dict]:
+    x = tree.x[tree.alive]
+    return [{"dim": int(d), "low": float(x[:, d].min()), "up": float(x[:, d].max())} for d in dims]
+
+
 class BoxForest:
     """A two-tier box tree for large data: an upper tree learned on a sample, buckets below it, a local box tree in each.
 
@@ -146,6 +155,88 @@ class BoxForest:
         trees = spark.read.parquet(path)
         return cls(trees, trees.select("bucket", "n", "bounds"))
 
+    def members(self) -> DataFrame:
+        """(vec_id, bucket) of all vectors."""
+        def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for pdf in parts:
+                for bucket, raw in zip(pdf["bucket"], pdf["tree"], strict=True):
+                    tree = pickle.loads(raw)
+                    yield pd.DataFrame({"vec_id": tree.ids[tree.alive], "bucket": bucket})
+
+        return self.trees.select("bucket", "tree").mapInPandas(run, "vec_id long, bucket string")
+
+    def insert(self, vectors: DataFrame, bucket_rows: int = BUCKET_ROWS) -> BoxForest:
+        """New vectors go to the bucket with the closest box (to the parked ones where no bucket has a box); boxes follow.
+
+        A bucket that outgrows `bucket_rows` twofold is dealt out by a hash of the id and its parts are built anew.
+        """
+        rows = self.boxes.orderBy("bucket").limit(MAX_BUCKETS + 1).collect()  # the upper boxes, checked
+        if not 0 < len(rows) <= MAX_BUCKETS:
+            raise ValueError(f"a forest that takes insertions has between 1 and {MAX_BUCKETS} buckets")
+        boxed = [r for r in rows if r.bounds] or rows
+        places = [(r.bucket, np.array([b.dim for b in r.bounds], np.int64), np.array([b.low for b in r.bounds]), np.array([b.up for b in r.bounds])) for r in boxed]
+        shared = vectors.sparkSession.sparkContext.broadcast(places)
+
+        def route(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for pdf in parts:
+                if len(pdf):
+                    x = matrix(pdf["vec"])
+                    best, at = np.full(len(x), np.inf), np.zeros(len(x), np.int64)
+                    for i, (_, d, lo, up) in enumerate(shared.value):
+                        gap = (np.maximum(np.maximum(lo - x[:, d], x[:, d] - up), 0) ** 2).sum(axis=1)
+                        at[gap < best], best = i, np.minimum(best, gap)
+                    yield pdf.assign(to=[shared.value[i][0] for i in at])
+
+        # equal boxes (parts of one cell) share their vectors by a hash, so that the first does not get them all
+        groups: dict[tuple, list[str]] = {}
+        for name, d, lo, up in places:
+            groups.setdefault(name.split(":")[0], []).append(name)
+        mates = {name: group for group in groups.values() for name in group}
+
+        def spread(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for pdf in route(parts):
+                ids = pdf["vec_id"].to_numpy(np.int64)
+                yield pdf.assign(to=[mates[t][int(i) % len(mates[t])] for t, i in zip(pdf["to"], ids, strict=True)])
+
+        def grow(old: pd.DataFrame, new: pd.DataFrame) -> pd.DataFrame:
+            columns = ["bucket", "n", "bounds", "tree"]
+            if not len(old):
+                return pd.DataFrame({c: [] for c in columns})
+            if not len(new):
+                return old[columns]
+            tree, bucket = pickle.loads(old["tree"].iloc[0]), old["bucket"].iloc[0]
+            new = new.drop_duplicates("vec_id").sort_values("vec_id")
+            tree.insert(new["vec_id"].to_numpy(np.int64), matrix(new["vec"]), "batch")
+            own = [b["dim"] for b in old["bounds"].iloc[0]]
+            x, ids, trees = tree.x[tree.alive], tree.ids[tree.alive], [(bucket, tree)]
+            if len(x) > 2 * bucket_rows:
+                parts = -(-len(x) // bucket_rows)
+                trees = [(f"{bucket}:{p}", BoxTree(x[ids % parts == p], ids[ids % parts == p], tree.config)) for p in range(parts) if (ids % parts == p).any()]
+            return pd.DataFrame([(name, int(t.alive.sum()), _bounds(t, own), pickle.dumps(t)) for name, t in trees], columns=columns)
+
+        asks = vectors.select("vec_id", "vec").mapInPandas(spread, "vec_id long, vec array<double>, to string")
+        return self._changed(asks, grow)
+
+    def delete(self, ids: DataFrame) -> BoxForest:
+        """Without the given ids (vec_id); a bucket that loses everything goes."""
+        def shrink(old: pd.DataFrame, gone: pd.DataFrame) -> pd.DataFrame:
+            columns = ["bucket", "n", "bounds", "tree"]
+            if not len(old):
+                return pd.DataFrame({c: [] for c in columns})
+            if not len(gone):
+                return old[columns]
+            tree = pickle.loads(old["tree"].iloc[0])
+            tree.delete(gone["vec_id"].to_numpy(np.int64))
+            own = [b["dim"] for b in old["bounds"].iloc[0]]
+            return pd.DataFrame([(old["bucket"].iloc[0], int(tree.alive.sum()), _bounds(tree, own), pickle.dumps(tree))] if tree.alive.any() else [], columns=columns)
+
+        return self._changed(self.members().join(ids.select("vec_id").distinct(), "vec_id").select("vec_id", F.col("bucket").alias("to")), shrink)
+
+    def _changed(self, rows: DataFrame, change: Callable) -> BoxForest:
+        schema = "bucket string, n long, bounds array<struct<dim:int,low:double,up:double>>, tree binary"
+        trees = self.trees.groupBy("bucket").cogroup(rows.groupBy("to")).applyInPandas(change, schema)
+        return BoxForest(trees, trees.select("bucket", "n", "bounds"))
+
     def knn(self, queries: DataFrame, k: int = 5) -> DataFrame:
         """Two waves: the closest buckets give each query's bound, then all buckets whose gap does not exceed it."""
         from pyspark.sql import Window

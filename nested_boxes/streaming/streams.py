@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.knn import knn
+from ..operators.store import ForestStore
 
 
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -26,6 +27,33 @@ def run_to_table(stream: DataFrame, name: str, checkpoint: str, mode: str = "com
     return stream.sparkSession.table(name)
 
 
+def run_to_files(stream: DataFrame, folder: str, mode: str) -> DataFrame:
+    """Runs all that is available into Parquet under the batch number, in a shared folder; in complete mode the last batch is the result."""
+    last: list[int] = []
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/out/batch={number}")
+        last.append(number)
+
+    stream.writeStream.foreachBatch(write).outputMode(mode).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
+    spark = stream.sparkSession
+    if not last:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.parquet(f"{folder}/out/batch={last[-1]}") if mode == "complete" else spark.read.option("basePath", f"{folder}/out").parquet(f"{folder}/out").select(*stream.columns)
+
+
+def deduplicated(events: DataFrame, key: str = "event_id", late: str = "10 minutes") -> DataFrame:
+    """Each key once, with state kept no longer than the watermark asks."""
+    return events.withWatermark("at", late).dropDuplicatesWithinWatermark([key])
+
+
+def interval_join(first: DataFrame, then: DataFrame, within: str, late: str = "10 minutes") -> DataFrame:
+    """(click_id, purchase_id): events of a user followed by another within an interval; both sides' state is bounded by time."""
+    a = first.withWatermark("at", late).select(F.col("user_id").alias("a_user"), F.col("event_id").alias("click_id"), F.col("at").alias("a_at"))
+    b = then.withWatermark("at", late).select(F.col("user_id").alias("b_user"), F.col("event_id").alias("purchase_id"), F.col("at").alias("b_at"))
+    return a.join(b, F.expr(f"a_user = b_user AND b_at >= a_at AND b_at <= a_at + INTERVAL {within}")).select("click_id", "purchase_id")
+
+
 def stream_knn(queries: DataFrame, vectors: DataFrame, out: str, checkpoint: str, k: int = 5) -> None:
     """Each micro-batch of queries (q_id, q_vec) is answered over a static set and written under its batch number, so a replay overwrites itself."""
     def answer(batch: DataFrame, number: int) -> None:
@@ -34,9 +62,11 @@ def stream_knn(queries: DataFrame, vectors: DataFrame, out: str, checkpoint: str
     queries.writeStream.foreachBatch(answer).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
 
 
-def stream_insert(vectors: DataFrame, store: str, checkpoint: str) -> None:
-    """New vectors land in the member table under their batch number: a replayed batch changes nothing."""
-    def add(batch: DataFrame, number: int) -> None:
-        batch.dropDuplicates(["vec_id"]).write.mode("overwrite").parquet(f"{store}/batch={number}")
+def stream_insert(vectors: DataFrame, store: ForestStore, checkpoint: str) -> None:
+    """New vectors go into a stored forest, a version for each micro-batch; a replayed batch changes nothing."""
+    vectors.writeStream.foreachBatch(lambda batch, number: store.insert(batch.dropDuplicates(["vec_id"]), batch=number)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
 
-    vectors.writeStream.foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+def stream_delete(ids: DataFrame, store: ForestStore, checkpoint: str) -> None:
+    """Ids (vec_id) leave the stored forest; numbers of deleting batches are negative, apart from those of inserting ones."""
+    ids.writeStream.foreachBatch(lambda batch, number: store.delete(batch.distinct(), batch=-1 - number)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
