@@ -119,12 +119,13 @@ class BoxTree:
         tests = self._tests(at)
         if c.criterion == "search" and c.score_mode == "delta":
             # a test object that does not open the unsplit node will not open it split either
-            tests = np.array([t for t in tests if at in self._opened(self.x[t], c.k_score)], np.int64)
+            tests = np.array([t for t in tests if at in self._opened(t, c.k_score)], np.int64)
+        far = {int(t): distances(self.x[t], self.x, c.metric) for t in tests}
         best, best_score, idle, spent = None, -np.inf, 0, 0
         for trial in range(c.max_trials):
             found = first if trial == 0 else self.clusterer.fit(x, seed(trial))
             if usable(found):
-                score, calc = self._score(at, found, tests)
+                score, calc = self._score(at, found, far)
                 spent += calc
                 better = score > best_score
                 self.log.append({"node": at, "trial": trial, "score": score, "chosen": better, "calc": calc})
@@ -136,23 +137,45 @@ class BoxTree:
                 break
         return best
 
-    def _score(self, at: int, found: Clustering, tests: np.ndarray) -> tuple[float, int]:
+    def _score(self, at: int, found: Clustering, far: dict[int, np.ndarray]) -> tuple[float, int]:
         """Minus the mean number of calculations of the tests on the tree with this clustering in place."""
         if self.config.criterion == "compactness":
             return -compactness(self.x[np.array(self.nodes[at].own)], found), 0
         node, n = self.nodes[at], len(self.nodes)
         kept = (node.own, node.boxes, node.children)
         self._split(at, found)
-        total = sum(self.search(self.x[t], self.config.k_score)[2].n_calc for t in tests)
+        own = {i: np.array(node.own) for i, node in enumerate(self.nodes) if node.own}
+        total = sum(self._calculations(self.x[t], d, own, self.config.k_score) for t, d in far.items())
         del self.nodes[n:]
         node.own, node.boxes, node.children = kept
-        return -total / max(1, len(tests)), total
+        return -total / max(1, len(far)), total
 
-    def _opened(self, q: np.ndarray, k: int) -> set[int]:
+    def _opened(self, test: int, k: int) -> set[int]:
         seen: set[int] = set()
-        self.search(q, k, seen=seen)
+        self.search(self.x[test], k, seen=seen)
         return seen
 
+    def _calculations(self, q: np.ndarray, far: np.ndarray, own: dict[int, np.ndarray], k: int) -> int:
+        """What `search` would count, with the distances to all objects at hand: only the k-th one is followed."""
+        heap, best, limit, calc = [(0.0, 0)], np.zeros(0), np.inf, 0
+        while heap:
+            gap, at = heapq.heappop(heap)
+            if beyond(gap, limit):
+                break
+            node = self.nodes[at]
+            if node.own:
+                d = far[own[at]]
+                calc += len(d)
+                if len(best) < k or d.min() < limit:
+                    best = np.sort(np.concatenate([best, d]))[:k]
+                    limit = float(best[-1]) if len(best) == k else np.inf
+            if node.boxes is not None:
+                gaps = node.boxes.gaps(q, self.config.metric)
+                calc += len(gaps)
+                for slot in np.flatnonzero(~np.asarray(beyond(gaps, limit))):
+                    heapq.heappush(heap, (float(gaps[slot]), node.children[slot]))
+        return calc
+
     # search
 
     def search(self, q: np.ndarray, k: int, limit: float = np.inf, seen: set[int] | None = None, bound: str = "own_box", park_last: bool = False, where: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, Cost]:

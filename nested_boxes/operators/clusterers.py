@@ -147,13 +147,15 @@ class DenseBoxClusterer:
 
     def best_box(self, close: np.ndarray, least: int) -> tuple[float, np.ndarray]:
         """The dimension set with the highest log quality: support times (1/beta)**size, by branch and bound."""
-        gain = -np.log(self.beta)
+        gain, counts = -np.log(self.beta), close.astype(np.float32)
         best, best_dims, visits = -np.inf, np.zeros(0, np.int64), 0
-        stack = [(np.ones(len(close), bool), np.zeros(0, np.int64), np.arange(close.shape[1]))]
+        stack = [(np.ones(len(close), bool), np.zeros(0, np.int64), -1, np.arange(close.shape[1]))]
         while stack and visits < self.max_visits:
-            rows, dims, open_dims = stack.pop()
+            rows, dims, added, open_dims = stack.pop()
+            if added >= 0:  # most entries are never visited, so masks are made here
+                rows, dims = rows & close[:, added], np.append(dims, added)
             visits += 1
-            support = close[rows][:, open_dims].sum(axis=0)
+            support = (rows.astype(np.float32) @ counts)[open_dims]
             keep = support >= least
             open_dims, support = open_dims[keep], support[keep]
             value = np.log(max(1, rows.sum())) + gain * len(dims)
@@ -163,7 +165,7 @@ class DenseBoxClusterer:
                 continue
             order = np.argsort(support, kind="stable")  # the last pushed, with most support, is searched first
             for at, i in enumerate(order):
-                stack.append((rows & close[:, open_dims[i]], np.append(dims, open_dims[i]), open_dims[order[:at]]))
+                stack.append((rows, dims, open_dims[i], open_dims[order[:at]]))
         return best, np.sort(best_dims)
 
     def fit(self, x: np.ndarray, seed: int = 0) -> Clustering:

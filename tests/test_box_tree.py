@@ -93,3 +93,28 @@ def test_planted_two_clusters_with_outlier():
     found.validate_partition()
     with pytest.raises(ValueError):
         Clustering([SubspaceCluster(np.array([0, 1]), np.array([0]))], np.array([1]), 2).validate_partition()
+
+
+def test_scoring_counts_what_searches_count():
+    rng = np.random.default_rng(5)
+    x = np.concatenate([rng.normal(c, 0.05, (80, 6)) for c in range(4)])
+    tree = BoxTree(x, np.arange(len(x)), TreeConfig(clusterer=MedoidClusterer(k=6, avg_dims=3), trial_and_score=False))
+    own = {i: np.array(n.own) for i, n in enumerate(tree.nodes) if n.own}
+    for q in x[::16]:
+        assert tree._calculations(q, np.linalg.norm(x - q, axis=1), own, 5) == tree.search(q, 5)[2].n_calc
+
+
+@pytest.mark.parametrize("more", [{"schedule": "level", "redraw": "level"}, {"score_mode": "full"}, {"hull": "rotated"}])
+def test_variants_are_exact_through_updates(more):
+    rng = np.random.default_rng(6)
+    x = rng.random((400, 8))
+    ids = np.arange(400)
+    tree = BoxTree(x[:250], ids[:250], TreeConfig(clusterer=MedoidClusterer(k=5, avg_dims=3), stable_steps=1, test_size=5, **more))
+    tree.insert(ids[250:], x[250:], "batch")
+    assert tree.delete(ids[::7]) == len(ids[::7])
+    assert tree.upsert(np.array([1, 2, 500]), x[:3] + 0.1) == 2
+    now = {int(i): v for i, v, ok in zip(tree.ids, tree.x, tree.alive, strict=True) if ok}
+    assert len(now) == sum(t[5] for t in tree.tables()["nodes"] if t[1] < 0) == len(tree.tables()["members"])
+    for q in x[::40]:
+        want = sorted((round(float(np.linalg.norm(v - q)), 9), i) for i, v in now.items())[:5]
+        assert tree.search(q, 5)[0].tolist() == [i for _, i in want]

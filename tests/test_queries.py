@@ -5,7 +5,7 @@ import duckdb
 import pytest
 
 from nested_boxes.operators.knn import BoxForest, knn
-from nested_boxes.plans import catalog, measures, workloads
+from nested_boxes.plans import catalog, extra, measures, workloads  # noqa: F401
 from nested_boxes.sources import features, generators
 
 SF = "/root/testdata/sf0.001"
@@ -74,3 +74,36 @@ def test_hash_is_the_same_in_numpy_and_for_packed_ids(spark):
     keys = [0, 1, 12345, 2**31, 2**56 + 17]
     frame = spark.createDataFrame([(k,) for k in keys], "k long").select(generators.unit_hash(F.col("k"), 3).alias("u"))
     assert [r.u for r in frame.collect()] == generators.unit_hash_np(np.array(keys), 3).tolist()
+
+
+def test_epsilon_join_with_copies(spark):
+    import numpy as np
+
+    from nested_boxes.operators.joins import epsilon_join
+
+    rng = np.random.default_rng(3)
+    x = np.round(rng.random((120, 4)), 3)
+    x[100:] = x[5]
+    frame = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, vec array<double>")
+    want = {(i, j) for j in range(120) for i in range(j) if round(float(np.linalg.norm(x[i] - x[j])), 9) <= 0.15}
+    assert {(r.a_id, r.b_id) for r in epsilon_join(frame, 0.15).collect()} == want
+    assert epsilon_join(frame.limit(0), 0.1).count() == 0
+
+
+def test_forest_store_splits_replays_and_deletes(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    from nested_boxes.operators.store import ForestStore
+
+    v = generators.planted_hierarchy(spark, n=400, d=8).select("vec_id", "vec").persist()
+    store = ForestStore(spark, str(tmp_path / "s"))
+    with pytest.raises(ValueError):
+        store.load()
+    assert store.insert(v.where("vec_id < 100"), batch=0, bucket_rows=60) == 1
+    assert store.insert(v.where("vec_id >= 100"), batch=1, bucket_rows=60) == 2
+    assert store.insert(v, batch=1) == 2
+    assert store.delete(v.where("vec_id < 50").select("vec_id").unionByName(spark.range(900, 910).withColumnRenamed("id", "vec_id")), batch=2) == 3
+    q = generators.sample_queries(v, 8)
+    assert store.load(2).members().count() == 400
+    assert store.load().boxes.agg(F.max("n")).first()[0] <= 120
+    assert rows(store.load().knn(q).collect()) == rows(knn(v.where("vec_id >= 50"), q, "scan").collect())
