@@ -7,6 +7,9 @@ from pyspark.sql import functions as F
 
 from ..functions.vectors import box_gap, dist_l2
 
+#: Queries that one broadcast or one worker holds; larger sets are answered in blocks of about this many.
+QUERY_BLOCK = 20_000
+
 
 def label_dims(vectors: DataFrame, m: int, label: str = "label") -> DataFrame:
     """(label, dims): each label's m dimensions of least variance, ties by dimension."""
@@ -41,17 +44,28 @@ def nearest(pairs: DataFrame, k: int) -> DataFrame:
     return pairs.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("q_id", "rank", "vec_id", F.round("raw", 6).alias("dist"))
 
 
-def full_scan(vectors: DataFrame, queries: DataFrame, k: int = 5, exclude_self: bool = False) -> DataFrame:
-    """Every query (a stated set, broadcast) against every vector."""
-    pairs = vectors.join(F.broadcast(queries)).select("q_id", "vec_id", dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
-    return nearest(pairs.where("q_id <> vec_id") if exclude_self else pairs, k)
+def query_blocks(queries: DataFrame, block: int = QUERY_BLOCK) -> list[DataFrame]:
+    """The queries in hash shares of about `block` rows, after a count; one share if they are few."""
+    n = max(1, -(-queries.count() // block))
+    return [queries] if n == 1 else [queries.where(F.pmod(F.xxhash64("q_id"), F.lit(n)) == i) for i in range(n)]
+
+
+def full_scan(vectors: DataFrame, queries: DataFrame, k: int = 5, exclude_self: bool = False, block: int = QUERY_BLOCK) -> DataFrame:
+    """Every query (a stated set, broadcast block by block) against every vector."""
+    out = None
+    for part in query_blocks(queries, block):
+        pairs = vectors.join(F.broadcast(part)).select("q_id", "vec_id", dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
+        found = nearest(pairs.where("q_id <> vec_id") if exclude_self else pairs, k)
+        out = found if out is None else out.unionByName(found)
+    return out
 
 
 def rounds_knn(members: DataFrame, boxes: DataFrame, queries: DataFrame, k: int = 5, node: str = "label") -> DataFrame:
     """kNN in bounded rounds: a bound from the closest nodes, then all nodes whose gap does not exceed it.
 
     Members are read by node through an equi join with the open (query, node) pairs; the closest nodes that together hold k
-    objects give the bound, so it is never below the k-th distance and no node with an answer is left out.
+    objects give the bound, so it is never below the k-th distance and no node with an answer is left out. The open pairs
+    are broadcast only if their size, measured when they are there, allows it; else the join shuffles and splits large nodes.
     """
     g = gaps(queries, boxes)
     order = Window.partitionBy("q_id").orderBy("gap", node).rowsBetween(Window.unboundedPreceding, -1)
@@ -59,7 +73,7 @@ def rounds_knn(members: DataFrame, boxes: DataFrame, queries: DataFrame, k: int
     pairs = g.select("q_id", "q_vec", node, "gap", (F.col("before") < k).alias("seed"))
 
     def scan(open_pairs: DataFrame) -> DataFrame:
-        return members.join(F.broadcast(open_pairs), node).select("q_id", "vec_id", dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
+        return members.join(open_pairs, node).select("q_id", "vec_id", dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
 
     bound = nearest_raw(scan(pairs.where("seed")), k).groupBy("q_id").agg(F.max("raw").alias("bound"), F.count("*").alias("have"))
     rest = pairs.where("NOT seed").join(bound, "q_id", "left").where((F.coalesce("have", F.lit(0)) < k) | (F.col("gap") <= F.col("bound") + 1e-9 * (1 + F.col("bound"))))
@@ -73,5 +87,5 @@ def nearest_raw(pairs: DataFrame, k: int) -> DataFrame:
 
 def range_search(members: DataFrame, boxes: DataFrame, queries: DataFrame, radius: float, node: str = "label") -> DataFrame:
     open_pairs = gaps(queries, boxes).where(F.col("gap") <= radius + 1e-9 * (1 + radius)).select("q_id", "q_vec", node)
-    found = members.join(F.broadcast(open_pairs), node).select("q_id", "vec_id", dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
+    found = members.join(open_pairs, node).select("q_id", "vec_id", dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
     return found.where(F.round("raw", 9) <= radius).select("q_id", "vec_id", F.round("raw", 6).alias("dist"))

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..baselines.indexes import FullScan, LocalReductionIndex, PivotDistanceIndex, RectTree, ReducedRectTree
 from .box_tree import BoxTree, TreeConfig
-from .boxes import nearest
+from .boxes import QUERY_BLOCK, nearest
 from .clusterers import DenseBoxClusterer, MedoidClusterer
 
 BUCKET_ROWS = 200_000
@@ -50,13 +50,16 @@ def bucketed(vectors: DataFrame, bucket_rows: int, n: int | None = None) -> tupl
     return vectors.withColumn("bucket", F.pmod(F.xxhash64("vec_id"), F.lit(n_buckets)).cast("int")), n_buckets
 
 
-def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k: int = 5, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
+def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k: int = 5, bucket_rows: int = BUCKET_ROWS, block: int = QUERY_BLOCK) -> DataFrame:
     """(q_id, vec_id, raw, n_region, n_reduced, n_object): each bucket's k best; the counters stand on a query's rows of a bucket.
 
-    Buckets are hash shares of bounded size, so skew cannot enter; queries (a stated set) go to every bucket in one cogroup.
+    Buckets are hash shares of bounded size, so skew cannot enter; queries (a stated set) go to every bucket, in blocks of
+    about `block`, so that a worker holds one bucket and one block.
     """
     rows, n_buckets = bucketed(vectors.select("vec_id", "vec"), bucket_rows)
-    asks = queries.select("q_id", "q_vec", F.explode(F.sequence(F.lit(0), F.lit(n_buckets - 1))).alias("bucket"))
+    n_blocks = max(1, -(-queries.count() // block))
+    rows = rows.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
+    asks = queries.select("q_id", "q_vec", F.pmod(F.xxhash64("q_id"), F.lit(n_blocks)).cast("int").alias("block"), F.explode(F.sequence(F.lit(0), F.lit(n_buckets - 1))).alias("bucket"))
 
     def run(data: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
         out = []
@@ -68,7 +71,7 @@ def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k
                 out.append(pd.DataFrame({"q_id": q_id, "vec_id": ids, "raw": dist, "n_region": cost.n_region, "n_reduced": cost.n_reduced, "n_object": cost.n_object}))
         return pd.concat(out) if out else pd.DataFrame({c: [] for c in ("q_id", "vec_id", "raw", "n_region", "n_reduced", "n_object")})
 
-    return rows.groupBy("bucket").cogroup(asks.groupBy("bucket")).applyInPandas(run, "q_id long, vec_id long, raw double, n_region long, n_reduced long, n_object long")
+    return rows.groupBy("bucket", "block").cogroup(asks.groupBy("bucket", "block")).applyInPandas(run, "q_id long, vec_id long, raw double, n_region long, n_reduced long, n_object long")
 
 
 def knn(vectors: DataFrame, queries: DataFrame, method: str | Callable = "box_tree", k: int = 5, bucket_rows: int = BUCKET_ROWS) -> DataFrame:

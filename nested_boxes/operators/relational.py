@@ -12,7 +12,7 @@ STATEMENTS: dict[str, tuple[str, str | None]] = {
     "scan_pruned_columns": ("SELECT l_orderkey, l_quantity FROM lineitem WHERE l_quantity > 45", None),
     "scan_filtered_pushdown": ("SELECT o_orderkey, o_totalprice FROM orders WHERE o_orderstatus = 'F' AND o_totalprice > 200000", None),
     "vec_slice": ("SELECT vec_id, round(aggregate(slice(embedding, 1, 8), 0D, (a, x) -> a + x), 6) AS s FROM embeddings", "SELECT vec_id, round(list_reduce(list_concat([0::DOUBLE], embedding[1:8]::DOUBLE[]), lambda a, x: a + x), 6) AS s FROM embeddings"),
-    "vec_unpivot": ("SELECT vec_id, pos AS dim, round(CAST(v AS DOUBLE), 6) AS v FROM embeddings LATERAL VIEW posexplode(embedding) t AS pos, v WHERE vec_id < 50", "SELECT vec_id, CAST(unnest(range(64)) AS INTEGER) AS dim, round(unnest(embedding::DOUBLE[]), 6) AS v FROM embeddings WHERE vec_id < 50"),
+    "vec_unpivot": ("SELECT vec_id, pos AS dim, round(CAST(v AS DOUBLE), 6) AS v FROM embeddings LATERAL VIEW posexplode(embedding) t AS pos, v", "SELECT vec_id, CAST(unnest(range(64)) AS INTEGER) AS dim, round(unnest(embedding::DOUBLE[]), 6) AS v FROM embeddings"),
     "normalize_l2": ("SELECT vec_id, round(sqrt(aggregate(transform(embedding, x -> CAST(x AS DOUBLE) * x), 0D, (a, x) -> a + x)), 5) AS norm FROM embeddings", "SELECT vec_id, round(sqrt(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x))), 5) AS norm FROM embeddings"),
     "range_on_dim": ("SELECT vec_id FROM embeddings WHERE embedding[0] BETWEEN -0.05 AND 0.05", "SELECT vec_id FROM embeddings WHERE embedding[1] BETWEEN -0.05 AND 0.05"),
     "null_or_ragged_rejects": ("SELECT count_if(embedding IS NULL OR size(embedding) <> 64) AS bad FROM embeddings", "SELECT CAST(count_if(embedding IS NULL OR len(embedding) <> 64) AS BIGINT) AS bad FROM embeddings"),

@@ -39,13 +39,13 @@ HIST_SQL = f"SELECT doc_id AS vec_id, [{_HIST}] AS vec FROM (SELECT doc_id, lowe
 L2_SQL = "sqrt(list_reduce(list_transform(list_zip(q.vec, o.vec), lambda x: (x[1] - x[2]) * (x[1] - x[2])), lambda x, y: x + y))"
 
 
-def knn_sql(base: str, ask: str = "vec_id % 25 = 0", keep: str = "vec_id IS NOT NULL", k: int = 5) -> str:
+def knn_sql(base: str, ask: str = "vec_id % 100 = 0", keep: str = "vec_id IS NOT NULL", k: int = 5) -> str:
     return f"""WITH v AS ({base}), d AS (SELECT q.vec_id AS q_id, o.vec_id, {L2_SQL} AS raw FROM v q JOIN v o ON q.{ask} AND o.{keep}),
         r AS (SELECT *, row_number() OVER (PARTITION BY q_id ORDER BY round(raw, 9), vec_id) AS rank FROM d)
         SELECT q_id, CAST(rank AS INTEGER) AS rank, vec_id, round(raw, 6) AS dist FROM r WHERE rank <= {k}"""
 
 
-def _asks(v: DataFrame, every: int = 25) -> DataFrame:
+def _asks(v: DataFrame, every: int = 100) -> DataFrame:
     return v.where(F.col("vec_id") % every == 0).select(F.col("vec_id").alias("q_id"), F.col("vec").alias("q_vec"))
 
 
@@ -63,9 +63,9 @@ for _name in K.METHODS:
 for _name in ("box_tree", "rect_tree", "pca_rect_tree", "local_reduction", "pivot"):
     def _run(spark: SparkSession, sf_dir: str, m: str = _name) -> DataFrame:
         v = S.char_vectors(spark, sf_dir)
-        return K.knn(v, _asks(v, 50), m)
+        return K.knn(v, _asks(v), m)
 
-    query(knn_sql(HIST_SQL, "vec_id % 50 = 0"), f"hist_knn_{_name}")(_run)
+    query(knn_sql(HIST_SQL), f"hist_knn_{_name}")(_run)
 
 
 @query(knn_sql(EMB_SQL))
@@ -115,7 +115,7 @@ def knn_join_small(spark: SparkSession, sf_dir: str) -> DataFrame:
     return K.knn(v, _asks(v, 1), "box_tree_single_run", 3)
 
 
-@query(f"WITH v AS ({EMB_SQL}) SELECT q.vec_id AS q_id, o.vec_id, round({L2_SQL}, 6) AS dist FROM v q JOIN v o ON q.vec_id % 25 = 0 AND round({L2_SQL}, 9) <= 1.2")
+@query(f"WITH v AS ({EMB_SQL}) SELECT q.vec_id AS q_id, o.vec_id, round({L2_SQL}, 6) AS dist FROM v q JOIN v o ON q.vec_id % 100 = 0 AND round({L2_SQL}, 9) <= 1.2")
 def range_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = _emb(spark, sf_dir)
     return B.range_search(v, B.subspace_boxes(v, B.label_dims(v, 8)), _asks(v), 1.2)
@@ -140,13 +140,13 @@ def box_by_label(spark: SparkSession, sf_dir: str) -> DataFrame:
 def gap_sql(p: str) -> str:
     miss = "greatest(b.low - q.vec[b.dim + 1], q.vec[b.dim + 1] - b.up, 0)"
     value = {"2": f"sqrt(sum({miss} * {miss}))", "1": f"sum({miss})", "inf": f"max({miss})"}[p]
-    return f"SELECT q.vec_id AS q_id, b.label, round({value}, 6) AS gap FROM ({EMB_SQL}) q JOIN ({BOX_SQL}) b ON q.vec_id % 25 = 0 GROUP BY q.vec_id, b.label"
+    return f"SELECT q.vec_id AS q_id, b.label, round({value}, 6) AS gap FROM ({EMB_SQL}) q CROSS JOIN ({BOX_SQL}) b GROUP BY q.vec_id, b.label"
 
 
 for _key, _p in (("2", 2.0), ("1", 1.0), ("inf", float("inf"))):
     def _run(spark: SparkSession, sf_dir: str, p: float = _p) -> DataFrame:
         v, boxes = _label_boxes(spark, sf_dir)
-        return _asks(v).join(F.broadcast(boxes)).select("q_id", "label", F.round(V.box_gap(F.col("q_vec"), F.col("bounds"), p), 6).alias("gap"))
+        return _asks(v, 1).join(F.broadcast(boxes)).select("q_id", "label", F.round(V.box_gap(F.col("q_vec"), F.col("bounds"), p), 6).alias("gap"))
 
     query(gap_sql(_key), f"box_gap_by_label_l{_key}")(_run)
 
@@ -154,7 +154,7 @@ for _key, _p in (("2", 2.0), ("1", 1.0), ("inf", float("inf"))):
 @query(f"SELECT q_id, label FROM ({gap_sql('2')}) WHERE gap <= 0.05")
 def theta_gap_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     v, boxes = _label_boxes(spark, sf_dir)
-    return B.gaps(_asks(v), boxes).where(F.round("gap", 6) <= 0.05).select("q_id", "label")
+    return B.gaps(_asks(v, 1), boxes).where(F.round("gap", 6) <= 0.05).select("q_id", "label")
 
 
 @query(f"SELECT v.vec_id, b.label FROM ({EMB_SQL}) v JOIN ({BOX_SQL}) b ON v.vec[b.dim + 1] BETWEEN b.low AND b.up GROUP BY v.vec_id, b.label HAVING count(*) = 8")
@@ -171,13 +171,13 @@ def box_margin_volume(spark: SparkSession, sf_dir: str) -> DataFrame:
 _GROW = "ln((greatest(b.up, v.vec[b.dim + 1]) - least(b.low, v.vec[b.dim + 1]) + 1e-9) / (b.up - b.low + 1e-9))"
 
 
-@query(f"SELECT v.vec_id, b.label, round(sum({_GROW}), 6) AS growth_log FROM ({EMB_SQL}) v JOIN ({BOX_SQL}) b ON v.vec_id % 25 = 0 GROUP BY v.vec_id, b.label")
+@query(f"SELECT v.vec_id, b.label, round(sum({_GROW}), 6) AS growth_log FROM ({EMB_SQL}) v CROSS JOIN ({BOX_SQL}) b GROUP BY v.vec_id, b.label")
 def box_growth(spark: SparkSession, sf_dir: str) -> DataFrame:
     v, boxes = _label_boxes(spark, sf_dir)
-    return v.where("vec_id % 25 = 0").drop("label").join(F.broadcast(boxes)).select("vec_id", "label", F.round(F.ln(V.box_growth(F.col("vec"), F.col("bounds"))), 6).alias("growth_log"))
+    return v.drop("label").join(F.broadcast(boxes)).select("vec_id", "label", F.round(F.ln(V.box_growth(F.col("vec"), F.col("bounds"))), 6).alias("growth_log"))
 
 
-@query("SELECT vec_id AS q_id, (SELECT count(*) FROM embeddings) AS n_calc FROM embeddings WHERE vec_id % 25 = 0")
+@query("SELECT vec_id AS q_id, (SELECT count(*) FROM embeddings) AS n_calc FROM embeddings WHERE vec_id % 100 = 0")
 def scan_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = S.embeddings(spark, sf_dir)
     return K.search_in_buckets(v, _asks(v), K.METHODS["scan"]).groupBy("q_id").agg(F.max("n_object").alias("n_calc"))
@@ -186,7 +186,7 @@ def scan_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
 _CUT = "sqrt(list_reduce(list_transform(list_zip(q.vec[1:32], o.vec[1:32]), lambda x: (x[1] - x[2]) * (x[1] - x[2])), lambda x, y: x + y))"
 
 
-@query(f"""WITH v AS ({EMB_SQL}), d AS (SELECT q.vec_id AS q_id, {L2_SQL} AS raw, {_CUT} AS lower FROM v q JOIN v o ON q.vec_id % 25 = 0),
+@query(f"""WITH v AS ({EMB_SQL}), d AS (SELECT q.vec_id AS q_id, {L2_SQL} AS raw, {_CUT} AS lower FROM v q JOIN v o ON q.vec_id % 100 = 0),
     b AS (SELECT q_id, max(raw) AS bound FROM (SELECT *, row_number() OVER (PARTITION BY q_id ORDER BY raw) AS r FROM d) WHERE r <= 5 GROUP BY q_id)
     SELECT q_id, count(*) AS n_candidates FROM d JOIN b USING (q_id) WHERE round(lower, 9) <= round(bound, 9) GROUP BY q_id""")
 def cutoff_candidates(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -211,14 +211,14 @@ def pivot_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query(f"""WITH v AS ({EMB_SQL}), d AS ({_PIV}), k AS (SELECT vec_id, min(round(dist, 9)) AS own FROM d GROUP BY vec_id),
     n AS (SELECT vec_id, ref, dist FROM (SELECT *, row_number() OVER (PARTITION BY vec_id ORDER BY round(dist, 9), ref) AS k FROM d) WHERE k = 1)
-    SELECT a.vec_id AS q_id, count(*) AS n_ring FROM n b JOIN d a ON a.ref = b.ref AND a.vec_id % 25 = 0 AND abs(round(a.dist, 9) - round(b.dist, 9)) <= 0.1 GROUP BY a.vec_id""")
+    SELECT a.vec_id AS q_id, count(*) AS n_ring FROM n b JOIN d a ON a.ref = b.ref AND a.vec_id % 100 = 0 AND abs(round(a.dist, 9) - round(b.dist, 9)) <= 0.1 GROUP BY a.vec_id""")
 def ring_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Objects in the ring around the query's own distance to each reference, by a binned range join."""
     v = S.embeddings(spark, sf_dir)
     refs = v.where("vec_id < 8").select(F.col("vec_id").alias("ref"), F.col("vec").alias("r_vec"))
     d = v.join(F.broadcast(refs)).select("vec_id", "ref", F.round(V.dist_l2(F.col("r_vec"), F.col("vec")), 9).alias("dist"))
     own = d.groupBy("vec_id").agg(F.min(F.struct("dist", "ref")).alias("m")).select("vec_id", "m.ref", "m.dist", F.floor(F.col("m.dist") / 0.1).alias("bin"))
-    asks = d.where("vec_id % 25 = 0").select(F.col("vec_id").alias("q_id"), "ref", F.col("dist").alias("dq"), F.explode(F.sequence(F.floor(F.col("dist") / 0.1) - 1, F.floor(F.col("dist") / 0.1) + 1)).alias("bin"))
+    asks = d.where("vec_id % 100 = 0").select(F.col("vec_id").alias("q_id"), "ref", F.col("dist").alias("dq"), F.explode(F.sequence(F.floor(F.col("dist") / 0.1) - 1, F.floor(F.col("dist") / 0.1) + 1)).alias("bin"))
     return own.join(asks, ["ref", "bin"]).where(F.abs(F.col("dist") - F.col("dq")) <= 0.1).groupBy("q_id").agg(F.count("*").alias("n_ring"))
 
 
@@ -285,14 +285,19 @@ def star_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     return S.star_numbers(spark, sf_dir).agg(F.count("*").alias("n"), F.round(F.sum("l_quantity"), 2).alias("quantity"), F.sum("lag").alias("lag"), F.round(F.sum("c_acctbal"), 2).alias("balance"))
 
 
+def line_summary(v: DataFrame, raw: DataFrame) -> DataFrame:
+    """(vec_id, first_value, last_value, total) of lines of 24 points and of the same at their 8 events."""
+    ends = v.select("vec_id", F.round(F.get("vec", F.lit(24)), 9).alias("first_value"), F.round(F.get("vec", F.lit(47)), 9).alias("last_value"))
+    return ends.join(raw.select("vec_id", F.round(F.aggregate(F.slice("vec", 9, 8), F.lit(0.0), lambda a, x: a + x), 6).alias("total")), "vec_id")
+
+
 @query("""WITH e AS (SELECT user_id, event_id, epoch_us(ts) AS t, coalesce(value, 0) AS value, (row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - 1) // 8 AS run FROM events),
     r AS (SELECT user_id, run, min(event_id) AS vec_id, list(value ORDER BY t, event_id) AS v FROM e GROUP BY ALL HAVING count(*) = 8)
     SELECT vec_id, round(v[1] / 500, 9) AS first_value, round(v[8] / 500, 9) AS last_value, round(list_sum(v) / 500, 6) AS total FROM r""")
 def polyline_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = S.polyline_features(spark, sf_dir)
     raw = S.polyline_features(spark, sf_dir, points=8)  # its points are the events themselves
-    ends = v.select("vec_id", F.round(F.get("vec", F.lit(24)), 9).alias("first_value"), F.round(F.get("vec", F.lit(47)), 9).alias("last_value"))
-    return ends.join(raw.select("vec_id", F.round(F.aggregate(F.slice("vec", 9, 8), F.lit(0.0), lambda a, x: a + x), 6).alias("total")), "vec_id")
+    return line_summary(v, raw)
 
 
 def hash_sql(key: str, j: str, seed: int = 42) -> str:
@@ -362,12 +367,23 @@ for _name, (_spark_sql, _duck_sql) in R.STATEMENTS.items():
     query(_duck_sql or _spark_sql, _name)(_statement(_spark_sql))
 
 
-def _small(name: str) -> Callable[[SparkSession, str], DataFrame]:
-    """A workload at a size that suits a regular run; the functions themselves take the published sizes."""
-    less = {"w00_default": {"n": 400}, "w01_trial_effect": {"avg_dims": (4, 8), "rows": 600, "builds": 2}, "w02a_clusterers_by_size": {"sizes": (300, 600)}, "w02b_clusterers_by_dims": {"dims": (8, 53), "rows": 300}, "w03a_avg_dims": {"grid": (2, 8, 20)}, "w03b_cluster_count": {"grid": (5, 20)}, "w04_dynamic_share": {"shares": (0.0, 0.5)}, "w05_size_histograms": {"sizes": (250, 1000)}, "w06_size_planted": {"sizes": (500, 1000)}, "w07_dims": {"dims": (16, 64), "n": 400}, "w08_noise": {"shares": (0.05, 0.4), "n": 400}, "w09_variance_depth": {"n": 1000}, "w10_cost_depth": {"depths": (4, 14), "n": 400}, "w12_cost_shift1": {"xs": (1, 8)}, "w14_cost_shiftd": {"xs": (0, 3)}, "w15_planted_clusters": {"counts": (4, 64), "n": 400}, "w16_k_sweep": {"ks": (1, 20), "n": 400}, "w18_ablations": {"n": 400}}.get(name, {})
-    quick = {} if "variance" in name else {"n_queries": 20}
-    return lambda spark, sf_dir: workloads.WORKLOADS[name](spark, sf_dir, **less, **quick)
+#: Settings of a regular run. Given tables are always whole; only planted sets (made by a generator) and grids are smaller
+#: than in the functions' defaults where a build with trial and score would take minutes in one worker.
+REGULAR: dict[str, dict] = {
+    "w00_default": {"n": 1000},
+    "w01_trial_effect": {"dataset": "charhist", "avg_dims": (4, 8), "builds": 3},
+    "w06_size_planted": {"sizes": (500, 1000, 2000)},
+    "w08_noise": {"n": 1000},
+    "w10_cost_depth": {"n": 1000},
+    "w15_planted_clusters": {"n": 1000},
+    "w16_k_sweep": {"n": 1000},
+    "w18_ablations": {"n": 1000},
+}
+
+
+def _regular(name: str) -> Callable[[SparkSession, str], DataFrame]:
+    return lambda spark, sf_dir: workloads.WORKLOADS[name](spark, sf_dir, **REGULAR.get(name, {}))
 
 
 for _name in workloads.WORKLOADS:
-    query(None, _name)(_small(_name))
+    query(None, _name)(_regular(_name))

@@ -7,6 +7,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from concurrent.futures import Future, ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -42,9 +43,18 @@ def measure(workload: str, dataset: str, x_name: str, x_value: float, vectors: D
     return vectors.sparkSession.createDataFrame(rows, out.schema)
 
 
-def sweep(parts: list[DataFrame]) -> DataFrame:
-    out = parts[0]
-    for p in parts[1:]:
+_POOL = ThreadPoolExecutor(4)
+
+
+def later(*args: object, **more: object) -> Future:
+    """A measurement whose jobs run beside those of others: each keeps few workers busy on small sets."""
+    return _POOL.submit(measure, *args, **more)
+
+
+def sweep(parts: list[DataFrame | Future]) -> DataFrame:
+    done = [p.result() if isinstance(p, Future) else p for p in parts]
+    out = done[0]
+    for p in done[1:]:
         out = out.unionByName(p)
     return out
 
@@ -57,6 +67,10 @@ def _tree(**config: object) -> Callable:
     return lambda x, ids: BoxTree(x, ids, TreeConfig(**config))
 
 
+def _part(vectors: DataFrame, rows: int | None) -> DataFrame:
+    return vectors if rows is None else generators.by_hash(vectors, rows)
+
+
 def _planted(spark: SparkSession, sf_dir: str, **p: object) -> DataFrame:
     """Planted clusters over as many objects as the table of orders has, up to the published 10,000."""
     n = min(10_000, features.read(spark, sf_dir, "orders").count()) if "n" not in p else p.pop("n")
@@ -65,36 +79,36 @@ def _planted(spark: SparkSession, sf_dir: str, **p: object) -> DataFrame:
 
 def w00_default(spark: SparkSession, sf_dir: str, n_queries: int = 100, n: int = 10_000) -> DataFrame:
     sets = {"emb": features.embeddings(spark, sf_dir), "charhist": features.char_vectors(spark, sf_dir), "planted": _planted(spark, sf_dir, n=n)}
-    return sweep([measure("w00", name, "none", 0, v, _some(ALL), n_queries) for name, v in sets.items()])
+    return sweep([later("w00", name, "none", 0, v, _some(ALL), n_queries) for name, v in sets.items()])
 
 
-def w01_trial_effect(spark: SparkSession, sf_dir: str, avg_dims: tuple[int, ...] = (2, 4, 6, 8), rows: int = 2000, builds: int = 5, n_queries: int = 100) -> DataFrame:
-    v = generators.by_hash(features.star_features(spark, sf_dir), rows)
+def w01_trial_effect(spark: SparkSession, sf_dir: str, avg_dims: tuple[int, ...] = (2, 4, 6, 8), rows: int | None = None, builds: int = 5, n_queries: int = 100, dataset: str = "star") -> DataFrame:
+    v = _part({"star": features.star_features, "charhist": features.char_vectors}[dataset](spark, sf_dir), rows)
     on = {f"on_{a}": _tree(clusterer=MedoidClusterer(avg_dims=a)) for a in avg_dims}
     off = {f"off_{a}_{b}": _tree(clusterer=MedoidClusterer(avg_dims=a), trial_and_score=False, seed=100 + b) for a in avg_dims for b in range(builds)}
-    return measure("w01", "star", "avg_dims", 0, v, on | off, n_queries)
+    return measure("w01", dataset, "avg_dims", 0, v, on | off, n_queries)
 
 
 def w02a_clusterers_by_size(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (500, 1000, 2000), n_queries: int = 50) -> DataFrame:
     v = features.star_features(spark, sf_dir)
     both = {"medoid": METHODS["box_tree"], "dense_box": _tree(clusterer=DenseBoxClusterer())}
-    return sweep([measure("w02a", "star", "n", n, generators.by_hash(v, n), both, n_queries) for n in sizes])
+    return sweep([later("w02a", "star", "n", n, generators.by_hash(v, n), both, n_queries) for n in sizes])
 
 
-def w02b_clusterers_by_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (8, 16, 32, 53), rows: int = 1000, n_queries: int = 50) -> DataFrame:
-    v = generators.by_hash(features.char_vectors(spark, sf_dir), rows)
+def w02b_clusterers_by_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (8, 16, 32, 53), rows: int | None = None, n_queries: int = 50) -> DataFrame:
+    v = _part(features.char_vectors(spark, sf_dir), rows)
     both = {"medoid": METHODS["box_tree"], "dense_box": _tree(clusterer=DenseBoxClusterer())}
-    return sweep([measure("w02b", "charhist", "d", d, generators.take_dims(v, d), both, n_queries) for d in dims])
+    return sweep([later("w02b", "charhist", "d", d, generators.take_dims(v, d), both, n_queries) for d in dims])
 
 
 def w03a_avg_dims(spark: SparkSession, sf_dir: str, grid: tuple[int, ...] = (2, 4, 8, 12, 20, 30), n_queries: int = 100) -> DataFrame:
     v = features.polyline_features(spark, sf_dir)
-    return sweep([measure("w03a", "polyline", "avg_dims", a, v, {"box_tree": _tree(clusterer=MedoidClusterer(avg_dims=a))}, n_queries) for a in grid])
+    return sweep([later("w03a", "polyline", "avg_dims", a, v, {"box_tree": _tree(clusterer=MedoidClusterer(avg_dims=a))}, n_queries) for a in grid])
 
 
 def w03b_cluster_count(spark: SparkSession, sf_dir: str, grid: tuple[int, ...] = (2, 5, 10, 20, 30), n_queries: int = 100) -> DataFrame:
     v = features.polyline_features(spark, sf_dir)
-    return sweep([measure("w03b", "polyline", "k", k, v, {"box_tree": _tree(clusterer=MedoidClusterer(k=k))}, n_queries) for k in grid])
+    return sweep([later("w03b", "polyline", "k", k, v, {"box_tree": _tree(clusterer=MedoidClusterer(k=k))}, n_queries) for k in grid])
 
 
 def mixed_build(share: float, **config: object) -> Callable:
@@ -110,24 +124,24 @@ def mixed_build(share: float, **config: object) -> Callable:
 
 def w04_dynamic_share(spark: SparkSession, sf_dir: str, shares: tuple[float, ...] = (0.0, 0.25, 0.5, 0.75, 1.0), n_queries: int = 100) -> DataFrame:
     v = features.polyline_features(spark, sf_dir)
-    return sweep([measure("w04", "polyline", "share", s, v, {"box_tree": mixed_build(s)}, n_queries) for s in shares])
+    return sweep([later("w04", "polyline", "share", s, v, {"box_tree": mixed_build(s)}, n_queries) for s in shares])
 
 
 def w05_size_histograms(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (250, 500, 1000), n_queries: int = 100) -> DataFrame:
     v = features.char_vectors(spark, sf_dir)
-    return sweep([measure("w05", "charhist", "n", n, generators.by_hash(v, n), _some(ALL), n_queries) for n in sizes])
+    return sweep([later("w05", "charhist", "n", n, generators.by_hash(v, n), _some(ALL), n_queries) for n in sizes])
 
 
 def w06_size_planted(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (1000, 2000, 4000), n_queries: int = 50) -> DataFrame:
-    return sweep([measure("w06", "planted", "n", n, _planted(spark, sf_dir, n=n), _some([m for m in ALL if m != "scan"]), n_queries) for n in sizes])
+    return sweep([later("w06", "planted", "n", n, _planted(spark, sf_dir, n=n), _some([m for m in ALL if m != "scan"]), n_queries) for n in sizes])
 
 
 def w07_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (16, 32, 64, 96), n: int = 2000, n_queries: int = 50) -> DataFrame:
-    return sweep([measure("w07", "planted", "d", d, _planted(spark, sf_dir, n=n, d=d), _some(ALL), n_queries) for d in dims])
+    return sweep([later("w07", "planted", "d", d, _planted(spark, sf_dir, n=n, d=d), _some(ALL), n_queries) for d in dims])
 
 
 def w08_noise(spark: SparkSession, sf_dir: str, shares: tuple[float, ...] = (0.0, 0.05, 0.2, 0.4), n: int = 2000, n_queries: int = 50) -> DataFrame:
-    return sweep([measure("w08", "planted", "noise", s, _planted(spark, sf_dir, n=n, noise=s), _some(ALL), n_queries) for s in shares])
+    return sweep([later("w08", "planted", "noise", s, _planted(spark, sf_dir, n=n, noise=s), _some(ALL), n_queries) for s in shares])
 
 
 def _curves(name: str, x_name: str, sets: dict[float, DataFrame]) -> DataFrame:
@@ -139,7 +153,7 @@ def w09_variance_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...]
 
 
 def w10_cost_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...] = (4, 8, 14), n: int = 2000, n_queries: int = 50) -> DataFrame:
-    return sweep([measure("w10", "planted", "depth", d, _planted(spark, sf_dir, n=n, depth=d), _some(ALL), n_queries) for d in depths])
+    return sweep([later("w10", "planted", "depth", d, _planted(spark, sf_dir, n=n, depth=d), _some(ALL), n_queries) for d in depths])
 
 
 def shifted(spark: SparkSession, sf_dir: str, x: int, whole: bool) -> DataFrame:
@@ -153,7 +167,7 @@ def w11_variance_shift1(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] =
 
 
 def w12_cost_shift1(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] = (1, 4, 8), n_queries: int = 50) -> DataFrame:
-    return sweep([measure("w12", "shift1", "x", x, shifted(spark, sf_dir, x, False), _some(ALL), n_queries) for x in xs])
+    return sweep([later("w12", "shift1", "x", x, shifted(spark, sf_dir, x, False), _some(ALL), n_queries) for x in xs])
 
 
 def w13_variance_shiftd(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] = (0, 1, 2, 3)) -> DataFrame:
@@ -161,16 +175,16 @@ def w13_variance_shiftd(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] =
 
 
 def w14_cost_shiftd(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] = (0, 1, 2, 3), n_queries: int = 50) -> DataFrame:
-    return sweep([measure("w14", "shiftd", "percent", 100 * (x + 1), shifted(spark, sf_dir, x, True), _some(ALL), n_queries) for x in xs])
+    return sweep([later("w14", "shiftd", "percent", 100 * (x + 1), shifted(spark, sf_dir, x, True), _some(ALL), n_queries) for x in xs])
 
 
 def w15_planted_clusters(spark: SparkSession, sf_dir: str, counts: tuple[int, ...] = (4, 16, 64), n: int = 2000, n_queries: int = 50) -> DataFrame:
-    return sweep([measure("w15", "planted", "clusters", c, _planted(spark, sf_dir, n=n, clusters=c), _some(ALL), n_queries) for c in counts])
+    return sweep([later("w15", "planted", "clusters", c, _planted(spark, sf_dir, n=n, clusters=c), _some(ALL), n_queries) for c in counts])
 
 
 def w16_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple[int, ...] = (1, 5, 10, 20, 50), n: int = 2000, n_queries: int = 50) -> DataFrame:
     v = _planted(spark, sf_dir, n=n)
-    return sweep([measure("w16", "planted", "k", k, v, _some(ALL), n_queries, k) for k in ks])
+    return sweep([later("w16", "planted", "k", k, v, _some(ALL), n_queries, k) for k in ks])
 
 
 def w17_isotropic(spark: SparkSession, sf_dir: str, n_queries: int = 100) -> DataFrame:
@@ -184,7 +198,7 @@ def w18_ablations(spark: SparkSession, sf_dir: str, n: int = 2000, n_queries: in
 
 def tune(vectors: DataFrame, name: str, grid: list[int], build: Callable[[int], Callable], n_queries: int = 50) -> tuple[int, DataFrame]:
     """(best value, the grid's rows): the least cost, ties to the smaller value."""
-    rows = sweep([measure("tune", "given", name, g, vectors, {name: build(g)}, n_queries) for g in grid])
+    rows = sweep([later("tune", "given", name, g, vectors, {name: build(g)}, n_queries) for g in grid])
     best = min(rows.collect(), key=lambda r: (r.avg_calc, r.x_value))
     return int(best.x_value), rows
 

@@ -71,7 +71,11 @@ def polyline_features(spark: SparkSession, sf_dir: str, run: int = 8, points: in
     rows = read(spark, sf_dir, "events").select("user_id", "event_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"), "ts", F.coalesce("value", F.lit(0.0)).alias("value"))
     rows = rows.withColumn("run", F.floor((F.row_number().over(order) - 1) / run))
     runs = rows.groupBy("user_id", "run").agg(F.array_sort(F.collect_list(F.struct("t", "event_id", "value"))).alias("e"), F.min("event_id").alias("vec_id")).where(F.size("e") == run)
+    return lines(runs, run, points)
 
+
+def lines(runs: DataFrame, run: int = 8, points: int = 24) -> DataFrame:
+    """(vec_id, vec) from (vec_id, e): e holds the run's (t, event_id, value) in order."""
     def time(i: int) -> Column:
         span = (F.col("e")[run - 1]["t"] - F.col("e")[0]["t"]).cast("double")
         return F.when(span > 0, (F.col("e")[i]["t"] - F.col("e")[0]["t"]).cast("double") / span).otherwise(0.0)

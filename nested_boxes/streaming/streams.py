@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.knn import knn
 from ..operators.store import ForestStore
+from ..sources.features import lines
 
 
 def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -70,3 +74,27 @@ def stream_insert(vectors: DataFrame, store: ForestStore, checkpoint: str) -> No
 def stream_delete(ids: DataFrame, store: ForestStore, checkpoint: str) -> None:
     """Ids (vec_id) leave the stored forest; numbers of deleting batches are negative, apart from those of inserting ones."""
     ids.writeStream.foreachBatch(lambda batch, number: store.delete(batch.distinct(), batch=-1 - number)).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
+
+def polylines(events: DataFrame, run: int = 8, points: int = 24) -> DataFrame:
+    """(vec_id, vec) of every run of consecutive events of a user, as the batch features have them.
+
+    A user's state is the events of an unfinished run, fewer than `run`. Within a micro-batch a user's events are put in order
+    of (time, id); an event later than its micro-batch joins the run then open. Limit files a trigger to bound a micro-batch.
+    """
+    columns = ["t", "event_id", "value"]
+
+    def step(key: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:  # noqa: ANN001
+        fresh = pd.concat([p[columns] for p in parts]).sort_values(["t", "event_id"])
+        if state.exists:
+            held = state.get
+            fresh = pd.concat([pd.DataFrame({c: list(h) for c, h in zip(columns, held, strict=True)}), fresh])
+        whole = len(fresh) // run * run
+        rest = fresh.iloc[whole:]
+        state.update((rest["t"].astype(int).tolist(), rest["event_id"].astype(int).tolist(), rest["value"].astype(float).tolist()))
+        done = [fresh.iloc[i : i + run] for i in range(0, whole, run)]
+        yield pd.DataFrame({"vec_id": [int(d["event_id"].min()) for d in done], "e": [[{"t": int(t), "event_id": int(i), "value": float(v)} for t, i, v in zip(d["t"], d["event_id"], d["value"], strict=True)] for d in done]})
+
+    rows = events.select("user_id", "event_id", F.unix_micros("at").alias("t"), F.coalesce("value", F.lit(0.0)).alias("value"))
+    runs = rows.groupBy("user_id").applyInPandasWithState(step, "vec_id long, e array<struct<t:long,event_id:long,value:double>>", "t array<long>, event_id array<long>, value array<double>", "append", "NoTimeout")
+    return lines(runs, run, points)
