@@ -16,6 +16,8 @@ from .boxes import QUERY_BLOCK, nearest
 from .clusterers import DenseBoxClusterer, MedoidClusterer
 
 BUCKET_ROWS = 200_000
+#: Fewest rows for which another bucket is worth its own index.
+LEAST_ROWS = 250
 
 
 def medoid_config(avg_dims: int = 8, k: int = 20, **more: object) -> TreeConfig:
@@ -50,13 +52,13 @@ def bucketed(vectors: DataFrame, bucket_rows: int, n: int | None = None) -> tupl
     return vectors.withColumn("bucket", F.pmod(F.xxhash64("vec_id"), F.lit(n_buckets)).cast("int")), n_buckets
 
 
-def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k: int = 5, bucket_rows: int = BUCKET_ROWS, block: int = QUERY_BLOCK) -> DataFrame:
+def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k: int = 5, bucket_rows: int = BUCKET_ROWS, block: int = QUERY_BLOCK, n: int | None = None) -> DataFrame:
     """(q_id, vec_id, raw, n_region, n_reduced, n_object): each bucket's k best; the counters stand on a query's rows of a bucket.
 
     Buckets are hash shares of bounded size, so skew cannot enter; queries (a stated set) go to every bucket, in blocks of
     about `block`, so that a worker holds one bucket and one block.
     """
-    rows, n_buckets = bucketed(vectors.select("vec_id", "vec"), bucket_rows)
+    rows, n_buckets = bucketed(vectors.select("vec_id", "vec"), bucket_rows, n)
     n_blocks = max(1, -(-queries.count() // block))
     rows = rows.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
     asks = queries.select("q_id", "q_vec", F.pmod(F.xxhash64("q_id"), F.lit(n_blocks)).cast("int").alias("block"), F.explode(F.sequence(F.lit(0), F.lit(n_buckets - 1))).alias("bucket"))
@@ -74,11 +76,18 @@ def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k
     return rows.groupBy("bucket", "block").cogroup(asks.groupBy("bucket", "block")).applyInPandas(run, "q_id long, vec_id long, raw double, n_region long, n_reduced long, n_object long")
 
 
-def knn(vectors: DataFrame, queries: DataFrame, method: str | Callable = "box_tree", k: int = 5, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
-    """(q_id, rank, vec_id, dist) by any method; k below 1 is an error, k beyond the table gives all."""
+def knn(vectors: DataFrame, queries: DataFrame, method: str | Callable = "box_tree", k: int = 5, bucket_rows: int | None = None) -> DataFrame:
+    """(q_id, rank, vec_id, dist) by any method; k below 1 is an error, k beyond the table gives all.
+
+    Unless `bucket_rows` is given, the rows are dealt over all cores, in buckets of LEAST_ROWS to BUCKET_ROWS; costs of one
+    index over all rows are for `search_in_buckets` to measure.
+    """
     if k < 1:
         raise ValueError("k must be at least 1")
-    return nearest(search_in_buckets(vectors, queries, METHODS[method] if isinstance(method, str) else method, k, bucket_rows), k)
+    n = vectors.count()
+    if bucket_rows is None:
+        bucket_rows = min(BUCKET_ROWS, max(LEAST_ROWS, -(-n // vectors.sparkSession.sparkContext.defaultParallelism)))
+    return nearest(search_in_buckets(vectors, queries, METHODS[method] if isinstance(method, str) else method, k, bucket_rows, n=n), k)
 
 
 #: Boxes of the upper tier that one broadcast may hold.
