@@ -83,6 +83,51 @@ def test_near_duplicates(spark):
     assert sorted(r.doc_id for r in kept) == sorted({find(i) for i in range(len(texts))})
 
 
+def shingle_bag(text):
+    w = word_list(text)
+    return Counter(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))) if w else Counter()
+
+
+def brute_links(texts):
+    """Linked pairs of different texts, by comparing all."""
+    bags = [shingle_bag(t) for t in texts]
+    return [(i, j) for j in range(len(bags)) for i in range(j) if 10 * (both := (bags[i] & bags[j]).total()) >= 8 * (bags[i].total() + bags[j].total() - both) > 0]
+
+
+def changed(rng, base, n, vocabulary):
+    own = list(base)
+    for at in rng.sample(range(len(own)), n):
+        own[at] = rng.choice(vocabulary)
+    return own
+
+
+def test_least_sums(monkeypatch):
+    rng = np.random.default_rng(5)
+    bags = [(np.unique(rng.integers(0, 60, n)).astype(np.uint64), None) for n in rng.integers(1, 50, 23)]
+    bags = [(k, rng.integers(1, 4, len(k))) for k, _ in bags]
+    want = [[sum(min(c, d) for k, c in zip(*x, strict=True) for e, d in zip(*y, strict=True) if k == e) for y in bags[9:]] for x in bags[:9]]
+    for share, columns, listed in ((1 / 16, 4096, 1 << 22), (0.4, 7, 50), (2, 7, 1)):
+        monkeypatch.setattr(minhash, "DENSE_SHARE", share)
+        monkeypatch.setattr(minhash, "DENSE_COLUMNS", columns)
+        monkeypatch.setattr(minhash, "LISTED", listed)
+        assert minhash.least_sums(bags[:9], bags[9:]).tolist() == want
+
+
+def test_links_of_a_large_group_are_complete(spark, monkeypatch):
+    if hasattr(minhash, "BLOCK_NODES"):
+        monkeypatch.setattr(minhash, "BLOCK_NODES", 50)
+    rng = random.Random(11)
+    vocabulary = [f"w{i}" for i in range(3000)]
+    base = words(rng, 200, vocabulary).split()
+    texts = [*EDGES, *(" ".join(changed(rng, base, rng.randint(0, 3), vocabulary)) for _ in range(160))]
+    texts += [" ".join(changed(rng, other, 1, vocabulary)) for other in (words(rng, 90, vocabulary).split() for _ in range(4)) for _ in range(3)]
+    unlike = list(dict.fromkeys(t or "" for t in texts))
+    degree = Counter(unlike[x] for pair in brute_links(unlike) for x in pair)
+    got = {r.doc_id: r.n_links for r in minhash.near_duplicates(docs(spark, [*texts, texts[-1]])).collect()}
+    assert max(degree.values()) > 100
+    assert [got[i] for i in range(len(texts) + 1)] == [degree[t or ""] for t in [*texts, texts[-1]]]
+
+
 def test_signature_estimates_similarity():
     rng = np.random.default_rng(0)
     key = rng.integers(0, 2**63, 600).astype(np.uint64)
