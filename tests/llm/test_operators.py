@@ -128,6 +128,39 @@ def test_links_of_a_large_group_are_complete(spark, monkeypatch):
     assert [got[i] for i in range(len(texts) + 1)] == [degree[t or ""] for t in [*texts, texts[-1]]]
 
 
+def test_classes_past_hubs_and_shared_passages(spark, monkeypatch):
+    if hasattr(minhash, "BLOCK_NODES"):
+        monkeypatch.setattr(minhash, "BLOCK_NODES", 30)
+    rng = random.Random(12)
+    vocabulary = [f"w{i}" for i in range(3000)]
+    texts = []
+    # a hub with many variants, and texts that are linked to one variant each but not to the hub
+    hub = words(rng, 200, vocabulary).split()
+    near = [changed(rng, hub, 1, vocabulary) for _ in range(150)]
+    off = [[*x[18:], *words(rng, 18, vocabulary).split()] for x in near[:60]]
+    # and chains that go on from these
+    texts += [hub, *near, *off, *([*x[16:], *words(rng, 16, vocabulary).split()] for x in off[:20])]
+    # texts that share a long passage but are unlike, each with a twin
+    passage = words(rng, 140, vocabulary).split()
+    for _ in range(40):
+        own = [*passage, *words(rng, 50, vocabulary).split()]
+        texts += [own, changed(rng, own, 2, vocabulary)]
+    texts = [" ".join(t) for t in texts]
+    rng.shuffle(texts)
+    root = list(range(len(texts)))
+    links = brute_links(texts)
+    for _ in root:
+        before = list(root)
+        for i, j in links:
+            root[i] = root[j] = min(root[i], root[j])
+        if root == before:
+            break
+    got = {r.doc_id: r.class_id for r in minhash.near_duplicates(docs(spark, texts)).collect()}
+    assert 40 <= len(set(root)) < len(texts) / 2
+    assert [got[i] for i in range(len(texts))] == root
+    assert sorted(r.doc_id for r in minhash.keep_one(docs(spark, texts)).collect()) == sorted(set(root))
+
+
 def test_signature_estimates_similarity():
     rng = np.random.default_rng(0)
     key = rng.integers(0, 2**63, 600).astype(np.uint64)
