@@ -367,29 +367,9 @@ for _name, (_spark_sql, _duck_sql) in R.STATEMENTS.items():
     query(_duck_sql or _spark_sql, _name)(_statement(_spark_sql))
 
 
-#: Settings of a regular run. Given tables are always whole; only planted sets (made by a generator) and grids are smaller
-#: than in the functions' defaults where a build with trial and score would take minutes in one worker.
-REGULAR: dict[str, dict] = {
-    "w00_default": {"n": 1000},
-    "w01_trial_effect": {"dataset": "charhist", "avg_dims": (4, 8), "builds": 3},
-    "w02a_clusterers_by_size": {"sizes": (300, 600)},
-    "w03a_avg_dims": {"grid": (2, 8, 20)},
-    "w03b_cluster_count": {"grid": (5, 20)},
-    "w04_dynamic_share": {"shares": (0.0, 0.5)},
-    "w05_size_histograms": {"sizes": (250, 1000)},
-    "w06_size_planted": {"sizes": (500, 1000)},
-    "w08_noise": {"shares": (0.05, 0.4), "n": 400},
-    "w10_cost_depth": {"depths": (4, 14), "n": 400},
-    "w12_cost_shift1": {"xs": (1, 8)},
-    "w14_cost_shiftd": {"xs": (0, 3)},
-    "w15_planted_clusters": {"counts": (4, 64), "n": 400},
-    "w16_k_sweep": {"ks": (1, 20), "n": 400},
-    "w18_ablations": {"n": 400},
-}
-
-
 def _regular(name: str) -> Callable[[SparkSession, str], DataFrame]:
-    return lambda spark, sf_dir: workloads.WORKLOADS[name](spark, sf_dir, **REGULAR.get(name, {}))
+    """The workload at its function's settings."""
+    return lambda spark, sf_dir: workloads.WORKLOADS[name](spark, sf_dir)
 
 
 for _name in workloads.WORKLOADS:

@@ -71,6 +71,12 @@ def _part(vectors: DataFrame, rows: int | None) -> DataFrame:
     return vectors if rows is None else generators.by_hash(vectors, rows)
 
 
+def _up_to_whole(vectors: DataFrame, sizes: tuple[int, ...]) -> list[tuple[int, DataFrame]]:
+    """(rows, data set) of the sizes below the table's, then of the whole table."""
+    total = vectors.count()
+    return [*((n, generators.by_hash(vectors, n)) for n in sizes if n < total), (total, vectors)]
+
+
 def _planted(spark: SparkSession, sf_dir: str, **p: object) -> DataFrame:
     """Planted clusters over as many objects as the table of orders has, up to the published 10,000."""
     n = min(10_000, features.read(spark, sf_dir, "orders").count()) if "n" not in p else p.pop("n")
@@ -92,7 +98,7 @@ def w01_trial_effect(spark: SparkSession, sf_dir: str, avg_dims: tuple[int, ...]
 def w02a_clusterers_by_size(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (500, 1000, 2000), n_queries: int = 50) -> DataFrame:
     v = features.star_features(spark, sf_dir)
     both = {"medoid": METHODS["box_tree"], "dense_box": _tree(clusterer=DenseBoxClusterer())}
-    return sweep([later("w02a", "star", "n", n, generators.by_hash(v, n), both, n_queries) for n in sizes])
+    return sweep([later("w02a", "star", "n", n, part, both, n_queries) for n, part in _up_to_whole(v, sizes)])
 
 
 def w02b_clusterers_by_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (8, 16, 32, 53), rows: int | None = None, n_queries: int = 50) -> DataFrame:
@@ -129,18 +135,18 @@ def w04_dynamic_share(spark: SparkSession, sf_dir: str, shares: tuple[float, ...
 
 def w05_size_histograms(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (250, 500, 1000), n_queries: int = 100) -> DataFrame:
     v = features.char_vectors(spark, sf_dir)
-    return sweep([later("w05", "charhist", "n", n, generators.by_hash(v, n), _some(ALL), n_queries) for n in sizes])
+    return sweep([later("w05", "charhist", "n", n, part, _some(ALL), n_queries) for n, part in _up_to_whole(v, sizes)])
 
 
-def w06_size_planted(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (1000, 2000, 4000), n_queries: int = 50) -> DataFrame:
+def w06_size_planted(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (1000, 2000, 4000, 10_000), n_queries: int = 50) -> DataFrame:
     return sweep([later("w06", "planted", "n", n, _planted(spark, sf_dir, n=n), _some([m for m in ALL if m != "scan"]), n_queries) for n in sizes])
 
 
-def w07_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (16, 32, 64, 96), n: int = 2000, n_queries: int = 50) -> DataFrame:
+def w07_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (16, 32, 64, 96), n: int = 10_000, n_queries: int = 50) -> DataFrame:
     return sweep([later("w07", "planted", "d", d, _planted(spark, sf_dir, n=n, d=d), _some(ALL), n_queries) for d in dims])
 
 
-def w08_noise(spark: SparkSession, sf_dir: str, shares: tuple[float, ...] = (0.0, 0.05, 0.2, 0.4), n: int = 2000, n_queries: int = 50) -> DataFrame:
+def w08_noise(spark: SparkSession, sf_dir: str, shares: tuple[float, ...] = (0.0, 0.05, 0.2, 0.4), n: int = 10_000, n_queries: int = 50) -> DataFrame:
     return sweep([later("w08", "planted", "noise", s, _planted(spark, sf_dir, n=n, noise=s), _some(ALL), n_queries) for s in shares])
 
 
@@ -148,11 +154,11 @@ def _curves(name: str, x_name: str, sets: dict[float, DataFrame]) -> DataFrame:
     return sweep([explained_variance(v).select(F.lit(name).alias("workload"), F.lit(x_name).alias("x_name"), F.lit(float(x)).alias("x_value"), "n_used", "eigenvalue", "share") for x, v in sets.items()])
 
 
-def w09_variance_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...] = (4, 8, 14), n: int = 2000) -> DataFrame:
+def w09_variance_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...] = (4, 8, 14), n: int = 10_000) -> DataFrame:
     return _curves("w09", "depth", {d: _planted(spark, sf_dir, n=n, depth=d) for d in depths})
 
 
-def w10_cost_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...] = (4, 8, 14), n: int = 2000, n_queries: int = 50) -> DataFrame:
+def w10_cost_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...] = (4, 8, 14), n: int = 10_000, n_queries: int = 50) -> DataFrame:
     return sweep([later("w10", "planted", "depth", d, _planted(spark, sf_dir, n=n, depth=d), _some(ALL), n_queries) for d in depths])
 
 
@@ -178,11 +184,11 @@ def w14_cost_shiftd(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] = (0,
     return sweep([later("w14", "shiftd", "percent", 100 * (x + 1), shifted(spark, sf_dir, x, True), _some(ALL), n_queries) for x in xs])
 
 
-def w15_planted_clusters(spark: SparkSession, sf_dir: str, counts: tuple[int, ...] = (4, 16, 64), n: int = 2000, n_queries: int = 50) -> DataFrame:
+def w15_planted_clusters(spark: SparkSession, sf_dir: str, counts: tuple[int, ...] = (4, 16, 64), n: int = 10_000, n_queries: int = 50) -> DataFrame:
     return sweep([later("w15", "planted", "clusters", c, _planted(spark, sf_dir, n=n, clusters=c), _some(ALL), n_queries) for c in counts])
 
 
-def w16_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple[int, ...] = (1, 5, 10, 20, 50), n: int = 2000, n_queries: int = 50) -> DataFrame:
+def w16_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple[int, ...] = (1, 5, 10, 20, 50), n: int = 10_000, n_queries: int = 50) -> DataFrame:
     v = _planted(spark, sf_dir, n=n)
     return sweep([later("w16", "planted", "k", k, v, _some(ALL), n_queries, k) for k in ks])
 
@@ -191,7 +197,7 @@ def w17_isotropic(spark: SparkSession, sf_dir: str, n_queries: int = 100) -> Dat
     return measure("w17", "emb", "none", 0, features.embeddings(spark, sf_dir), _some(ALL), n_queries)
 
 
-def w18_ablations(spark: SparkSession, sf_dir: str, n: int = 2000, n_queries: int = 50) -> DataFrame:
+def w18_ablations(spark: SparkSession, sf_dir: str, n: int = 10_000, n_queries: int = 50) -> DataFrame:
     switches = ["box_tree", "box_tree_single_run", "box_tree_flat", "box_tree_no_outliers", "box_tree_compact", "box_tree_subtree_tests"]
     return measure("w18", "planted", "switch", 0, _planted(spark, sf_dir, n=n), _some(switches), n_queries)
 

@@ -32,6 +32,26 @@ def test_query_equals_sql(spark, duck, name):
     assert rows(got.select(*names).collect()) == rows(want.fetchall())
 
 
+def test_registered_workloads_are_whole(spark, monkeypatch):
+    asked = []
+    monkeypatch.setattr(workloads, "later", lambda *args, **more: asked.append(args))
+    monkeypatch.setattr(workloads, "measure", lambda *args, **more: asked.append(args))
+    monkeypatch.setattr(workloads, "sweep", lambda parts: None)
+    last = {}
+    for name in ("w00_default", "w01_trial_effect", "w02a_clusterers_by_size", "w05_size_histograms", "w06_size_planted", "w08_noise", "w10_cost_depth", "w15_planted_clusters", "w16_k_sweep", "w18_ablations"):
+        asked.clear()
+        catalog.QUERIES[name](spark, SF)
+        last[name] = (asked[-1][1], asked[-1][4].count(), len(asked))
+    star, hist = features.star_features(spark, SF).count(), features.char_vectors(spark, SF).count()
+    assert last["w01_trial_effect"][:2] == ("star", star)
+    assert last["w02a_clusterers_by_size"][:2] == ("star", star)
+    assert last["w05_size_histograms"][:2] == ("charhist", hist)
+    planted = {k: v for k, v in last.items() if v[0] == "planted"}
+    assert len(planted) == 7
+    assert {n for _, n, _ in planted.values()} == {10_000}
+    assert [planted[k][2] for k in ("w08_noise", "w10_cost_depth", "w15_planted_clusters", "w16_k_sweep")] == [4, 3, 3, 5]
+
+
 def test_workload_recall_and_scan_cost(spark):
     got = workloads.measure("t", "emb", "none", 0, features.embeddings(spark, SF), workloads._some(workloads.ALL), 10).collect()
     assert {r.method for r in got} == set(workloads.ALL)
