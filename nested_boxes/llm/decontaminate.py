@@ -7,7 +7,8 @@ location by walking back to a sample, and removal spans merged from all occurren
 
 Defined results: null, empty or word-free texts have no words and no hits; word-free items have no windows; repeated
 rows are judged one by one; an item counts once for a document however often it occurs; equal windows of several items
-count for each of them. The phrase set must fit `max_windows` (checked), as every task holds it.
+count for each of them. Items without an id are searched like others; all of them are one item (null, first in items)
+that counts in n_items and gives no name to items_sha256. The phrase set must fit `max_windows` (checked), as every task holds it.
 """
 
 from __future__ import annotations
@@ -131,15 +132,20 @@ class FMIndex:
         return out
 
 
+def in_order(items: set[str | None]) -> list[str | None]:
+    """Sorted, null first."""
+    return sorted(items, key=lambda i: (i is not None, i or ""))
+
+
 class PhraseSet:
     """Windows of test items over their own alphabet."""
 
-    def __init__(self, items: list[tuple[object, str | None]], width: int = 10, max_windows: int = 4_000_000):
-        texts = [(str(i), word_list(t)) for i, t in items if t]
+    def __init__(self, items: list[tuple[object | None, str | None]], width: int = 10, max_windows: int = 4_000_000):
+        texts = [(None if i is None else str(i), word_list(t)) for i, t in items if t]
         keys = [(i, word_keys(w)) for i, w in texts if w]
         self.vocabulary = np.unique(np.concatenate([k for _, k in keys])) if keys else np.zeros(0, np.uint64)
         self.shortest = min((min(width, len(k)) for _, k in keys), default=0)
-        owners: dict[tuple[int, ...], set[str]] = {}
+        owners: dict[tuple[int, ...], set[str | None]] = {}
         for item, key in keys:
             symbols = (np.searchsorted(self.vocabulary, key) + 1).tolist()
             w = min(width, len(symbols))
@@ -151,10 +157,10 @@ class PhraseSet:
         for window in owners:
             by_length.setdefault(len(window), []).append(window)
         self.windows = {n: np.array(sorted(ws), dtype=np.int64) for n, ws in by_length.items()}
-        self.owners = {n: [sorted(owners[tuple(w)]) for w in ws.tolist()] for n, ws in self.windows.items()}
+        self.owners = {n: [in_order(owners[tuple(w)]) for w in ws.tolist()] for n, ws in self.windows.items()}
 
 
-def scan(phrases: PhraseSet, data: np.ndarray, at: np.ndarray) -> tuple[Words, np.ndarray, list[set[str]]]:
+def scan(phrases: PhraseSet, data: np.ndarray, at: np.ndarray) -> tuple[Words, np.ndarray, list[set[str | None]]]:
     """The words of a shard, which of them are hit, and the items found in each document."""
     words = Words(data, at)
     hit, found = np.zeros(len(words.key), bool), [set() for _ in range(words.n_docs)]
@@ -203,7 +209,7 @@ def phrase_set(benchmark: DataFrame, item_id: str = "item_id", text: str = "text
     rows = benchmark.select(F.col(item_id).cast("string").alias("i"), F.col(text).alias("t")).limit(max_items + 1).collect()
     if len(rows) > max_items:
         raise ValueError(f"more than max_items={max_items} test items")
-    return PhraseSet([(r.i, r.t) for r in rows if r.i is not None], width)
+    return PhraseSet([(r.i, r.t) for r in rows], width)
 
 
 def find_leaks(docs: DataFrame, phrases: PhraseSet, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -218,7 +224,7 @@ def find_leaks(docs: DataFrame, phrases: PhraseSet, doc_id: str = "doc_id", text
             total = np.concatenate([[0], np.cumsum(hit)])
             n_hit = total[words.at[1:]] - total[words.at[:-1]]
             spans = [[{"start": s - int(at[d]), "end": e - int(at[d])} for s, e in removal_spans(words, hit, d)] if n_hit[d] else [] for d in range(words.n_docs)]
-            items = [sorted(x) for x in found]
+            items = [in_order(x) for x in found]
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(np.diff(words.at), pa.int64()), pa.array(n_hit, pa.int64()), pa.array([len(x) for x in items], pa.int64()), pa.array(items, pa.list_(pa.string())), pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])))], ["doc_id", "n_words", "n_hit", "n_items", "items", "spans"])
 
     kind = docs.schema[doc_id].dataType.simpleString()

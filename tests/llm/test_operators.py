@@ -193,6 +193,18 @@ def test_fm_index_and_decontamination(spark):
     assert cut[0] is None
 
 
+def test_benchmark_items_without_id(spark):
+    passage, shared = "one two three four five six seven eight nine ten", "red blue green black white pink grey gold brown teal"
+    benchmark = spark.createDataFrame([(None, passage), (None, shared), ("s", shared), (None, None), (None, "...")], "item_id string, text string")
+    set_ = decontaminate.phrase_set(benchmark)
+    texts = [f"a {passage} b", f"{shared} {passage}", "nothing here"]
+    got = {r.doc_id: r for r in decontaminate.find_leaks(docs(spark, texts), set_).collect()}
+    assert [(got[i].n_hit, got[i].n_items, got[i].items) for i in range(3)] == [(10, 1, [None]), (20, 2, [None, "s"]), (0, 0, [])]
+    verdict = {r.doc_id: (r.contaminated, r.items_sha256) for r in decontaminate.digest(decontaminate.find_leaks(docs(spark, texts), set_)).collect()}
+    assert verdict == {0: (True, hashlib.sha256(b"").hexdigest()), 1: (True, hashlib.sha256(b"s").hexdigest()), 2: (False, hashlib.sha256(b"").hexdigest())}
+    assert {r.doc_id: r.text for r in decontaminate.remove_leaks(docs(spark, texts), set_).collect()} == {0: "a  b", 2: "nothing here"}
+
+
 def test_licenses(spark):
     texts = [*EDGES, "All rights  reserved. cc-by CC BY", "Licensed under the Apache License, Version 2.0.", "Permission is hereby granted, free of charge, to any other person obtaining a copy of this software"]
     got = {r.doc_id: r for r in licenses.scan_licenses(docs(spark, texts + texts[-3:-2])).collect()}
