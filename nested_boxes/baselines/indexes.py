@@ -230,6 +230,12 @@ class ReducedRectTree:
         return self.tree.search((q - self.mean) @ self.axes, k, Best(k), Cost(), self._refine(q))
 
 
+def nearest_seed(x: np.ndarray, seeds: np.ndarray, most: int = 1 << 22) -> np.ndarray:
+    """The nearest seed of each row, in chunks of rows with about `most` differences."""
+    step = max(1, most // max(1, seeds.size))
+    return np.concatenate([np.linalg.norm(x[i : i + step, None] - seeds[None], axis=2).argmin(axis=1) for i in range(0, len(x), step)])
+
+
 class LocalReductionIndex:
     """Flat local patterns, each with its own axes and tree; an object is in one pattern or scanned as an outlier."""
 
@@ -242,7 +248,7 @@ class LocalReductionIndex:
         if n < max(2, min_size):
             return
         error = max_error if max_error is not None else 0.5 * float(np.sqrt(x.var(axis=0).sum()))
-        owner = np.linalg.norm(x[:, None] - x[rng.choice(n, min(patterns, n), replace=False)][None], axis=2).argmin(axis=1) if n * patterns * d < 5e7 else rng.integers(0, patterns, n)
+        owner = nearest_seed(x, x[rng.choice(n, min(patterns, n), replace=False)])
         models: list[tuple[np.ndarray, np.ndarray]] = []
         for _ in range(rounds):
             models = []

@@ -118,3 +118,9 @@ def test_variants_are_exact_through_updates(more):
     for q in x[::40]:
         want = sorted((round(float(np.linalg.norm(v - q)), 9), i) for i, v in now.items())[:5]
         assert tree.search(q, 5)[0].tolist() == [i for _, i in want]
+
+
+def test_local_patterns_start_from_seeds_at_every_size():
+    x = np.repeat(np.random.default_rng(3).random((40, 64)), 60, axis=0)
+    index = LocalReductionIndex(x, np.arange(len(x)), patterns=400)
+    assert (len(index.parts), index.outlier_share()) == (40, 0.0)
