@@ -10,8 +10,13 @@ each column. In groups of more than `small` classes nearly every column is such
 by column instead; groups of more than `big` classes (a frequent passage between ever different neighbours) are not
 brought into one task: their strings are counted by key, ranges of start places first, single places where undecided.
 
+Beside what is removed, passages of `report` bytes or more that start elsewhere too are counted: a passage of 51 words has
+some 290 bytes, so most such passages are below a removal length of 400. Anchors are chosen for `report`-byte strings, which every
+removable string holds, so one pass over the anchors serves both lengths.
+
 Defined results: null is empty; texts shorter than `length` lose nothing; matches never cross documents; repeated rows
-are copies of each other, so both lose all shared strings; overlaps inside one document count.
+are copies of each other, so both lose all shared strings; overlaps inside one document count; ids may be of any type and
+may repeat or be null; other columns, whatever their names, are not read.
 """
 
 from __future__ import annotations
@@ -28,9 +33,13 @@ from . import keyfilter
 from .textcore import PrefixHash, cut, mix, pieces, prepare, text_buffer
 
 GRAM = 100
+#: Shortest repeated passage that is reported, in bytes.
+REPORT = 256
 SMALL_GROUP = 48
 BIG_GROUP = 20_000
 RANGE = 38
+#: Parts into which the rows of a frequent passage are dealt in joins.
+SALTS = 16
 BUCKET_SYMBOLS = 60_000
 
 
@@ -152,8 +161,8 @@ def _columns(parts: list[bytes]) -> list[int]:
 class Bucket:
     """Collects anchor groups and resolves them with one suffix array."""
 
-    def __init__(self, length: int):
-        self.length, self.text, self.bytes, self.owner, self.column = length, [], [], [], []
+    def __init__(self, least: int):
+        self.least, self.text, self.bytes, self.owner, self.column = least, [], [], [], []
         self.codes: dict = {}
 
     def add(self, anchor: int, contexts: list[tuple[object, bytes, bytes]]) -> None:
@@ -191,9 +200,9 @@ class Bucket:
                 continue
             most = max(shared[r], shared[r + 1] if r + 1 < len(order) else 0)
             size = int(total[i + most] - total[i])
-            if size >= self.length:
+            if size >= self.least:
                 yield self.owner[i], self.column[i], self.column[i] + size
-        self.__init__(self.length)
+        self.__init__(self.least)
 
 
 def aligned_repeats(contexts: list[tuple[object, bytes, bytes]], length: int, gram: int) -> Iterator[tuple[object, int, int]]:
@@ -258,54 +267,58 @@ def anchors(data: np.ndarray, at: np.ndarray, length: int, gram: int, hashes: Pr
 
 
 ROW_KEY = ["__d", "__h"]
+RANGE_NAMES = [*ROW_KEY, "lo", "hi", "full"]
+RANGE_KINDS = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_()]
+RANGE_SCHEMA = "__d long, __h long, lo int, hi int, full boolean"
 
 
 def _keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """Document id, a hash of id and text (so that rows need no unique id), and the text."""
-    return docs.select(F.col(doc_id).cast("long").alias("__d"), F.coalesce(F.col(text).cast("binary"), F.lit(b"")).alias("__t")).withColumn("__h", F.xxhash64("__d", "__t"))
+    """The id, the text, and two hashes of both (so that rows need no unique id)."""
+    own = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text).cast("binary"), F.lit(b"")).alias("__t"))
+    return own.withColumns({"__d": F.xxhash64(F.lit(1), "doc_id", "__t"), "__h": F.xxhash64("doc_id", "__t")})
+
 
+def _range_rows(rows: list[tuple]) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kind) for i, kind in enumerate(RANGE_KINDS)], RANGE_NAMES)
 
-def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, gram: int = GRAM, small: int = SMALL_GROUP, big: int = BIG_GROUP) -> DataFrame:
-    """(__d, __h, lo, hi): byte ranges, overlapping at will, whose union is covered by repeated strings."""
+
+def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, gram: int = GRAM, small: int = SMALL_GROUP, big: int = BIG_GROUP, report: int = REPORT) -> DataFrame:
+    """(__d, __h, lo, hi, full): byte ranges, overlapping at will; the union of the full ones is covered by repeated strings of
+    `length` bytes, the union of all by repeated strings of `report` bytes."""
     prepare(docs.sparkSession)
+    report = min(report, length)
+    gram = min(gram, report)
     keyed = _keyed(docs, doc_id, text)
 
-    def find(column: int | None, bits: Broadcast | None) -> DataFrame:
-        """Anchors with their contexts' hashes; with a filter only those whose key in the column may be in it."""
-
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for part in pieces(batches, "__t"):
-                data, at = text_buffer(part.column(1))
-                hashes = PrefixHash(data)
-                doc, p, key = anchors(data, at, length, gram, hashes)
-                if column == 0:
-                    own = keyfilter.may_hold(bits.value, key)
-                    doc, p, key = doc[own], p[own], key[own]
-                lo, hi = np.maximum(at[doc], p + gram - length), np.minimum(at[doc + 1], p + length)
-                same = mix(hashes.spans(lo, hi) ^ mix((p - lo).astype(np.uint64) + np.uint64(7)))
-                if column == 1:
-                    own = keyfilter.may_hold(bits.value, same)
-                    doc, p, key, same, lo, hi = doc[own], p[own], key[own], same[own], lo[own], hi[own]
-                take = pa.array(doc)
-                yield pa.RecordBatch.from_arrays([part.column(0).take(take), part.column(2).take(take), pa.array(key.view(np.int64)), pa.array(same.view(np.int64)), pa.array(p - at[doc], pa.int32()), pa.array(lo - at[doc], pa.int32()), pa.array(hi - at[doc], pa.int32())], ["__d", "__h", "ah", "ch", "p", "lo", "hi"])
-
-        return keyed.mapInArrow(run, "__d long, __h long, ah long, ch long, p int, lo int, hi int")
-
-    share = docs.sparkSession.sparkContext.broadcast
-    frequent = find(None, None).groupBy("ah").agg(F.count("*").alias("n")).where("n > 1")
-    classes = cut(find(0, share(keyfilter.build(frequent, "ah"))).groupBy("ah", "ch").agg(F.count("*").alias("n"), F.min(F.struct("__d", "__h", "p", "lo", "hi")).alias("one")))
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Anchors with a hash of their contexts, and place and text size in one number."""
+        for part in pieces(batches, "__t"):
+            data, at = text_buffer(part.column(0))
+            hashes = PrefixHash(data)
+            doc, p, key = anchors(data, at, report, gram, hashes)
+            lo, hi = np.maximum(at[doc], p + gram - length), np.minimum(at[doc + 1], p + length)
+            same = mix(hashes.spans(lo, hi) ^ mix((p - lo).astype(np.uint64) + np.uint64(7)))
+            take = pa.array(doc)
+            yield pa.RecordBatch.from_arrays([part.column(1).take(take), part.column(2).take(take), pa.array(key.view(np.int64)), pa.array(same.view(np.int64)), pa.array((p - at[doc]) << 32 | (at[doc + 1] - at[doc]))], ["__d", "__h", "ah", "ch", "pn"])
+
+    found = cut(keyed.select("__t", *ROW_KEY).mapInArrow(find, "__d long, __h long, ah long, ch long, pn long"))
+    place, size = F.shiftright("pn", 32), F.col("pn").bitwiseAND(F.lit(0xFFFFFFFF))
+    lo, hi = F.greatest(F.lit(0), place + gram - length).cast("int").alias("lo"), F.least(size, place + length).cast("int").alias("hi")
+    frequent = found.groupBy("ah").agg(F.count("*").alias("n")).where("n > 1")
+    classes = cut(keyfilter.passing(found, "ah", keyfilter.build(frequent, "ah")).groupBy("ah", "ch").agg(F.count("*").alias("n"), F.min(F.struct(*ROW_KEY, "pn")).alias("one")))
     repeated = classes.where("n > 1").select("ah", "ch")
-    whole = find(1, share(keyfilter.build(repeated, "ch"))).join(repeated.hint("merge"), ["ah", "ch"]).select(*ROW_KEY, "lo", "hi")
+    whole = keyfilter.passing(found, "ch", keyfilter.build(repeated, "ch")).join(repeated.hint("merge"), ["ah", "ch"]).select(*ROW_KEY, lo, hi)
+    whole = whole.where(F.col("hi") - F.col("lo") >= report).withColumn("full", F.col("hi") - F.col("lo") >= length)
     # classes that meet others of their anchor; those of two or more rows are there as partners only
     groups = classes.groupBy("ah").agg(F.count("*").alias("d"), F.max((F.col("n") == 1).cast("int")).alias("any")).where("d > 1 AND any = 1").select("ah", "d")
-    open_classes = cut(classes.join(groups.hint("merge"), "ah").select("ah", "d", (F.col("n") == 1).alias("open"), "one.*"))
+    open_classes = cut(classes.join(groups.hint("merge"), "ah").select("ah", "d", (F.col("n") == 1).alias("open"), "one.*").withColumn("p", place.cast("int")).select("ah", "d", "open", *ROW_KEY, "p", lo, hi))
     kind = "ah long, open boolean, __d long, __h long, p int, left binary, right binary"
 
     def contexts(chosen: DataFrame) -> DataFrame:
         """The bytes around the chosen anchors, before and from the anchor on."""
         spots = chosen.groupBy(*ROW_KEY).agg(F.collect_list(F.struct("ah", "open", "p", "lo", "hi")).alias("spots"))
-        texts = keyfilter.passing(keyed, "__h", keyfilter.build(chosen, "__h"))
-        fetched = texts.join(spots.hint("merge"), [texts["__d"].eqNullSafe(spots["__d"]), texts["__h"] == spots["__h"]]).select(texts["__d"], texts["__h"], "__t", "spots")
+        texts = keyfilter.passing(keyed.select("__t", *ROW_KEY), "__h", keyfilter.build(chosen, "__h"))
+        fetched = texts.join(spots.hint("merge"), ROW_KEY).select(*ROW_KEY, "__t", "spots")
 
         def fetch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             last = None
@@ -323,8 +336,7 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
         return fetched.mapInArrow(fetch, kind)
 
     def sort_buckets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bucket, group, last = Bucket(length), [], None
-        names = ["__d", "__h", "lo", "hi"]
+        bucket, group, last = Bucket(report), [], None
 
         def settle() -> Iterator[pa.RecordBatch]:
             nonlocal group
@@ -333,13 +345,12 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
                 bucket.add(last, own)
                 yield from flush(False)
             else:
-                rows = [(w[0], w[1], w[2] + a, w[2] + b) for w, a, b in aligned_repeats(own, length, gram) if w[3]]
-                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kind_) for i, kind_ in enumerate([pa.int64(), pa.int64(), pa.int32(), pa.int32()])], names)
+                for least in sorted({report, length}):
+                    yield _range_rows([(w[0], w[1], w[2] + a, w[2] + b, least == length) for w, a, b in aligned_repeats(own, least, gram) if w[3]])
 
         def flush(final: bool) -> Iterator[pa.RecordBatch]:
             if len(bucket.text) >= BUCKET_SYMBOLS or final and bucket.text:
-                rows = [(w[0], w[1], w[2] + a, w[2] + b) for w, a, b in bucket.resolve() if w[3]]
-                yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kind_) for i, kind_ in enumerate([pa.int64(), pa.int64(), pa.int32(), pa.int32()])], names)
+                yield _range_rows([(w[0], w[1], w[2] + a, w[2] + b, b - a >= length) for w, a, b in bucket.resolve() if w[3]])
 
         for batch in batches:
             for ah, is_open, d, h, p, left, right in zip(*(batch.column(i).to_pylist() for i in range(7)), strict=True):
@@ -351,13 +362,22 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
             yield from settle()
         yield from flush(True)
 
-    result = whole.unionByName(contexts(open_classes.where(F.col("d") <= big)).repartition("ah").sortWithinPartitions("ah").mapInArrow(sort_buckets, "__d long, __h long, lo int, hi int"))
+    result = whole.unionByName(contexts(open_classes.where(F.col("d") <= big)).repartition("ah").sortWithinPartitions("ah").mapInArrow(sort_buckets, RANGE_SCHEMA))
     huge = open_classes.where(F.col("d") > big)
     if huge.limit(1).count():
-        result = result.unionByName(_count_ranges(contexts(huge), length, gram))
+        around = cut(contexts(huge))
+        for least in sorted({report, length}):
+            result = result.unionByName(_count_ranges(around, least, gram).withColumn("full", F.lit(least == length)))
     return result
 
 
+def _salted(many: DataFrame, few: DataFrame, on: list[str]) -> DataFrame:
+    """An inner join in which the rows of a frequent key are dealt to SALTS parts; `few` has one row a key."""
+    salts = F.explode(F.array(*(F.lit(i) for i in range(SALTS))))
+    dealt = many.withColumn("salt", F.pmod(F.xxhash64(*ROW_KEY, "zero"), F.lit(SALTS)).cast("int"))
+    return dealt.join(few.withColumn("salt", salts).hint("merge"), [*on, "salt"]).drop("salt")
+
+
 def _count_ranges(contexts: DataFrame, length: int, gram: int) -> DataFrame:
     """The same for groups that no single task should hold: counts by key over ranges of start places, then single places."""
 
@@ -366,6 +386,7 @@ def _count_ranges(contexts: DataFrame, length: int, gram: int) -> DataFrame:
             cols = [batch.column(i).to_pylist() for i in range(7)]
             out: list[tuple] = []
             for ah, is_open, d, h, p, left, right in zip(*cols, strict=True):
+                left, right = left[max(0, len(left) - length + gram) :], right[:length]
                 both = np.frombuffer(left + right, np.uint8)
                 hashes = PrefixHash(both)
                 lo, skip = p - len(left), length - gram - len(left)  # skip: start places lost to the document's start
@@ -383,15 +404,16 @@ def _count_ranges(contexts: DataFrame, length: int, gram: int) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(zip(*out[i : i + 5000], strict=True), kinds, strict=True)], ["ah", "r", "first", "last", "core", "whole", "open", "__d", "__h", "zero", "single"])
 
     spread = contexts.mapInArrow(ranges, "ah long, r int, first int, last int, core long, whole long, open boolean, __d long, __h long, zero int, single array<long>")
-    span = ["ah", "first", "last", "whole"]
-    wholes = spread.groupBy(*span).agg(F.count("*").alias("n_whole"))
-    cores = spread.groupBy("ah", "r", "core").agg(F.count("*").alias("n_core"))
-    judged = spread.join(wholes.hint("merge"), span).join(cores.where("n_core > 1").hint("merge"), ["ah", "r", "core"])
-    decided = judged.where("n_whole > 1 AND open").select(*ROW_KEY, (F.col("zero") + F.col("first")).alias("lo"), (F.col("zero") + F.col("last") - 1 + length).alias("hi"))
+    span = ["ah", "r", "core", "first", "last", "whole"]  # equal wholes have equal cores
+    sums = spread.groupBy(*span).agg(F.count("*").alias("n_whole"))
+    cores = sums.groupBy("ah", "r", "core").agg(F.sum("n_whole").alias("n_core")).where("n_core > 1")
+    judged = _salted(spread, cores, ["ah", "r", "core"])
+    wholes = _salted(spread, sums.where("n_whole > 1"), span).where("open")
+    decided = wholes.select(*ROW_KEY, (F.col("zero") + F.col("first")).alias("lo"), (F.col("zero") + F.col("last") - 1 + length).alias("hi"))
     # a partner's range may be decided while this one's is not, so every range with a repeated core takes part
-    singles = judged.select("ah", "first", "zero", "open", "n_whole", *ROW_KEY, F.posexplode("single").alias("i", "wh")).withColumn("a", F.col("first") + F.col("i"))
-    counts = singles.groupBy("ah", "a", "wh").agg(F.count("*").alias("n"))
-    late = singles.where("open AND n_whole = 1").join(counts.where("n > 1").hint("merge"), ["ah", "a", "wh"]).select(*ROW_KEY, (F.col("zero") + F.col("a")).alias("lo"), (F.col("zero") + F.col("a") + length).alias("hi"))
+    singles = judged.select("ah", "zero", "first", "open", *ROW_KEY, F.posexplode("single").alias("i", "wh")).withColumn("a", F.col("first") + F.col("i"))
+    counts = singles.groupBy("ah", "a", "wh").agg(F.count("*").alias("n")).where("n > 1")
+    late = _salted(singles.where("open"), counts, ["ah", "a", "wh"]).select(*ROW_KEY, (F.col("zero") + F.col("a")).alias("lo"), (F.col("zero") + F.col("a") + length).alias("hi"))
     return decided.unionByName(late)
 
 
@@ -407,31 +429,34 @@ def merge_ranges(ranges: list[int]) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, gram: int = GRAM, small: int = SMALL_GROUP, big: int = BIG_GROUP) -> DataFrame:
-    """(doc_id, n_bytes, spans array, kept binary) of every row."""
-    found = covered_ranges(docs, doc_id, text, length, gram, small, big)
-    cover = cut(found.groupBy(*ROW_KEY).agg(F.collect_set(F.shiftleft(F.col("lo").cast("long"), 32).bitwiseOR(F.col("hi").cast("long"))).alias("ranges")))
+def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", length: int = 400, gram: int = GRAM, small: int = SMALL_GROUP, big: int = BIG_GROUP, report: int = REPORT) -> DataFrame:
+    """(doc_id, n_bytes, spans array, kept binary, n_repeated) of every row; n_repeated: bytes in repeated passages of `report` bytes or more."""
+    found = covered_ranges(docs, doc_id, text, length, gram, small, big, report)
+    packed = F.shiftleft(F.col("lo").cast("long"), 32).bitwiseOR(F.col("hi").cast("long"))
+    cover = cut(found.groupBy(*ROW_KEY).agg(F.collect_set(F.when(F.col("full"), packed)).alias("ranges"), F.collect_set(packed).alias("passages")))
     keyed = _keyed(docs, doc_id, text)
     bits = keyfilter.build(cover, "__h")
-    hit = keyfilter.passing(keyed, "__h", bits)
-    joined = hit.join(cover.hint("merge"), [hit["__d"].eqNullSafe(cover["__d"]), hit["__h"] == cover["__h"]], "left").select(hit["__d"], "__t", "ranges")
-    clean = keyfilter.passing(keyed, "__h", bits, False).select("__d", "__t", F.lit(None).cast("array<long>").alias("ranges"))
+    joined = keyfilter.passing(keyed, "__h", bits).join(cover.hint("merge"), ROW_KEY, "left").select("doc_id", "__t", "ranges", "passages")
+    none = F.lit(None).cast("array<long>")
+    clean = keyfilter.passing(keyed, "__h", bits, False).select("doc_id", "__t", none.alias("ranges"), none.alias("passages"))
+    kind = docs.schema[doc_id].dataType.simpleString()
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches, "__t"):
-            texts, ranges = part.column(1).to_pylist(), part.column(2).to_pylist()
-            spans, kept = [], []
-            for t, r in zip(texts, ranges, strict=True):
+            texts, ranges, passages = (part.column(i).to_pylist() for i in (1, 2, 3))
+            spans, kept, repeated = [], [], []
+            for t, r, all_ in zip(texts, ranges, passages, strict=True):
                 own, left, rest = merge_ranges(r or []), 0, []
                 for a, b in own:
                     rest.append(t[left:a])
                     left = b
                 spans.append([{"start": a, "end": b} for a, b in own])
                 kept.append(b"".join([*rest, t[left:]]))
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t) for t in texts], pa.int64()), pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), pa.array(kept, pa.binary())], ["doc_id", "n_bytes", "spans", "kept"])
+                repeated.append(sum(b - a for a, b in merge_ranges(all_ or [])))
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(t) for t in texts], pa.int64()), pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))), pa.array(kept, pa.binary()), pa.array(repeated, pa.int64())], ["doc_id", "n_bytes", "spans", "kept", "n_repeated"])
 
-    return joined.unionByName(clean).mapInArrow(apply, "doc_id long, n_bytes long, spans array<struct<start:long,end:long>>, kept binary")
+    return joined.unionByName(clean).mapInArrow(apply, f"doc_id {kind}, n_bytes long, spans array<struct<start:long,end:long>>, kept binary, n_repeated long")
 
 
 def digest(removed: DataFrame) -> DataFrame:
-    return removed.select("doc_id", "n_bytes", (F.col("n_bytes") - F.length("kept")).cast("long").alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+    return removed.select("doc_id", "n_bytes", (F.col("n_bytes") - F.length("kept")).cast("long").alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"), "n_repeated")

@@ -41,18 +41,43 @@ def test_repeats_against_brute_force(spark, small, big):
     passages = [some(rng.randint(390, 600)) for _ in range(4)]
     texts = [*EDGES, *("".join(rng.choice([some(200), rng.choice(passages), rng.choice(passages)[:450]]) for _ in range(4)) for _ in range(40))]
     texts += texts[12:18]
-    raw = [(t or "").encode() for t in texts]
-    seen = Counter(t[i : i + 400] for t in raw for i in range(len(t) - 399))
     got = {r.doc_id: r for r in suffix_dedup.digest(suffix_dedup.remove_repeats(docs(spark, texts), small=small, big=big)).collect()}
-    for d, t in enumerate(raw):
+    check_repeats(texts, got)
+
+
+def covered(raw, length):
+    """For each text, its bytes inside strings of a length that start at another place too."""
+    seen = Counter(t[i : i + length] for t in raw for i in range(len(t) - length + 1))
+    for t in raw:
         hit = bytearray(len(t))
-        for i in range(len(t) - 399):
-            if seen[t[i : i + 400]] > 1:
-                hit[i : i + 400] = b"\1" * 400
-        assert (got[d].n_bytes, got[d].n_removed) == (len(t), sum(hit))
+        for i in range(len(t) - length + 1):
+            if seen[t[i : i + length]] > 1:
+                hit[i : i + length] = b"\1" * length
+        yield hit
+
+
+def check_repeats(texts, got):
+    raw = [(t or "").encode() for t in texts]
+    for d, (t, hit, near) in enumerate(zip(raw, covered(raw, 400), covered(raw, 256), strict=True)):
+        assert (got[d].n_bytes, got[d].n_removed, got[d].n_repeated) == (len(t), sum(hit), sum(near))
+        assert got[d].n_spans == bytes(hit).replace(b"\0", b" ").count(b" \1") + (hit[:1] == b"\1")
         assert got[d].kept_sha256 == hashlib.sha256(bytes(b for b, h in zip(t, hit, strict=True) if not h)).hexdigest()
 
 
+@pytest.mark.parametrize("big", [20_000, 30])
+def test_planted_passages(spark, big):
+    """Passages of over 50 words in otherwise unlike texts: the long ones are removed, all are reported, clean texts are left alone."""
+    rng = random.Random(21)
+    vocabulary = ["".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 9))) for _ in range(3000)]
+    planted = [words(rng, n, vocabulary) for n in (52, 55, 60, 75, 90, 120)]
+    texts = [words(rng, rng.randint(60, 200), vocabulary) for _ in range(40)]
+    texts += [f"{words(rng, 40, vocabulary)}\n{rng.choice(planted)} {words(rng, 30, vocabulary)}" for _ in range(120)]
+    got = {r.doc_id: r for r in suffix_dedup.digest(suffix_dedup.remove_repeats(docs(spark, texts), big=big)).collect()}
+    check_repeats(texts, got)
+    assert all(got[d].n_repeated == 0 for d in range(40))
+    assert all(got[d].n_repeated >= 256 for d in range(40, 160))
+
+
 def test_near_duplicates(spark):
     rng = random.Random(3)
     vocabulary = ["".join(rng.choice("abcdefghij") for _ in range(rng.randint(2, 7))) for _ in range(2000)]
