@@ -2,8 +2,9 @@
 
 A configuration is a multiset of lengths that fits one sequence. The program (cover every length's count with as few
 configurations as possible) is solved by multiplicative weights: prices on lengths, a knapsack dynamic program that finds
-the most valuable configuration, prices lowered where it covers. Its solution is rounded down to whole configurations that
-never exceed the counts; the program is solved again on what is left, and the last few pieces go best-fit into open room.
+the most valuable configuration among pieces drawn from what is uncovered, prices lowered where it covers. Its solution is
+rounded to whole configurations that never exceed the counts; the program is solved again on what is left, and the last pieces
+go best-fit into open room. No more sequences are used than best-fit alone would need.
 Only the histogram (at most `capacity` lengths) and the configurations reach the driver; the pieces get their ranks inside
 their length from counts by partition, and their places from the broadcast plan.
 
@@ -142,77 +143,87 @@ def cut_documents(docs: DataFrame, path: str, end_id: int = 1, capacity: int = 4
     return docs.select(F.col(doc_id).alias("doc_id"), as_bytes(text).alias("__text")).mapInArrow(run, f"doc_id {kind}, piece int, start long, length long, ids_crc32 long")
 
 
-def best_configuration(prices: np.ndarray, lengths: np.ndarray, capacity: int) -> dict[int, int]:
-    """The most valuable multiset of lengths that fits (unbounded knapsack): length number -> times."""
-    worth = np.zeros(capacity + 1)
-    choice = np.full(capacity + 1, -1, np.int64)
-    useful = np.flatnonzero(prices > 0)
-    own, price = lengths[useful], prices[useful]
-    fits = np.searchsorted(own, np.arange(capacity + 1), side="right")
-    for room in range(1, capacity + 1):
-        n = fits[room]
-        if n:
-            value = worth[room - own[:n]] + price[:n]
-            k = int(value.argmax())
-            if value[k] > worth[room - 1]:
-                worth[room], choice[room] = value[k], useful[k]
-                continue
-        worth[room], choice[room] = worth[room - 1], -1
-    out: dict[int, int] = {}
-    room = capacity
-    while room > 0:
-        k = int(choice[room])
-        if k < 0:
-            room -= 1
-        else:
-            out[k] = out.get(k, 0) + 1
-            room -= int(lengths[k])
+def fullest(prices: np.ndarray, lengths: np.ndarray, capacity: int) -> list[int]:
+    """The most valuable of the given pieces that fit one sequence together (knapsack by dynamic programming)."""
+    worth, took = np.zeros(capacity + 1), np.zeros((len(lengths), capacity + 1), bool)
+    for i, (n, p) in enumerate(zip(lengths.tolist(), prices.tolist(), strict=True)):
+        more = worth[: capacity + 1 - n] + p
+        np.greater(more, worth[n:], out=took[i, n:])
+        np.maximum(worth[n:], more, out=worth[n:])
+    out, room = [], capacity
+    for i in range(len(lengths) - 1, -1, -1):
+        if took[i, room]:
+            out.append(i)
+            room -= int(lengths[i])
     return out
 
 
-def solve(counts: np.ndarray, lengths: np.ndarray, capacity: int, rounds: int, speed: float = 0.5) -> list[tuple[dict[int, int], float]]:
-    """Multiplicative weights for the covering program: (configuration, times) that cover the counts about once."""
-    covered = np.zeros(len(counts))
-    log_weight = np.zeros(len(counts))
-    used: dict[tuple, float] = {}
-    for _ in range(rounds):
-        weight = np.exp(log_weight - log_weight.max())
-        config = best_configuration(weight / counts * (covered < counts), lengths, capacity)
-        if not config:
+def solve(counts: np.ndarray, lengths: np.ndarray, capacity: int, rng: np.random.Generator, pool: int = 40, speed: float = 0.3, share: float = 0.5) -> dict[tuple, float]:
+    """Multiplicative weights for the covering program: configurations ((length numbers, times)) and how often, that cover the counts about once.
+
+    A length's price is its size, lowered exponentially as it gets covered. Each pricing problem draws `pool` pieces from what
+    is not covered yet, so that mixes follow the histogram; a configuration covers a `share` of its scarcest length at once.
+    Ends when 2 % of the volume are uncovered, or after a number of problems set by the lengths and the volume.
+    """
+    covered, used, volume = np.zeros(len(counts)), {}, float(counts @ lengths)
+    for _ in range((4 * len(counts) + int(4 * volume / capacity)) // 32 + 1):
+        bare = np.maximum(counts - covered, 0)
+        if bare @ lengths <= 0.02 * volume:
             break
-        own, times = np.fromiter(config, np.int64), np.fromiter(config.values(), np.float64)
-        step = max(1e-9, min((counts[own] / times).min(), max(1.0, counts.sum() / times.sum() / 8)))
-        covered[own] += step * times
-        log_weight[own] -= speed * step * times / counts[own]
-        key = tuple(sorted(config.items()))
-        used[key] = used.get(key, 0.0) + step
-    return [(dict(k), x) for k, x in used.items()]
-
-
-def plan(histogram: dict[int, int], capacity: int = 4096, rounds: int = 40, restarts: int = 3) -> list[tuple[tuple[int, ...], int]]:
-    """(lengths of a sequence, number of such sequences) that hold the histogram exactly."""
-    left = dict(histogram)
-    out: list[tuple[tuple[int, ...], int]] = []
-    for _ in range(restarts):
-        lengths = np.array(sorted(n for n, c in left.items() if c), dtype=np.int64)
+        edge = np.cumsum(bare)
+        for _ in range(32):  # draws follow what was bare a moment ago
+            drawn = np.minimum(np.searchsorted(edge, rng.random(pool) * edge[-1], side="right"), len(counts) - 1)
+            prices = lengths[drawn] * np.exp(-speed * covered[drawn] / counts[drawn])
+            own, times = np.unique(drawn[fullest(prices, lengths[drawn], capacity)], return_counts=True)
+            step = share * max((np.maximum(counts[own] - covered[own], 0) / times).min(), min(1.0, (counts[own] / times).min()))
+            covered[own] += step * times
+            key = (tuple(own.tolist()), tuple(times.tolist()))
+            used[key] = used.get(key, 0.0) + step
+    return used
+
+
+def planned(histogram: dict[int, int], capacity: int = 4096, rounds: int = 6, seed: int = 0) -> tuple[list[tuple[tuple[int, ...], int]], int]:
+    """(plan, sequences of it that the program placed): (lengths of a sequence, number of such sequences) that hold the histogram exactly.
+
+    A round solves the program on what is left and rounds it: full configurations first, the most used before others, each as
+    often as its rounded number and the counts allow. What is left goes best-fit. The rounds are those with the fewest
+    sequences in all, the most rounds if equal.
+    """
+    left, rng = {n: c for n, c in histogram.items() if c}, np.random.default_rng(seed)
+    placed: list[tuple[tuple[int, ...], int]] = []
+    rest = best_fit(left, capacity)
+    best = (sum(m for _, m in rest), 0, rest)
+    for number in range(rounds):
+        lengths = np.array(sorted(left), np.int64)
         if not len(lengths):
             break
-        counts = np.array([left[int(n)] for n in lengths], dtype=np.float64)
-        if counts.sum() < 4 * len(lengths):
+        counts = np.array([left[n] for n in lengths.tolist()], np.int64)
+        columns = []
+        for (own, times), x in solve(counts.astype(np.float64), lengths, capacity, rng).items():
+            at, many = np.array(own), np.array(times)
+            columns.append((capacity - int(lengths[at] @ many), -x, at, many))
+        columns.sort(key=lambda c: c[:2])
+        before = len(placed)
+        for waste, x, at, many in columns:
+            if waste > (number == rounds - 1):
+                break
+            whole = min(max(1, round(-x)), int((counts[at] // many).min()))
+            if whole > 0:
+                counts[at] -= whole * many
+                placed.append((tuple(np.repeat(lengths[at], many).tolist()), whole))
+        if len(placed) == before:
             break
-        placed = 0
-        for config, times in sorted(solve(counts, lengths, capacity, rounds), key=lambda x: -x[1]):
-            whole = min([int(times), *(left[int(lengths[k])] // t for k, t in config.items())])
-            if whole:
-                row = tuple(int(lengths[k]) for k, t in config.items() for _ in range(t))
-                if sum(row) >= capacity - 1:  # looser ones are left to the next round
-                    out.append((row, whole))
-                    placed += whole
-                    for k, t in config.items():
-                        left[int(lengths[k])] -= t * whole
-        if not placed:
-            break
-    return out + best_fit({n: c for n, c in left.items() if c}, capacity)
+        left = {int(n): int(c) for n, c in zip(lengths, counts, strict=True) if c}
+        rest = best_fit(left, capacity)
+        total = sum(m for _, m in placed) + sum(m for _, m in rest)
+        if total <= best[0]:
+            best = (total, len(placed), rest)
+    own = placed[: best[1]]
+    return own + best[2], sum(m for _, m in own)
+
+
+def plan(histogram: dict[int, int], capacity: int = 4096) -> list[tuple[tuple[int, ...], int]]:
+    return planned(histogram, capacity)[0]
 
 
 def best_fit(histogram: dict[int, int], capacity: int) -> list[tuple[tuple[int, ...], int]]:

@@ -291,21 +291,66 @@ def test_packing(spark):
     assert sum(t for _, t in plan) <= 1.005 * sum(n * c for n, c in histogram.items()) / 4096 + 1
 
 
+def test_program_places_the_bulk():
+    """On length histograms of few and of many pieces a length the program places most sequences, and never more than best fit needs."""
+    rng = np.random.default_rng(6)
+    for pieces, spread in ((1000, 1.0), (10_000, 1.0), (60_000, 0.6), (3, 1.0), (0, 1.0)):
+        sizes = np.minimum(4096, np.ceil(rng.lognormal(5.8, spread, pieces))).astype(int).tolist()
+        histogram = Counter(sizes)
+        plan, by_program = packing.planned(histogram)
+        total = sum(t for _, t in plan)
+        assert sum((Counter({n: t * row.count(n) for n in set(row)}) for row, t in plan), Counter()) == histogram
+        assert total <= sum(t for _, t in packing.best_fit(histogram, 4096))
+        assert pieces < 1000 or by_program >= 0.75 * total
+
+
+def best_by_hand(vectors, asks, k):
+    """(query_id, rank, vec_id, score) of the sound rows, with Python's integers."""
+    import math
+    from fractions import Fraction
+
+    sound = [(i, [math.floor(Fraction(v) * 64) for v in x]) for i, x in vectors if i is not None and x is not None and all(v is not None and math.isfinite(v) for v in x)]
+    for q_id, q in sound:
+        if asks(q_id):
+            scores = sorted((-sum(a * b for a, b in zip(q, x, strict=False)), i) for i, x in sound if i != q_id)
+            yield from ((q_id, rank, i, max(-(2**63), min(2**63 - 1, -s))) for rank, (s, i) in enumerate(scores[:k], 1))
+
+
+VECTORS = "vec_id long, embedding array<double>"
+
+
 def test_topk_is_exact(spark):
+    from pyspark.sql import functions as F
+
     rng = np.random.default_rng(2)
-    v = np.floor(rng.normal(0, 20, (300, 8)))
-    lists, ids = topk.SortedLists(v), np.arange(300)
-    for number, best, scores in topk.search_shard(lists, ids, v[:20], ids[:20], 7):
-        s = v @ v[number]
-        s[number] = -np.inf
-        want = np.lexsort((ids, -s))[:7]
-        assert best.tolist() == want.tolist()
-        assert scores.tolist() == s[want].tolist()
-    frame = spark.createDataFrame([(0, [1.0, 2.0]), (1, None), (2, [float("nan"), 1.0]), (3, [0.5, 0.5]), (4, [1.0])], "vec_id long, embedding array<double>")
+    plain = [(i, x) for i, x in enumerate(np.round(rng.normal(0, 0.4, (400, 8)), 2).tolist())]
+    odd = [(0, [1.0, 2.0]), (1, None), (2, [float("nan"), 1.0]), (3, [0.5, 0.5]), (4, [1.0]), (5, []), (6, [float("inf")]), (7, [None, 1.0]), (None, [1.0]), (8, [0.5, 0.5])]
+    huge = [(0, [2.0**41, 1.0]), (1, [1.0, 1.0]), (2, [0.5, 0.5]), (3, [2.0**30 + 0.5, 3.0]), (4, [-(2.0**30), 2.0**29]), (5, [1e307, -1e307]), (6, [1e307, 1.0]), (7, [-1.0, 1e-300]), (8, [2.0**30 + 0.25, 3.0]), (9, [5e306, 0.0])]
+    for rows, every, k in ((plain, 20, 7), (odd, 1, 5), (huge, 1, 20), (plain[:3], 1, 20), ([], 1, 3)):
+        frame = spark.createDataFrame(rows, VECTORS).withColumn("v", F.lit("clash")).withColumn("asks", F.lit(1)).withColumn("score", F.lit(0))
+        for limit in (topk.BROADCAST_BYTES, 0):
+            got = topk.top_k(frame, F.col("vec_id") % every == 0, k, broadcast_bytes=limit).collect()
+            assert sorted((r.query_id, r["rank"], r.vec_id, r.score) for r in got) == sorted(best_by_hand(rows, lambda i, e=every: i % e == 0, k))
+    names = spark.createDataFrame([(f"n{i}", x) for i, x in plain[:50]], "vec_id string, embedding array<double>")
+    assert topk.top_k(names, F.col("vec_id") == "n7", 3).count() == 3
+
+
+def test_topk_stops_before_the_ends_of_the_lists(spark):
+    """On skewed lists a small part is read; on isotropic ones nearly all, but seldom all."""
     from pyspark.sql import functions as F
 
-    got = topk.top_k(frame, F.col("vec_id") == 0, 5).collect()
-    assert [(r.query_id, r.rank, r.vec_id, r.score) for r in got] == [(0, 1, 3, 64 * 32 + 128 * 32)]
+    rng = np.random.default_rng(3)
+    skewed = (rng.pareto(1.5, (4000, 1)) + 0.1) * np.abs(rng.normal(1, 0.1, (4000, 6)))
+    even = rng.normal(0, 1, (4000, 32))
+    even /= np.linalg.norm(even, axis=1, keepdims=True)
+    for x, most in ((skewed, 0.1), (even, 0.999)):
+        rows = [(i, v) for i, v in enumerate(x.tolist())]
+        frame = spark.createDataFrame(rows, VECTORS).coalesce(1)
+        shares = [r.share for r in topk.shares_read(frame, F.col("vec_id") % 100 == 0, 5).collect()]
+        assert len(shares) == 40
+        assert np.mean([s <= most for s in shares]) >= 0.8
+        got = topk.top_k(frame, F.col("vec_id") % 100 == 0, 5).collect()
+        assert sorted((r.query_id, r["rank"], r.vec_id, r.score) for r in got) == sorted(best_by_hand(rows, lambda i: i % 100 == 0, 5))
 
 
 def test_token_counts(spark):
