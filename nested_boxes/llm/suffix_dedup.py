@@ -290,12 +290,23 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     gram = min(gram, report)
     keyed = _keyed(docs, doc_id, text)
 
+    def keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in pieces(batches, "__t"):
+            data, at = text_buffer(part.column(0))
+            key, times = np.unique(anchors(data, at, report, gram, PrefixHash(data))[2], return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(times.astype(np.int64))], ["ah", "times"])
+
+    frequent = keyed.select("__t").mapInArrow(keys, "ah long, times long").groupBy("ah").agg(F.sum("times").alias("n")).where("n > 1")
+    bits = docs.sparkSession.sparkContext.broadcast(keyfilter.build(frequent, "ah"))
+
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Anchors with a hash of their contexts, and place and text size in one number."""
+        """Anchors that may be met twice, with a hash of their contexts, and place and text size in one number."""
         for part in pieces(batches, "__t"):
             data, at = text_buffer(part.column(0))
             hashes = PrefixHash(data)
             doc, p, key = anchors(data, at, report, gram, hashes)
+            own = keyfilter.may_hold(bits.value, key)
+            doc, p, key = doc[own], p[own], key[own]
             lo, hi = np.maximum(at[doc], p + gram - length), np.minimum(at[doc + 1], p + length)
             same = mix(hashes.spans(lo, hi) ^ mix((p - lo).astype(np.uint64) + np.uint64(7)))
             take = pa.array(doc)
@@ -304,8 +315,7 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     found = cut(keyed.select("__t", *ROW_KEY).mapInArrow(find, "__d long, __h long, ah long, ch long, pn long"))
     place, size = F.shiftright("pn", 32), F.col("pn").bitwiseAND(F.lit(0xFFFFFFFF))
     lo, hi = F.greatest(F.lit(0), place + gram - length).cast("int").alias("lo"), F.least(size, place + length).cast("int").alias("hi")
-    frequent = found.groupBy("ah").agg(F.count("*").alias("n")).where("n > 1")
-    classes = cut(keyfilter.passing(found, "ah", keyfilter.build(frequent, "ah")).groupBy("ah", "ch").agg(F.count("*").alias("n"), F.min(F.struct(*ROW_KEY, "pn")).alias("one")))
+    classes = cut(found.groupBy("ah", "ch").agg(F.count("*").alias("n"), F.min(F.struct(*ROW_KEY, "pn")).alias("one")))
     repeated = classes.where("n > 1").select("ah", "ch")
     whole = keyfilter.passing(found, "ch", keyfilter.build(repeated, "ch")).join(repeated.hint("merge"), ["ah", "ch"]).select(*ROW_KEY, lo, hi)
     whole = whole.where(F.col("hi") - F.col("lo") >= report).withColumn("full", F.col("hi") - F.col("lo") >= length)
@@ -371,50 +381,114 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     return result
 
 
-def _salted(many: DataFrame, few: DataFrame, on: list[str]) -> DataFrame:
-    """An inner join in which the rows of a frequent key are dealt to SALTS parts; `few` has one row a key."""
+def _salted(many: DataFrame, few: DataFrame, key: str, how: str = "inner") -> DataFrame:
+    """A join in which the rows of a frequent key are dealt to SALTS parts; `few` has one row a key."""
     salts = F.explode(F.array(*(F.lit(i) for i in range(SALTS))))
-    dealt = many.withColumn("salt", F.pmod(F.xxhash64(*ROW_KEY, "zero"), F.lit(SALTS)).cast("int"))
-    return dealt.join(few.withColumn("salt", salts).hint("merge"), [*on, "salt"]).drop("salt")
+    dealt = many.withColumn("salt", F.pmod(F.xxhash64(*ROW_KEY), F.lit(SALTS)).cast("int"))
+    return dealt.join(few.withColumn("salt", salts).hint("merge"), [key, "salt"], how).drop("salt")
+
+
+class Spans:
+    """The contexts of a batch around column 0, which is `length` - `gram` bytes before the anchor; at most what `length` needs.
+
+    A range is RANGE neighbouring start columns. Its core is what all its strings share, its whole what they cover.
+    """
+
+    def __init__(self, batch: pa.RecordBatch, length: int, gram: int):
+        (left, left_at), (right, right_at) = text_buffer(batch.column(5)), text_buffer(batch.column(6))
+        before, after = np.minimum(np.diff(left_at), length - gram), np.minimum(np.diff(right_at), length)
+        parts = np.stack([left_at[1:] - before, right_at[:-1] + len(left)], axis=1).reshape(-1)
+        sizes = np.stack([before, after], axis=1).reshape(-1)
+        at = np.concatenate([[0], np.cumsum(sizes)])
+        self.hashes = PrefixHash(np.concatenate([left, right])[np.repeat(parts - at[:-1], sizes) + np.arange(at[-1])])
+        self.anchor, self.place = batch.column(0).to_numpy(), batch.column(4).to_numpy().astype(np.int64)
+        skip = length - gram - before  # columns lost to the document's start
+        end = skip + before + after - length + 1
+        self.base, self.zero, self.length = at[0:-1:2] - skip, self.place - (length - gram), length
+        r = np.arange(-(-(length - gram + 1) // RANGE))
+        first, last = np.maximum(r[None] * RANGE, skip[:, None]), np.minimum((r[None] + 1) * RANGE, end[:, None])
+        self.row, self.r = np.nonzero(first < last)
+        self.first, self.last = first[self.row, self.r], last[self.row, self.r]
+
+    def _key(self, row: np.ndarray, a: np.ndarray, b: np.ndarray, kind: np.ndarray) -> np.ndarray:
+        own = self.hashes.spans(self.base[row] + a, self.base[row] + b)
+        return mix(own ^ mix(self.anchor[row].astype(np.uint64) ^ mix(kind.astype(np.uint64))))
+
+    def cores(self) -> np.ndarray:
+        return self._key(self.row, (self.r + 1) * RANGE - 1, self.r * RANGE + self.length, 4 * self.r)
+
+    def wholes(self) -> np.ndarray:
+        return self._key(self.row, self.first, self.last - 1 + self.length, (self.first << 20 | self.last) * 4 + 1)
+
+    def singles(self, row: np.ndarray, first: np.ndarray, last: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(context, column, key) of the strings that start in the given columns of contexts."""
+        a = first[:, None] + np.arange(RANGE)
+        own = a < last[:, None]
+        row, a = np.repeat(row, own.sum(axis=1)), a[own]
+        return row, a, self._key(row, a, a + self.length, 4 * a + 2)
+
+
+def _counted(keys: np.ndarray) -> pa.RecordBatch:
+    key, times = np.unique(keys, return_counts=True)
+    return pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), pa.array(times.astype(np.int64))], ["key", "times"])
+
+
+def _twice(partial: DataFrame) -> DataFrame:
+    return cut(partial.groupBy("key").agg(F.sum("times").alias("n")).where("n > 1").select("key"))
 
 
 def _count_ranges(contexts: DataFrame, length: int, gram: int) -> DataFrame:
-    """The same for groups that no single task should hold: counts by key over ranges of start places, then single places."""
+    """(__d, __h, lo, hi) of groups that no single task should hold, by counts of keys.
+
+    A range whose whole is met twice is repeated. Where only its core is, its single strings are counted; a core met once
+    rules out all of them. Filters of fixed size only spare rows.
+    """
+    share = contexts.sparkSession.sparkContext.broadcast
 
     def ranges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            cols = [batch.column(i).to_pylist() for i in range(7)]
-            out: list[tuple] = []
-            for ah, is_open, d, h, p, left, right in zip(*cols, strict=True):
-                left, right = left[max(0, len(left) - length + gram) :], right[:length]
-                both = np.frombuffer(left + right, np.uint8)
-                hashes = PrefixHash(both)
-                lo, skip = p - len(left), length - gram - len(left)  # skip: start places lost to the document's start
-                n = len(both) - length + 1
-                if n <= 0:
-                    continue
-                single = hashes.spans(np.arange(n), np.arange(n) + length).view(np.int64)
-                for r in range(skip // RANGE, (skip + n - 1) // RANGE + 1):
-                    first, end = max(r * RANGE, skip), min((r + 1) * RANGE, skip + n)
-                    core = np.array([(r + 1) * RANGE - 1 - skip, first - skip]), np.array([r * RANGE + length - skip, end - 1 + length - skip])
-                    hashed = hashes.spans(*core).view(np.int64).tolist()
-                    out.append((ah, r, first, end, hashed[0], hashed[1], is_open, d, h, lo - skip, single[first - skip : end - skip].tolist()))
-            kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int32(), pa.list_(pa.int64())]
-            for i in range(0, len(out), 5000):
-                yield pa.RecordBatch.from_arrays([pa.array(list(c), k) for c, k in zip(zip(*out[i : i + 5000], strict=True), kinds, strict=True)], ["ah", "r", "first", "last", "core", "whole", "open", "__d", "__h", "zero", "single"])
-
-    spread = contexts.mapInArrow(ranges, "ah long, r int, first int, last int, core long, whole long, open boolean, __d long, __h long, zero int, single array<long>")
-    span = ["ah", "r", "core", "first", "last", "whole"]  # equal wholes have equal cores
-    sums = spread.groupBy(*span).agg(F.count("*").alias("n_whole"))
-    cores = sums.groupBy("ah", "r", "core").agg(F.sum("n_whole").alias("n_core")).where("n_core > 1")
-    judged = _salted(spread, cores, ["ah", "r", "core"])
-    wholes = _salted(spread, sums.where("n_whole > 1"), span).where("open")
-    decided = wholes.select(*ROW_KEY, (F.col("zero") + F.col("first")).alias("lo"), (F.col("zero") + F.col("last") - 1 + length).alias("hi"))
-    # a partner's range may be decided while this one's is not, so every range with a repeated core takes part
-    singles = judged.select("ah", "zero", "first", "open", *ROW_KEY, F.posexplode("single").alias("i", "wh")).withColumn("a", F.col("first") + F.col("i"))
-    counts = singles.groupBy("ah", "a", "wh").agg(F.count("*").alias("n")).where("n > 1")
-    late = _salted(singles.where("open"), counts, ["ah", "a", "wh"]).select(*ROW_KEY, (F.col("zero") + F.col("a")).alias("lo"), (F.col("zero") + F.col("a") + length).alias("hi"))
-    return decided.unionByName(late)
+            own = Spans(batch, length, gram)
+            yield _counted(np.concatenate([own.cores(), own.wholes()]))
+
+    twice = _twice(contexts.mapInArrow(ranges, "key long, times long"))
+    bits = share(keyfilter.build(twice, "key"))
+
+    def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Ranges of open contexts whose core may be met twice."""
+        for batch in batches:
+            own = Spans(batch, length, gram)
+            take = keyfilter.may_hold(bits.value, own.cores()) & batch.column(1).to_numpy(zero_copy_only=False)[own.row]
+            row, at = own.row[take], pa.array(own.row[take])
+            yield pa.RecordBatch.from_arrays([pa.array(own.wholes()[take].view(np.int64)), *(batch.column(i).take(at) for i in (0, 2, 3, 4)), pa.array(own.zero[row], pa.int64()), pa.array(own.first[take], pa.int32()), pa.array(own.last[take], pa.int32())], ["key", "ah", "__d", "__h", "p", "zero", "first", "last"])
+
+    judged = cut(_salted(contexts.mapInArrow(candidates, "key long, ah long, __d long, __h long, p int, zero long, first int, last int"), twice.withColumn("met", F.lit(True)), "key", "left"))
+    lo, hi = (F.col("zero") + F.col("first")).cast("int").alias("lo"), (F.col("zero") + F.col("last") - 1 + length).cast("int").alias("hi")
+    decided = judged.where("met").select(*ROW_KEY, lo, hi)
+    context = ["ah", *ROW_KEY, "p"]
+    late = judged.where("met IS NULL").groupBy(*context).agg(F.collect_list(F.struct("first", "last")).alias("ranges"))
+    open_contexts = keyfilter.passing(contexts, "__h", keyfilter.build(late, "__h")).join(late.hint("merge"), context).select(*contexts.columns, "ranges")
+
+    def strings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            own, listed = Spans(batch, length, gram), batch.column(7)
+            flat = listed.flatten()
+            row, a, key = own.singles(np.repeat(np.arange(batch.num_rows), listed.value_lengths().to_numpy()), *(flat.field(i).to_numpy().astype(np.int64) for i in (0, 1)))
+            at = pa.array(row)
+            yield pa.RecordBatch.from_arrays([pa.array(key.view(np.int64)), batch.column(2).take(at), batch.column(3).take(at), pa.array((own.zero[row] + a).astype(np.int32))], ["key", "__d", "__h", "lo"])
+
+    undecided = cut(open_contexts.mapInArrow(strings, "key long, __d long, __h long, lo int"))
+    wanted = share(keyfilter.build(undecided, "key"))
+
+    def counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Strings that undecided ones may equal; those have the same core."""
+        for batch in batches:
+            own = Spans(batch, length, gram)
+            take = keyfilter.may_hold(bits.value, own.cores())
+            key = own.singles(own.row[take], own.first[take], own.last[take])[2]
+            yield _counted(key[keyfilter.may_hold(wanted.value, key)])
+
+    found = _salted(undecided, _twice(contexts.mapInArrow(counts, "key long, times long")), "key")
+    return decided.unionByName(found.select(*ROW_KEY, "lo", (F.col("lo") + length).alias("hi")))
 
 
 def merge_ranges(ranges: list[int]) -> list[tuple[int, int]]:
