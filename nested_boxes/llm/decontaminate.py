@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textcore import Words, as_bytes, pieces, prepare, text_buffer, word_keys, word_list
+from .textcore import Words, as_bytes, pieces, prepare, text_buffer, unpacked, with_rest, word_keys, word_list
 
 SAMPLE_EVERY = 16
 SHARD_BYTES = 1 << 20
@@ -239,26 +239,24 @@ def remove_leaks(docs: DataFrame, phrases: PhraseSet, text: str = "text") -> Dat
     """The rows with their hit spans cut from the text; a text that keeps no word after a cut goes."""
     prepare(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(phrases)
-    place = docs.columns.index(text)
+    both = with_rest(docs, text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in pieces(batches, text, SHARD_BYTES):
-            data, at = text_buffer(part.column(place))
+        for part in pieces(batches, "text", SHARD_BYTES):
+            data, at = text_buffer(part.column(0))
             words, hit, _ = scan(shared.value, data, at)
             total = np.concatenate([[0], np.cumsum(hit)])
             n_hit = total[words.at[1:]] - total[words.at[:-1]]
             if not n_hit.any():
                 yield part
                 continue
-            out, keep = part.column(place).to_pylist(), n_hit < np.maximum(1, np.diff(words.at))
+            out, keep = part.column(0).to_pylist(), n_hit < np.maximum(1, np.diff(words.at))
             for d in np.flatnonzero(n_hit).tolist():
                 left, kept = int(at[d]), []
                 for s, e in removal_spans(words, hit, d):
                     kept.append(data[left:s].tobytes())
                     left = e
                 out[d] = b"".join([*kept, data[left : at[d + 1]].tobytes()]).decode()
-            yield part.set_column(place, part.schema.field(place), pa.array(out, part.schema.field(place).type)).filter(pa.array(keep))
-
-    return docs.mapInArrow(run, docs.schema)
-
+            yield part.set_column(0, part.schema.field(0), pa.array(out, part.schema.field(0).type)).filter(pa.array(keep))
 
+    return both.mapInArrow(run, both.schema).select(*unpacked(docs, text))

@@ -6,28 +6,32 @@ training texts, which by linearity is its trigram counts times the trigram vecto
 mean prototype direction shared by all languages is weighed down in both (`common`).
 
 Trigrams run over lower-cased letters with one gap symbol for any run of other characters. Training counts are
-summed by language and trigram over all training texts; the driver gets at most languages x trigrams numbers.
+summed by language and trigram over all training texts; the driver gets one language's counts at a time (at most N_GRAMS
+numbers) and keeps a vector of DIMENSIONS for each.
 
 Defined results: null or letter-free texts are `und` with score 0; a language needs a non-null label in training; equal
-cosines go to the label first in order; an untrained model calls everything `und`; the id of a null document counts as empty text.
+cosines go to the label first in order; an untrained model calls everything `und`; a null id counts as empty
+text in `held_out`; repeated rows are treated alike; other columns are returned as they are, but for those named like results.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
-from .textcore import pieces, prepare
+from .textcore import named, pieces, prepare, unpacked, with_rest
 
 SYMBOLS = 40  # the gap, a-z, and 13 classes of other letters
 N_GRAMS = SYMBOLS**3
 DIMENSIONS = 512
 SEED = 20
-MAX_LANGUAGES = 500
+#: Languages that a task counts at once before it hands its counts on.
+HELD_LANGUAGES = 64
 
 _cache: dict[str, np.ndarray] = {}
 
@@ -73,16 +77,18 @@ def trigrams(text: str) -> np.ndarray:
 class Profiles:
     """Prototypes by language."""
 
-    def __init__(self, counts: dict[str, np.ndarray], common: float = 0.8):
-        self.languages = sorted(counts)
+    def __init__(self, counts: Iterable[tuple[str, np.ndarray]], common: float = 0.8):
+        own: dict[str, np.ndarray] = {}
+        for language, times in counts:  # one language's counts at a time
+            kinds = np.flatnonzero(times)
+            vector = np.zeros(DIMENSIONS)
+            for i in range(0, len(kinds), 4000):
+                vector += times[kinds[i : i + 4000]] @ gram_vectors()[kinds[i : i + 4000]].astype(np.float64)
+            own[language] = vector / max(1e-300, float(np.linalg.norm(vector)))
+        self.languages = sorted(own)
         if not self.languages:
             return
-        bundles = np.stack([counts[x].astype(np.float64) for x in self.languages])
-        bundles /= np.maximum(1e-300, bundles.sum(axis=1, keepdims=True))
-        vectors = np.zeros((len(self.languages), DIMENSIONS))
-        for i in range(0, N_GRAMS, 4000):
-            vectors += bundles[:, i : i + 4000] @ gram_vectors()[i : i + 4000].astype(np.float64)
-        vectors /= np.maximum(1e-300, np.linalg.norm(vectors, axis=1, keepdims=True))
+        vectors = np.stack([own[x] for x in self.languages])
         self.mean = vectors.mean(axis=0) * common
         vectors -= self.mean
         self.prototypes = vectors / np.maximum(1e-300, np.linalg.norm(vectors, axis=1, keepdims=True))
@@ -101,7 +107,7 @@ class Profiles:
 
 
 def held_out(doc_id: str = "doc_id") -> Column:
-    return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % 5 == 0
+    return F.crc32(F.coalesce(named(doc_id).cast("string"), F.lit("")).cast("binary")) % 5 == 0
 
 
 def learn(docs: DataFrame, lang: str = "lang", text: str = "text") -> Profiles:
@@ -110,34 +116,45 @@ def learn(docs: DataFrame, lang: str = "lang", text: str = "text") -> Profiles:
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[str, np.ndarray] = {}
+
+        def counted() -> Iterator[pa.RecordBatch]:
+            for language, own in sums.items():
+                kinds = np.flatnonzero(own)
+                yield pa.RecordBatch.from_arrays([pa.array([language] * len(kinds), pa.string()), pa.array(kinds, pa.int32()), pa.array(own[kinds])], ["lang", "gram", "n"])
+            sums.clear()
+
         for part in pieces(batches, "__t"):
             for language, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                 if language not in sums:
-                    if len(sums) >= MAX_LANGUAGES:
-                        raise ValueError(f"more than {MAX_LANGUAGES} languages")
+                    if len(sums) >= HELD_LANGUAGES:
+                        yield from counted()
                     sums[language] = np.zeros(N_GRAMS, np.int64)
                 sums[language] += np.bincount(trigrams(t), minlength=N_GRAMS)
-        for language, own in sums.items():
-            kinds = np.flatnonzero(own)
-            yield pa.RecordBatch.from_arrays([pa.array([language] * len(kinds), pa.string()), pa.array(kinds, pa.int32()), pa.array(own[kinds])], ["lang", "gram", "n"])
+        yield from counted()
+
+    rows = docs.where(named(lang).isNotNull() & named(text).isNotNull()).select(named(lang).alias("__l"), named(text).alias("__t")).mapInArrow(count, "lang string, gram int, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    by_language = rows.groupBy("lang").agg(F.collect_list("gram").alias("grams"), F.collect_list("n").alias("times"))  # at most N_GRAMS a language
+
+    def dense() -> Iterator[tuple[str, np.ndarray]]:
+        for r in by_language.toLocalIterator():
+            own = np.zeros(N_GRAMS, np.int64)
+            own[np.array(r.grams, np.int64)] = r.times
+            yield r.lang, own
 
-    rows = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("__l"), F.col(text).alias("__t")).mapInArrow(count, "lang string, gram int, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    counts: dict[str, np.ndarray] = {}
-    for r in rows.groupBy("lang").agg(F.collect_list("gram").alias("grams"), F.collect_list("n").alias("times")).collect():  # at most N_GRAMS a language
-        counts[r.lang] = np.zeros(N_GRAMS, np.int64)
-        counts[r.lang][np.array(r.grams, np.int64)] = r.times
-    return Profiles(counts)
+    return Profiles(dense())
 
 
-def identify(docs: DataFrame, profiles: Profiles, text: str = "text") -> DataFrame:
-    """All columns, plus __lang and __score."""
+def identify(docs: DataFrame, profiles: Profiles, text: str = "text", names: tuple[str, str] = ("__lang", "__score")) -> DataFrame:
+    """All columns, plus language and score under the names given (columns that have those names already are replaced)."""
     prepare(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(profiles)
-    place = docs.columns.index(text)
+    both = with_rest(docs, text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in pieces(batches, text):
-            found = [shared.value.compare(t) for t in part.column(place).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*part.columns, pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64())], [*part.schema.names, "__lang", "__score"])
+        for part in pieces(batches, "text"):
+            found = [shared.value.compare(t) for t in part.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*part.columns, pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64())], ["text", "rest", "lang", "score"])
 
-    return docs.mapInArrow(run, f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in docs.schema.fields)}, __lang string, __score double")
+    found = both.mapInArrow(run, StructType([*both.schema.fields, StructField("lang", StringType()), StructField("score", DoubleType())]))
+    lower = {n.lower() for n in names}
+    return found.select(*(c for c, name in zip(unpacked(docs, text), docs.columns, strict=True) if name.lower() not in lower), F.col("lang").alias(names[0]), F.col("score").alias(names[1]))

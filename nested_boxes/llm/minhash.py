@@ -13,7 +13,8 @@ blocks by hash, and each pair of blocks is one group whose pairs are all counted
 node's number of links and links that span its components. Classes are connected components.
 
 Defined results: texts without a word (null, empty) are alone in their class; repeated rows are in one class; the class id
-is the least document id of the class (a null id counts as the least).
+is the least document id of the class (a null id counts as the least); ids may be of any type that has an order; other columns,
+whatever their names, are not read and, by `keep_one`, returned as they are; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ from pyspark.sql import functions as F
 
 from . import keyfilter
 from .graph import components
-from .textcore import Words, as_bytes, cut, mix, pieces, prepare, text_buffer
+from .textcore import Words, as_bytes, cut, everything, mix, named, pieces, prepare, text_buffer
 
 SHINGLE = 5
 SIZE = 128
@@ -106,7 +107,7 @@ def node_keys(words: Words) -> np.ndarray:
 
 
 def _row_hash(doc_id: str, text: str) -> Column:
-    return F.xxhash64(F.col(doc_id).cast("long"), F.col(text)).alias("__h")
+    return F.xxhash64(named(doc_id), named(text)).alias("__h")
 
 
 def sketch(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
@@ -119,7 +120,8 @@ def sketch(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
             sig = dart_signatures(doc, key, weight.astype(np.float64), words.n_docs)
             yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), pa.array(node_keys(words).view(np.int64)), pa.array(np.diff(words.at), pa.int64()), pa.array([s.tobytes() for s in sig], pa.binary())], ["__d", "__h", "node", "n_words", "sig"])
 
-    return docs.select(F.col(doc_id).cast("long").alias("__d"), as_bytes(text).alias("__t"), _row_hash(doc_id, text)).mapInArrow(run, "__d long, __h long, node long, n_words long, sig binary")
+    kind = docs.schema[doc_id].dataType.simpleString()
+    return docs.select(named(doc_id).alias("__d"), as_bytes(named(text)).alias("__t"), _row_hash(doc_id, text)).mapInArrow(run, f"__d {kind}, __h long, node long, n_words long, sig binary")
 
 
 def band_keys(sig: np.ndarray) -> np.ndarray:
@@ -165,7 +167,7 @@ def judge(pairs: DataFrame, nodes: DataFrame, large: DataFrame) -> DataFrame:
 def bags_of(wanted: DataFrame, docs: DataFrame, nodes: DataFrame, doc_id: str, text: str) -> DataFrame:
     """(node, bag of keys and counts) of wanted nodes, from the shingles of one text of each."""
     who = cut(nodes.select("node", "one").join(wanted.hint("merge"), "node").select("node", F.col("one.__d").alias("__r"), F.col("one.__h").alias("__g")))
-    keyed = docs.select(F.col(doc_id).cast("long").alias("__d"), _row_hash(doc_id, text), as_bytes(text).alias("__t"))
+    keyed = docs.select(named(doc_id).alias("__d"), _row_hash(doc_id, text), as_bytes(named(text)).alias("__t"))
     # only these texts are shuffled, apart from the filter's few false positives
     few = keyfilter.passing(keyed, "__h", keyfilter.build(who, "__g"))
     texts = few.join(who.hint("merge"), F.col("__d").eqNullSafe(F.col("__r")) & (F.col("__h") == F.col("__g"))).select("node", "__t")
@@ -240,7 +242,7 @@ def least_sums(left: list[tuple[np.ndarray, np.ndarray]], right: list[tuple[np.n
 def block_links(part: pa.Table, threshold: float) -> pa.Table:
     """Links between two blocks of a bucket (or inside one), without pairs that an earlier large bucket has.
 
-    Rows (node, null, number of links), and (a, b, 0) of links that span the components.
+    Rows (node, null, number of documents linked), and (a, b, 0) of links that span the components.
     """
     alone = part["low"][0].as_py() == part["high"][0].as_py()
     node, place, side = part["node"].to_numpy(), part["place"][0].as_py(), part["side"].to_numpy()
@@ -262,9 +264,9 @@ def block_links(part: pa.Table, threshold: float) -> pa.Table:
     least = least_sums(left, right)
     total = np.array([c.sum() for _, c in left])[:, None] + np.array([c.sum() for _, c in right])[None, :]
     linked = new & (least / np.maximum(1, total - least) >= threshold)
-    degree = np.zeros(len(node), np.int64)
-    degree[a] += linked.sum(axis=1)
-    degree[b] += linked.sum(axis=0)
+    degree, copies = np.zeros(len(node), np.int64), part["copies"].to_numpy()
+    degree[a] += (linked * copies[b][None, :]).sum(axis=1)
+    degree[b] += (linked * copies[a][:, None]).sum(axis=0)
     label, spans = np.arange(len(node)), []
     for i in np.flatnonzero(linked.any(axis=1)).tolist():
         mates = b[linked[i]]
@@ -285,7 +287,7 @@ def large_links(mates: DataFrame, nodes: DataFrame, large: DataFrame, bags: Data
         for batch in batches:
             yield batch.set_column(1, "bands", pa.array([k.tobytes() for k in band_keys(signatures(batch.column(1)))], pa.binary()))
 
-    own = nodes.select("node", "sig").join(large.hint("merge"), "node").mapInArrow(keyed, "node long, bands binary, large long").join(bags.hint("merge"), "node").select("node", "bands", "large", "bag.keys", "bag.counts")
+    own = nodes.select("node", "sig", F.col("n").alias("copies")).join(large.hint("merge"), "node").mapInArrow(keyed, "node long, bands binary, copies long, large long").join(bags.hint("merge"), "node").select("node", "bands", "copies", "large", "bag.keys", "bag.counts")
     blocks = F.greatest(F.ceil(F.col("n") / BLOCK_NODES), F.ceil(F.col("words") / BLOCK_WORDS)).cast("int")
     dealt = mates.where(F.col("n") > LARGE).withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("node", "band"), "blocks").cast("int"))
     met = dealt.select("node", "band", "place", "block", F.explode(F.expr("sequence(0, blocks - 1)")).alias("other"))
@@ -313,8 +315,8 @@ def links_of(docs: DataFrame, nodes: DataFrame, doc_id: str, text: str, threshol
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
     """(doc_id, class_id, class_size, n_links, is_kept, row_hash) of every row.
 
-    class_id is the least document id of the class, n_links the number of other texts (texts with the same words are one) that
-    the row's text is linked to. is_kept marks one
+    class_id is the least document id of the class, n_links the number of other rows that the row is linked to (rows with the
+    same words are linked, and a link of two texts is one of each of their rows). is_kept marks one
     (id, text) of each class: rows that repeat both are all marked.
     """
     prepare(docs.sparkSession)
@@ -323,11 +325,12 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     nodes = cut(worded.groupBy("node").agg(F.min(F.struct("__d", "__h")).alias("one"), F.count("*").alias("n"), F.min("n_words").alias("n_words"), F.min("sig").alias("sig")))
     links, blocks = links_of(docs, nodes, doc_id, text, threshold)
     roots = components(links.unionByName(blocks.where("b IS NOT NULL").select("a", "b")))
-    ends = links.select(F.explode(F.array("a", "b")).alias("node"), F.lit(1).cast("long").alias("n"))
+    copies = nodes.select(F.col("node").alias("mate"), "n")
+    ends = links.select(F.explode(F.array(F.struct(F.col("a").alias("node"), F.col("b").alias("mate")), F.struct(F.col("b").alias("node"), F.col("a").alias("mate")))).alias("e")).select("e.*").join(copies.hint("merge"), "mate").select("node", "n")
     degree = ends.unionByName(blocks.where("b IS NULL").select(F.col("a").alias("node"), "n")).groupBy("node").agg(F.sum("n").alias("n_links"))
     named = nodes.select("node", "one", "n").join(roots.hint("merge"), "node", "left").withColumn("root", F.coalesce("root", "node")).join(degree.hint("merge"), "node", "left")
     classes = named.groupBy("root").agg(F.min("one").alias("first"), F.sum("n").alias("class_size"))
-    of_node = named.join(classes.hint("merge"), "root").select("node", "first", "class_size", F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    of_node = named.join(classes.hint("merge"), "root").select("node", "first", "class_size", (F.coalesce("n_links", F.lit(0)) + F.col("n") - 1).alias("n_links"))
     kept = F.col("__d").eqNullSafe(F.col("first.__d")) & (F.col("__h") == F.col("first.__h"))
     found = worded.select("__d", "__h", "node").join(of_node.hint("merge"), "node").select(F.col("__d").alias("doc_id"), F.col("first.__d").alias("class_id"), "class_size", "n_links", kept.alias("is_kept"), F.col("__h").alias("row_hash"))
     alone = rows.where("n_words = 0").select(F.col("__d").alias("doc_id"), F.col("__d").alias("class_id"), F.lit(1).cast("long").alias("class_size"), F.lit(0).cast("long").alias("n_links"), F.lit(True).alias("is_kept"), F.col("__h").alias("row_hash"))
@@ -338,9 +341,9 @@ def keep_one(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> Dat
     """One row of each class, unchanged; rows without a word stay, one for each (id, text)."""
     verdicts = near_duplicates(docs, doc_id, text).groupBy(F.col("doc_id").alias("__k"), F.col("row_hash").alias("__g")).agg(F.first("is_kept").alias("__kept"), F.count("*").alias("__n"))
     touched = cut(verdicts.where("NOT __kept OR __n > 1"))  # rows that go, and rows that repeat an id and a text
-    keyed = docs.withColumn("__d", F.col(doc_id).cast("long")).withColumn("__h", _row_hash(doc_id, text))
+    keyed = docs.select(named(doc_id).alias("__d"), _row_hash(doc_id, text), F.struct(*everything(docs)).alias("__row"))
     bits = keyfilter.build(touched, "__g")
     joined = keyfilter.passing(keyed, "__h", bits).join(touched.hint("merge"), [F.col("__d").eqNullSafe(F.col("__k")), F.col("__h") == F.col("__g")], "left")
-    untouched = joined.where("__n IS NULL").select(*docs.columns)
-    repeats = joined.where("__kept").dropDuplicates(["__d", "__h"]).select(*docs.columns)
-    return keyfilter.passing(keyed, "__h", bits, False).select(*docs.columns).unionByName(untouched).unionByName(repeats)
+    untouched = joined.where("__n IS NULL").select("__row.*")
+    repeats = joined.where("__kept").dropDuplicates(["__d", "__h"]).select("__row.*")
+    return keyfilter.passing(keyed, "__h", bits, False).select("__row.*").unionByName(untouched).unionByName(repeats)

@@ -4,7 +4,7 @@ Found values are validated (checksums, calendar, ranges), mapped to a number of
 a Feistel network (cycle-walking keeps the result inside the domain) and written back in the same format, so equal values
 get equal pseudonyms in every document and different values different ones. Check digits are set anew.
 
-Kinds: email (the local part, letter for letter and digit for digit), phone, ip, card (Luhn), iban (mod 97), ssn, date
+Kinds: email (local part and domain, letter for letter and digit for digit), phone, ip, card (Luhn), iban (mod 97), ssn, date
 (1900 to 2099), and credentials: access keys, passwords and tokens after their customary marks.
 
 Defined results: null stays null with no finds; empty texts stay empty; values that fail validation stay; overlapping
@@ -21,8 +21,9 @@ from collections.abc import Callable, Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, StringType, StructField, StructType
 
-from .textcore import pieces, prepare
+from .textcore import named, pieces, prepare, unpacked, with_rest
 
 ROUNDS = 8
 DAY_ONE = datetime.date(1900, 1, 1).toordinal()
@@ -37,7 +38,7 @@ NUMBER = re.compile(
     r"|(?P<card>[0-9](?:[ -]?[0-9]){12,18})"
     r")(?![0-9A-Za-z]|\.[0-9])"
 )
-LOCAL = re.compile(r"[A-Za-z0-9._%+\-]+$")
+LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 DOMAIN = re.compile(r"[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)*\.[A-Za-z]{2,}")
 MARKED = re.compile(r"(?P<key>AKIA[0-9A-Z]{16}(?![0-9A-Z]))|(?P<iban>[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?)(?![0-9A-Za-z])|(?:password|passwd|secret|token|api_key)(?: ?[=:] ?\"?)(?P<secret>[0-9A-Za-z]{8,})")
 #: A cheap test that a text can hold a marked value at all.
@@ -175,7 +176,14 @@ def _secret(text: str, key: bytes) -> str | None:
     return by_class(text, key, "secret")
 
 
-KINDS: dict[str, Callable[[str, bytes], str | None]] = {"date": _date, "ip": _ip, "ssn": _ssn, "phone": _phone, "card": _card, "iban": _iban, "secret": _secret, "key": lambda t, k: "AKIA" + by_class(t[4:], k, "key"), "email": lambda t, k: by_class(t[: t.rindex("@")], k, "email") + t[t.rindex("@") :]}
+def _email(text: str, key: bytes) -> str | None:
+    """Local part and domain, each in its classes of characters; the top-level domain stays."""
+    local, _, domain = text.rpartition("@")
+    labels, _, top = domain.rpartition(".")
+    return f"{by_class(local, key, 'email')}@{by_class(labels, key, 'domain')}.{top}"
+
+
+KINDS: dict[str, Callable[[str, bytes], str | None]] = {"date": _date, "ip": _ip, "ssn": _ssn, "phone": _phone, "card": _card, "iban": _iban, "secret": _secret, "key": lambda t, k: "AKIA" + by_class(t[4:], k, "key"), "email": _email}
 
 
 def finds(text: str) -> list[tuple[int, int, str]]:
@@ -183,9 +191,11 @@ def finds(text: str) -> list[tuple[int, int, str]]:
     out: list[tuple[int, int, str]] = []
     at = text.find("@")
     while at >= 0:
-        left, right = LOCAL.search(text, max(0, at - 64), at), DOMAIN.match(text, at + 1)
-        if left and right:
-            out.append((left.start(), right.end(), "email"))
+        left, right = at, DOMAIN.match(text, at + 1)
+        while right and left and text[left - 1] in LOCAL:
+            left -= 1
+        if right and left < at:
+            out.append((left, right.end(), "email"))
         at = text.find("@", at + 1)
     if MARKS.search(text):
         for m in MARKED.finditer(text):
@@ -211,22 +221,24 @@ def pseudonymise(text: str, key: bytes) -> tuple[str, list[str]]:
     return "".join([*out, text[left:]]) if kinds else text, kinds
 
 
-def hide_private(docs: DataFrame, key: bytes, text: str = "text") -> DataFrame:
-    """All columns, the text with pseudonyms, plus __kinds array<string>."""
+def hide_private(docs: DataFrame, key: bytes, text: str = "text", kinds_as: str = "__kinds") -> DataFrame:
+    """All columns, the text with pseudonyms, plus the kinds replaced as array<string> (a column of that name is replaced)."""
     prepare(docs.sparkSession)
-    place = docs.columns.index(text)
+    both = with_rest(docs, text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in pieces(batches, text):
+        for part in pieces(batches, "text"):
             new, kinds = [], []
-            for t in part.column(place).to_pylist():
+            for t in part.column(0).to_pylist():
                 a, b = (None, []) if t is None else pseudonymise(t, key)
                 new.append(a)
                 kinds.append(b)
-            yield pa.RecordBatch.from_arrays([*part.columns[:place], pa.array(new, pa.string()), *part.columns[place + 1 :], pa.array(kinds, pa.list_(pa.string()))], [*part.schema.names, "__kinds"])
+            yield pa.RecordBatch.from_arrays([pa.array(new, pa.string()), part.column(1), pa.array(kinds, pa.list_(pa.string()))], ["text", "rest", "kinds"])
 
-    return docs.mapInArrow(run, f"{', '.join(f'`{f.name}` {f.dataType.simpleString()}' for f in docs.schema.fields)}, __kinds array<string>")
+    hidden = both.mapInArrow(run, StructType([*both.schema.fields, StructField("kinds", ArrayType(StringType()))]))
+    return hidden.select(*(c for c, name in zip(unpacked(docs, text), docs.columns, strict=True) if name.lower() != kinds_as.lower()), F.col("kinds").alias(kinds_as))
 
 
-def digest(hidden: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    return hidden.select(F.col(doc_id).alias("doc_id"), F.size("__kinds").cast("long").alias("n_replaced"), F.concat_ws(",", F.array_sort(F.array_distinct("__kinds"))).alias("kinds"), F.col(text).alias("text"))
+def digest(hidden: DataFrame, doc_id: str = "doc_id", text: str = "text", kinds_as: str = "__kinds") -> DataFrame:
+    kinds = named(kinds_as)
+    return hidden.select(named(doc_id).alias("doc_id"), F.size(kinds).cast("long").alias("n_replaced"), F.concat_ws(",", F.array_sort(F.array_distinct(kinds))).alias("kinds"), named(text).alias("text"))

@@ -21,6 +21,7 @@ may repeat or be null; other columns, whatever their names, are not read.
 
 from __future__ import annotations
 
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import keyfilter
-from .textcore import PrefixHash, cut, mix, pieces, prepare, text_buffer
+from .textcore import PrefixHash, cut, mix, named, pieces, prepare, text_buffer
 
 GRAM = 100
 #: Shortest repeated passage that is reported, in bytes.
@@ -152,90 +153,87 @@ def _shared(a: bytes, b: bytes) -> int:
     return low
 
 
-def _columns(parts: list[bytes]) -> list[int]:
-    """Every length at which two of the strings part ways (or one ends)."""
-    ordered = sorted(parts)
-    return sorted({_shared(a, b) for a, b in zip(ordered, ordered[1:], strict=False)} - {0})
+def _extents(parts: list[bytes]) -> tuple[list[int], list[int]]:
+    """(every length at which two of the strings part ways or one ends; for each string the most bytes it shares with another from the start)."""
+    order = sorted(range(len(parts)), key=parts.__getitem__)
+    cuts, most = set(), [0] * len(parts)
+    for i, j in zip(order, order[1:], strict=False):
+        n = _shared(parts[i], parts[j])
+        cuts.add(n)
+        most[i], most[j] = max(most[i], n), n
+    return sorted(cuts - {0}), most
+
+
+def meeting(contexts: list[tuple[object, bytes, bytes]], least: int) -> tuple[list[tuple[object, bytes, bytes]], list[int]]:
+    """The contexts that may share `least` bytes around the anchor with another, and the columns where any two part ways."""
+    lefts, left_most = _extents([left[::-1] for _, left, _ in contexts])
+    rights, right_most = _extents([right for _, _, right in contexts])
+    own = [c for c, a, b in zip(contexts, left_most, right_most, strict=True) if a + b >= least]
+    return own, [-c for c in reversed(lefts)] + [0] + rights
 
 
 class Bucket:
     """Collects anchor groups and resolves them with one suffix array."""
 
     def __init__(self, least: int):
-        self.least, self.text, self.bytes, self.owner, self.column = least, [], [], [], []
+        self.least, self.text, self.bytes, self.owner, self.column, self.who = least, [], [], [], [], []
         self.codes: dict = {}
 
-    def add(self, anchor: int, contexts: list[tuple[object, bytes, bytes]]) -> None:
-        lefts = [left[::-1] for _, left, _ in contexts]
-        cuts = [-c for c in reversed(_columns(lefts))] + [0] + _columns([right for _, _, right in contexts])
+    def add(self, anchor: int, contexts: list[tuple[object, bytes, bytes]], cuts: list[int]) -> None:
         for who, left, right in contexts:
-            both, zero = left + right, len(left)
-            edges = sorted({-zero, *(c for c in cuts if -zero < c < len(right)), len(right)})
-            for a, b in zip(edges, edges[1:], strict=False):
-                piece = both[zero + a : zero + b]
-                self.text.append(self.codes.setdefault((anchor, a, piece), len(self.codes)))
-                self.bytes.append(b - a)
-                self.owner.append(who)
-                self.column.append(a)
+            both, zero, end = left + right, len(left), len(right)
+            edges = [-zero, *cuts[bisect_right(cuts, -zero) : bisect_left(cuts, end)], end]
+            code = self.codes.setdefault
+            self.text += [code((anchor, a, both[zero + a : zero + b]), len(self.codes)) for a, b in zip(edges, edges[1:], strict=False)]
             self.text.append(-1)  # an end, made unique in resolve()
-            self.bytes.append(0)
-            self.owner.append(None)
-            self.column.append(0)
+            self.column += edges
+            self.owner += [len(self.who)] * (len(edges) - 1)
+            self.owner.append(-1)
+            self.who.append(who)
 
     def resolve(self) -> Iterator[tuple[object, int, int]]:
-        """(who, first column, end column) of repeated stretches that hold the anchor."""
-        ends = 0
-        text = list(self.text)
-        for i, c in enumerate(text):
-            if c < 0:
-                text[i] = ends
-                ends += 1
-            else:
-                text[i] = c + len(self.text)
-        order = lyndon_suffix_array(text)
-        shared = common_prefixes(text, order)
-        total = np.concatenate([[0], np.cumsum(self.bytes)])
-        for r, i in enumerate(order):
-            if self.owner[i] is None or self.column[i] > 0:
-                continue
-            most = max(shared[r], shared[r + 1] if r + 1 < len(order) else 0)
-            size = int(total[i + most] - total[i])
-            if size >= self.least:
-                yield self.owner[i], self.column[i], self.column[i] + size
+        """(who, first column, end column) of repeated stretches that hold the anchor and lie in no longer one."""
+        code, column, owner = np.array(self.text), np.array(self.column), np.array(self.owner)
+        code = np.where(code < 0, np.cumsum(code < 0) - 1, code + len(code)).tolist()
+        order = lyndon_suffix_array(code)
+        shared = np.array([*common_prefixes(code, order), 0])
+        most = np.zeros(len(code), np.int64)
+        most[order] = np.maximum(shared[:-1], shared[1:])
+        end = column[np.minimum(np.arange(len(code)) + most, len(code) - 1)]  # ends are symbols of their own, so no stretch passes one
+        before = np.concatenate([[-1], owner[:-1]])
+        inner = (before == owner) & (np.concatenate([[0], end[:-1]]) >= end)
+        for i in np.flatnonzero((owner >= 0) & (column <= 0) & (end - column >= self.least) & ~inner).tolist():
+            yield self.who[owner[i]], int(column[i]), int(end[i])
         self.__init__(self.least)
 
 
-def aligned_repeats(contexts: list[tuple[object, bytes, bytes]], length: int, gram: int) -> Iterator[tuple[object, int, int]]:
-    """(who, first column, end column) for a larger group: strings are counted column by column, by their hashes."""
+def aligned_repeats(contexts: list[tuple[object, bytes, bytes]], lengths: list[int], gram: int, cells: int = 1 << 19) -> Iterator[tuple[object, int, int, int]]:
+    """(who, first column, end column, length) for a larger group: strings are counted column by column, by their hashes."""
     sizes = np.array([len(left) + len(right) for _, left, right in contexts])
     zero = np.array([len(left) for _, left, _ in contexts])
-    width = length - gram + 1
-    keys = np.zeros((len(contexts), width), np.uint64)
-    first, last = np.maximum(width - 1 - zero, 0), np.minimum(width - 1 - zero + sizes - length + 1, width)  # columns that a context has
-    for i in range(0, len(contexts), 500):  # hashes of a bounded part at a time
-        some = contexts[i : i + 500]
-        at = np.concatenate([[0], np.cumsum(sizes[i : i + 500])])
-        hashes = PrefixHash(np.frombuffer(b"".join(x for _, left, right in some for x in (left, right)), np.uint8))
-        for j in range(len(some)):
-            a, b = int(first[i + j]), int(last[i + j])
-            if a < b:
-                start = at[j] + zero[i + j] - width + 1 + np.arange(a, b)
-                keys[i + j, a:b] = hashes.spans(start, start + length)
-    repeated = np.zeros(keys.shape, bool)
-    for column in range(width):
-        own = np.flatnonzero((first <= column) & (column < last))
-        key = keys[own, column]
-        order = np.argsort(key, kind="stable")
-        equal = key[order][1:] == key[order][:-1]
-        twice = np.zeros(len(own), bool)
-        twice[order[1:][equal]] = True
-        twice[order[:-1][equal]] = True
-        repeated[own, column] = twice
-    for row in np.flatnonzero(repeated.any(axis=1)).tolist():
-        line = np.concatenate([[False], repeated[row], [False]])
-        edges = np.flatnonzero(line[1:] != line[:-1])
-        for a, b in zip(edges[::2].tolist(), edges[1::2].tolist(), strict=True):
-            yield contexts[row][0], a + gram - length, b - 1 + gram - length + length
+    at = np.concatenate([[0], np.cumsum(sizes)])
+    hashes = PrefixHash(np.frombuffer(b"".join(x for _, left, right in contexts for x in (left, right)), np.uint8))
+    for length in lengths:
+        columns = np.arange(gram - length, 1)
+        repeated = np.zeros((len(contexts), len(columns)), bool)
+        for i in range(0, len(columns), max(1, cells // len(contexts))):
+            some = columns[None, i : i + max(1, cells // len(contexts))]
+            inside = (some >= -zero[:, None]) & (some + length <= (sizes - zero)[:, None])
+            start = np.where(inside, (at[:-1] + zero)[:, None] + some, 0)
+            none = mix(np.arange(inside.size, dtype=np.uint64) + np.uint64(1 << 40)).reshape(inside.shape)
+            key = np.where(inside, hashes.spans(start, np.minimum(start + length, at[-1])), none)
+            order = np.argsort(key, axis=0)
+            ordered = np.take_along_axis(key, order, axis=0)
+            equal = ordered[1:] == ordered[:-1]
+            twice = np.zeros(key.shape, bool)
+            twice[1:] = equal
+            twice[:-1] |= equal
+            np.put_along_axis(repeated[:, i : i + some.shape[1]], order, twice, axis=0)
+        edge = np.zeros((len(contexts), 1), bool)
+        line = np.concatenate([edge, repeated, edge], axis=1)
+        row, turn = np.nonzero(line[:, 1:] != line[:, :-1])
+        for r, a, b in zip(row[::2].tolist(), turn[::2].tolist(), turn[1::2].tolist(), strict=True):
+            yield contexts[r][0], a + gram - length, b - 1 + gram, length
 
 
 def anchors(data: np.ndarray, at: np.ndarray, length: int, gram: int, hashes: PrefixHash) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -274,7 +272,7 @@ RANGE_SCHEMA = "__d long, __h long, lo int, hi int, full boolean"
 
 def _keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
     """The id, the text, and two hashes of both (so that rows need no unique id)."""
-    own = docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text).cast("binary"), F.lit(b"")).alias("__t"))
+    own = docs.select(named(doc_id).alias("doc_id"), F.coalesce(named(text).cast("binary"), F.lit(b"")).alias("__t"))
     return own.withColumns({"__d": F.xxhash64(F.lit(1), "doc_id", "__t"), "__h": F.xxhash64("doc_id", "__t")})
 
 
@@ -351,12 +349,12 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
         def settle() -> Iterator[pa.RecordBatch]:
             nonlocal group
             own, group = group, []
+            own, cuts = meeting(own, report)
             if len(own) <= small:
-                bucket.add(last, own)
+                bucket.add(last, own, cuts)
                 yield from flush(False)
             else:
-                for least in sorted({report, length}):
-                    yield _range_rows([(w[0], w[1], w[2] + a, w[2] + b, least == length) for w, a, b in aligned_repeats(own, least, gram) if w[3]])
+                yield _range_rows([(w[0], w[1], w[2] + a, w[2] + b, n == length) for w, a, b, n in aligned_repeats(own, sorted({report, length}), gram) if w[3]])
 
         def flush(final: bool) -> Iterator[pa.RecordBatch]:
             if len(bucket.text) >= BUCKET_SYMBOLS or final and bucket.text:

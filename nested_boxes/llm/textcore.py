@@ -172,18 +172,51 @@ def prepare(spark: SparkSession) -> None:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(BATCH_ROWS))
 
 
+def fresh(frame: DataFrame, name: str) -> str:
+    """The name, with as many underscores behind it as make it unlike every column's."""
+    taken = {c.lower() for c in frame.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def named(name: str) -> Column:
+    """A column by its whole name, dots and all."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def everything(frame: DataFrame) -> list[Column]:
+    return [named(c) for c in frame.columns]
+
+
+def with_rest(docs: DataFrame, text: str) -> DataFrame:
+    """(text, rest): the text and a struct of the other columns, for functions that need not know their names (a `rest` of nulls if there are none)."""
+    others = [named(c).alias(c) for c in docs.columns if c != text]
+    return docs.select(named(text).alias("text"), (F.struct(*others) if others else F.lit(None).cast("int")).alias("rest"))
+
+
+def unpacked(docs: DataFrame, text: str) -> list[Column]:
+    """The columns of `docs` in their order, out of (text, rest)."""
+    return [(F.col("text") if c == text else F.col("rest").getField(c)).alias(c) for c in docs.columns]
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     prepare(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that the session names for checkpoints; one of our own only where none is named."""
+    """The folder that the session names for checkpoints. Only a local session that names none gets one of its own."""
     where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if where is None:
+        if not (spark.sparkContext.master or "").split("[")[0] == "local":
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        import atexit
+        import shutil
         import tempfile
 
         where = tempfile.mkdtemp(prefix="nested_boxes_checkpoint_")
+        atexit.register(shutil.rmtree, where, ignore_errors=True)
         spark.sparkContext.setCheckpointDir(where)
     return where
 

@@ -146,11 +146,11 @@ def test_links_of_a_large_group_are_complete(spark, monkeypatch):
     base = words(rng, 200, vocabulary).split()
     texts = [*EDGES, *(" ".join(changed(rng, base, rng.randint(0, 3), vocabulary)) for _ in range(160))]
     texts += [" ".join(changed(rng, other, 1, vocabulary)) for other in (words(rng, 90, vocabulary).split() for _ in range(4)) for _ in range(3)]
-    unlike = list(dict.fromkeys(t or "" for t in texts))
-    degree = Counter(unlike[x] for pair in brute_links(unlike) for x in pair)
-    got = {r.doc_id: r.n_links for r in minhash.near_duplicates(docs(spark, [*texts, texts[-1]])).collect()}
+    texts.append(texts[-1])
+    degree = Counter(x for pair in brute_links([t or "" for t in texts]) for x in pair)
+    got = {r.doc_id: r.n_links for r in minhash.near_duplicates(docs(spark, texts)).collect()}
     assert max(degree.values()) > 100
-    assert [got[i] for i in range(len(texts) + 1)] == [degree[t or ""] for t in [*texts, texts[-1]]]
+    assert [got[i] for i in range(len(texts))] == [degree[i] for i in range(len(texts))]
 
 
 def test_classes_past_hubs_and_shared_passages(spark, monkeypatch):
