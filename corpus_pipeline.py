@@ -4,17 +4,18 @@ from __future__ import annotations
 
 from nested_boxes import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from nested_boxes.llm import decontaminate, language, minhash, packing, pseudonyms
 from nested_boxes.llm.queries import DEMO_KEY
-from nested_boxes.llm.textcore import table
+from nested_boxes.llm.textcore import everything, fresh, named, table
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents of a language; texts without a letter go, and the label is the predicted one."""
     profiles = language.learn(docs.where(~language.held_out()))
-    return language.identify(docs, profiles).where(F.col("__lang") != "und").withColumn("lang", F.col("__lang")).select(*docs.columns)
+    names = fresh(docs, "predicted"), fresh(docs, "score")
+    known = language.identify(docs, profiles, names=names).where(named(names[0]) != "und")
+    return known.select(*(named(names[0]).alias(c) if c == "lang" else named(c) for c in docs.columns))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -26,7 +27,7 @@ def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def private_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return pseudonyms.hide_private(docs, DEMO_KEY).select(*docs.columns)
+    return pseudonyms.hide_private(docs, DEMO_KEY, kinds_as=fresh(docs, "kinds")).select(*everything(docs))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
