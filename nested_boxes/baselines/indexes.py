@@ -39,7 +39,6 @@ class RectTree:
     def __init__(self, x: np.ndarray, ids: np.ndarray, insert: str = "tiles", page_bytes: int = 4096, width: int = 8):
         self.x, self.ids = x, ids
         self.fan, self.leaf = page_capacity(max(1, x.shape[1]), page_bytes, width)
-        self.fan, self.leaf = max(4, self.fan), max(4, self.leaf)
         self.root = _Entry(0)
         if insert == "tiles":
             self._pack()
@@ -301,11 +300,16 @@ class LocalReductionIndex:
         return best.ids, best.dist, cost
 
 
+def nearest_centre(x: np.ndarray, centres: np.ndarray) -> np.ndarray:
+    """The nearest centre of each row, the first of equally near ones (squares rounded to nine places)."""
+    return np.round((x * x).sum(axis=1)[:, None] - 2 * x @ centres.T + (centres * centres).sum(axis=1), 9).argmin(axis=1)
+
+
 def lloyd(x: np.ndarray, k: int, seed: int = 42, iterations: int = 20) -> np.ndarray:
     rng = np.random.default_rng(seed)
     centres = x[rng.choice(len(x), min(k, len(x)), replace=False)].copy()
     for _ in range(iterations):
-        owner = ((x * x).sum(axis=1)[:, None] - 2 * x @ centres.T + (centres * centres).sum(axis=1)).argmin(axis=1)
+        owner = nearest_centre(x, centres)
         new = np.stack([x[owner == j].mean(axis=0) if (owner == j).any() else c for j, c in enumerate(centres)])
         if np.allclose(new, centres):
             break

@@ -46,7 +46,19 @@ class Boxes:
             if np.isinf(p):
                 out[self.full] = np.maximum.reduceat(miss, self.starts)
             else:
-                out[self.full] = np.add.reduceat(miss**p, self.starts) ** (1.0 / p)
+                out[self.full] = np.sqrt(np.add.reduceat(miss * miss, self.starts)) if p == 2.0 else np.add.reduceat(miss**p, self.starts) ** (1.0 / p)
+        return out
+
+    def gaps_of_many(self, queries: np.ndarray, p: float = 2.0) -> np.ndarray:
+        """`gaps` of every query, as rows."""
+        out = np.zeros((len(queries), len(self.dims)))
+        if len(self.full) and len(queries):
+            v = queries[:, self.flat_dims]
+            miss = np.maximum(np.maximum(self.flat_low - v, v - self.flat_up), 0.0)
+            if np.isinf(p):
+                out[:, self.full] = np.maximum.reduceat(miss, self.starts, axis=1)
+            else:
+                out[:, self.full] = np.add.reduceat(miss * miss if p == 2.0 else miss**p, self.starts, axis=1) ** (1.0 / p)
         return out
 
     @property
@@ -60,9 +72,11 @@ class Boxes:
         self._flat()
 
     def stretch(self, i: int, x: np.ndarray) -> None:
-        self.low[i] = np.minimum(self.low[i], x[self.dims[i]])
-        self.up[i] = np.maximum(self.up[i], x[self.dims[i]])
-        self._flat()
+        own = x[self.dims[i]]
+        if len(own):
+            self.low[i], self.up[i] = np.minimum(self.low[i], own), np.maximum(self.up[i], own)
+            at = self.starts[np.searchsorted(self.full, i)]
+            self.flat_low[at : at + len(own)], self.flat_up[at : at + len(own)] = self.low[i], self.up[i]
 
     def growth(self, i: int, x: np.ndarray, domain: np.ndarray) -> float:
         """Volume ratio of the box with and without x; zero widths count as a billionth of the domain."""
@@ -93,6 +107,9 @@ class RotatedBoxes(Boxes):
     def effort(self) -> int:
         return int(sum(a.size for a in self.axes))
 
+    def gaps_of_many(self, queries: np.ndarray, p: float = 2.0) -> np.ndarray:
+        return np.stack([self.gaps(q, p) for q in queries]) if len(queries) else np.zeros((0, len(self.dims)))
+
     def gaps(self, q: np.ndarray, p: float = 2.0) -> np.ndarray:
         if p != 2.0:
             raise ValueError("rotated boxes bound Euclidean distances only")

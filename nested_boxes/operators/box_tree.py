@@ -7,7 +7,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
-from ..functions.kernels import Best, Boxes, RotatedBoxes, beyond, bounds_of, distances
+from ..functions.kernels import SLACK, Best, Boxes, RotatedBoxes, beyond, bounds_of, distances
 from .clusterers import Clusterer, Clustering, MedoidClusterer, compactness
 
 
@@ -21,9 +21,9 @@ class TreeConfig:
     trial_and_score: bool = True
     criterion: str = "search"  # or "compactness"
     test_scope: str = "database"  # or "subtree"
-    redraw: str = "node"  # or "level" or "never"
+    redraw: str = "level"  # or "node" or "never": when the test set is drawn anew
     schedule: str = "one_by_one"  # or "level": a level's nodes are chosen on the tree as it was before the level
-    score_mode: str = "delta"  # or "full": also search for test objects that cannot open the node
+    score_mode: str = "delta"  # or "full": also count test objects that cannot open the node
     hull: str = "axis"  # or "rotated"
     k_score: int = 5
     max_depth: int = 30
@@ -58,17 +58,76 @@ class Cost:
         return self.n_region + self.n_object + self.n_reduced
 
 
+def _beyond_each(gap: np.ndarray, limit: np.ndarray) -> np.ndarray:
+    """`beyond` with a limit for each."""
+    return gap > np.where(np.isfinite(limit), limit + SLACK * (1.0 + limit), np.inf)
+
+
+class LeafTable:
+    """The boxes of all leaves side by side, so that one pass gives the gaps of an object to all of them."""
+
+    def __init__(self, tree: BoxTree):
+        above = [(i, tree.nodes[tree.nodes[i].parent].boxes, tree.nodes[i].slot) for i in tree.live() if i and tree.nodes[i].boxes is None]
+        self.leaves = [i for i, _, _ in above]
+        self.place = {i: n for n, i in enumerate(self.leaves)}
+        self.rotated = [(boxes, slot) for _, boxes, slot in above] if any(isinstance(b, RotatedBoxes) for _, b, _ in above) else None
+        self.boxes = Boxes([b.dims[s] for _, b, s in above], [b.low[s] for _, b, s in above], [b.up[s] for _, b, s in above])
+
+    def gaps(self, v: np.ndarray) -> np.ndarray:
+        if self.rotated is not None:
+            return np.array([boxes.gaps(v)[slot] for boxes, slot in self.rotated])
+        return self.boxes.gaps(v)
+
+    def follow(self, leaf: int, boxes: Boxes, slot: int) -> None:
+        i = self.place[leaf]
+        if self.rotated is None and len(boxes.dims[slot]):
+            self.boxes.low[i], self.boxes.up[i] = boxes.low[slot], boxes.up[slot]
+            at, n = self.boxes.starts[np.searchsorted(self.boxes.full, i)], len(boxes.dims[slot])
+            self.boxes.flat_low[at : at + n], self.boxes.flat_up[at : at + n] = boxes.low[slot], boxes.up[slot]
+
+
 class BoxTree:
     def __init__(self, x: np.ndarray, ids: np.ndarray, config: TreeConfig | None = None):
         self.config = config or TreeConfig()
-        self.x, self.ids = np.ascontiguousarray(x, dtype=np.float64), np.asarray(ids, np.int64)
-        self.alive = np.ones(len(self.x), bool)
-        self.domain = self.x.max(axis=0) - self.x.min(axis=0) if len(self.x) else np.zeros(self.x.shape[1])
+        self._x, self._ids = np.ascontiguousarray(x, dtype=np.float64), np.asarray(ids, np.int64)
+        self._alive, self.size = np.ones(len(self._x), bool), len(self._x)  # rows in use of arrays that grow by doubling
+        self.low, self.up = (self.x.min(axis=0), self.x.max(axis=0)) if len(self.x) else (np.full(self._x.shape[1], np.inf), np.full(self._x.shape[1], -np.inf))
+        self._rows: dict[int, np.ndarray] = {}
+        self._reach: dict[int, float] = {}
+        self._leaves: LeafTable | None = None
         self.clusterer = self.config.clusterer or MedoidClusterer(min_size=self.config.min_size)
         self.log: list[dict] = []
         self.nodes = [Node(-1, -1, 0, list(range(len(self.x))), n_total=len(self.x), n_at_build=len(self.x))]
         self._grow(0)
 
+    def __getstate__(self) -> dict:
+        """Without what is only kept to save work."""
+        return {**self.__dict__, "_x": self.x, "_ids": self.ids, "_alive": self.alive, "_rows": {}, "_reach": {}, "_leaves": None}
+
+    @property
+    def x(self) -> np.ndarray:
+        return self._x[: self.size]
+
+    @property
+    def ids(self) -> np.ndarray:
+        return self._ids[: self.size]
+
+    @property
+    def alive(self) -> np.ndarray:
+        return self._alive[: self.size]
+
+    @property
+    def domain(self) -> np.ndarray:
+        """Extent of all objects that were ever there."""
+        return np.maximum(self.up - self.low, 0.0)
+
+    def rows_of(self, at: int) -> np.ndarray:
+        """The rows that a node keeps."""
+        own = self._rows.get(at)
+        if own is None:
+            own = self._rows[at] = np.array(self.nodes[at].own, np.int64)
+        return own
+
     # construction
 
     def _grow(self, start: int) -> None:
@@ -82,15 +141,17 @@ class BoxTree:
                     self._split(at, best)
                     todo += self.nodes[at].children
 
-    def _split(self, at: int, c: Clustering) -> None:
-        node, rows = self.nodes[at], np.array(self.nodes[at].own)
+    def _boxes(self, rows: np.ndarray, c: Clustering) -> Boxes:
         if self.config.hull == "rotated":
-            node.boxes = RotatedBoxes.around([self.x[rows[k.rows]] for k in c.clusters], [k.dims for k in c.clusters])
-        else:
-            low_up = [bounds_of(self.x[rows[k.rows]], k.dims) for k in c.clusters]
-            node.boxes = Boxes([k.dims for k in c.clusters], [b[0] for b in low_up], [b[1] for b in low_up])
-        node.own = rows[c.outliers].tolist()
-        node.children = []
+            return RotatedBoxes.around([self.x[rows[k.rows]] for k in c.clusters], [k.dims for k in c.clusters])
+        ends = [bounds_of(self.x[rows[k.rows]], k.dims) for k in c.clusters]
+        return Boxes([k.dims for k in c.clusters], [e[0] for e in ends], [e[1] for e in ends])
+
+    def _split(self, at: int, c: Clustering) -> None:
+        node, rows = self.nodes[at], self.rows_of(at)
+        node.boxes, node.own, node.children = self._boxes(rows, c), rows[c.outliers].tolist(), []
+        self._rows.pop(at, None)
+        self._leaves = None
         for slot, k in enumerate(c.clusters):
             node.children.append(len(self.nodes))
             self.nodes.append(Node(at, slot, node.depth + 1, rows[k.rows].tolist(), n_total=len(k.rows), n_at_build=len(k.rows)))
@@ -99,11 +160,51 @@ class BoxTree:
         c = self.config
         rng = np.random.default_rng([c.seed, {"node": at, "level": self.nodes[at].depth}.get(c.redraw, 0)])
         pool = np.array(self._below(at)) if c.test_scope == "subtree" else np.flatnonzero(self.alive)
-        return rng.permutation(pool)[: c.test_size]
+        return rng.choice(pool, min(c.test_size, len(pool)), replace=False)
+
+    def _reaches(self, tests: np.ndarray) -> np.ndarray:
+        """Distance of each test object's k-th nearest object: a search opens just the nodes whose boxes, and those above them, are no farther."""
+        new = np.array([t for t in tests.tolist() if t not in self._reach], np.int64)
+        own, k = np.flatnonzero(self.alive), self.config.k_score
+        for i in range(0, len(new), max(1, (1 << 22) // max(1, len(own)))):
+            some = new[i : i + max(1, (1 << 22) // max(1, len(own)))]
+            if self.config.metric == 2.0:
+                square = np.einsum("ij,ij->i", self.x, self.x)
+                far = np.sqrt(np.maximum(square[some][:, None] + square[own][None] - 2 * self.x[some] @ self.x[own].T, 0.0))
+            else:
+                far = np.stack([distances(self.x[t], self.x[own], self.config.metric) for t in some])
+            kth = np.partition(far, k - 1, axis=1)[:, k - 1] if len(own) > k else np.full(len(some), np.inf)
+            self._reach.update(zip(some.tolist(), kth.tolist(), strict=True))
+        return np.array([self._reach[t] for t in tests.tolist()])
+
+    def _opening(self, at: int, tests: np.ndarray, reach: np.ndarray) -> np.ndarray:
+        """Which tests open a node."""
+        out = np.ones(len(tests), bool)
+        for i in self.path(at)[1:]:
+            gap = self.nodes[self.nodes[i].parent].boxes.gaps_of_many(self.x[tests], self.config.metric)[:, self.nodes[i].slot]
+            out &= ~_beyond_each(gap, reach)
+        return out
+
+    def _cost(self, at: int, tests: np.ndarray, reach: np.ndarray) -> int:
+        """Calculations of the tests' searches in the tree as it is, from a node that they open."""
+        total, todo = 0, [(at, np.arange(len(tests)))]
+        while todo:
+            i, own = todo.pop()
+            node = self.nodes[i]
+            total += len(own) * len(node.own)
+            if node.boxes is not None and len(own):
+                total += len(own) * len(node.boxes)
+                opens = ~_beyond_each(node.boxes.gaps_of_many(self.x[tests[own]], self.config.metric), reach[own][:, None])
+                todo += [(child, own[opens[:, slot]]) for slot, child in enumerate(node.children)]
+        return total
 
     def _best_clustering(self, at: int) -> Clustering | None:
-        """Repeats the node's clustering until `stable_steps` in a row bring no gain; the best by search cost stays."""
-        c, rows = self.config, np.array(self.nodes[at].own)
+        """Repeats the node's clustering until `stable_steps` in a row bring no gain; the best by search cost stays.
+
+        A search opens a node if and only if the box of the node, and each above it, is no farther than the k-th neighbour, so a
+        clustering changes the cost of just the tests that open the node, by what follows below it.
+        """
+        c, rows = self.config, self.rows_of(at)
         x = self.x[rows]
 
         def usable(found: Clustering) -> bool:
@@ -117,64 +218,34 @@ class BoxTree:
             self.log.append({"node": at, "trial": 0, "score": None, "chosen": True, "calc": 0})
             return first if usable(first) else None
         tests = self._tests(at)
-        if c.criterion == "search" and c.score_mode == "delta":
-            # a test object that does not open the unsplit node will not open it split either
-            tests = np.array([t for t in tests if at in self._opened(t, c.k_score)], np.int64)
-        far = {int(t): distances(self.x[t], self.x, c.metric) for t in tests}
-        best, best_score, idle, spent = None, -np.inf, 0, 0
+        reach = self._reaches(tests)
+        opens = self._opening(at, tests, reach)
+        base, spread = (self._cost(0, tests, reach) - int(opens.sum()) * len(rows) if c.score_mode == "full" else 0), len(tests)
+        tests, reach = tests[opens], reach[opens]
+        best, best_score, idle = None, -np.inf, 0
         for trial in range(c.max_trials):
             found = first if trial == 0 else self.clusterer.fit(x, seed(trial))
             if usable(found):
-                score, calc = self._score(at, found, far)
-                spent += calc
+                score, calc = self._score(x, rows, found, tests, reach, base, spread)
                 better = score > best_score
                 self.log.append({"node": at, "trial": trial, "score": score, "chosen": better, "calc": calc})
                 if better:
                     best, best_score, idle = found, score, 0
+                    if not len(tests) and c.criterion == "search":
+                        break  # no test can tell clusterings apart, so no other is better
                     continue
             idle += 1
             if idle >= c.stable_steps:
                 break
         return best
 
-    def _score(self, at: int, found: Clustering, far: dict[int, np.ndarray]) -> tuple[float, int]:
-        """Minus the mean number of calculations of the tests on the tree with this clustering in place."""
+    def _score(self, x: np.ndarray, rows: np.ndarray, found: Clustering, tests: np.ndarray, reach: np.ndarray, base: int, spread: int) -> tuple[float, int]:
+        """(minus the mean calculations of the tests with this clustering in place, their sum)."""
         if self.config.criterion == "compactness":
-            return -compactness(self.x[np.array(self.nodes[at].own)], found), 0
-        node, n = self.nodes[at], len(self.nodes)
-        kept = (node.own, node.boxes, node.children)
-        self._split(at, found)
-        own = {i: np.array(node.own) for i, node in enumerate(self.nodes) if node.own}
-        total = sum(self._calculations(self.x[t], d, own, self.config.k_score) for t, d in far.items())
-        del self.nodes[n:]
-        node.own, node.boxes, node.children = kept
-        return -total / max(1, len(far)), total
-
-    def _opened(self, test: int, k: int) -> set[int]:
-        seen: set[int] = set()
-        self.search(self.x[test], k, seen=seen)
-        return seen
-
-    def _calculations(self, q: np.ndarray, far: np.ndarray, own: dict[int, np.ndarray], k: int) -> int:
-        """What `search` would count, with the distances to all objects at hand: only the k-th one is followed."""
-        heap, best, limit, calc = [(0.0, 0)], np.zeros(0), np.inf, 0
-        while heap:
-            gap, at = heapq.heappop(heap)
-            if beyond(gap, limit):
-                break
-            node = self.nodes[at]
-            if node.own:
-                d = far[own[at]]
-                calc += len(d)
-                if len(best) < k or d.min() < limit:
-                    best = np.sort(np.concatenate([best, d]))[:k]
-                    limit = float(best[-1]) if len(best) == k else np.inf
-            if node.boxes is not None:
-                gaps = node.boxes.gaps(q, self.config.metric)
-                calc += len(gaps)
-                for slot in np.flatnonzero(~np.asarray(beyond(gaps, limit))):
-                    heapq.heappush(heap, (float(gaps[slot]), node.children[slot]))
-        return calc
+            return -compactness(x, found), 0
+        opens = ~_beyond_each(self._boxes(rows, found).gaps_of_many(self.x[tests], self.config.metric), reach[:, None])
+        total = base + len(tests) * (len(found.outliers) + len(found.clusters)) + int((opens * np.array([len(k.rows) for k in found.clusters])[None]).sum())
+        return -total / max(1, spread), total
 
     # search
 
@@ -194,7 +265,7 @@ class BoxTree:
                 gaps = node.boxes.gaps(q, p)
                 limit_then = best.limit
             if node.own:
-                rows = np.array(node.own)
+                rows = self.rows_of(at)
                 cost.n_object += len(rows)
                 cost.n_dim_ops += len(rows) * self.x.shape[1]
                 d = distances(q, self.x[rows], p)
@@ -215,9 +286,10 @@ class BoxTree:
         """All objects within the radius."""
         cost, found_ids, found_d, todo = Cost(), [], [], [0]
         while todo:
-            node = self.nodes[todo.pop()]
+            at = todo.pop()
+            node = self.nodes[at]
             if node.own:
-                rows = np.array(node.own)
+                rows = self.rows_of(at)
                 d = distances(q, self.x[rows], self.config.metric)
                 cost.n_object += len(rows)
                 inside = np.round(d, 9) <= radius
@@ -298,20 +370,32 @@ class BoxTree:
             self._insert_batch(np.asarray(ids, np.int64), np.asarray(x, np.float64))
             return
         for vec_id, v in zip(np.asarray(ids, np.int64), np.asarray(x, np.float64), strict=True):
-            self.x, self.ids, self.alive = np.vstack([self.x, v]), np.append(self.ids, vec_id), np.append(self.alive, True)
-            row, at = len(self.x) - 1, self._settle(v)
-            self._place(row, at)
-            self.domain = np.maximum(self.domain, np.abs(v - self.x[0]))
+            at = self._settle(v)
+            self._place(self._append(np.array([vec_id]), v[None]), at)
             self._recluster_overgrown(at)
 
+    def _append(self, ids: np.ndarray, x: np.ndarray) -> int:
+        """Adds rows behind those in use; returns the first."""
+        first, need = self.size, self.size + len(ids)
+        if need > len(self._x):
+            room = max(need, 2 * len(self._x))
+            fresh = np.zeros((room, x.shape[1]))
+            fresh[:first] = self._x[:first]
+            self._x, self._ids, self._alive = fresh, np.resize(self._ids, room) if first else np.zeros(room, np.int64), np.concatenate([self._alive[:first], np.ones(room - first, bool)])
+        self.size = need
+        self._x[first:need], self._ids[first:need], self._alive[first:need] = x, ids, True
+        if len(ids):
+            self.low, self.up = np.minimum(self.low, x.min(axis=0)), np.maximum(self.up, x.max(axis=0))
+        self._reach.clear()
+        return first
+
     def _insert_batch(self, ids: np.ndarray, x: np.ndarray) -> None:
         if not len(ids):
             return
-        targets, first = [self._settle(v) for v in x], len(self.x)
-        self.x, self.ids, self.alive = np.vstack([self.x.reshape(first, x.shape[1]), x]), np.concatenate([self.ids, ids]), np.append(self.alive, np.ones(len(ids), bool))
+        targets = [self._settle(v) for v in x]
+        first = self._append(ids, x)
         for i, at in enumerate(targets):
             self._place(first + i, at)
-        self.domain = self.x[self.alive].max(axis=0) - self.x[self.alive].min(axis=0)
         for at in sorted(set(targets)):
             if not self.nodes[at].gone:
                 self._recluster_overgrown(at)
@@ -330,22 +414,26 @@ class BoxTree:
 
     def _place(self, row: int, at: int) -> None:
         self.nodes[at].own.append(row)
+        self._rows.pop(at, None)
         for i in self.path(at):
             self.nodes[i].n_total += 1
             if i:
-                self.nodes[self.nodes[i].parent].boxes.stretch(self.nodes[i].slot, self.x[row])
+                boxes, slot = self.nodes[self.nodes[i].parent].boxes, self.nodes[i].slot
+                boxes.stretch(slot, self.x[row])
+                if self._leaves is not None and self.nodes[i].boxes is None:
+                    self._leaves.follow(i, boxes, slot)
 
     def _closest_leaf(self, v: np.ndarray) -> int:
-        best = (np.inf, np.inf, 0)
-        for i in self.live():
-            node = self.nodes[i]
-            if node.boxes is None:
-                continue
-            gaps = node.boxes.gaps(v)
-            for slot, child in enumerate(node.children):
-                if self.nodes[child].boxes is None and gaps[slot] <= best[0]:
-                    best = min(best, (float(gaps[slot]), node.boxes.growth(slot, v, self.domain), child))
-        return best[2]
+        """The leaf whose box is closest; of equally close ones the one whose box grows least, then the first."""
+        if self._leaves is None:
+            self._leaves = LeafTable(self)
+        table = self._leaves
+        if not len(table.leaves):
+            return 0
+        gaps = table.gaps(v)
+        close = np.flatnonzero(gaps == gaps.min())
+        parents = [self.nodes[self.nodes[table.leaves[i]].parent].boxes for i in close]
+        return min((boxes.growth(self.nodes[table.leaves[i]].slot, v, self.domain), table.leaves[i]) for i, boxes in zip(close, parents, strict=True))[1]
 
     def _recluster_overgrown(self, at: int) -> None:
         for i in self.path(at):  # the topmost one
@@ -359,6 +447,8 @@ class BoxTree:
     def _flatten(self, at: int) -> None:
         node = self.nodes[at]
         node.own, todo = self._below(at), list(node.children)
+        self._rows.clear()
+        self._leaves = None
         while todo:
             gone = self.nodes[todo.pop()]
             todo += gone.children
@@ -374,10 +464,14 @@ class BoxTree:
             if hit:
                 done += len(hit)
                 touched.append(at)
-                self.alive[hit] = False
+                self._alive[hit] = False
+                self._rows.pop(at, None)
                 node.own = [r for r in node.own if self.alive[r]]
                 for i in self.path(at):
                     self.nodes[i].n_total -= len(hit)
+        if done:
+            self._reach.clear()
+            self._leaves = None
         for at in touched:
             if self.nodes[at].gone:
                 continue

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.vectors import box_gap, dist_l2
+from .inputs import checked_search, sizes
 
 #: Queries that one broadcast or one worker holds; larger sets are answered in blocks of about this many.
 QUERY_BLOCK = 20_000
@@ -44,16 +45,16 @@ def nearest(pairs: DataFrame, k: int) -> DataFrame:
     return pairs.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("q_id", "rank", "vec_id", F.round("raw", 6).alias("dist"))
 
 
-def query_blocks(queries: DataFrame, block: int = QUERY_BLOCK) -> list[DataFrame]:
-    """The queries in hash shares of about `block` rows, after a count; one share if they are few."""
-    n = max(1, -(-queries.count() // block))
+def query_blocks(queries: DataFrame, n: int, block: int = QUERY_BLOCK) -> list[DataFrame]:
+    """The `n` queries in hash shares of about `block` rows; one share if they are few."""
+    n = max(1, -(-n // block))
     return [queries] if n == 1 else [queries.where(F.pmod(F.xxhash64("q_id"), F.lit(n)) == i) for i in range(n)]
 
 
 def full_scan(vectors: DataFrame, queries: DataFrame, k: int = 5, exclude_self: bool = False, block: int = QUERY_BLOCK) -> DataFrame:
-    """Every query (a stated set, broadcast block by block) against every vector."""
+    """Every query (a stated set, broadcast block by block) against every vector; ValueError as in `inputs.sizes`."""
     out = None
-    for part in query_blocks(queries, block):
+    for part in query_blocks(queries, checked_search(vectors, queries, k)[1], block):
         pairs = vectors.join(F.broadcast(part)).select("q_id", "vec_id", dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
         found = nearest(pairs.where("q_id <> vec_id") if exclude_self else pairs, k)
         out = found if out is None else out.unionByName(found)
@@ -67,6 +68,7 @@ def rounds_knn(members: DataFrame, boxes: DataFrame, queries: DataFrame, k: int
     objects give the bound, so it is never below the k-th distance and no node with an answer is left out. The open pairs
     are broadcast only if their size, measured when they are there, allows it; else the join shuffles and splits large nodes.
     """
+    checked_search(members, queries, k)
     g = gaps(queries, boxes)
     order = Window.partitionBy("q_id").orderBy("gap", node).rowsBetween(Window.unboundedPreceding, -1)
     g = g.withColumn("before", F.coalesce(F.sum("n").over(order), F.lit(0)))
@@ -86,6 +88,7 @@ def nearest_raw(pairs: DataFrame, k: int) -> DataFrame:
 
 
 def range_search(members: DataFrame, boxes: DataFrame, queries: DataFrame, radius: float, node: str = "label") -> DataFrame:
+    sizes(queries, "q_id", "q_vec", sizes(members)[1] or None)
     open_pairs = gaps(queries, boxes).where(F.col("gap") <= radius + 1e-9 * (1 + radius)).select("q_id", "q_vec", node)
     found = members.join(open_pairs, node).select("q_id", "vec_id", dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
     return found.where(F.round("raw", 9) <= radius).select("q_id", "vec_id", F.round("raw", 6).alias("dist"))

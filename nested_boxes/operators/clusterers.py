@@ -33,19 +33,27 @@ class Clusterer(Protocol):
     def fit(self, x: np.ndarray, seed: int) -> Clustering: ...
 
 
+def spread_out(x: np.ndarray, count: int, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
+    """(rows, away): rows spread out greedily from a random first one, and the distance of every row to each of them."""
+    square = np.einsum("ij,ij->i", x, x)
+    chosen, away = [int(rng.integers(len(x)))], []
+    while True:
+        i = chosen[-1]
+        own = np.sqrt(np.maximum(square + square[i] - 2 * (x @ x[i]), 0.0))
+        own[i] = 0.0
+        away.append(own)
+        nearest = own if len(away) == 1 else np.minimum(nearest, own)
+        if len(chosen) == min(count, len(x)):
+            return np.array(chosen), np.stack(away)
+        chosen.append(int(nearest.argmax()))
+
+
 def farthest_first(x: np.ndarray, count: int, rng: np.random.Generator) -> np.ndarray:
-    """Rows spread out greedily from a random first one."""
-    chosen = [int(rng.integers(len(x)))]
-    nearest = np.linalg.norm(x - x[chosen[0]], axis=1)
-    while len(chosen) < min(count, len(x)):
-        i = int(nearest.argmax())
-        chosen.append(i)
-        nearest = np.minimum(nearest, np.linalg.norm(x - x[i], axis=1))
-    return np.array(chosen)
+    return spread_out(x, count, rng)[0]
 
 
-def pick_dims(offsets: np.ndarray, total: int) -> list[np.ndarray]:
-    """Dimensions by least standardised offset: two for each medoid, then the least over all until `total` are used."""
+def picked_dims(offsets: np.ndarray, total: int) -> np.ndarray:
+    """Which dimensions each medoid gets: two of least standardised offset for each, then the least over all until `total` are used."""
     k, d = offsets.shape
     spread = offsets.std(axis=1, keepdims=True)
     z = np.where(spread > 0, (offsets - offsets.mean(axis=1, keepdims=True)) / np.where(spread > 0, spread, 1.0), 0.0)
@@ -53,12 +61,15 @@ def pick_dims(offsets: np.ndarray, total: int) -> list[np.ndarray]:
     order = np.argsort(z, axis=1, kind="stable")
     chosen = np.zeros((k, d), bool)
     np.put_along_axis(chosen, order[:, : min(2, d)], True, axis=1)
-    rest = np.where(chosen, np.inf, z)
-    extra = total - int(chosen.sum())
+    extra = min(total, k * d) - int(chosen.sum())
     if extra > 0:
-        flat = np.argsort(rest, axis=None, kind="stable")[:extra]
-        chosen.reshape(-1)[flat[np.isfinite(rest.reshape(-1)[flat])]] = True
-    return [np.flatnonzero(c) for c in chosen]
+        rest = np.where(chosen, np.inf, z).reshape(-1)
+        chosen.reshape(-1)[np.argsort(rest, kind="stable")[:extra]] = True
+    return chosen
+
+
+def pick_dims(offsets: np.ndarray, total: int) -> list[np.ndarray]:
+    return [np.flatnonzero(c) for c in picked_dims(offsets, total)]
 
 
 def mean_offsets(x: np.ndarray, medoids: np.ndarray, dims: list[np.ndarray]) -> np.ndarray:
@@ -66,31 +77,48 @@ def mean_offsets(x: np.ndarray, medoids: np.ndarray, dims: list[np.ndarray]) ->
     return np.stack([np.abs(x[:, s] - m[s]).mean(axis=1) for m, s in zip(medoids, dims, strict=True)], axis=1)
 
 
+#: Differences (rows x medoids x dimensions) that are worked on at once.
+CELLS = 1 << 18
+
+
 class MedoidClusterer:
     """Projected clustering around medoids, improved by replacing the medoids of poor clusters."""
 
     deterministic = False
 
-    def __init__(self, k: int = 20, avg_dims: int = 8, sample: int = 3000, patience: int = 4, max_rounds: int = 20, allow_outliers: bool = True, k_policy: str = "fixed", min_size: int = 20):
+    def __init__(self, k: int = 20, avg_dims: int = 8, sample: int = 3000, patience: int = 4, max_rounds: int = 20, allow_outliers: bool = True, k_policy: str = "scaled", min_size: int = 20, relative: str = "gain"):
+        self.relative = relative
         self.k, self.avg_dims, self.sample, self.patience, self.max_rounds = k, avg_dims, sample, patience, max_rounds
         self.allow_outliers, self.k_policy, self.min_size = allow_outliers, k_policy, min_size
 
-    def _round(self, x: np.ndarray, medoids: np.ndarray, total: int) -> tuple[list[np.ndarray], np.ndarray, float]:
-        between = np.linalg.norm(medoids[:, None] - medoids[None], axis=2)
-        np.fill_diagonal(between, np.inf)
-        radius = between.min(axis=1) if len(medoids) > 1 else np.array([np.inf])
-        offsets = np.empty((len(medoids), x.shape[1]))
-        for i, m in enumerate(medoids):
-            near = np.linalg.norm(x - m, axis=1) <= radius[i]
-            offsets[i] = np.abs(x[near] - m).mean(axis=0) if near.any() else np.abs(x - m).mean(axis=0)
-        dims = pick_dims(offsets, total)
-        owner = mean_offsets(x, medoids, dims).argmin(axis=1)
-        cost = 0.0
-        for i, s in enumerate(dims):
-            own = x[owner == i][:, s]
-            if len(own):
-                cost += np.abs(own - own.mean(axis=0)).mean() * len(own)
-        return dims, owner, cost / len(x)
+    def _compaction(self, offsets: np.ndarray, spread: np.ndarray) -> np.ndarray:
+        """What dimensions are ranked by: a medoid's mean offsets as they are, per unit of the node's spread, or less the node's spread."""
+        if self.relative == "none":
+            return offsets
+        if self.relative == "ratio":
+            return np.where(spread > 0, offsets / np.where(spread > 0, spread, 1.0), offsets.max(initial=0.0) + 1e6)
+        return np.where(spread > 0, offsets - spread, spread.max(initial=0.0))
+
+    def _round(self, x: np.ndarray, medoids: np.ndarray, away: np.ndarray, between: np.ndarray, total: int, wide: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
+        """(chosen dimensions, owner of every row, mean offset to the owners' centroids) for a set of medoids."""
+        radius = np.where(np.eye(len(medoids), dtype=bool), np.inf, between).min(axis=1)
+        near = away <= radius[:, None]
+        small = x.size * len(medoids) <= CELLS
+        if small:
+            cells = np.abs(x[None] - medoids[:, None])
+            offsets = np.einsum("kn,knd->kd", near.astype(np.float64), cells) / near.sum(axis=1)[:, None]
+        else:
+            offsets = np.stack([np.abs(x[own] - m).mean(axis=0) for own, m in zip(near, medoids, strict=True)])
+        chosen = picked_dims(self._compaction(offsets, wide), total)
+        size = chosen.sum(axis=1)
+        if small:
+            owner = (np.einsum("knd,kd->kn", cells, chosen.astype(np.float64)) / size[:, None]).argmin(axis=0)
+        else:
+            owner = mean_offsets(x, medoids, [np.flatnonzero(c) for c in chosen]).argmin(axis=1)
+        member = (owner[None] == np.arange(len(medoids))[:, None]).astype(np.float64)
+        centre = member @ x / np.maximum(1, member.sum(axis=1))[:, None]
+        spread = np.einsum("nd,nd->n", np.abs(x - centre[owner]), chosen[owner].astype(np.float64)) / size[owner]
+        return chosen, owner, float(spread.mean())
 
     def fit(self, x: np.ndarray, seed: int) -> Clustering:
         n, d = x.shape
@@ -98,41 +126,44 @@ class MedoidClusterer:
         k = min(self.k if self.k_policy == "fixed" else min(self.k, max(2, n // max(1, self.min_size))), n)
         total = max(2 * k, k * min(self.avg_dims, d))
         work = x if n <= self.sample else x[rng.choice(n, self.sample, replace=False)]
-        pool = work[farthest_first(work, min(len(work), 5 * k), rng)]
+        rows, away = spread_out(work, min(len(work), 5 * k), rng)
+        pool, between, wide = work[rows], away[:, rows], np.abs(work - work.mean(axis=0)).mean(axis=0)
         now = rng.permutation(len(pool))[:k]
         best: tuple | None = None
         idle = 0
         for _ in range(self.max_rounds):
-            dims, owner, cost = self._round(work, pool[now], total)
+            chosen, owner, cost = self._round(work, pool[now], away[now], between[np.ix_(now, now)], total, wide)
             if best is None or cost < best[0]:
-                best, idle = (cost, now.copy(), dims, owner), 0
+                best, idle = (cost, now.copy(), owner), 0
             else:
                 idle += 1
             if idle >= self.patience or len(pool) <= k:
                 break
-            sizes = np.bincount(best[3], minlength=k)
+            sizes = np.bincount(best[2], minlength=k)
             bad = np.flatnonzero(sizes < 0.1 * len(work) / k)
             bad = np.union1d(bad, [sizes.argmin()])
             free = np.setdiff1d(np.arange(len(pool)), best[1])
             now = best[1].copy()
             put = rng.permutation(free)[: len(bad)]
             now[bad[: len(put)]] = put
-        medoids, owner = pool[best[1]], best[3]
-        offsets = np.stack([np.abs(work[owner == i] - m).mean(axis=0) if (owner == i).any() else np.abs(work - m).mean(axis=0) for i, m in enumerate(medoids)])
-        dims = pick_dims(offsets, total)
-        away = mean_offsets(x, medoids, dims)
-        owner = away.argmin(axis=1)
+        medoids, owner = pool[best[1]], best[2]
+        member = owner[None] == np.arange(k)[:, None]
+        offsets = np.stack([np.abs((work[own] if own.any() else work) - m).mean(axis=0) for own, m in zip(member, medoids, strict=True)])
+        dims = pick_dims(self._compaction(offsets, wide), total)
+        off = mean_offsets(x, medoids, dims)
+        owner = off.argmin(axis=1)
         outlier = np.zeros(n, bool)
         if self.allow_outliers and k > 1:
-            sphere = np.array([np.delete(np.abs(medoids[:, s] - m[s]).mean(axis=1), i).min() for i, (m, s) in enumerate(zip(medoids, dims, strict=True))])
-            outlier = (away > sphere).all(axis=1)
+            apart = mean_offsets(medoids, medoids, dims)
+            sphere = np.where(np.eye(k, dtype=bool), np.inf, apart).min(axis=0)
+            outlier = (off > sphere[None]).all(axis=1)
         clusters = [SubspaceCluster(rows, dims[i]) for i in range(k) if len(rows := np.flatnonzero((owner == i) & ~outlier))]
         return Clustering(clusters, np.flatnonzero(outlier), n, {"objective": best[0]})
 
 
-def estimate_width(x: np.ndarray, sample: int = 2500, bins: int = 10) -> float:
-    """Half a histogram bin, on average over the dimensions of a sample."""
-    own = x[:sample]
+def estimate_width(x: np.ndarray, sample: int = 2500, bins: int = 10, seed: int = 12345) -> float:
+    """A histogram bin, on average over the dimensions of a random sample: a box reaches so far on either side of its medoid."""
+    own = x if len(x) <= sample else x[np.random.default_rng(seed).choice(len(x), sample, replace=False)]
     return float((own.max(axis=0) - own.min(axis=0)).mean() / bins) or 1e-9
 
 
@@ -161,13 +192,19 @@ class DenseBoxClusterer:
             value = np.log(max(1, rows.sum())) + gain * len(dims)
             if len(dims) and value > best:
                 best, best_dims = value, dims
-            if not len(open_dims) or np.log(support.max()) + gain * (len(dims) + len(open_dims)) <= best:
+            # no set with j more dimensions has more support than the j-th best of them alone
+            if not len(open_dims) or (np.log(np.sort(support)[::-1]) + gain * (len(dims) + 1 + np.arange(len(support)))).max() <= best + 1e-12:
                 continue
             order = np.argsort(support, kind="stable")  # the last pushed, with most support, is searched first
             for at, i in enumerate(order):
                 stack.append((rows, dims, open_dims[i], open_dims[order[:at]]))
         return best, np.sort(best_dims)
 
+    @staticmethod
+    def close(x: np.ndarray, medoid: np.ndarray, width: float) -> np.ndarray:
+        """Which rows are within `width` of the medoid, by dimension."""
+        return np.abs(x - medoid) <= width
+
     def fit(self, x: np.ndarray, seed: int = 0) -> Clustering:
         rng = np.random.default_rng(12345)
         width = estimate_width(x, self.width_sample, self.bins)
@@ -178,7 +215,7 @@ class DenseBoxClusterer:
                 break
             best, found = -np.inf, None
             for m in rng.choice(left, min(self.trials, len(left)), replace=False):
-                close = np.abs(x[left] - x[m]) <= width
+                close = self.close(x[left], x[m], width)
                 value, dims = self.best_box(close, least)
                 if len(dims) and value > best:
                     best, found = value, (close[:, dims].all(axis=1), dims)

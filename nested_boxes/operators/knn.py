@@ -14,6 +14,8 @@ from ..baselines.indexes import FullScan, LocalReductionIndex, PivotDistanceInde
 from .box_tree import BoxTree, TreeConfig
 from .boxes import QUERY_BLOCK, nearest
 from .clusterers import DenseBoxClusterer, MedoidClusterer
+from .inputs import checked_search
+from .inputs import sizes as sound_sizes
 
 BUCKET_ROWS = 200_000
 #: Fewest rows for which another bucket is worth its own index.
@@ -29,6 +31,8 @@ METHODS: dict[str, Callable] = {
     "box_tree": lambda x, ids: BoxTree(x, ids, medoid_config()),
     "box_tree_single_run": lambda x, ids: BoxTree(x, ids, medoid_config(trial_and_score=False)),
     "box_tree_dense": lambda x, ids: BoxTree(x, ids, TreeConfig(clusterer=DenseBoxClusterer())),
+    "box_tree_fixed_count": lambda x, ids: BoxTree(x, ids, TreeConfig(clusterer=MedoidClusterer(k_policy="fixed"))),
+    "box_tree_plain_offsets": lambda x, ids: BoxTree(x, ids, TreeConfig(clusterer=MedoidClusterer(relative="none"))),
     "box_tree_flat": lambda x, ids: BoxTree(x, ids, medoid_config(trial_and_score=False, max_depth=1)),
     "box_tree_no_outliers": lambda x, ids: BoxTree(x, ids, TreeConfig(clusterer=MedoidClusterer(allow_outliers=False), trial_and_score=False)),
     "box_tree_compact": lambda x, ids: BoxTree(x, ids, medoid_config(criterion="compactness")),
@@ -52,42 +56,50 @@ def bucketed(vectors: DataFrame, bucket_rows: int, n: int | None = None) -> tupl
     return vectors.withColumn("bucket", F.pmod(F.xxhash64("vec_id"), F.lit(n_buckets)).cast("int")), n_buckets
 
 
-def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k: int = 5, bucket_rows: int = BUCKET_ROWS, block: int = QUERY_BLOCK, n: int | None = None) -> DataFrame:
+FOUND = "q_id long, vec_id long, raw double, n_region long, n_reduced long, n_object long"
+
+
+def _answers(index: object, ask: pd.DataFrame, k: int) -> pd.DataFrame:
+    out = []
+    for q_id, q in zip(ask["q_id"], matrix(ask["q_vec"]), strict=True):
+        ids, dist, cost = index.search(q, k)
+        out.append((np.full(len(ids), q_id), ids, dist, *(np.full(len(ids), c) for c in (cost.n_region, cost.n_reduced, cost.n_object))))
+    columns = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [[]] * 6
+    return pd.DataFrame(dict(zip(("q_id", "vec_id", "raw", "n_region", "n_reduced", "n_object"), columns, strict=True)))
+
+
+def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k: int = 5, bucket_rows: int = BUCKET_ROWS, block: int = QUERY_BLOCK, n: int | None = None, n_queries: int | None = None) -> DataFrame:
     """(q_id, vec_id, raw, n_region, n_reduced, n_object): each bucket's k best; the counters stand on a query's rows of a bucket.
 
     Buckets are hash shares of bounded size, so skew cannot enter; queries (a stated set) go to every bucket, in blocks of
-    about `block`, so that a worker holds one bucket and one block.
+    about `block`, so that a worker holds one bucket and one block. Each bucket's index is built once: with one block where
+    it is searched, with more ahead of the blocks, to which it goes as bytes.
     """
     rows, n_buckets = bucketed(vectors.select("vec_id", "vec"), bucket_rows, n)
-    n_blocks = max(1, -(-queries.count() // block))
-    rows = rows.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
+    n_blocks = max(1, -(-(queries.count() if n_queries is None else n_queries) // block))
     asks = queries.select("q_id", "q_vec", F.pmod(F.xxhash64("q_id"), F.lit(n_blocks)).cast("int").alias("block"), F.explode(F.sequence(F.lit(0), F.lit(n_buckets - 1))).alias("bucket"))
 
-    def run(data: pd.DataFrame, ask: pd.DataFrame) -> pd.DataFrame:
-        out = []
-        if len(data) and len(ask):
-            data = data.sort_values("vec_id")
-            index = build(matrix(data["vec"]), data["vec_id"].to_numpy(np.int64))
-            for q_id, q in zip(ask["q_id"], matrix(ask["q_vec"]), strict=True):
-                ids, dist, cost = index.search(q, k)
-                out.append(pd.DataFrame({"q_id": q_id, "vec_id": ids, "raw": dist, "n_region": cost.n_region, "n_reduced": cost.n_reduced, "n_object": cost.n_object}))
-        return pd.concat(out) if out else pd.DataFrame({c: [] for c in ("q_id", "vec_id", "raw", "n_region", "n_reduced", "n_object")})
+    def grown(data: pd.DataFrame) -> object:
+        data = data.sort_values("vec_id")
+        return build(matrix(data["vec"]), data["vec_id"].to_numpy(np.int64))
 
-    return rows.groupBy("bucket", "block").cogroup(asks.groupBy("bucket", "block")).applyInPandas(run, "q_id long, vec_id long, raw double, n_region long, n_reduced long, n_object long")
+    if n_blocks == 1:
+        return rows.groupBy("bucket").cogroup(asks.groupBy("bucket")).applyInPandas(lambda data, ask: _answers(grown(data), ask, k) if len(data) and len(ask) else _answers(None, ask[:0], k), FOUND)
+    indexes = rows.groupBy("bucket").applyInPandas(lambda data: pd.DataFrame({"bucket": [data["bucket"].iloc[0]], "index": [pickle.dumps(grown(data))]}), "bucket int, index binary")
+    indexes = indexes.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
+    return indexes.groupBy("bucket", "block").cogroup(asks.groupBy("bucket", "block")).applyInPandas(lambda held, ask: _answers(pickle.loads(held["index"].iloc[0]) if len(held) else None, ask if len(held) else ask[:0], k), FOUND)
 
 
 def knn(vectors: DataFrame, queries: DataFrame, method: str | Callable = "box_tree", k: int = 5, bucket_rows: int | None = None) -> DataFrame:
-    """(q_id, rank, vec_id, dist) by any method; k below 1 is an error, k beyond the table gives all.
+    """(q_id, rank, vec_id, dist) by any method; k beyond the table gives all; ValueError for k below 1 and as in `inputs.sizes`.
 
     Unless `bucket_rows` is given, the rows are dealt over all cores, in buckets of LEAST_ROWS to BUCKET_ROWS; costs of one
     index over all rows are for `search_in_buckets` to measure.
     """
-    if k < 1:
-        raise ValueError("k must be at least 1")
-    n = vectors.count()
+    n, n_queries = checked_search(vectors, queries, k)
     if bucket_rows is None:
         bucket_rows = min(BUCKET_ROWS, max(LEAST_ROWS, -(-n // vectors.sparkSession.sparkContext.defaultParallelism)))
-    return nearest(search_in_buckets(vectors, queries, METHODS[method] if isinstance(method, str) else method, k, bucket_rows, n=n), k)
+    return nearest(search_in_buckets(vectors, queries, METHODS[method] if isinstance(method, str) else method, k, bucket_rows, n=n, n_queries=n_queries), k)
 
 
 #: Boxes of the upper tier that one broadcast may hold.
@@ -114,7 +126,7 @@ class BoxForest:
     def build(cls, vectors: DataFrame, config: TreeConfig | None = None, bucket_rows: int = BUCKET_ROWS, sample_rows: int = 20_000, slack: float = 0.25) -> BoxForest:
         config = config or medoid_config(trial_and_score=False)
         spark = vectors.sparkSession
-        n = vectors.count()
+        n, _ = sound_sizes(vectors)
         sample = vectors.orderBy(F.xxhash64("vec_id"), "vec_id").limit(sample_rows).toPandas()  # a bounded sample
         upper: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         if n > bucket_rows and len(sample) > config.min_size:
@@ -182,6 +194,7 @@ class BoxForest:
 
         A bucket that outgrows `bucket_rows` twofold is dealt out by a hash of the id and its parts are built anew.
         """
+        sound_sizes(vectors)
         rows = self.boxes.orderBy("bucket").limit(MAX_BUCKETS + 1).collect()  # the upper boxes, checked
         if not 0 < len(rows) <= MAX_BUCKETS:
             raise ValueError(f"a forest that takes insertions has between 1 and {MAX_BUCKETS} buckets")
@@ -250,15 +263,21 @@ class BoxForest:
         return BoxForest(trees, trees.select("bucket", "n", "bounds"))
 
     def knn(self, queries: DataFrame, k: int = 5) -> DataFrame:
-        """Two waves: the closest buckets give each query's bound, then all buckets whose gap does not exceed it."""
+        """Two waves: the closest buckets give each query's bound, then all buckets whose gap does not exceed it.
+
+        Search a forest that is `held` or loaded: one that has only been built is built again by each wave.
+        """
         from pyspark.sql import Window
 
         from .boxes import gaps
 
+        sound_sizes(queries, "q_id", "q_vec")
+        if self.boxes.limit(MAX_BUCKETS + 1).count() > MAX_BUCKETS:
+            raise ValueError(f"a forest that is searched has at most {MAX_BUCKETS} buckets, as their boxes are broadcast")
         g = gaps(queries, self.boxes)
         order = Window.partitionBy("q_id").orderBy("gap", "bucket").rowsBetween(Window.unboundedPreceding, -1)
         pairs = g.withColumn("before", F.coalesce(F.sum("n").over(order), F.lit(0))).select("q_id", "q_vec", "bucket", "gap", (F.col("before") < k).alias("seed"))
-        first = self._search(pairs.where("seed").withColumn("bound", F.lit(float("inf"))), k)
+        first = self._search(pairs.where("seed").withColumn("bound", F.lit(float("inf"))), k).persist()  # it is the bound and a part of the result
         bound = first.groupBy("q_id").agg(F.sort_array(F.collect_list("raw")).alias("d")).select("q_id", F.coalesce(F.get("d", F.lit(k - 1)), F.lit(float("inf"))).alias("bound"))  # at most k rows a seed bucket
         rest = pairs.where("NOT seed").join(bound, "q_id").where(F.col("gap") <= F.col("bound") + 1e-9 * (1 + F.col("bound")))
         return nearest(first.unionByName(self._search(rest, k)), k)

@@ -13,7 +13,9 @@ from ..functions import vectors as V
 from ..operators import boxes as B
 from ..operators import knn as K
 from ..operators import relational as R
+from ..baselines.indexes import nearest_centre
 from ..operators.box_tree import BoxTree
+from ..operators.clusterers import DenseBoxClusterer, mean_offsets, picked_dims
 from ..sources import features as S
 from ..sources import generators as G
 from . import measures, workloads
@@ -83,7 +85,7 @@ def knn_box_tree_rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query(knn_sql(EMB_SQL))
 def knn_box_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     v = S.embeddings(spark, sf_dir)
-    return K.BoxForest.build(v, bucket_rows=100).knn(_asks(v))
+    return K.BoxForest.build(v, bucket_rows=100).held().knn(_asks(v))
 
 
 @query(knn_sql(EMB_SQL, keep="label < 5"))
@@ -227,34 +229,60 @@ _SEG = "(abs(o.vec[1] - q.vec[1]) + abs(o.vec[6] - q.vec[6]) + abs(o.vec[10] - q
 
 @query(f"WITH v AS ({EMB_SQL}), d AS (SELECT o.vec_id, q.vec_id AS medoid, round({_SEG}, 9) AS away FROM v q JOIN v o ON q.vec_id < 10) SELECT vec_id, medoid FROM (SELECT *, row_number() OVER (PARTITION BY vec_id ORDER BY away, medoid) AS r FROM d) WHERE r = 1")
 def segmental_assign(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The medoid with the least mean offset in its dimensions, by the clusterer's own measure."""
     v = S.embeddings(spark, sf_dir)
-    medoids = v.where("vec_id < 10").select(F.col("vec_id").alias("medoid"), F.col("vec").alias("m_vec"))
-    away = F.round(V.segmental_l1(F.col("vec"), F.col("m_vec"), F.array(F.lit(0), F.lit(5), F.lit(9))), 9)
-    return v.join(F.broadcast(medoids)).groupBy("vec_id").agg(F.min(F.struct(away, "medoid"))["medoid"].alias("medoid"))
+    medoids = K.matrix(v.where("vec_id < 10").orderBy("vec_id").toPandas()["vec"])  # ten rows
+
+    def run(parts):  # noqa: ANN001, ANN202
+        for pdf in parts:
+            away = mean_offsets(K.matrix(pdf["vec"]), medoids, [np.array([0, 5, 9])] * len(medoids)) if len(pdf) else np.zeros((0, 1))
+            yield pdf[["vec_id"]].assign(medoid=np.round(away, 9).argmin(axis=1))
+
+    return v.mapInPandas(run, "vec_id long, medoid long")
 
 
 @query(f"WITH v AS ({EMB_SQL}), m AS (SELECT label, dim, round(avg(abs(l.v - c.vec[l.dim + 1])), 9) AS away FROM ({LONG_SQL}) l JOIN (SELECT label AS cl, vec FROM v WHERE vec_id IN (SELECT min(vec_id) FROM v GROUP BY label)) c ON c.cl = l.label GROUP BY label, dim) SELECT label, CAST(dim AS INTEGER) AS dim FROM (SELECT *, row_number() OVER (PARTITION BY label ORDER BY away, dim) AS r FROM m) WHERE r <= 4")
 def medoid_dims(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The four dimensions in which a label's objects stay closest to its medoid."""
+    """The four dimensions in which a label's objects stay closest to its medoid, as the clusterer picks them."""
     v = _emb(spark, sf_dir)
     medoid = v.groupBy("label").agg(F.min_by("vec", "vec_id").alias("m_vec"))
     cells = v.join(F.broadcast(medoid), "label").select("label", F.posexplode(F.zip_with("vec", "m_vec", lambda a, b: F.abs(a - b))).alias("dim", "off"))
-    order = Window.partitionBy("label").orderBy("away", "dim")
-    return cells.groupBy("label", "dim").agg(F.round(F.avg("off"), 9).alias("away")).withColumn("r", F.row_number().over(order)).where("r <= 4").select("label", "dim")
+    means = cells.groupBy("label", "dim").agg(F.round(F.avg("off"), 9).alias("away"))
+
+    def run(pdf):  # noqa: ANN001, ANN202
+        chosen = picked_dims(pdf.sort_values("dim")["away"].to_numpy()[None], 4)[0]
+        return pdf.sort_values("dim").loc[chosen, ["label", "dim"]]
+
+    return means.groupBy("label").applyInPandas(run, "label int, dim int")
 
 
 @query(f"WITH v AS ({EMB_SQL}) SELECT o.vec_id, q.vec_id AS medoid, CAST(len(list_filter(list_zip(o.vec, q.vec), lambda x: abs(x[1] - x[2]) <= 0.05)) AS INTEGER) AS n_close FROM v q JOIN v o ON q.vec_id < 5")
 def close_dims(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """In how many dimensions an object is within the width of a trial medoid, by the dense-box clusterer's own test."""
     v = S.embeddings(spark, sf_dir)
-    medoids = v.where("vec_id < 5").select(F.col("vec_id").alias("medoid"), F.col("vec").alias("m_vec"))
-    return v.join(F.broadcast(medoids)).select("vec_id", "medoid", F.size(F.filter(F.zip_with("vec", "m_vec", lambda a, b: F.abs(a - b)), lambda x: x <= 0.05)).alias("n_close"))
+    medoids = v.where("vec_id < 5").orderBy("vec_id").toPandas()  # five rows
+
+    def run(parts):  # noqa: ANN001, ANN202
+        for pdf in parts:
+            for m, vec in zip(medoids["vec_id"], medoids["vec"], strict=True):
+                if len(pdf):
+                    yield pdf[["vec_id"]].assign(medoid=m, n_close=DenseBoxClusterer.close(K.matrix(pdf["vec"]), np.asarray(vec), 0.05).sum(axis=1))
+
+    return v.mapInPandas(run, "vec_id long, medoid long, n_close int")
 
 
 @query(f"WITH v AS ({EMB_SQL}), n AS (SELECT vec_id, ref FROM (SELECT *, row_number() OVER (PARTITION BY vec_id ORDER BY round(dist, 9), ref) AS k FROM ({_PIV})) WHERE k = 1) SELECT ref, CAST(dim AS INTEGER) AS dim, round(avg(v), 6) AS centre FROM ({LONG_SQL}) JOIN n USING (vec_id) GROUP BY ref, dim")
 def lloyd_step(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One round of the references' k-means: objects by the library's nearest centre, means by the engine."""
     v = S.embeddings(spark, sf_dir)
-    refs = v.where("vec_id < 8").select(F.col("vec_id").alias("ref"), F.col("vec").alias("r_vec"))
-    near = v.join(F.broadcast(refs)).groupBy("vec_id").agg(F.min(F.struct(F.round(V.dist_l2(F.col("r_vec"), F.col("vec")), 9).alias("d"), "ref"))["ref"].alias("ref"), F.first("vec").alias("vec"))
+    refs = K.matrix(v.where("vec_id < 8").orderBy("vec_id").toPandas()["vec"])  # eight rows
+
+    def run(parts):  # noqa: ANN001, ANN202
+        for pdf in parts:
+            if len(pdf):
+                yield pdf.assign(ref=nearest_centre(K.matrix(pdf["vec"]), refs))
+
+    near = v.mapInPandas(run, "vec_id long, vec array<double>, ref long")
     return near.select("ref", F.posexplode("vec").alias("dim", "v")).groupBy("ref", "dim").agg(F.round(F.avg("v"), 6).alias("centre"))
 
 

@@ -21,6 +21,7 @@ from ..sources import datasource, readers
 from ..sources import features as S
 from ..streaming import streams
 from .catalog import EMB_SQL, HIST_SQL, L2_SQL, ORACLES, _asks, _emb, knn_sql, line_summary, query
+from .workloads import Switched
 
 #: Variants of building and updating a tree; all must find what a scan finds.
 VARIANTS: dict[str, Callable] = {
@@ -79,16 +80,6 @@ def knn_exclude_self(spark: SparkSession, sf_dir: str) -> DataFrame:
     return B.full_scan(v, _asks(v), exclude_self=True)
 
 
-class Switched:
-    """A tree searched with other switches."""
-
-    def __init__(self, tree: BoxTree, **switches: object):
-        self.tree, self.switches = tree, switches
-
-    def search(self, q: np.ndarray, k: int):  # noqa: ANN201
-        return self.tree.search(q, k, **self.switches)
-
-
 for _name, _switch in (("path_max", {"bound": "path_max"}), ("park_last", {"park_last": True})):
     def _run(spark: SparkSession, sf_dir: str, switch: dict = _switch) -> DataFrame:
         v = S.char_vectors(spark, sf_dir)

@@ -10,11 +10,24 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def cost_report(found: DataFrame, n: int) -> DataFrame:
-    """One row from the rows of `search_in_buckets`: mean, least, greatest calculations by query and their share of a scan."""
+def query_costs(found: DataFrame) -> DataFrame:
+    """(q_id, n_region, n_reduced, n_object, n_calc) from the rows of `search_in_buckets`."""
     by_bucket = found.groupBy("q_id", "n_region", "n_reduced", "n_object").agg(F.count("*").alias("rows"))
-    q = by_bucket.groupBy("q_id").agg(*(F.sum(c).alias(c) for c in ("n_region", "n_reduced", "n_object"))).withColumn("n_calc", F.col("n_region") + F.col("n_reduced") + F.col("n_object"))
-    return q.agg(F.count("*").alias("n_queries"), F.avg("n_calc").alias("avg_calc"), F.min("n_calc").alias("min_calc"), F.max("n_calc").alias("max_calc"), F.coalesce(F.stddev_pop("n_calc"), F.lit(0.0)).alias("std_calc"), F.avg("n_region").alias("avg_region"), F.avg("n_reduced").alias("avg_reduced"), F.avg("n_object").alias("avg_object"), (F.avg("n_calc") / max(1, n)).alias("relative_cost"))
+    return by_bucket.groupBy("q_id").agg(*(F.sum(c).alias(c) for c in ("n_region", "n_reduced", "n_object"))).withColumn("n_calc", F.col("n_region") + F.col("n_reduced") + F.col("n_object"))
+
+
+def cost_report(found: DataFrame, n: int) -> DataFrame:
+    """One row from the rows of `search_in_buckets`: mean, least, greatest calculations by query, their share of a scan and the speed-up over it."""
+    q = query_costs(found)
+    return q.agg(F.count("*").alias("n_queries"), F.avg("n_calc").alias("avg_calc"), F.min("n_calc").alias("min_calc"), F.max("n_calc").alias("max_calc"), F.coalesce(F.stddev_pop("n_calc"), F.lit(0.0)).alias("std_calc"), F.avg("n_region").alias("avg_region"), F.avg("n_reduced").alias("avg_reduced"), F.avg("n_object").alias("avg_object"), (F.avg("n_calc") / max(1, n)).alias("relative_cost"), (max(1, n) / F.greatest(F.avg("n_calc"), F.lit(1e-9))).alias("speed_up"))
+
+
+def cost_spread(costs: DataFrame) -> DataFrame:
+    """(builds, queries, avg_calc, min_calc, max_calc, std_calc, least_build, greatest_build, std_build) from (build, q_id, n_calc): the spread over builds and queries."""
+    builds = costs.groupBy("build").agg(F.avg("n_calc").alias("mean"))
+    ends = builds.agg(F.count("*").alias("builds"), F.min("mean").alias("least_build"), F.max("mean").alias("greatest_build"), F.coalesce(F.stddev_pop("mean"), F.lit(0.0)).alias("std_build"))
+    whole = costs.agg(F.count("*").alias("queries"), F.avg("n_calc").alias("avg_calc"), F.min("n_calc").alias("min_calc"), F.max("n_calc").alias("max_calc"), F.coalesce(F.stddev_pop("n_calc"), F.lit(0.0)).alias("std_calc"))
+    return whole.crossJoin(ends).select("builds", "queries", "avg_calc", "min_calc", "max_calc", "std_calc", "least_build", "greatest_build", "std_build")  # one row each
 
 
 def moments(vectors: DataFrame) -> tuple[int, np.ndarray, np.ndarray]:

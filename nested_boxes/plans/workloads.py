@@ -1,54 +1,92 @@
 """The experiments: one function each, over the given tables, with rows
-(workload, dataset, x_name, x_value, method, n, d, avg_calc, min_calc, max_calc, std_calc, relative_cost, recall).
+(workload, dataset, x_name, x_value, method, n, d, avg_calc, min_calc, max_calc, std_calc, relative_cost, recall, speed_up, parameter, seconds).
 
-`queries` and sizes are parameters; the defaults follow the published setup as far as the tables allow.
+`queries` and sizes are parameters; the defaults follow the published setup as far as the tables allow. Rectangle trees are
+built one object at a time. Where a method has a parameter of dimensionality, every value of its grid is measured on the data
+set and the one with the least mean calculations stays (`parameter`; ties to the smaller value).
 """
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 from concurrent.futures import Future, ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..baselines.indexes import ReducedRectTree
+from ..baselines.indexes import LocalReductionIndex, RectTree, ReducedRectTree
 from ..operators.box_tree import BoxTree, TreeConfig
 from ..operators.boxes import nearest
 from ..operators.clusterers import DenseBoxClusterer, MedoidClusterer
 from ..operators.knn import METHODS, medoid_config, search_in_buckets
 from ..sources import features, generators
-from .measures import cost_report, explained_variance, recall_at_k
+from .measures import cost_report, cost_spread, explained_variance, query_costs, recall_at_k
 
-COLUMNS = ["workload", "dataset", "x_name", "x_value", "method", "n", "d", "avg_calc", "min_calc", "max_calc", "std_calc", "relative_cost", "recall"]
+COLUMNS = ["workload", "dataset", "x_name", "x_value", "method", "n", "d", "avg_calc", "min_calc", "max_calc", "std_calc", "relative_cost", "recall", "speed_up", "parameter", "seconds"]
+SCHEMA = "workload string, dataset string, x_name string, x_value double, method string, n long, d int, avg_calc double, min_calc long, max_calc long, std_calc double, relative_cost double, recall double, speed_up double, parameter int, seconds double"
 ALL = ["scan", "box_tree", "rect_tree", "pca_rect_tree", "cutoff_rect_tree", "local_reduction", "pivot"]
 
+#: Values tried for a method's parameter of dimensionality, and the method with one.
+TUNED: dict[str, tuple[tuple[int, ...], Callable[[int], Callable]]] = {
+    "box_tree": ((8, 16, 32), lambda a: lambda x, ids: BoxTree(x, ids, medoid_config(avg_dims=a))),
+    "pca_rect_tree": ((4, 8, 16), lambda r: lambda x, ids: ReducedRectTree(x, ids, "pca", r, insert="one_by_one")),
+    "cutoff_rect_tree": ((4, 8, 16), lambda r: lambda x, ids: ReducedRectTree(x, ids, "cutoff", r, insert="one_by_one")),
+    "local_reduction": ((8, 16, 32), lambda r: lambda x, ids: LocalReductionIndex(x, ids, max_dim=r)),
+}
+PLAIN: dict[str, Callable] = METHODS | {"rect_tree": lambda x, ids: RectTree(x, ids, "one_by_one")}
 
-def measure(workload: str, dataset: str, x_name: str, x_value: float, vectors: DataFrame, methods: dict[str, Callable], n_queries: int = 100, k: int = 5) -> DataFrame:
-    """One row for each method on one data set."""
+# Data sets and the methods on them wait in pools of their own, as the former wait for the latter.
+_SETS, _METHODS = ThreadPoolExecutor(8), ThreadPoolExecutor(12)
+
+
+def versions(name: str, build: Callable | None) -> list[tuple[int | None, Callable]]:
+    """(parameter, builder) of a method: its grid if it is tuned, else the one builder."""
+    if build is None and name in TUNED:
+        return [(value, TUNED[name][1](value)) for value in TUNED[name][0]]
+    return [(None, build or PLAIN[name])]
+
+
+def measure(workload: str, dataset: str, x_name: str, x_value: float, vectors: DataFrame, methods: dict[str, Callable | None], n_queries: int = 100, k: int = 5) -> DataFrame:
+    """One row for each method on one data set; a method without a builder is the tuned or plain one of its name."""
+    spark = vectors.sparkSession
     vectors = vectors.select("vec_id", "vec").persist()
     n = vectors.count()
-    d = vectors.select(F.size("vec")).first()[0] if n else 0
+    d = len(vectors.select("vec").first()[0]) if n else 0
     queries = generators.sample_queries(vectors, n_queries).persist()
-    truth = nearest(search_in_buckets(vectors, queries, METHODS["scan"], k), k).persist()
-    out = None
-    for name, build in methods.items():
-        found = search_in_buckets(vectors, queries, build, k).persist()
-        row = cost_report(found, n).crossJoin(recall_at_k(nearest(found, k), truth))  # one row each
-        row = row.select(F.lit(workload).alias("workload"), F.lit(dataset).alias("dataset"), F.lit(x_name).alias("x_name"), F.lit(float(x_value)).alias("x_value"), F.lit(name).alias("method"), F.lit(n).alias("n"), F.lit(d).alias("d"), *COLUMNS[7:])
-        out = row if out is None else out.unionByName(row)
-    rows = [r for r in out.collect()]  # one row a method
+    asked = queries.count()
+    truth = nearest(search_in_buckets(vectors, queries, METHODS["scan"], k, n=n, n_queries=asked), k).persist()
+    truth.count()
+
+    def one(name: str, parameter: int | None, build: Callable) -> tuple:
+        began = time.time()
+        found = search_in_buckets(vectors, queries, build, k, n=n, n_queries=asked).persist()
+        found.count()
+        seconds = time.time() - began
+        r = cost_report(found, n).crossJoin(recall_at_k(nearest(found, k), truth)).first()  # one row each
+        found.unpersist()
+        return (workload, dataset, x_name, float(x_value), name, n, d, r.avg_calc, r.min_calc, r.max_calc, r.std_calc, r.relative_cost, r.recall, r.speed_up, parameter, seconds)
+
+    jobs = {name: [_METHODS.submit(one, name, *v) for v in versions(name, build)] for name, build in methods.items()}
+    rows = [min((j.result() for j in own), key=lambda r: (r[7], r[14] or 0)) for own in jobs.values()]
     for held in (vectors, queries, truth):
         held.unpersist()
-    return vectors.sparkSession.createDataFrame(rows, out.schema)
+    return spark.createDataFrame(rows, SCHEMA)
 
 
-_POOL = ThreadPoolExecutor(4)
+def spread_of_builds(vectors: DataFrame, builds: list[Callable], n_queries: int = 100, k: int = 5) -> DataFrame:
+    """`cost_spread` of several builds on the same queries."""
+    queries = generators.sample_queries(vectors, n_queries)
+    costs = [query_costs(search_in_buckets(vectors, queries, build, k)).select(F.lit(i).alias("build"), "q_id", "n_calc") for i, build in enumerate(builds)]
+    out = costs[0]
+    for c in costs[1:]:
+        out = out.unionByName(c)
+    return cost_spread(out)
 
 
 def later(*args: object, **more: object) -> Future:
     """A measurement whose jobs run beside those of others: each keeps few workers busy on small sets."""
-    return _POOL.submit(measure, *args, **more)
+    return _SETS.submit(measure, *args, **more)
 
 
 def sweep(parts: list[DataFrame | Future]) -> DataFrame:
@@ -59,8 +97,8 @@ def sweep(parts: list[DataFrame | Future]) -> DataFrame:
     return out
 
 
-def _some(names: list[str]) -> dict[str, Callable]:
-    return {n: METHODS[n] for n in names}
+def _some(names: list[str]) -> dict[str, Callable | None]:
+    return dict.fromkeys(names)
 
 
 def _tree(**config: object) -> Callable:
@@ -89,21 +127,34 @@ def w00_default(spark: SparkSession, sf_dir: str, n_queries: int = 100, n: int =
 
 
 def w01_trial_effect(spark: SparkSession, sf_dir: str, avg_dims: tuple[int, ...] = (2, 4, 6, 8), rows: int | None = None, builds: int = 5, n_queries: int = 100, dataset: str = "star") -> DataFrame:
-    v = _part({"star": features.star_features, "charhist": features.char_vectors}[dataset](spark, sf_dir), rows)
-    on = {f"on_{a}": _tree(clusterer=MedoidClusterer(avg_dims=a)) for a in avg_dims}
-    off = {f"off_{a}_{b}": _tree(clusterer=MedoidClusterer(avg_dims=a), trial_and_score=False, seed=100 + b) for a in avg_dims for b in range(builds)}
-    return measure("w01", dataset, "avg_dims", 0, v, on | off, n_queries)
+    """`on`: one build with trial and score; `off`: five without, over all their queries; `off_best` the least build's mean."""
+    v = _part({"star": features.star_features, "charhist": features.char_vectors}[dataset](spark, sf_dir), rows).persist()
+    n = v.count()
+    d = len(v.select("vec").first()[0]) if n else 0
+
+    def off(a: int) -> list[tuple]:
+        began = time.time()
+        r = spread_of_builds(v, [_tree(clusterer=MedoidClusterer(avg_dims=a), trial_and_score=False, seed=100 + b) for b in range(builds)], n_queries).first()
+        row = ("w01", dataset, "avg_dims", float(a))
+        seconds = time.time() - began
+        return [(*row, "off", n, d, r.avg_calc, r.min_calc, r.max_calc, r.std_calc, r.avg_calc / n, None, n / r.avg_calc, r.builds, seconds), (*row, "off_best", n, d, r.least_build, None, None, r.std_build, r.least_build / n, None, n / r.least_build, 1, None)]
+
+    on = [later("w01", dataset, "avg_dims", a, v, {"on": _tree(clusterer=MedoidClusterer(avg_dims=a))}, n_queries) for a in avg_dims]
+    rows_off = [x for job in [_SETS.submit(off, a) for a in avg_dims] for x in job.result()]
+    out = sweep(on).unionByName(spark.createDataFrame(rows_off, SCHEMA))
+    v.unpersist()
+    return out
 
 
-def w02a_clusterers_by_size(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (500, 1000, 2000), n_queries: int = 50) -> DataFrame:
+def w02a_clusterers_by_size(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (500, 1000, 2000), n_queries: int = 100) -> DataFrame:
     v = features.star_features(spark, sf_dir)
-    both = {"medoid": METHODS["box_tree"], "dense_box": _tree(clusterer=DenseBoxClusterer())}
+    both = {"medoid": PLAIN["box_tree"], "dense_box": _tree(clusterer=DenseBoxClusterer())}
     return sweep([later("w02a", "star", "n", n, part, both, n_queries) for n, part in _up_to_whole(v, sizes)])
 
 
-def w02b_clusterers_by_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (8, 16, 32, 53), rows: int | None = None, n_queries: int = 50) -> DataFrame:
+def w02b_clusterers_by_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (8, 16, 32, 53), rows: int | None = None, n_queries: int = 100) -> DataFrame:
     v = _part(features.char_vectors(spark, sf_dir), rows)
-    both = {"medoid": METHODS["box_tree"], "dense_box": _tree(clusterer=DenseBoxClusterer())}
+    both = {"medoid": PLAIN["box_tree"], "dense_box": _tree(clusterer=DenseBoxClusterer())}
     return sweep([later("w02b", "charhist", "d", d, generators.take_dims(v, d), both, n_queries) for d in dims])
 
 
@@ -138,15 +189,15 @@ def w05_size_histograms(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...]
     return sweep([later("w05", "charhist", "n", n, part, _some(ALL), n_queries) for n, part in _up_to_whole(v, sizes)])
 
 
-def w06_size_planted(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (1000, 2000, 4000, 10_000), n_queries: int = 50) -> DataFrame:
+def w06_size_planted(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (1000, 2000, 4000, 10_000), n_queries: int = 100) -> DataFrame:
     return sweep([later("w06", "planted", "n", n, _planted(spark, sf_dir, n=n), _some([m for m in ALL if m != "scan"]), n_queries) for n in sizes])
 
 
-def w07_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (16, 32, 64, 96), n: int = 10_000, n_queries: int = 50) -> DataFrame:
+def w07_dims(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (16, 32, 64, 96), n: int = 10_000, n_queries: int = 100) -> DataFrame:
     return sweep([later("w07", "planted", "d", d, _planted(spark, sf_dir, n=n, d=d), _some(ALL), n_queries) for d in dims])
 
 
-def w08_noise(spark: SparkSession, sf_dir: str, shares: tuple[float, ...] = (0.0, 0.05, 0.2, 0.4), n: int = 10_000, n_queries: int = 50) -> DataFrame:
+def w08_noise(spark: SparkSession, sf_dir: str, shares: tuple[float, ...] = (0.0, 0.05, 0.2, 0.4), n: int = 10_000, n_queries: int = 100) -> DataFrame:
     return sweep([later("w08", "planted", "noise", s, _planted(spark, sf_dir, n=n, noise=s), _some(ALL), n_queries) for s in shares])
 
 
@@ -158,7 +209,7 @@ def w09_variance_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...]
     return _curves("w09", "depth", {d: _planted(spark, sf_dir, n=n, depth=d) for d in depths})
 
 
-def w10_cost_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...] = (4, 8, 14), n: int = 10_000, n_queries: int = 50) -> DataFrame:
+def w10_cost_depth(spark: SparkSession, sf_dir: str, depths: tuple[int, ...] = (4, 8, 14), n: int = 10_000, n_queries: int = 100) -> DataFrame:
     return sweep([later("w10", "planted", "depth", d, _planted(spark, sf_dir, n=n, depth=d), _some(ALL), n_queries) for d in depths])
 
 
@@ -172,7 +223,7 @@ def w11_variance_shift1(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] =
     return _curves("w11", "x", {x: shifted(spark, sf_dir, x, False) for x in xs})
 
 
-def w12_cost_shift1(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] = (1, 4, 8), n_queries: int = 50) -> DataFrame:
+def w12_cost_shift1(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] = (1, 4, 8), n_queries: int = 100) -> DataFrame:
     return sweep([later("w12", "shift1", "x", x, shifted(spark, sf_dir, x, False), _some(ALL), n_queries) for x in xs])
 
 
@@ -180,26 +231,39 @@ def w13_variance_shiftd(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] =
     return _curves("w13", "percent", {100 * (x + 1): shifted(spark, sf_dir, x, True) for x in xs})
 
 
-def w14_cost_shiftd(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] = (0, 1, 2, 3), n_queries: int = 50) -> DataFrame:
+def w14_cost_shiftd(spark: SparkSession, sf_dir: str, xs: tuple[int, ...] = (0, 1, 2, 3), n_queries: int = 100) -> DataFrame:
     return sweep([later("w14", "shiftd", "percent", 100 * (x + 1), shifted(spark, sf_dir, x, True), _some(ALL), n_queries) for x in xs])
 
 
-def w15_planted_clusters(spark: SparkSession, sf_dir: str, counts: tuple[int, ...] = (4, 16, 64), n: int = 10_000, n_queries: int = 50) -> DataFrame:
+def w15_planted_clusters(spark: SparkSession, sf_dir: str, counts: tuple[int, ...] = (4, 16, 64), n: int = 10_000, n_queries: int = 100) -> DataFrame:
     return sweep([later("w15", "planted", "clusters", c, _planted(spark, sf_dir, n=n, clusters=c), _some(ALL), n_queries) for c in counts])
 
 
-def w16_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple[int, ...] = (1, 5, 10, 20, 50), n: int = 10_000, n_queries: int = 50) -> DataFrame:
-    v = _planted(spark, sf_dir, n=n)
-    return sweep([later("w16", "planted", "k", k, v, _some(ALL), n_queries, k) for k in ks])
+def w16_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple[int, ...] = (1, 5, 10, 20, 50), n: int = 10_000, n_queries: int = 100) -> DataFrame:
+    sets = {"planted": _planted(spark, sf_dir, n=n), "charhist": features.char_vectors(spark, sf_dir)}
+    return sweep([later("w16", name, "k", k, v, _some(ALL), n_queries, k) for name, v in sets.items() for k in ks])
 
 
 def w17_isotropic(spark: SparkSession, sf_dir: str, n_queries: int = 100) -> DataFrame:
     return measure("w17", "emb", "none", 0, features.embeddings(spark, sf_dir), _some(ALL), n_queries)
 
 
-def w18_ablations(spark: SparkSession, sf_dir: str, n: int = 10_000, n_queries: int = 50) -> DataFrame:
+class Switched:
+    """A tree searched with other switches."""
+
+    def __init__(self, tree: BoxTree, **switches: object):
+        self.tree, self.switches = tree, switches
+
+    def search(self, q, k):  # noqa: ANN001, ANN201
+        return self.tree.search(q, k, **self.switches)
+
+
+def w18_ablations(spark: SparkSession, sf_dir: str, n: int = 10_000, n_queries: int = 100) -> DataFrame:
+    """What each part of the method brings, on planted clusters and on histograms."""
     switches = ["box_tree", "box_tree_single_run", "box_tree_flat", "box_tree_no_outliers", "box_tree_compact", "box_tree_subtree_tests"]
-    return measure("w18", "planted", "switch", 0, _planted(spark, sf_dir, n=n), _some(switches), n_queries)
+    sets = {"planted": _planted(spark, sf_dir, n=n), "charhist": features.char_vectors(spark, sf_dir)}
+    order = {"box_tree_park_last": lambda x, ids: Switched(PLAIN["box_tree"](x, ids), park_last=True), "box_tree_path_max": lambda x, ids: Switched(PLAIN["box_tree"](x, ids), bound="path_max")}
+    return sweep([later("w18", name, "switch", 0, v, {s: PLAIN[s] for s in switches} | order, n_queries) for name, v in sets.items()])
 
 
 def tune(vectors: DataFrame, name: str, grid: list[int], build: Callable[[int], Callable], n_queries: int = 50) -> tuple[int, DataFrame]:
@@ -209,8 +273,4 @@ def tune(vectors: DataFrame, name: str, grid: list[int], build: Callable[[int],
     return int(best.x_value), rows
 
 
-def reduced(keep: int, reduction: str = "pca") -> Callable:
-    return lambda x, ids: ReducedRectTree(x, ids, reduction, keep)
-
-
 WORKLOADS = {f.__name__: f for f in (w00_default, w01_trial_effect, w02a_clusterers_by_size, w02b_clusterers_by_dims, w03a_avg_dims, w03b_cluster_count, w04_dynamic_share, w05_size_histograms, w06_size_planted, w07_dims, w08_noise, w09_variance_depth, w10_cost_depth, w11_variance_shift1, w12_cost_shift1, w13_variance_shiftd, w14_cost_shiftd, w15_planted_clusters, w16_k_sweep, w17_isotropic, w18_ablations)}

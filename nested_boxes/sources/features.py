@@ -88,13 +88,3 @@ def lines(runs: DataFrame, run: int = 8, points: int = 24) -> DataFrame:
             w = at - i
             cells.append(value(i) * (1.0 - w) + value(i + 1) * w)
     return runs.select("vec_id", F.array(*cells).alias("vec"))
-
-
-def checked(vectors: DataFrame, d: int | None = None) -> DataFrame:
-    """The vectors, after one aggregation that rejects null, ragged or non-finite ones and repeated ids."""
-    v = F.col("vec")
-    bad = v.isNull() | F.exists(v, lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == float("inf")))
-    r = vectors.agg(F.count("*").alias("n"), F.sum(bad.cast("int")).alias("bad"), F.min(F.size("vec")).alias("low"), F.max(F.size("vec")).alias("high"), F.count_distinct("vec_id").alias("ids")).first()
-    if r.bad or (r.n and r.low != r.high) or r.ids != r.n or (d is not None and r.n and r.low != d):
-        raise ValueError(f"vectors must be finite, of one length and with unique ids: {r.asDict()}")
-    return vectors

@@ -10,6 +10,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 P = 2147483647
+#: Share of the dimensions that are narrow somewhere on an object's path, shared out among the levels.
+RELEVANT = 0.9
 
 
 def unit_hash(key: Column, j: Column | int, seed: int = 42) -> Column:
@@ -35,8 +37,26 @@ def unit_hash_np(key: np.ndarray, j: int, seed: int = 42) -> np.ndarray:
     return (x % P) / float(P)
 
 
-def planted_hierarchy(spark: SparkSession, n: int = 10_000, d: int = 64, clusters: int = 16, depth: int = 4, noise: float = 0.05, dims: int = 6, width: float = 0.06, seed: int = 42) -> DataFrame:
-    """(vec_id, vec, path, noise_level): clusters split in two at each level and get narrow intervals in further dimensions.
+def planted_points(key: np.ndarray, d: int = 64, clusters: int = 16, depth: int = 4, noise: float = 0.05, dims: float | None = None, width: float = 0.06, seed: int = 42) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(vectors, path, level from which on the object is noise) of objects."""
+    dims = RELEVANT * d / depth if dims is None else dims
+    paths = [np.floor(unit_hash_np(key, 1000, seed) * clusters).astype(np.int64)]
+    for level in range(2, depth + 1):
+        paths.append(paths[-1] * 2 + (unit_hash_np(key, 1000 + level, seed) >= 0.5) + clusters * 64)
+    free = np.full(len(key), depth + 1)
+    for level in range(depth, 0, -1):
+        free[unit_hash_np(key, 2000 + level, seed) < noise] = level
+    x = np.stack([unit_hash_np(key, j, seed) for j in range(d)], axis=1)
+    for level, path in enumerate(paths, start=1):
+        for j in range(d):
+            tight = (unit_hash_np(path, 3000 + level * 200 + j, seed) < dims / d) & (level < free)
+            low = unit_hash_np(path, 6000 + j, seed) * (1 - width)
+            x[:, j] = np.where(tight, low + width * unit_hash_np(key, 9000 + j, seed), x[:, j])
+    return x, paths[-1], free
+
+
+def planted_hierarchy(spark: SparkSession, n: int = 10_000, d: int = 64, clusters: int = 16, depth: int = 4, noise: float = 0.05, dims: float | None = None, width: float = 0.06, seed: int = 42) -> DataFrame:
+    """(vec_id, vec, path, noise_level): clusters split in two at each level and get narrow intervals in `dims` dimensions (on average) more.
 
     A level's dimensions and interval belong to the cluster's path; a share of the objects is released from each level on
     and uniform from there. Everything is a hash of (object, dimension) or (path, dimension).
@@ -44,19 +64,8 @@ def planted_hierarchy(spark: SparkSession, n: int = 10_000, d: int = 64, cluster
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in parts:
             key = pdf["id"].to_numpy(np.int64)
-            paths = [np.floor(unit_hash_np(key, 1000, seed) * clusters).astype(np.int64)]
-            for level in range(2, depth + 1):
-                paths.append(paths[-1] * 2 + (unit_hash_np(key, 1000 + level, seed) >= 0.5) + clusters * 64)
-            free = np.full(len(key), depth + 1)
-            for level in range(depth, 0, -1):
-                free[unit_hash_np(key, 2000 + level, seed) < noise] = level
-            x = np.stack([unit_hash_np(key, j, seed) for j in range(d)], axis=1)
-            for level, path in enumerate(paths, start=1):
-                for j in range(d):
-                    tight = (unit_hash_np(path, 3000 + level * 200 + j, seed) < dims / d) & (level < free)
-                    low = unit_hash_np(path, 6000 + j, seed) * (1 - width)
-                    x[:, j] = np.where(tight, low + width * unit_hash_np(key, 9000 + j, seed), x[:, j])
-            yield pd.DataFrame({"vec_id": key, "vec": list(x), "path": paths[-1], "noise_level": free})
+            x, path, free = planted_points(key, d, clusters, depth, noise, dims, width, seed)
+            yield pd.DataFrame({"vec_id": key, "vec": list(x), "path": path, "noise_level": free})
 
     return spark.range(n).mapInPandas(run, "vec_id long, vec array<double>, path long, noise_level int")
 

@@ -99,9 +99,18 @@ def test_scoring_counts_what_searches_count():
     rng = np.random.default_rng(5)
     x = np.concatenate([rng.normal(c, 0.05, (80, 6)) for c in range(4)])
     tree = BoxTree(x, np.arange(len(x)), TreeConfig(clusterer=MedoidClusterer(k=6, avg_dims=3), trial_and_score=False))
-    own = {i: np.array(n.own) for i, n in enumerate(tree.nodes) if n.own}
-    for q in x[::16]:
-        assert tree._calculations(q, np.linalg.norm(x - q, axis=1), own, 5) == tree.search(q, 5)[2].n_calc
+    tests = np.arange(0, len(x), 16)
+    reach = tree._reaches(tests)
+    for t, r in zip(tests, reach, strict=True):
+        assert tree._cost(0, np.array([t]), np.array([r])) == tree.search(x[t], 5)[2].n_calc
+    # and a node's clustering is scored by the cost that the tree then has
+    fresh = BoxTree(x, np.arange(len(x)), TreeConfig(max_depth=0))
+    found = fresh.clusterer.fit(x, 3)
+    score, total = fresh._score(x, np.arange(len(x)), found, tests, reach, 0, len(tests))
+    fresh._split(0, found)
+    assert total == fresh._cost(0, tests, reach) == sum(fresh.search(x[t], 5)[2].n_calc for t in tests)
+    assert score == -total / len(tests)
+
 
 
 @pytest.mark.parametrize("more", [{"schedule": "level", "redraw": "level"}, {"score_mode": "full"}, {"hull": "rotated"}])
@@ -124,3 +133,54 @@ def test_local_patterns_start_from_seeds_at_every_size():
     x = np.repeat(np.random.default_rng(3).random((40, 64)), 60, axis=0)
     index = LocalReductionIndex(x, np.arange(len(x)), patterns=400)
     assert (len(index.parts), index.outlier_share()) == (40, 0.0)
+
+
+def test_extent_and_growing_arrays():
+    tree = BoxTree(np.array([[0.0], [3.0]]), np.arange(2), TreeConfig(trial_and_score=False))
+    tree.insert(np.arange(2, 9), np.array([[-2.0], [1.0], [2.0], [0.5], [0.0], [1.0], [3.0]]))
+    assert tree.domain.tolist() == [5.0]
+    assert tree.ids.tolist() == list(range(9))
+    assert len(tree._x) >= 9
+    assert tree.search(np.array([-2.0]), 1)[0].tolist() == [2]
+    import pickle
+
+    again = pickle.loads(pickle.dumps(tree))
+    again.insert(np.array([99]), np.array([[7.0]]))
+    assert again.search(np.array([7.0]), 1)[0].tolist() == [99]
+    assert tree.size == 9
+
+
+def test_closest_leaf_is_that_of_all_gaps():
+    tree = BoxTree(X[:400], IDS[:400], TreeConfig(trial_and_score=False))
+    for i, v in enumerate(X[400:460]):
+        best = min(((tree.nodes[tree.nodes[n].parent].boxes.gaps(v)[tree.nodes[n].slot], tree.nodes[tree.nodes[n].parent].boxes.growth(tree.nodes[n].slot, v, tree.domain), n) for n in tree.live() if n and tree.nodes[n].boxes is None))
+        assert tree._closest_leaf(v) == best[2]
+        tree.insert(np.array([10_000 + i]), v[None])
+
+
+def test_pages_hold_what_fits():
+    for d in (8, 64, 96, 200):
+        fan, leaf = page_capacity(d)
+        assert fan == max(2, 4096 // (16 * d + 8))
+        assert leaf == max(2, 4096 // (8 * d + 8))
+        tree = RectTree(RNG.random((60, d)), np.arange(60), "one_by_one")
+        assert max(len(e.children) for e in tree.entries) <= fan
+        assert max(len(e.rows) for e in tree.entries) <= leaf
+
+
+def test_constant_dimensions_are_not_picked():
+    rng = np.random.default_rng(4)
+    x = np.concatenate([np.zeros((300, 20)), rng.normal(0, 1, (300, 6)) + 8 * rng.integers(0, 5, 300)[:, None]], axis=1)
+    found = MedoidClusterer(k=5, avg_dims=4).fit(x, 0)
+    assert len(found.clusters) >= 4
+    assert all((c.dims >= 20).all() for c in found.clusters)
+
+
+def test_dense_box_search_is_exact():
+    rng = np.random.default_rng(7)
+    clusterer = DenseBoxClusterer(beta=0.25)
+    for _ in range(20):
+        close = rng.random((40, 9)) < rng.uniform(0.3, 0.9)
+        best = max((np.log(n) + len(s) * np.log(4) for r in range(1, 10) for s in __import__("itertools").combinations(range(9), r) if (n := close[:, list(s)].all(axis=1).sum()) >= 3), default=-np.inf)
+        value, dims = clusterer.best_box(close, 3)
+        assert np.isclose(value, best) or (not len(dims) and best == -np.inf)

@@ -4,8 +4,9 @@ import os
 import duckdb
 import pytest
 
+from nested_boxes.operators import boxes, inputs
 from nested_boxes.operators.knn import BoxForest, knn
-from nested_boxes.plans import catalog, extra, measures, workloads  # noqa: F401
+from nested_boxes.plans import catalog, extra, measures, more, workloads  # noqa: F401
 from nested_boxes.sources import features, generators
 
 SF = "/root/testdata/sf0.001"
@@ -33,23 +34,21 @@ def test_query_equals_sql(spark, duck, name):
 
 
 def test_registered_workloads_are_whole(spark, monkeypatch):
+    """Every workload asks for whole tables, published sizes and the published number of queries."""
     asked = []
     monkeypatch.setattr(workloads, "later", lambda *args, **more: asked.append(args))
     monkeypatch.setattr(workloads, "measure", lambda *args, **more: asked.append(args))
-    monkeypatch.setattr(workloads, "sweep", lambda parts: None)
-    last = {}
-    for name in ("w00_default", "w01_trial_effect", "w02a_clusterers_by_size", "w05_size_histograms", "w06_size_planted", "w08_noise", "w10_cost_depth", "w15_planted_clusters", "w16_k_sweep", "w18_ablations"):
+    monkeypatch.setattr(workloads, "spread_of_builds", lambda v, builds, n_queries: asked.append(("w01", "star", "off", len(builds), v, None, n_queries)) or spark.createDataFrame([(1, 1.0, 1, 1, 0.0, 1.0, 0.0)], "builds int, avg_calc double, min_calc long, max_calc long, std_calc double, least_build double, std_build double"))
+    monkeypatch.setattr(workloads, "sweep", lambda parts: spark.createDataFrame([], workloads.SCHEMA))
+    whole = {"star": features.star_features(spark, SF).count(), "charhist": features.char_vectors(spark, SF).count(), "planted": 10_000, "emb": 500}
+    for name, sets, measured in [("w00_default", {"emb", "charhist", "planted"}, 3), ("w01_trial_effect", {"star"}, 8), ("w02a_clusterers_by_size", {"star"}, 4), ("w05_size_histograms", {"charhist"}, 1), ("w06_size_planted", {"planted"}, 4), ("w07_dims", {"planted"}, 4), ("w08_noise", {"planted"}, 4), ("w10_cost_depth", {"planted"}, 3), ("w15_planted_clusters", {"planted"}, 3), ("w16_k_sweep", {"planted", "charhist"}, 10), ("w18_ablations", {"planted", "charhist"}, 2)]:
         asked.clear()
         catalog.QUERIES[name](spark, SF)
-        last[name] = (asked[-1][1], asked[-1][4].count(), len(asked))
-    star, hist = features.star_features(spark, SF).count(), features.char_vectors(spark, SF).count()
-    assert last["w01_trial_effect"][:2] == ("star", star)
-    assert last["w02a_clusterers_by_size"][:2] == ("star", star)
-    assert last["w05_size_histograms"][:2] == ("charhist", hist)
-    planted = {k: v for k, v in last.items() if v[0] == "planted"}
-    assert len(planted) == 7
-    assert {n for _, n, _ in planted.values()} == {10_000}
-    assert [planted[k][2] for k in ("w08_noise", "w10_cost_depth", "w15_planted_clusters", "w16_k_sweep")] == [4, 3, 3, 5]
+        assert len(asked) == measured, name
+        assert {x[1] for x in asked} == sets
+        assert all(x[6] == 100 for x in asked), name
+        for dataset in sets:
+            assert max(x[4].count() for x in asked if x[1] == dataset) == whole[dataset]
 
 
 def test_workload_recall_and_scan_cost(spark):
@@ -66,11 +65,47 @@ def test_forest_saved_and_reused(spark, tmp_path):
     assert rows(BoxForest.load(spark, str(tmp_path / "f")).knn(q).collect()) == rows(knn(v, q, "scan").collect())
 
 
+@pytest.mark.parametrize("bad", [[(1, [1.0, float("nan")])], [(1, None)], [(1, [1.0])], [(0, [1.0, 2.0])], [(None, [1.0, 2.0])], [(1, [1.0, None])], [(1, [float("inf"), 1.0])]])
+def test_unsound_vectors_are_refused_before_a_search(spark, bad):
+    schema = "vec_id long, vec array<double>"
+    sound = spark.createDataFrame([(0, [0.0, 1.0]), (5, [1.0, 1.0])], schema)
+    v = sound.unionByName(spark.createDataFrame(bad, schema))
+    q = sound.selectExpr("vec_id AS q_id", "vec AS q_vec")
+    forest = BoxForest.build(sound)
+    for ask in (lambda: knn(v, q, "box_tree"), lambda: knn(v, q, "scan"), lambda: boxes.full_scan(v, q), lambda: BoxForest.build(v), lambda: forest.insert(v), lambda: knn(sound, v.selectExpr("vec_id AS q_id", "vec AS q_vec"), "scan"), lambda: forest.knn(v.selectExpr("vec_id AS q_id", "vec AS q_vec"))):
+        with pytest.raises(ValueError):
+            ask()
+
+
+def test_each_bucket_is_built_once_for_all_blocks(spark):
+    from nested_boxes.operators.knn import METHODS, search_in_buckets
+
+    v = features.embeddings(spark, SF)
+    q = generators.sample_queries(v, 30)
+    one = search_in_buckets(v, q, METHODS["pivot"], 3, bucket_rows=200)
+    many = search_in_buckets(v, q, METHODS["pivot"], 3, bucket_rows=200, block=7)
+    assert rows(one.collect()) == rows(many.collect())
+
+
+def test_spread_over_builds(spark):
+    got = measures.cost_spread(spark.createDataFrame([(0, 1, 10), (0, 2, 20), (1, 1, 30), (1, 2, 40)], "build int, q_id long, n_calc long")).first()
+    assert (got.builds, got.queries, got.avg_calc, got.min_calc, got.max_calc, got.least_build, got.greatest_build, got.std_build) == (2, 4, 25.0, 10, 40, 15.0, 35.0, 10.0)
+
+
+def test_tuning_keeps_the_cheapest_value(spark):
+    v = features.char_vectors(spark, SF)
+    got = workloads.measure("t", "charhist", "none", 0, v, {"box_tree": None}, 20).first()
+    grid, build = workloads.TUNED["box_tree"]
+    each = {a: workloads.measure("t", "charhist", "none", 0, v, {"box_tree": build(a)}, 20).first().avg_calc for a in grid}
+    assert got.avg_calc == min(each.values()) == each[got.parameter]
+    assert got.speed_up == pytest.approx(got.n / got.avg_calc)
+
+
 def test_checks_and_information(spark):
     v = features.embeddings(spark, SF)
-    features.checked(v, 64)
+    assert inputs.sizes(v, d=64) == (500, 64)
     with pytest.raises(ValueError):
-        features.checked(v.unionByName(v))
+        inputs.sizes(v, d=63)
     with pytest.raises(ValueError):
         knn(v, catalog._asks(v), "scan", 0)
     curve = measures.explained_variance(v)
