@@ -26,11 +26,25 @@ def page_capacity(d: int, page_bytes: int = 4096, width: int = 8) -> tuple[int,
 
 
 class _Entry:
-    __slots__ = ("children", "level", "low", "rows", "up")
+    """A node; an inner one holds its children's corners side by side, in arrays with room for one child too many."""
+
+    __slots__ = ("children", "level", "low", "lows", "rows", "up", "ups")
 
     def __init__(self, level: int):
         self.level, self.children, self.rows = level, [], []
-        self.low = self.up = None
+        self.low = self.up = self.lows = self.ups = None
+
+    def take(self, children: list, room: int) -> None:
+        self.children = list(children)
+        d = len(children[0].low)
+        self.lows, self.ups = np.empty((max(room, len(children)) + 1, d)), np.empty((max(room, len(children)) + 1, d))
+        for i, c in enumerate(self.children):
+            self.lows[i], self.ups[i] = c.low, c.up
+
+    def add(self, child: _Entry) -> None:
+        n = len(self.children)
+        self.children.append(child)
+        self.lows[n], self.ups[n] = child.low, child.up
 
 
 class RectTree:
@@ -72,7 +86,7 @@ class RectTree:
             upper = []
             for group in tiles(centres, np.arange(len(now)), self.fan, 0):
                 e = _Entry(level)
-                e.children = [now[i] for i in group]
+                e.take([now[i] for i in group], self.fan)
                 e.low, e.up = np.min([c.low for c in e.children], axis=0), np.max([c.up for c in e.children], axis=0)
                 upper.append(e)
             now = upper
@@ -82,32 +96,50 @@ class RectTree:
     def _bounds(self, e: _Entry) -> tuple[np.ndarray, np.ndarray]:
         """Lower and upper corners of the entry's items."""
         if e.level:
-            return np.stack([c.low for c in e.children]), np.stack([c.up for c in e.children])
+            n = len(e.children)
+            return e.lows[:n], e.ups[:n]
         return self.x[e.rows], self.x[e.rows]
 
     def _fit(self, e: _Entry) -> None:
         low, up = self._bounds(e)
         e.low, e.up = low.min(axis=0), up.max(axis=0)
 
+    def _fit_path(self, path: list[_Entry], slots: list[int]) -> None:
+        """Tight corners from the last entry of a path up; slots are the places of the entries below in those above."""
+        for i in range(len(path) - 1, -1, -1):
+            self._fit(path[i])
+            if i:
+                path[i - 1].lows[slots[i - 1]], path[i - 1].ups[slots[i - 1]] = path[i].low, path[i].up
+
+    def _choose(self, e: _Entry, low: np.ndarray, up: np.ndarray) -> int:
+        """The child that takes an item: with leaves below by least growth of overlap, else of volume; then of margin."""
+        lows, ups = self._bounds(e)
+        new_low, new_up = np.minimum(lows, low), np.maximum(ups, up)
+        margin = (new_up - new_low).sum(axis=1) - (ups - lows).sum(axis=1)
+        if e.level == 1:
+            def overlap(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+                side = np.maximum(0, np.minimum(b[:, None], ups[None]) - np.maximum(a[:, None], lows[None]))
+                return np.prod(side + 1e-12, axis=2).sum(axis=1)
+
+            change = overlap(new_low, new_up) - overlap(lows, ups)
+        else:
+            change = np.prod(new_up - new_low + 1e-12, axis=1) - np.prod(ups - lows + 1e-12, axis=1)
+        return int(np.lexsort((margin, change))[0])
+
     def _insert(self, item: object, level: int, low: np.ndarray, up: np.ndarray) -> None:
-        path = [self.root]
+        path, slots = [self.root], []
         while path[-1].level > level:
-            e = path[-1]
-            lows, ups = self._bounds(e)
-            new_low, new_up = np.minimum(lows, low), np.maximum(ups, up)
-            margin = (new_up - new_low).sum(axis=1) - (ups - lows).sum(axis=1)
-            if e.level == 1:
-                def overlap(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-                    side = np.maximum(0, np.minimum(b[:, None], ups[None]) - np.maximum(a[:, None], lows[None]))
-                    return np.prod(side + 1e-12, axis=2).sum(axis=1)
-
-                change = overlap(new_low, new_up) - overlap(lows, ups)
-            else:
-                change = np.prod(new_up - new_low + 1e-12, axis=1) - np.prod(ups - lows + 1e-12, axis=1)
-            path.append(e.children[int(np.lexsort((margin, change))[0])])
-        (path[-1].children if level else path[-1].rows).append(item)
-        for e in reversed(path):
-            self._fit(e)
+            slots.append(self._choose(path[-1], low, up))
+            path.append(path[-1].children[slots[-1]])
+        if level:
+            path[-1].add(item)
+        else:
+            path[-1].rows.append(item)
+        for i in range(len(path) - 1, -1, -1):  # an item only stretches what it goes into
+            e = path[i]
+            e.low, e.up = (low.copy(), up.copy()) if e.low is None else (np.minimum(e.low, low), np.maximum(e.up, up))
+            if i:
+                path[i - 1].lows[slots[i - 1]], path[i - 1].ups[slots[i - 1]] = e.low, e.up
         for depth in range(len(path) - 1, -1, -1):
             e = path[depth]
             items = e.children if e.level else e.rows
@@ -119,45 +151,56 @@ class RectTree:
                 away = np.linalg.norm((lows + ups) / 2 - (e.low + e.up) / 2, axis=1)
                 out = np.argsort(-away, kind="stable")[: max(1, int(0.3 * len(items)))]
                 moved = [(items[i], lows[i].copy(), ups[i].copy()) for i in out]
-                for i in sorted(out.tolist(), reverse=True):
-                    del items[i]
-                for x in reversed(path[: depth + 1]):
-                    self._fit(x)
+                gone = set(out.tolist())
+                self._keep(e, [x for i, x in enumerate(items) if i not in gone])
+                self._fit_path(path[: depth + 1], slots)
                 for it, a, b in reversed(moved):
                     self._insert(it, e.level, a, b)
                 break
             new = self._split(e, lows, ups)
             if depth:
-                path[depth - 1].children.append(new)
-                for x in reversed(path[:depth]):
-                    self._fit(x)
+                above = path[depth - 1]
+                above.lows[slots[depth - 1]], above.ups[slots[depth - 1]] = e.low, e.up
+                above.add(new)
             else:
                 self.root = _Entry(e.level + 1)
-                self.root.children = [e, new]
+                self.root.take([e, new], self.fan)
                 self._fit(self.root)
 
+    def _keep(self, e: _Entry, items: list) -> None:
+        if e.level:
+            e.take(items, self.fan)
+        else:
+            e.rows = items
+
     def _split(self, e: _Entry, lows: np.ndarray, ups: np.ndarray) -> _Entry:
+        """Along the axis with the least sum of margins, where the halves overlap least, then have the least volume."""
         n = len(lows)
         least = max(1, int(0.4 * n))
-        best: tuple | None = None
-        for axis in range(lows.shape[1]):
-            order = np.lexsort((ups[:, axis], lows[:, axis]))
-            a_low, a_up = np.minimum.accumulate(lows[order]), np.maximum.accumulate(ups[order])
-            b_low, b_up = np.minimum.accumulate(lows[order][::-1])[::-1], np.maximum.accumulate(ups[order][::-1])[::-1]
-            cut = np.arange(least, n - least + 1)
-            margin = float((a_up[cut - 1] - a_low[cut - 1] + b_up[cut] - b_low[cut]).sum())
-            if best is None or margin < best[0]:
-                side = np.maximum(0, np.minimum(a_up[cut - 1], b_up[cut]) - np.maximum(a_low[cut - 1], b_low[cut]))
-                volume = np.prod(a_up[cut - 1] - a_low[cut - 1] + 1e-12, axis=1) + np.prod(b_up[cut] - b_low[cut] + 1e-12, axis=1)
-                best = (margin, order, int(cut[np.lexsort((volume, np.prod(side, axis=1)))[0]]))
-        _, order, at = best
+        cut = np.arange(least, n - least + 1)
+        by_up = np.argsort(ups, axis=0, kind="stable")
+        order = np.take_along_axis(by_up, np.argsort(np.take_along_axis(lows, by_up, axis=0), axis=0, kind="stable"), axis=0)
+
+        def halves(of: np.ndarray) -> tuple[np.ndarray, ...]:
+            """Corners of the first items and of the others at every cut, for axes x items orders."""
+            a, b = lows[of], ups[of]
+            return (np.minimum.accumulate(a, axis=1)[:, cut - 1], np.maximum.accumulate(b, axis=1)[:, cut - 1], np.minimum.accumulate(a[:, ::-1], axis=1)[:, ::-1][:, cut], np.maximum.accumulate(b[:, ::-1], axis=1)[:, ::-1][:, cut])
+
+        step = max(1, (1 << 20) // max(1, lows.size))
+        margins = []
+        for i in range(0, lows.shape[1], step):
+            a_low, a_up, b_low, b_up = halves(order.T[i : i + step])
+            margins.append((a_up - a_low + b_up - b_low).sum(axis=(1, 2)))
+        best = order[:, int(np.concatenate(margins).argmin())]
+        a_low, a_up, b_low, b_up = (c[0] for c in halves(best[None]))
+        side = np.maximum(0, np.minimum(a_up, b_up) - np.maximum(a_low, b_low))
+        volume = np.prod(a_up - a_low + 1e-12, axis=1) + np.prod(b_up - b_low + 1e-12, axis=1)
+        at = int(cut[np.lexsort((volume, np.prod(side, axis=1)))[0]])
         items = e.children if e.level else e.rows
         new = _Entry(e.level)
-        kept, gone = [items[i] for i in order[:at]], [items[i] for i in order[at:]]
-        if e.level:
-            e.children, new.children = kept, gone
-        else:
-            e.rows, new.rows = kept, gone
+        kept, gone = [items[i] for i in best[:at]], [items[i] for i in best[at:]]
+        self._keep(e, kept)
+        self._keep(new, gone)
         self._fit(e)
         self._fit(new)
         return new
