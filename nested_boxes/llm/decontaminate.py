@@ -17,10 +17,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textcore import Words, as_bytes, pieces, prepare, text_buffer, unpacked, with_rest, word_keys, word_list
+from .textcore import Words, as_bytes, named, pieces, prepare, text_buffer, unpacked, with_rest, word_keys, word_list
 
 SAMPLE_EVERY = 16
 SHARD_BYTES = 1 << 20
@@ -140,7 +141,7 @@ def in_order(items: set[str | None]) -> list[str | None]:
 class PhraseSet:
     """Windows of test items over their own alphabet."""
 
-    def __init__(self, items: list[tuple[object | None, str | None]], width: int = 10, max_windows: int = 4_000_000):
+    def __init__(self, items: list[tuple[object | None, str | None]], width: int = 10):
         texts = [(None if i is None else str(i), word_list(t)) for i, t in items if t]
         keys = [(i, word_keys(w)) for i, w in texts if w]
         self.vocabulary = np.unique(np.concatenate([k for _, k in keys])) if keys else np.zeros(0, np.uint64)
@@ -151,8 +152,6 @@ class PhraseSet:
             w = min(width, len(symbols))
             for s in range(len(symbols) - w + 1):
                 owners.setdefault(tuple(symbols[s : s + w]), set()).add(item)
-            if len(owners) > max_windows:
-                raise ValueError(f"the test items have more than max_windows={max_windows} different windows")
         by_length: dict[int, list[tuple[int, ...]]] = {}
         for window in owners:
             by_length.setdefault(len(window), []).append(window)
@@ -197,66 +196,148 @@ def scan(phrases: PhraseSet, data: np.ndarray, at: np.ndarray) -> tuple[Words, n
     return words, np.cumsum(change[:-1]) > 0, found
 
 
-def removal_spans(words: Words, hit: np.ndarray, doc: int) -> list[tuple[int, int]]:
-    """Byte spans (in the shard) of the document's maximal runs of hit words."""
-    a, b = words.at[doc], words.at[doc + 1]
-    own = np.concatenate([[False], hit[a:b], [False]])
-    edges = np.flatnonzero(own[1:] != own[:-1])
-    return [(int(words.start[a + s]), int(words.end[a + e - 1])) for s, e in zip(edges[::2], edges[1::2], strict=True)]
+def phrase_sets(benchmark: DataFrame, item_id: str = "item_id", text: str = "text", width: int = 10, block_words: int = 1_000_000) -> list[PhraseSet]:
+    """The items in sets of about `block_words` words, read one after the other; a set is what one broadcast and one scan hold."""
+    sets, block, words = [], [], 0
+    for r in benchmark.select(named(item_id).cast("string").alias("i"), named(text).alias("t")).toLocalIterator():
+        n = len(word_list(r.t)) if r.t else 0
+        if block and words + n > block_words:
+            sets.append(PhraseSet(block, width))
+            block, words = [], 0
+        block.append((r.i, r.t))
+        words += n
+    return [*sets, PhraseSet(block, width)]
 
 
-def phrase_set(benchmark: DataFrame, item_id: str = "item_id", text: str = "text", width: int = 10, max_items: int = 1_000_000) -> PhraseSet:
-    rows = benchmark.select(F.col(item_id).cast("string").alias("i"), F.col(text).alias("t")).limit(max_items + 1).collect()
-    if len(rows) > max_items:
-        raise ValueError(f"more than max_items={max_items} test items")
-    return PhraseSet([(r.i, r.t) for r in rows], width)
+def _runs(words: Words, hit: np.ndarray, d: int, at: np.ndarray) -> list[dict]:
+    """Maximal runs of hit words of a document: first and last word, and byte range."""
+    own = np.flatnonzero(hit[words.at[d] : words.at[d + 1]])
+    if not len(own):
+        return []
+    edge = np.flatnonzero(np.diff(own) > 1)
+    first, last = own[np.concatenate([[0], edge + 1])], own[np.concatenate([edge, [len(own) - 1]])]
+    base = words.at[d]
+    return [{"first": int(a), "last": int(b), "start": int(words.start[base + a] - at[d]), "end": int(words.end[base + b] - at[d])} for a, b in zip(first, last, strict=True)]
 
 
-def find_leaks(docs: DataFrame, phrases: PhraseSet, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+def joined_runs(runs: list[dict]) -> list[dict]:
+    """Runs that meet or touch, as one."""
+    out: list[dict] = []
+    for r in sorted(runs, key=lambda r: (r["first"], r["last"])):
+        if out and r["first"] <= out[-1]["last"] + 1:
+            if r["last"] > out[-1]["last"]:
+                out[-1] = out[-1] | {"last": r["last"], "end": r["end"]}
+        else:
+            out.append(r)
+    return out
+
+
+RUN = "array<struct<first:int,last:int,start:long,end:long>>"
+RUN_KIND = pa.list_(pa.struct([("first", pa.int32()), ("last", pa.int32()), ("start", pa.int64()), ("end", pa.int64())]))
+
+
+def _hits_of_many(texts: DataFrame, sets: list[PhraseSet]) -> DataFrame:
+    """(__a, __b, runs, items) of texts (__t, and two hashes __a and __b of it) with a hit: each set scans on its own, a text's hits are put together."""
+    share, out = texts.sparkSession.sparkContext.broadcast, None
+
+    def scanned(shared: Broadcast) -> DataFrame:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for part in pieces(batches, "__t", SHARD_BYTES):
+                data, at = text_buffer(part.column(0))
+                words, hit, found = scan(shared.value, data, at)
+                some = [d for d in range(words.n_docs) if hit[words.at[d] : words.at[d + 1]].any()]
+                take = pa.array(some, pa.int64())
+                yield pa.RecordBatch.from_arrays([part.column(1).take(take), part.column(2).take(take), pa.array([_runs(words, hit, d, at) for d in some], RUN_KIND), pa.array([in_order(found[d]) for d in some], pa.list_(pa.string()))], ["__a", "__b", "runs", "items"])
+
+        return texts.mapInArrow(run, f"__a long, __b long, runs {RUN}, items array<string>")
+
+    for own in sets:
+        part = scanned(share(own))
+        out = part if out is None else out.unionByName(part)
+    return out.groupBy("__a", "__b").agg(F.flatten(F.collect_set("runs")).alias("runs"), F.array_distinct(F.flatten(F.collect_set("items"))).alias("items"))
+
+
+def _with_hits(docs: DataFrame, sets: list[PhraseSet]) -> DataFrame:
+    """docs (with __t) and the runs and items of each row."""
+    keyed = docs.withColumns({"__a": F.xxhash64("__t"), "__b": F.xxhash64(F.lit(1), "__t")})
+    return keyed.join(_hits_of_many(keyed.select("__t", "__a", "__b"), sets).hint("merge"), ["__a", "__b"], "left")
+
+
+def find_leaks(docs: DataFrame, phrases: PhraseSet | list[PhraseSet], doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, n_words, n_hit, n_items, items array, spans array of byte ranges) of every document."""
     prepare(docs.sparkSession)
-    shared = docs.sparkSession.sparkContext.broadcast(phrases)
+    sets = phrases if isinstance(phrases, list) else [phrases]
+    kind = docs.schema[doc_id].dataType.simpleString()
+    schema = f"doc_id {kind}, n_words long, n_hit long, n_items long, items array<string>, spans array<struct<start:long,end:long>>"
+    names, span_kind = ["doc_id", "n_words", "n_hit", "n_items", "items", "spans"], pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
+    rows = docs.select(named(doc_id).alias("doc_id"), as_bytes(named(text)).alias("__t"))
+
+    def told(part: pa.RecordBatch, words: Words, runs: list[list[dict]], items: list[list]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([part.column(0), pa.array(np.diff(words.at), pa.int64()), pa.array([sum(r["last"] - r["first"] + 1 for r in own) for own in runs], pa.int64()), pa.array([len(x) for x in items], pa.int64()), pa.array(items, pa.list_(pa.string())), pa.array([[{"start": r["start"], "end": r["end"]} for r in own] for own in runs], span_kind)], names)
+
+    if len(sets) > 1:
+        def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for part in pieces(batches, "__t", SHARD_BYTES):
+                words = Words(*text_buffer(part.column(1)))
+                yield told(part, words, [joined_runs(r or []) for r in part.column(2).to_pylist()], [in_order(set(i or [])) for i in part.column(3).to_pylist()])
+
+        return _with_hits(rows, sets).select("doc_id", "__t", "runs", "items").mapInArrow(merge, schema)
+    shared = docs.sparkSession.sparkContext.broadcast(sets[0])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in pieces(batches, "__text", SHARD_BYTES):
+        for part in pieces(batches, "__t", SHARD_BYTES):
             data, at = text_buffer(part.column(1))
             words, hit, found = scan(shared.value, data, at)
             total = np.concatenate([[0], np.cumsum(hit)])
-            n_hit = total[words.at[1:]] - total[words.at[:-1]]
-            spans = [[{"start": s - int(at[d]), "end": e - int(at[d])} for s, e in removal_spans(words, hit, d)] if n_hit[d] else [] for d in range(words.n_docs)]
-            items = [in_order(x) for x in found]
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(np.diff(words.at), pa.int64()), pa.array(n_hit, pa.int64()), pa.array([len(x) for x in items], pa.int64()), pa.array(items, pa.list_(pa.string())), pa.array(spans, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])))], ["doc_id", "n_words", "n_hit", "n_items", "items", "spans"])
+            any_hit = total[words.at[1:]] > total[words.at[:-1]]
+            yield told(part, words, [_runs(words, hit, d, at) if any_hit[d] else [] for d in range(words.n_docs)], [in_order(x) for x in found])
 
-    kind = docs.schema[doc_id].dataType.simpleString()
-    return docs.select(F.col(doc_id).alias("doc_id"), as_bytes(text).alias("__text")).mapInArrow(run, f"doc_id {kind}, n_words long, n_hit long, n_items long, items array<string>, spans array<struct<start:long,end:long>>")
+    return rows.mapInArrow(run, schema)
 
 
 def digest(leaks: DataFrame) -> DataFrame:
     return leaks.select("doc_id", "n_words", "n_hit", "n_items", F.sha2(F.concat_ws(",", "items"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
-def remove_leaks(docs: DataFrame, phrases: PhraseSet, text: str = "text") -> DataFrame:
+def remove_leaks(docs: DataFrame, phrases: PhraseSet | list[PhraseSet], text: str = "text") -> DataFrame:
     """The rows with their hit spans cut from the text; a text that keeps no word after a cut goes."""
     prepare(docs.sparkSession)
-    shared = docs.sparkSession.sparkContext.broadcast(phrases)
+    sets = phrases if isinstance(phrases, list) else [phrases]
     both = with_rest(docs, text)
 
+    def without(data: bytes, runs: list[dict]) -> str:
+        left, kept = 0, []
+        for r in runs:
+            kept.append(data[left : r["start"]])
+            left = r["end"]
+        return b"".join([*kept, data[left:]]).decode()
+
+    def cleaned(part: pa.RecordBatch, words: Words, runs: list[list[dict]]) -> pa.RecordBatch:
+        if not any(runs):
+            return part
+        out, n = part.column(0).to_pylist(), np.diff(words.at)
+        keep = [sum(r["last"] - r["first"] + 1 for r in own) < max(1, m) for own, m in zip(runs, n.tolist(), strict=True)]
+        for d, own in enumerate(runs):
+            if own:
+                out[d] = without(out[d].encode(), own)
+        return part.set_column(0, part.schema.field(0), pa.array(out, part.schema.field(0).type)).filter(pa.array(keep))
+
+    if len(sets) > 1:
+        def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for part in pieces(batches, "text", SHARD_BYTES):
+                two = pa.RecordBatch.from_arrays(part.columns[:2], ["text", "rest"])
+                yield cleaned(two, Words(*text_buffer(part.column(0))), [joined_runs(r or []) for r in part.column(2).to_pylist()])
+
+        found = _with_hits(both.withColumn("__t", as_bytes("text")), sets).select("text", "rest", "runs")
+        return found.mapInArrow(merge, both.schema).select(*unpacked(docs, text))
+    shared = docs.sparkSession.sparkContext.broadcast(sets[0])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in pieces(batches, "text", SHARD_BYTES):
             data, at = text_buffer(part.column(0))
             words, hit, _ = scan(shared.value, data, at)
             total = np.concatenate([[0], np.cumsum(hit)])
-            n_hit = total[words.at[1:]] - total[words.at[:-1]]
-            if not n_hit.any():
-                yield part
-                continue
-            out, keep = part.column(0).to_pylist(), n_hit < np.maximum(1, np.diff(words.at))
-            for d in np.flatnonzero(n_hit).tolist():
-                left, kept = int(at[d]), []
-                for s, e in removal_spans(words, hit, d):
-                    kept.append(data[left:s].tobytes())
-                    left = e
-                out[d] = b"".join([*kept, data[left : at[d + 1]].tobytes()]).decode()
-            yield part.set_column(0, part.schema.field(0), pa.array(out, part.schema.field(0).type)).filter(pa.array(keep))
+            any_hit = total[words.at[1:]] > total[words.at[:-1]]
+            yield cleaned(part, words, [_runs(words, hit, d, at) if any_hit[d] else [] for d in range(words.n_docs)])
 
     return both.mapInArrow(run, both.schema).select(*unpacked(docs, text))

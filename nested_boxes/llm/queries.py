@@ -44,7 +44,7 @@ def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
-    phrases = decontaminate.phrase_set(table(spark, sf_dir, "benchmark"))
+    phrases = decontaminate.phrase_sets(table(spark, sf_dir, "benchmark"))
     return decontaminate.digest(decontaminate.find_leaks(table(spark, sf_dir, "documents"), phrases))
 
 

@@ -319,7 +319,7 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     whole = whole.where(F.col("hi") - F.col("lo") >= report).withColumn("full", F.col("hi") - F.col("lo") >= length)
     # classes that meet others of their anchor; those of two or more rows are there as partners only
     groups = classes.groupBy("ah").agg(F.count("*").alias("d"), F.max((F.col("n") == 1).cast("int")).alias("any")).where("d > 1 AND any = 1").select("ah", "d")
-    open_classes = cut(classes.join(groups.hint("merge"), "ah").select("ah", "d", (F.col("n") == 1).alias("open"), "one.*").withColumn("p", place.cast("int")).select("ah", "d", "open", *ROW_KEY, "p", lo, hi))
+    open_classes = cut(_salted(classes, groups, "ah", by=["ch"]).select("ah", "d", (F.col("n") == 1).alias("open"), "one.*").withColumn("p", place.cast("int")).select("ah", "d", "open", *ROW_KEY, "p", lo, hi))
     kind = "ah long, open boolean, __d long, __h long, p int, left binary, right binary"
 
     def contexts(chosen: DataFrame) -> DataFrame:
@@ -379,10 +379,10 @@ def covered_ranges(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     return result
 
 
-def _salted(many: DataFrame, few: DataFrame, key: str, how: str = "inner") -> DataFrame:
-    """A join in which the rows of a frequent key are dealt to SALTS parts; `few` has one row a key."""
+def _salted(many: DataFrame, few: DataFrame, key: str, how: str = "inner", by: list[str] = ROW_KEY) -> DataFrame:
+    """A join in which the rows of a frequent key are dealt to SALTS parts, by other columns; `few` has one row a key."""
     salts = F.explode(F.array(*(F.lit(i) for i in range(SALTS))))
-    dealt = many.withColumn("salt", F.pmod(F.xxhash64(*ROW_KEY), F.lit(SALTS)).cast("int"))
+    dealt = many.withColumn("salt", F.pmod(F.xxhash64(*by), F.lit(SALTS)).cast("int"))
     return dealt.join(few.withColumn("salt", salts).hint("merge"), [key, "salt"], how).drop("salt")
 
 

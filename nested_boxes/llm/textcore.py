@@ -221,6 +221,12 @@ def shared_folder(spark: SparkSession) -> str:
     return where
 
 
+def remove_folder(spark: SparkSession, folder: str) -> None:
+    """Removes a folder of our own from the shared file system."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def cut(frame: DataFrame) -> DataFrame:
     """Cuts the lineage with a reliable checkpoint in the shared folder."""
     context = frame.sparkSession.sparkContext

@@ -221,7 +221,7 @@ def test_fm_index_and_decontamination(spark):
 def test_benchmark_items_without_id(spark):
     passage, shared = "one two three four five six seven eight nine ten", "red blue green black white pink grey gold brown teal"
     benchmark = spark.createDataFrame([(None, passage), (None, shared), ("s", shared), (None, None), (None, "...")], "item_id string, text string")
-    set_ = decontaminate.phrase_set(benchmark)
+    set_ = decontaminate.phrase_sets(benchmark)
     texts = [f"a {passage} b", f"{shared} {passage}", "nothing here"]
     got = {r.doc_id: r for r in decontaminate.find_leaks(docs(spark, texts), set_).collect()}
     assert [(got[i].n_hit, got[i].n_items, got[i].items) for i in range(3)] == [(10, 1, [None]), (20, 2, [None, "s"]), (0, 0, [])]
@@ -230,6 +230,22 @@ def test_benchmark_items_without_id(spark):
     assert {r.doc_id: r.text for r in decontaminate.remove_leaks(docs(spark, texts), set_).collect()} == {0: "a  b", 2: "nothing here"}
 
 
+def test_benchmark_in_several_sets(spark):
+    """Sets of few words give what one set gives, also where passages of different sets meet in a text."""
+    rng = random.Random(31)
+    vocabulary = [f"w{i}" for i in range(60)]
+    items = [(str(i), words(rng, rng.randint(3, 25), vocabulary)) for i in range(30)]
+    benchmark = spark.createDataFrame([*items, (None, items[3][1]), ("x", None)], "item_id string, text string")
+    texts = [*EDGES, *(" ".join([words(rng, rng.randint(0, 5), vocabulary), rng.choice(items)[1], rng.choice(items)[1]]) for _ in range(60))]
+    texts += texts[-3:]
+    one, many = decontaminate.phrase_sets(benchmark), decontaminate.phrase_sets(benchmark, block_words=40)
+    assert len(one) == 1
+    assert len(many) > 5
+    frame = docs(spark, texts)
+    assert sorted(map(str, decontaminate.find_leaks(frame, one).collect())) == sorted(map(str, decontaminate.find_leaks(frame, many).collect()))
+    assert sorted(map(str, decontaminate.remove_leaks(frame, one).collect())) == sorted(map(str, decontaminate.remove_leaks(frame, many).collect()))
+
+
 def test_licenses(spark):
     texts = [*EDGES, "All rights  reserved. cc-by CC BY", "Licensed under the Apache License, Version 2.0.", "Permission is hereby granted, free of charge, to any other person obtaining a copy of this software"]
     got = {r.doc_id: r for r in licenses.scan_licenses(docs(spark, texts + texts[-3:-2])).collect()}
