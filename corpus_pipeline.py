@@ -23,7 +23,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return decontaminate.remove_leaks(docs, decontaminate.phrase_set(table(spark, sf_dir, "benchmark")))
+    return decontaminate.remove_leaks(docs, decontaminate.phrase_sets(table(spark, sf_dir, "benchmark")))
 
 
 def private_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,14 +47,18 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over documents, each written as Parquet in the checkpoint folder and read again."""
+    """All stages over documents, each written as Parquet in the checkpoint folder and read again; a stage's input goes when its output is there."""
     import uuid
 
-    from nested_boxes.llm.textcore import shared_folder
+    from nested_boxes.llm.textcore import remove_folder, shared_folder
 
     folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
-    docs = table(spark, sf_dir, "documents")
+    docs, before = table(spark, sf_dir, "documents"), None
     for number, (name, stage) in enumerate(STAGES):
-        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{number}_{name}")
-        docs = spark.read.parquet(f"{folder}/{number}_{name}")
+        after = f"{folder}/{number}_{name}"
+        stage(spark, docs, sf_dir).write.parquet(after)
+        docs = spark.read.parquet(after)
+        if before is not None:
+            remove_folder(spark, before)
+        before = after
     return docs

@@ -56,21 +56,24 @@ def bucketed(vectors: DataFrame, bucket_rows: int, n: int | None = None) -> tupl
     return vectors.withColumn("bucket", F.pmod(F.xxhash64("vec_id"), F.lit(n_buckets)).cast("int")), n_buckets
 
 
-FOUND = "q_id long, vec_id long, raw double, n_region long, n_reduced long, n_object long"
+FOUND = "k int, q_id long, vec_id long, raw double, n_region long, n_reduced long, n_object long"
 
 
-def _answers(index: object, ask: pd.DataFrame, k: int) -> pd.DataFrame:
+def _answers(index: object, ask: pd.DataFrame, ks: tuple[int, ...]) -> pd.DataFrame:
     out = []
     for q_id, q in zip(ask["q_id"], matrix(ask["q_vec"]), strict=True):
-        ids, dist, cost = index.search(q, k)
-        out.append((np.full(len(ids), q_id), ids, dist, *(np.full(len(ids), c) for c in (cost.n_region, cost.n_reduced, cost.n_object))))
-    columns = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [[]] * 6
-    return pd.DataFrame(dict(zip(("q_id", "vec_id", "raw", "n_region", "n_reduced", "n_object"), columns, strict=True)))
+        for k in ks:
+            ids, dist, cost = index.search(q, k)
+            out.append((np.full(len(ids), k), np.full(len(ids), q_id), ids, dist, *(np.full(len(ids), c) for c in (cost.n_region, cost.n_reduced, cost.n_object))))
+    columns = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [[]] * 7
+    return pd.DataFrame(dict(zip(("k", "q_id", "vec_id", "raw", "n_region", "n_reduced", "n_object"), columns, strict=True)))
 
 
-def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k: int = 5, bucket_rows: int = BUCKET_ROWS, block: int = QUERY_BLOCK, n: int | None = None, n_queries: int | None = None) -> DataFrame:
+def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k: int | tuple[int, ...] = 5, bucket_rows: int = BUCKET_ROWS, block: int = QUERY_BLOCK, n: int | None = None, n_queries: int | None = None) -> DataFrame:
     """(q_id, vec_id, raw, n_region, n_reduced, n_object): each bucket's k best; the counters stand on a query's rows of a bucket.
 
+    Several k are asked of the same index; the rows then have a column k in front.
+
     Buckets are hash shares of bounded size, so skew cannot enter; queries (a stated set) go to every bucket, in blocks of
     about `block`, so that a worker holds one bucket and one block. Each bucket's index is built once: with one block where
     it is searched, with more ahead of the blocks, to which it goes as bytes.
@@ -79,15 +82,20 @@ def search_in_buckets(vectors: DataFrame, queries: DataFrame, build: Callable, k
     n_blocks = max(1, -(-(queries.count() if n_queries is None else n_queries) // block))
     asks = queries.select("q_id", "q_vec", F.pmod(F.xxhash64("q_id"), F.lit(n_blocks)).cast("int").alias("block"), F.explode(F.sequence(F.lit(0), F.lit(n_buckets - 1))).alias("bucket"))
 
+    ks = k if isinstance(k, tuple) else (k,)
+
+    def shown(found: DataFrame) -> DataFrame:
+        return found if isinstance(k, tuple) else found.drop("k")
+
     def grown(data: pd.DataFrame) -> object:
         data = data.sort_values("vec_id")
         return build(matrix(data["vec"]), data["vec_id"].to_numpy(np.int64))
 
     if n_blocks == 1:
-        return rows.groupBy("bucket").cogroup(asks.groupBy("bucket")).applyInPandas(lambda data, ask: _answers(grown(data), ask, k) if len(data) and len(ask) else _answers(None, ask[:0], k), FOUND)
+        return shown(rows.groupBy("bucket").cogroup(asks.groupBy("bucket")).applyInPandas(lambda data, ask: _answers(grown(data), ask, ks) if len(data) and len(ask) else _answers(None, ask[:0], ks), FOUND))
     indexes = rows.groupBy("bucket").applyInPandas(lambda data: pd.DataFrame({"bucket": [data["bucket"].iloc[0]], "index": [pickle.dumps(grown(data))]}), "bucket int, index binary")
     indexes = indexes.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(n_blocks - 1))))
-    return indexes.groupBy("bucket", "block").cogroup(asks.groupBy("bucket", "block")).applyInPandas(lambda held, ask: _answers(pickle.loads(held["index"].iloc[0]) if len(held) else None, ask if len(held) else ask[:0], k), FOUND)
+    return shown(indexes.groupBy("bucket", "block").cogroup(asks.groupBy("bucket", "block")).applyInPandas(lambda held, ask: _answers(pickle.loads(held["index"].iloc[0]) if len(held) else None, ask if len(held) else ask[:0], ks), FOUND))
 
 
 def knn(vectors: DataFrame, queries: DataFrame, method: str | Callable = "box_tree", k: int = 5, bucket_rows: int | None = None) -> DataFrame:

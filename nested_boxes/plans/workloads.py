@@ -2,15 +2,17 @@
 (workload, dataset, x_name, x_value, method, n, d, avg_calc, min_calc, max_calc, std_calc, relative_cost, recall, speed_up, parameter, seconds).
 
 `queries` and sizes are parameters; the defaults follow the published setup as far as the tables allow. Rectangle trees are
-built one object at a time. Where a method has a parameter of dimensionality, every value of its grid is measured on the data
+built one object at a time, with 4 KB pages of 4-byte coordinates. Where a method has a parameter of dimensionality, every value of its grid is measured on the data
 set and the one with the least mean calculations stays (`parameter`; ties to the smaller value).
 """
 
 from __future__ import annotations
 
+import threading
 import time
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from concurrent.futures import Future, ThreadPoolExecutor
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -30,11 +32,11 @@ ALL = ["scan", "box_tree", "rect_tree", "pca_rect_tree", "cutoff_rect_tree", "lo
 #: Values tried for a method's parameter of dimensionality, and the method with one.
 TUNED: dict[str, tuple[tuple[int, ...], Callable[[int], Callable]]] = {
     "box_tree": ((8, 16, 32), lambda a: lambda x, ids: BoxTree(x, ids, medoid_config(avg_dims=a))),
-    "pca_rect_tree": ((4, 8, 16), lambda r: lambda x, ids: ReducedRectTree(x, ids, "pca", r, insert="one_by_one")),
-    "cutoff_rect_tree": ((4, 8, 16), lambda r: lambda x, ids: ReducedRectTree(x, ids, "cutoff", r, insert="one_by_one")),
+    "pca_rect_tree": ((4, 8, 16), lambda r: lambda x, ids: ReducedRectTree(x, ids, "pca", r, insert="one_by_one", width=4)),
+    "cutoff_rect_tree": ((4, 8, 16), lambda r: lambda x, ids: ReducedRectTree(x, ids, "cutoff", r, insert="one_by_one", width=4)),
     "local_reduction": ((8, 16, 32), lambda r: lambda x, ids: LocalReductionIndex(x, ids, max_dim=r)),
 }
-PLAIN: dict[str, Callable] = METHODS | {"rect_tree": lambda x, ids: RectTree(x, ids, "one_by_one")}
+PLAIN: dict[str, Callable] = METHODS | {"rect_tree": lambda x, ids: RectTree(x, ids, "one_by_one", width=4)}
 
 # Data sets and the methods on them wait in pools of their own, as the former wait for the latter.
 _SETS, _METHODS = ThreadPoolExecutor(8), ThreadPoolExecutor(12)
@@ -47,30 +49,55 @@ def versions(name: str, build: Callable | None) -> list[tuple[int | None, Callab
     return [(None, build or PLAIN[name])]
 
 
-def measure(workload: str, dataset: str, x_name: str, x_value: float, vectors: DataFrame, methods: dict[str, Callable | None], n_queries: int = 100, k: int = 5) -> DataFrame:
-    """One row for each method on one data set; a method without a builder is the tuned or plain one of its name."""
-    spark = vectors.sparkSession
-    vectors = vectors.select("vec_id", "vec").persist()
-    n = vectors.count()
-    d = len(vectors.select("vec").first()[0]) if n else 0
-    queries = generators.sample_queries(vectors, n_queries).persist()
-    asked = queries.count()
-    truth = nearest(search_in_buckets(vectors, queries, METHODS["scan"], k, n=n, n_queries=asked), k).persist()
-    truth.count()
-
-    def one(name: str, parameter: int | None, build: Callable) -> tuple:
-        began = time.time()
-        found = search_in_buckets(vectors, queries, build, k, n=n, n_queries=asked).persist()
-        found.count()
-        seconds = time.time() - began
-        r = cost_report(found, n).crossJoin(recall_at_k(nearest(found, k), truth)).first()  # one row each
-        found.unpersist()
-        return (workload, dataset, x_name, float(x_value), name, n, d, r.avg_calc, r.min_calc, r.max_calc, r.std_calc, r.relative_cost, r.recall, r.speed_up, parameter, seconds)
-
-    jobs = {name: [_METHODS.submit(one, name, *v) for v in versions(name, build)] for name, build in methods.items()}
-    rows = [min((j.result() for j in own), key=lambda r: (r[7], r[14] or 0)) for own in jobs.values()]
-    for held in (vectors, queries, truth):
-        held.unpersist()
+_lock = threading.Lock()
+_users: dict[int, int] = {}
+
+
+@contextmanager
+def kept(frame: DataFrame) -> Iterator[DataFrame]:
+    """The frame, persisted as long as any measurement uses an equal one (persisting goes by plan)."""
+    key = frame.semanticHash()
+    with _lock:
+        _users[key] = _users.get(key, 0) + 1
+        frame.persist()
+    try:
+        yield frame
+    finally:
+        with _lock:
+            _users[key] -= 1
+            if not _users[key]:
+                frame.unpersist()
+
+
+def measure(workload: str, dataset: str, x_name: str, x_value: float | None, vectors: DataFrame, methods: dict[str, Callable | None], n_queries: int = 100, k: int | tuple[int, ...] = 5) -> DataFrame:
+    """One row for each method on one data set; a method without a builder is the tuned or plain one of its name.
+
+    With several k one index answers them all, and x is k; tuning goes by the mean over them.
+    """
+    spark, ks = vectors.sparkSession, k if isinstance(k, tuple) else (k,)
+    with kept(vectors.select("vec_id", "vec")) as vectors, kept(generators.sample_queries(vectors, n_queries)) as queries:
+        n, asked = vectors.count(), queries.count()
+        d = len(vectors.select("vec").first()[0]) if n else 0
+
+        def search(build: Callable) -> DataFrame:
+            return search_in_buckets(vectors, queries, build, ks, n=n, n_queries=asked)
+
+        def one(name: str, parameter: int | None, build: Callable) -> list[tuple]:
+            began = time.time()
+            found = search(build).persist()
+            found.count()
+            seconds, rows = time.time() - began, []
+            for own in ks:
+                part = found.where(F.col("k") == own).drop("k")
+                r = cost_report(part, n).crossJoin(recall_at_k(nearest(part, own), nearest(truth.where(F.col("k") == own).drop("k"), own))).first()  # one row each
+                rows.append((workload, dataset, x_name, float(own if isinstance(k, tuple) else x_value), name, n, d, r.avg_calc, r.min_calc, r.max_calc, r.std_calc, r.relative_cost, r.recall, r.speed_up, parameter, seconds))
+            found.unpersist()
+            return rows
+
+        with kept(search(METHODS["scan"])) as truth:
+            truth.count()
+            jobs = {name: [_METHODS.submit(one, name, *v) for v in versions(name, build)] for name, build in methods.items()}
+            rows = [r for own in jobs.values() for r in min((j.result() for j in own), key=lambda rs: (sum(r[7] for r in rs), rs[0][14] or 0))]
     return spark.createDataFrame(rows, SCHEMA)
 
 
@@ -128,7 +155,7 @@ def w00_default(spark: SparkSession, sf_dir: str, n_queries: int = 100, n: int =
 
 def w01_trial_effect(spark: SparkSession, sf_dir: str, avg_dims: tuple[int, ...] = (2, 4, 6, 8), rows: int | None = None, builds: int = 5, n_queries: int = 100, dataset: str = "star") -> DataFrame:
     """`on`: one build with trial and score; `off`: five without, over all their queries; `off_best` the least build's mean."""
-    v = _part({"star": features.star_features, "charhist": features.char_vectors}[dataset](spark, sf_dir), rows).persist()
+    v = _part({"star": features.star_features, "charhist": features.char_vectors}[dataset](spark, sf_dir), rows)
     n = v.count()
     d = len(v.select("vec").first()[0]) if n else 0
 
@@ -142,7 +169,6 @@ def w01_trial_effect(spark: SparkSession, sf_dir: str, avg_dims: tuple[int, ...]
     on = [later("w01", dataset, "avg_dims", a, v, {"on": _tree(clusterer=MedoidClusterer(avg_dims=a))}, n_queries) for a in avg_dims]
     rows_off = [x for job in [_SETS.submit(off, a) for a in avg_dims] for x in job.result()]
     out = sweep(on).unionByName(spark.createDataFrame(rows_off, SCHEMA))
-    v.unpersist()
     return out
 
 
@@ -241,7 +267,7 @@ def w15_planted_clusters(spark: SparkSession, sf_dir: str, counts: tuple[int, ..
 
 def w16_k_sweep(spark: SparkSession, sf_dir: str, ks: tuple[int, ...] = (1, 5, 10, 20, 50), n: int = 10_000, n_queries: int = 100) -> DataFrame:
     sets = {"planted": _planted(spark, sf_dir, n=n), "charhist": features.char_vectors(spark, sf_dir)}
-    return sweep([later("w16", name, "k", k, v, _some(ALL), n_queries, k) for name, v in sets.items() for k in ks])
+    return sweep([later("w16", name, "k", None, v, _some(ALL), n_queries, ks) for name, v in sets.items()])
 
 
 def w17_isotropic(spark: SparkSession, sf_dir: str, n_queries: int = 100) -> DataFrame:

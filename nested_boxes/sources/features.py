@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -24,8 +28,45 @@ def char_histogram(text: Column, alphabet: str = ALPHABET) -> Column:
     return F.array(*(((F.length(low) - F.length(F.replace(low, F.lit(c), F.lit("")))).cast("double") / size) for c in alphabet))
 
 
+def dealt(frame: DataFrame) -> DataFrame:
+    """The rows over at least as many partitions as there are cores: a small file is read by one task."""
+    cores = frame.sparkSession.sparkContext.defaultParallelism
+    return frame if frame.rdd.getNumPartitions() >= cores else frame.repartition(cores)
+
+
+#: Characters that are counted at once.
+SLICE = 1 << 20
+
+
+def histograms(texts: list[str], alphabet: str = ALPHABET) -> np.ndarray:
+    """Share of each character in each text, by one pass over all of them."""
+    slot = np.full(1 << 16, len(alphabet), np.int64)
+    slot[[ord(c) for c in alphabet]] = np.arange(len(alphabet))
+    size = np.array([len(t) for t in texts], np.int64)
+    codes = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32)
+    row = np.repeat(np.arange(len(texts)), size)
+    width = len(alphabet) + 1
+    counts = np.bincount(row * width + np.where(codes < len(slot), slot[np.minimum(codes, len(slot) - 1)], len(alphabet)), minlength=len(texts) * width)
+    return counts.reshape(-1, width)[:, :-1] / np.maximum(1, size)[:, None].astype(np.float64)
+
+
 def char_vectors(spark: SparkSession, sf_dir: str, name: str = "documents", key: str = "doc_id") -> DataFrame:
-    return read(spark, sf_dir, name).select(F.col(key).alias("vec_id"), char_histogram(F.col("text")).alias("vec"))
+    """Character histograms of whole texts; the engine lowers the case, one vectorised pass counts."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts = batch.column(1).to_pylist()
+            ends = np.cumsum([len(t) for t in texts], dtype=np.int64)
+            first = 0
+            while first < len(texts):
+                before = int(ends[first - 1]) if first else 0
+                last = max(first + 1, int(np.searchsorted(ends, before + SLICE, side="right")))
+                own = histograms(texts[first:last])
+                vec = pa.ListArray.from_arrays(pa.array(np.arange(len(own) + 1) * own.shape[1], pa.int32()), pa.array(own.reshape(-1)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, last - first), vec], ["vec_id", "vec"])
+                first = last
+
+    docs = read(spark, sf_dir, name).select(F.col(key).alias("vec_id"), F.lower(F.coalesce("text", F.lit(""))).alias("low"))
+    return dealt(docs).mapInArrow(run, "vec_id long, vec array<double>")
 
 
 def scale_minmax(frame: DataFrame, columns: list[str]) -> DataFrame:

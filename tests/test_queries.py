@@ -41,7 +41,7 @@ def test_registered_workloads_are_whole(spark, monkeypatch):
     monkeypatch.setattr(workloads, "spread_of_builds", lambda v, builds, n_queries: asked.append(("w01", "star", "off", len(builds), v, None, n_queries)) or spark.createDataFrame([(1, 1.0, 1, 1, 0.0, 1.0, 0.0)], "builds int, avg_calc double, min_calc long, max_calc long, std_calc double, least_build double, std_build double"))
     monkeypatch.setattr(workloads, "sweep", lambda parts: spark.createDataFrame([], workloads.SCHEMA))
     whole = {"star": features.star_features(spark, SF).count(), "charhist": features.char_vectors(spark, SF).count(), "planted": 10_000, "emb": 500}
-    for name, sets, measured in [("w00_default", {"emb", "charhist", "planted"}, 3), ("w01_trial_effect", {"star"}, 8), ("w02a_clusterers_by_size", {"star"}, 4), ("w05_size_histograms", {"charhist"}, 1), ("w06_size_planted", {"planted"}, 4), ("w07_dims", {"planted"}, 4), ("w08_noise", {"planted"}, 4), ("w10_cost_depth", {"planted"}, 3), ("w15_planted_clusters", {"planted"}, 3), ("w16_k_sweep", {"planted", "charhist"}, 10), ("w18_ablations", {"planted", "charhist"}, 2)]:
+    for name, sets, measured in [("w00_default", {"emb", "charhist", "planted"}, 3), ("w01_trial_effect", {"star"}, 8), ("w02a_clusterers_by_size", {"star"}, 4), ("w05_size_histograms", {"charhist"}, 1), ("w06_size_planted", {"planted"}, 4), ("w07_dims", {"planted"}, 4), ("w08_noise", {"planted"}, 4), ("w10_cost_depth", {"planted"}, 3), ("w15_planted_clusters", {"planted"}, 3), ("w16_k_sweep", {"planted", "charhist"}, 2), ("w18_ablations", {"planted", "charhist"}, 2)]:
         asked.clear()
         catalog.QUERIES[name](spark, SF)
         assert len(asked) == measured, name
@@ -85,6 +85,8 @@ def test_each_bucket_is_built_once_for_all_blocks(spark):
     one = search_in_buckets(v, q, METHODS["pivot"], 3, bucket_rows=200)
     many = search_in_buckets(v, q, METHODS["pivot"], 3, bucket_rows=200, block=7)
     assert rows(one.collect()) == rows(many.collect())
+    both = search_in_buckets(v, q, METHODS["pivot"], (1, 3), bucket_rows=200)
+    assert rows(both.where("k = 3").drop("k").collect()) == rows(one.collect())
 
 
 def test_spread_over_builds(spark):
@@ -162,3 +164,12 @@ def test_forest_store_splits_replays_and_deletes(spark, tmp_path):
     assert store.load(2).members().count() == 400
     assert store.load().boxes.agg(F.max("n")).first()[0] <= 120
     assert rows(store.load().knn(q).collect()) == rows(knn(v.where("vec_id >= 50"), q, "scan").collect())
+
+
+def test_histograms_by_one_pass(spark):
+    from pyspark.sql import functions as F
+
+    texts = ["", "a", "aA é ö 字 😀", "x" * 10, "zz..::-"]
+    frame = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "i long, text string")
+    want = [r.v for r in frame.orderBy("i").select(features.char_histogram(F.col("text")).alias("v")).collect()]
+    assert features.histograms([t.lower() for t in texts]).tolist() == want
