@@ -61,6 +61,11 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.classify(docs, table(spark, sf_dir, "labels"))
 
 
+def license_base_places(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The columns of the license scan that follow from the base phrases alone."""
+    return op2_license_scan(spark, sf_dir).select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels")
+
+
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     import corpus_pipeline
 
@@ -68,7 +73,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_minhash_dedup, op2_license_scan, op3_pseudonyms, op4_language, op5_suffix_dedup, op6_packing, op7_decontaminate, op8_topk, op9_token_counts, op10_quality, pipeline]
+    own = [op1_minhash_dedup, op2_license_scan, op3_pseudonyms, op4_language, op5_suffix_dedup, op6_packing, op7_decontaminate, op8_topk, op9_token_counts, op10_quality, license_base_places, pipeline]
     return {f.__name__: f for f in own}
 
 
@@ -78,8 +83,60 @@ def oracle_sql() -> dict[str, str]:
 
 WORDS_SQL = r"regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
 
+
+
+def _runs(length: int) -> str:
+    """(doc_id, a, b): maximal runs of bytes (d.h holds them as hexadecimal digits) in strings of a length that start at another place too."""
+    return f"""SELECT doc_id, min(s) AS a, max(s) + {length} AS b FROM (
+            SELECT doc_id, s, sum(fresh) OVER (PARTITION BY doc_id ORDER BY s) AS run FROM (
+                SELECT doc_id, s, CASE WHEN s <= lag(s) OVER (PARTITION BY doc_id ORDER BY s) + {length} THEN 0 ELSE 1 END AS fresh FROM (
+                    SELECT doc_id, s, count(*) OVER (PARTITION BY k) AS times FROM (
+                        SELECT doc_id, s, hash(substr(h, 2 * s + 1, {2 * length})) AS k
+                        FROM (SELECT doc_id, h, unnest(range(0, length(h) // 2 - {length - 1})) AS s FROM d WHERE length(h) >= {2 * length}))
+                ) WHERE times > 1)) GROUP BY doc_id, run"""
+
+
 #: Where SQL can say it over whole tables in reasonable time.
 ORACLES = {
+    "op1_minhash_dedup": f"""
+        WITH RECURSIVE d AS (SELECT doc_id, {WORDS_SQL} AS w FROM documents),
+        s AS (
+            SELECT doc_id, gram, count(*) AS c
+            FROM (SELECT doc_id, hash(list_slice(w, i, i + 4)) AS gram FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 4, 1) + 1)) AS i FROM d WHERE len(w) > 0))
+            GROUP BY doc_id, gram
+        ),
+        n AS (SELECT doc_id, sum(c) AS n FROM s GROUP BY doc_id),
+        met AS (SELECT a.doc_id AS a, b.doc_id AS b, sum(least(a.c, b.c)) AS shared FROM s a JOIN s b ON a.gram = b.gram AND a.doc_id < b.doc_id GROUP BY ALL),
+        l AS (SELECT met.a, met.b FROM met JOIN n x ON x.doc_id = met.a JOIN n y ON y.doc_id = met.b WHERE 10 * shared >= 8 * (x.n + y.n - shared)),
+        e AS (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
+        reach AS (SELECT doc_id AS a, doc_id AS b FROM d UNION SELECT reach.a, e.b FROM reach JOIN e ON reach.b = e.a),
+        root AS (SELECT a AS doc_id, min(b) AS class_id FROM reach GROUP BY a),
+        k AS (SELECT class_id, count(*) AS class_size FROM root GROUP BY class_id),
+        degree AS (SELECT a AS doc_id, count(*) AS n_links FROM e GROUP BY a)
+        SELECT doc_id, class_id, class_size, coalesce(n_links, 0) AS n_links, doc_id = class_id AS is_kept
+        FROM root JOIN k USING (class_id) LEFT JOIN degree USING (doc_id)""",
+    "license_base_places": f"""
+        WITH d AS (SELECT doc_id, {WORDS_SQL} AS w FROM documents),
+        p AS (
+            SELECT doc_id, i - 1 AS place, CASE WHEN w[i] = 'cc' AND w[i + 1] = 'by' THEN 'cc-by'
+                WHEN w[i] = 'general' AND w[i + 1] = 'public' AND w[i + 2] = 'license' THEN 'gpl'
+                WHEN w[i] = 'all' AND w[i + 1] = 'rights' AND w[i + 2] = 'reserved' THEN 'reserved' END AS label
+            FROM (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS i FROM d)
+        ),
+        f AS (SELECT doc_id, count(*) AS n_base, min(place) AS first_word, max(place) AS last_word, string_agg(DISTINCT label, ',' ORDER BY label) AS base_labels FROM p WHERE label IS NOT NULL GROUP BY doc_id)
+        SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_base, 0) AS n_base, first_word, last_word, coalesce(base_labels, '') AS base_labels
+        FROM d LEFT JOIN f USING (doc_id)""",
+    "op5_suffix_dedup": f"""
+        WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+        gone AS ({_runs(400)}),
+        again AS ({_runs(256)}),
+        gaps AS (SELECT doc_id, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a), 0) AS x, a AS y FROM gone UNION ALL SELECT doc_id, max(b), 1000000000 FROM gone GROUP BY doc_id),
+        kept AS (SELECT doc_id, string_agg(substr(h, 2 * x + 1, 2 * (y - x)), '' ORDER BY x) AS rest FROM gaps JOIN d USING (doc_id) GROUP BY doc_id),
+        g AS (SELECT doc_id, CAST(sum(b - a) AS BIGINT) AS n_removed, count(*) AS n_spans FROM gone GROUP BY doc_id),
+        r AS (SELECT doc_id, CAST(sum(b - a) AS BIGINT) AS n_repeated FROM again GROUP BY doc_id)
+        SELECT doc_id, length(h) // 2 AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans,
+            sha256(unhex(coalesce(rest, h))) AS kept_sha256, coalesce(n_repeated, 0) AS n_repeated
+        FROM d LEFT JOIN g USING (doc_id) LEFT JOIN kept USING (doc_id) LEFT JOIN r USING (doc_id)""",
     "op7_decontaminate": f"""
         WITH d AS (SELECT doc_id, {WORDS_SQL} AS w FROM documents),
         b AS (SELECT CAST(item_id AS VARCHAR) AS item_id, {WORDS_SQL} AS w FROM benchmark),
