@@ -29,7 +29,7 @@ class TreeConfig:
     max_depth: int = 30
     metric: float = 2.0
     max_growth: float = 2.0
-    recluster_factor: float = 2.0
+    recluster_factor: float = 1.5
     seed: int = 42
 
 
@@ -95,7 +95,7 @@ class BoxTree:
         self._rows: dict[int, np.ndarray] = {}
         self._reach: dict[int, float] = {}
         self._leaves: LeafTable | None = None
-        self.clusterer = self.config.clusterer or MedoidClusterer(min_size=self.config.min_size)
+        self.clusterer = self.config.clusterer or MedoidClusterer()
         self.log: list[dict] = []
         self.nodes = [Node(-1, -1, 0, list(range(len(self.x))), n_total=len(self.x), n_at_build=len(self.x))]
         self._grow(0)

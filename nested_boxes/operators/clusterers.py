@@ -82,11 +82,14 @@ CELLS = 1 << 18
 
 
 class MedoidClusterer:
-    """Projected clustering around medoids, improved by replacing the medoids of poor clusters."""
+    """Projected clustering around medoids, improved by replacing the medoids of poor clusters.
+
+    At most k clusters, under the policy "scaled" no more than one for each `min_size` objects.
+    """
 
     deterministic = False
 
-    def __init__(self, k: int = 20, avg_dims: int = 8, sample: int = 3000, patience: int = 4, max_rounds: int = 20, allow_outliers: bool = True, k_policy: str = "scaled", min_size: int = 20, relative: str = "gain"):
+    def __init__(self, k: int = 20, avg_dims: int = 8, sample: int = 3000, patience: int = 4, max_rounds: int = 20, allow_outliers: bool = True, k_policy: str = "scaled", min_size: int = 5, relative: str = "gain"):
         self.relative = relative
         self.k, self.avg_dims, self.sample, self.patience, self.max_rounds = k, avg_dims, sample, patience, max_rounds
         self.allow_outliers, self.k_policy, self.min_size = allow_outliers, k_policy, min_size

@@ -364,7 +364,7 @@ for _key, _args in (("shift_replicas_1", (3, False)), ("shift_replicas_d", (2, T
 
 @query()
 def explained_variance_planted(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return measures.explained_variance(G.planted_hierarchy(spark, n=2000))
+    return measures.explained_variance(G.planted_hierarchy(spark, n=10_000))
 
 
 @query()

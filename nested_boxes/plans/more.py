@@ -16,6 +16,7 @@ from ..operators import boxes as B
 from ..operators import knn as K
 from ..operators.store import ForestStore
 from ..sources import features as S
+from ..sources import generators
 from ..streaming import streams
 from . import measures, workloads
 from .catalog import BOX_SQL, EMB_SQL, HIST_SQL, L2_SQL, _asks, _emb, _label_boxes, knn_sql, query
@@ -98,14 +99,13 @@ def members_of_open_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return v.join(B.gaps(_asks(v), boxes).where(F.round("gap", 9) <= 0.02).select("label"), "label", "left_semi").select("vec_id")
 
 
-_PAIRS = f"WITH v AS ({EMB_SQL}) SELECT q.vec_id AS a_id, o.vec_id AS b_id, {L2_SQL} AS raw FROM v q JOIN v o ON q.vec_id % 50 = 0 AND o.vec_id % 50 = 0 AND q.vec_id < o.vec_id"
+_PAIRS = f"WITH v AS ({EMB_SQL}) SELECT q.vec_id AS a_id, o.vec_id AS b_id, {L2_SQL} AS raw FROM v q JOIN v o ON q.vec_id % 100 = 0 AND q.vec_id <> o.vec_id"
 
 
 def _pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Distances between all of a stated set (every fiftieth)."""
-    v = _emb(spark, sf_dir).where("vec_id % 50 = 0")
-    a, b = v.select(F.col("vec_id").alias("a_id"), F.col("vec").alias("a")), v.select(F.col("vec_id").alias("b_id"), F.col("vec").alias("b"))
-    return a.join(F.broadcast(b), F.col("a_id") < F.col("b_id")).select("a_id", "b_id", V.dist_l2(F.col("a"), F.col("b")).alias("raw"))
+    """Distances of the stated queries to all other vectors."""
+    v = S.embeddings(spark, sf_dir)
+    return v.join(F.broadcast(_asks(v)), F.col("q_id") != F.col("vec_id")).select(F.col("q_id").alias("a_id"), F.col("vec_id").alias("b_id"), V.dist_l2(F.col("q_vec"), F.col("vec")).alias("raw"))
 
 
 @query(f"SELECT a_id, b_id, round(raw, 6) AS dist FROM ({_PAIRS})")
@@ -282,9 +282,10 @@ def outlier_share_local_reduction(spark: SparkSession, sf_dir: str) -> DataFrame
 
 @query()
 def rect_tree_against_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Cost of rectangle trees as a share of the scan's, by dimensions: the point from which they are no help."""
-    planted = [workloads.later("report", "planted", "d", d, workloads._planted(spark, sf_dir, n=2000, d=d), {"rect_tree": None}, 50) for d in (4, 8, 16, 32, 64)]
-    return workloads.sweep(planted).select(F.col("x_value").cast("int").alias("d"), "n", "avg_calc", "relative_cost", (F.col("relative_cost") < 1).alias("helps"))
+    """Cost of rectangle trees as a share of the scan's, by how many of the embeddings' dimensions are used: the point from which they are no help."""
+    v = S.embeddings(spark, sf_dir)
+    parts = [workloads.later("report", "emb", "d", d, generators.take_dims(v, d), {"rect_tree": None}) for d in (2, 4, 8, 16, 32, 64)]
+    return workloads.sweep(parts).select(F.col("x_value").cast("int").alias("d"), "n", "avg_calc", "relative_cost", (F.col("relative_cost") < 1).alias("helps"))
 
 
 @query()
@@ -311,7 +312,7 @@ def clustering_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How well a root clustering meets the planted top clusters: each found cluster with the one it overlaps most."""
     from ..operators.clusterers import MedoidClusterer
 
-    planted = workloads._planted(spark, sf_dir, n=2000)
+    planted = workloads._planted(spark, sf_dir, n=10_000)
 
     def run(data: pd.DataFrame) -> pd.DataFrame:
         data = data.sort_values("vec_id")

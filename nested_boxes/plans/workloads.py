@@ -31,7 +31,7 @@ ALL = ["scan", "box_tree", "rect_tree", "pca_rect_tree", "cutoff_rect_tree", "lo
 
 #: Values tried for a method's parameter of dimensionality, and the method with one.
 TUNED: dict[str, tuple[tuple[int, ...], Callable[[int], Callable]]] = {
-    "box_tree": ((8, 16, 32), lambda a: lambda x, ids: BoxTree(x, ids, medoid_config(avg_dims=a))),
+    "box_tree": ((8, 16, 32, 48), lambda a: lambda x, ids: BoxTree(x, ids, medoid_config(avg_dims=a))),
     "pca_rect_tree": ((4, 8, 16), lambda r: lambda x, ids: ReducedRectTree(x, ids, "pca", r, insert="one_by_one", width=4)),
     "cutoff_rect_tree": ((4, 8, 16), lambda r: lambda x, ids: ReducedRectTree(x, ids, "cutoff", r, insert="one_by_one", width=4)),
     "local_reduction": ((8, 16, 32), lambda r: lambda x, ids: LocalReductionIndex(x, ids, max_dim=r)),
@@ -284,12 +284,25 @@ class Switched:
         return self.tree.search(q, k, **self.switches)
 
 
-def w18_ablations(spark: SparkSession, sf_dir: str, n: int = 10_000, n_queries: int = 100) -> DataFrame:
+def w18_ablations(spark: SparkSession, sf_dir: str, n: int = 10_000, n_queries: int = 100, avg_dims: int = 32) -> DataFrame:
     """What each part of the method brings, on planted clusters and on histograms."""
-    switches = ["box_tree", "box_tree_single_run", "box_tree_flat", "box_tree_no_outliers", "box_tree_compact", "box_tree_subtree_tests"]
+    def tree(clusterer: dict | None = None, **config: object) -> Callable:
+        return _tree(clusterer=MedoidClusterer(avg_dims=avg_dims, **(clusterer or {})), **config)
+
+    switches = {
+        "box_tree": tree(),
+        "box_tree_single_run": tree(trial_and_score=False),
+        "box_tree_flat": tree(max_depth=1),
+        "box_tree_no_outliers": tree({"allow_outliers": False}),
+        "box_tree_compact": tree(criterion="compactness"),
+        "box_tree_subtree_tests": tree(test_scope="subtree"),
+        "box_tree_fixed_count": tree({"k_policy": "fixed"}),
+        "box_tree_plain_offsets": tree({"relative": "none"}),
+        "box_tree_park_last": lambda x, ids: Switched(tree()(x, ids), park_last=True),
+        "box_tree_path_max": lambda x, ids: Switched(tree()(x, ids), bound="path_max"),
+    }
     sets = {"planted": _planted(spark, sf_dir, n=n), "charhist": features.char_vectors(spark, sf_dir)}
-    order = {"box_tree_park_last": lambda x, ids: Switched(PLAIN["box_tree"](x, ids), park_last=True), "box_tree_path_max": lambda x, ids: Switched(PLAIN["box_tree"](x, ids), bound="path_max")}
-    return sweep([later("w18", name, "switch", 0, v, {s: PLAIN[s] for s in switches} | order, n_queries) for name, v in sets.items()])
+    return sweep([later("w18", name, "switch", 0, v, switches, n_queries) for name, v in sets.items()])
 
 
 def tune(vectors: DataFrame, name: str, grid: list[int], build: Callable[[int], Callable], n_queries: int = 50) -> tuple[int, DataFrame]:
