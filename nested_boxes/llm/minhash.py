@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from . import keyfilter
 from .graph import components
-from .textcore import Words, as_bytes, cut, everything, mix, named, pieces, prepare, text_buffer
+from .textcore import Words, as_bytes, cut, everything, mix, named, pieces, prepare, text_buffer, trim
 
 SHINGLE = 5
 SIZE = 128
@@ -37,7 +37,7 @@ THRESHOLD = 0.8
 #: Estimates outside are decided without counting: over three standard deviations (0.035) from the threshold.
 SURE_NO, SURE_YES = 0.66, 0.93
 #: Buckets of more nodes are compared block against block; a block has about so many nodes and words at most.
-LARGE, BLOCK_NODES, BLOCK_WORDS = 16, 1024, 1_000_000
+LARGE, BLOCK_NODES, BLOCK_WORDS = 16, 768, 500_000
 #: Shingles in at least this share of a block's nodes are counted by a dense product, so many at a time; others by their lists.
 DENSE_SHARE, DENSE_COLUMNS, LISTED = 1 / 16, 4096, 1 << 22
 
@@ -287,12 +287,17 @@ def large_links(mates: DataFrame, nodes: DataFrame, large: DataFrame, bags: Data
         for batch in batches:
             yield batch.set_column(1, "bands", pa.array([k.tobytes() for k in band_keys(signatures(batch.column(1)))], pa.binary()))
 
+    def linked(part: pa.Table) -> pa.Table:
+        found = block_links(part, threshold)
+        trim()
+        return found
+
     own = nodes.select("node", "sig", F.col("n").alias("copies")).join(large.hint("merge"), "node").mapInArrow(keyed, "node long, bands binary, copies long, large long").join(bags.hint("merge"), "node").select("node", "bands", "copies", "large", "bag.keys", "bag.counts")
     blocks = F.greatest(F.ceil(F.col("n") / BLOCK_NODES), F.ceil(F.col("words") / BLOCK_WORDS)).cast("int")
     dealt = mates.where(F.col("n") > LARGE).withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("node", "band"), "blocks").cast("int"))
     met = dealt.select("node", "band", "place", "block", F.explode(F.expr("sequence(0, blocks - 1)")).alias("other"))
     pairs = met.select("node", "band", "place", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), (F.col("block") > F.col("other")).cast("int").alias("side"))
-    return pairs.join(own.hint("merge"), "node").groupBy("band", "low", "high").applyInArrow(lambda part: block_links(part, threshold), "a long, b long, n long")
+    return pairs.join(own.hint("merge"), "node").groupBy("band", "low", "high").applyInArrow(linked, "a long, b long, n long")
 
 
 def links_of(docs: DataFrame, nodes: DataFrame, doc_id: str, text: str, threshold: float = THRESHOLD) -> tuple[DataFrame, DataFrame]:
