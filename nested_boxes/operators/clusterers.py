@@ -175,9 +175,9 @@ class DenseBoxClusterer:
 
     deterministic = True
 
-    def __init__(self, alpha: float = 0.001, beta: float = 0.25, bins: int = 10, max_outer: int = 100, width_sample: int = 2500, max_clusters: int = 200, max_visits: int = 300, trials: int = 10):
+    def __init__(self, alpha: float = 0.001, beta: float = 0.25, bins: int = 10, max_outer: int = 100, width_sample: int = 2500, max_clusters: int = 200, max_visits: int = 300, trials: int = 10, sample: int = 3000):
         self.alpha, self.beta, self.bins, self.max_outer, self.width_sample = alpha, beta, bins, max_outer, width_sample
-        self.max_clusters, self.max_visits, self.trials = max_clusters, max_visits, trials
+        self.max_clusters, self.max_visits, self.trials, self.sample = max_clusters, max_visits, trials, sample
 
     def best_box(self, close: np.ndarray, least: int) -> tuple[float, np.ndarray]:
         """The dimension set with the highest log quality: support times (1/beta)**size, by branch and bound."""
@@ -217,11 +217,11 @@ class DenseBoxClusterer:
             if len(left) < least:
                 break
             best, found = -np.inf, None
-            for m in rng.choice(left, min(self.trials, len(left)), replace=False):
-                close = self.close(x[left], x[m], width)
-                value, dims = self.best_box(close, least)
+            work = left if len(left) <= self.sample else rng.choice(left, self.sample, replace=False)  # the dimensions are found on a sample
+            for m in rng.choice(work, min(self.trials, len(work)), replace=False):
+                value, dims = self.best_box(self.close(x[work], x[m], width), max(2, int(np.ceil(least * len(work) / len(left)))))
                 if len(dims) and value > best:
-                    best, found = value, (close[:, dims].all(axis=1), dims)
+                    best, found = value, (self.close(x[left], x[m], width)[:, dims].all(axis=1), dims)
             if found is None:
                 break
             clusters.append(SubspaceCluster(left[found[0]], found[1]))
