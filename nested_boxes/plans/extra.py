@@ -3,15 +3,17 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import sqlfunctions, udfs
 from ..functions import vectors as V
+from ..functions.kernels import pair_scalars
 from ..operators import boxes as B
 from ..operators import joins
 from ..operators import knn as K
@@ -175,11 +177,39 @@ _D = "list_transform(list_zip(a.vec, b.vec), lambda x: abs(x[1] - x[2]))"
     round(pow(list_sum(list_transform({_D}, lambda x: x * x * x)), 1.0 / 3), 6) AS l3, round(list_max({_D}), 6) AS linf, round(list_dot_product(a.vec, b.vec), 6) AS dot,
     round(list_cosine_similarity(a.vec, b.vec), 6) AS cosine FROM v a JOIN v b ON a.vec_id % 100 = 0""")
 def vector_scalars(spark: SparkSession, sf_dir: str) -> DataFrame:
-    v = S.embeddings(spark, sf_dir)
-    a, b = v.where("vec_id % 100 = 0").select(F.col("vec_id").alias("a_id"), F.col("vec").alias("a")), v.select(F.col("vec_id").alias("b_id"), F.col("vec").alias("b"))
+    """Six scalars of every stated query with every vector: whole vectors in Arrow batches, those with gaps or of odd lengths by the column forms."""
+    return scalars_of_pairs(S.embeddings(spark, sf_dir))
+
+
+#: Pairs of one batch that leaves a worker.
+PAIRS = 1 << 14
+
+
+def scalars_of_pairs(v: DataFrame) -> DataFrame:
+    d = v.where("vec IS NOT NULL").select(F.mode(F.size("vec")).alias("d")).first().d  # one row
+    whole = F.col("vec").isNotNull() & (F.size("vec") == F.lit(d)) & ~F.exists("vec", lambda x: x.isNull())
+    v = v.withColumn("whole", F.coalesce(whole, F.lit(False)))
+    a = v.where("vec_id % 100 = 0").select(F.col("vec_id").alias("a_id"), F.col("vec").alias("a"), F.col("whole").alias("a_whole"))
+    b = v.select(F.col("vec_id").alias("b_id"), F.col("vec").alias("b"), F.col("whole").alias("b_whole"))
+    asks = a.where("a_whole").select("a_id", "a").toPandas()  # the stated queries
+    held = v.sparkSession.sparkContext.broadcast((asks["a_id"].to_numpy(np.int64), K.matrix(asks["a"])))
     x, y = F.col("a"), F.col("b")
     forms = {"l1": V.dist_l1(x, y), "l2": V.dist_l2(x, y), "l3": V.dist_lp(x, y, 3.0), "linf": V.dist_linf(x, y), "dot": V.dot(x, y), "cosine": V.cosine(x, y)}
-    return b.join(F.broadcast(a)).select("a_id", "b_id", *(F.round(f, 6).alias(n) for n, f in forms.items()))
+    names = list(forms)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, own = held.value
+        for batch in batches:
+            cells = batch.column(1).flatten().to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1)
+            step = max(1, PAIRS // max(1, len(ids)))
+            for i in range(0, batch.num_rows if len(ids) else 0, step):
+                part = pair_scalars(own, cells[i : i + step])
+                b_ids = np.repeat(batch.column(0).slice(i, step).to_numpy(), len(ids))
+                yield pa.RecordBatch.from_arrays([pa.array(np.tile(ids, len(b_ids) // len(ids))), pa.array(b_ids), *(pa.array(part[n].reshape(-1)) for n in names)], ["a_id", "b_id", *names])
+
+    dense = S.dealt(b.where("b_whole").select("b_id", "b")).mapInArrow(run, "a_id long, b_id long, " + ", ".join(f"{n} double" for n in forms))
+    odd = b.where("NOT b_whole").join(F.broadcast(a)).unionByName(b.where("b_whole").join(F.broadcast(a.where("NOT a_whole"))))
+    return dense.unionByName(odd.select("a_id", "b_id", *(f.alias(n) for n, f in forms.items()))).select("a_id", "b_id", *(F.round(n, 6).alias(n) for n in forms))
 
 
 @query(f"WITH v AS ({HIST_SQL}) SELECT a.vec_id AS a_id, b.vec_id AS b_id FROM v a JOIN v b ON a.vec_id < b.vec_id AND round(sqrt(list_sum(list_transform({_D}, lambda x: x * x))), 9) <= 0.01")
