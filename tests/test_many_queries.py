@@ -43,3 +43,12 @@ def test_no_join_query_searches_alone(monkeypatch):
 
     got = _found_by(index, pd.DataFrame({"q_id": ids, "q_vec": list(x)}), 3)
     assert len(got) == 3 * len(x)
+
+
+@pytest.mark.parametrize("k", [1, 5, 2000])
+@pytest.mark.parametrize("name", ["rect_tree", "rect_tree_one_by_one", "pca_rect_tree", "cutoff_rect_tree", "local_reduction"])
+def test_compared_indexes_answer_all_queries_as_one_by_one(k, name):
+    x, ids = tied()
+    for rows in (0, 1, 400):
+        index = METHODS[name](x[:rows], ids[:rows])
+        same(index, np.concatenate([x[::13], x[:20] + 0.3, x[3:4]]), k)
