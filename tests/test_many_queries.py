@@ -52,3 +52,11 @@ def test_compared_indexes_answer_all_queries_as_one_by_one(k, name):
     for rows in (0, 1, 400):
         index = METHODS[name](x[:rows], ids[:rows])
         same(index, np.concatenate([x[::13], x[:20] + 0.3, x[3:4]]), k)
+
+
+def test_fifth_distances_of_all_queries_are_those_of_single_searches():
+    """The radii of the level filter."""
+    x, ids = tied()
+    tree = METHODS["box_tree_single_run"](x, ids)
+    got = [float(d[-1]) for _, d in tree.search_many(x[::7], 5)]
+    np.testing.assert_allclose(got, [tree.search(q, 5)[1][-1] for q in x[::7]], rtol=0, atol=1e-12)
