@@ -160,7 +160,7 @@ def weighted_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
         x, ids = K.matrix(pdf["vec"]), pdf["vec_id"].to_numpy(np.int64)
         out = []
         for name, build in (("axis", _SINGLE), ("rotated", VARIANTS["rotated_hull"])):
-            costs = [tree.search(q, 5)[2] for tree in [build(x, ids)] for q in x[ids % 100 == 0]]
+            costs = [c for _, _, c in build(x, ids).search_counted(x[ids % 100 == 0], 5)]
             out.append((name, len(costs), float(np.mean([c.n_calc for c in costs] or [0])), float(np.mean([c.n_dim_ops for c in costs] or [0]))))
         return pd.DataFrame(out, columns=["hull", "n_queries", "avg_calc", "avg_dim_ops"])
 
