@@ -158,14 +158,15 @@ def weighted_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("vec_id")
         x, ids = K.matrix(pdf["vec"]), pdf["vec_id"].to_numpy(np.int64)
-        out = []
-        for name, build in (("axis", _SINGLE), ("rotated", VARIANTS["rotated_hull"])):
-            costs = [c for _, _, c in build(x, ids).search_counted(x[ids % 100 == 0], 5)]
-            out.append((name, len(costs), float(np.mean([c.n_calc for c in costs] or [0])), float(np.mean([c.n_dim_ops for c in costs] or [0]))))
-        return pd.DataFrame(out, columns=["hull", "n_queries", "avg_calc", "avg_dim_ops"])
-
-    rows, _ = K.bucketed(S.char_vectors(spark, sf_dir), K.BUCKET_ROWS)
-    return rows.groupBy("bucket").applyInPandas(run, "hull string, n_queries long, avg_calc double, avg_dim_ops double")
+        name = pdf["hull"].iloc[0]
+        costs = [c for _, _, c in hulls[name](x, ids).search_counted(x[ids % 100 == 0], 5)]
+        return pd.DataFrame([(name, len(costs), float(np.mean([c.n_calc for c in costs] or [0])), float(np.mean([c.n_dim_ops for c in costs] or [0])))], columns=["hull", "n_queries", "avg_calc", "avg_dim_ops"])
+
+    hulls = {"axis": _SINGLE, "rotated": VARIANTS["rotated_hull"]}
+    rows, n_buckets = K.bucketed(S.char_vectors(spark, sf_dir), K.BUCKET_ROWS)
+    rows = rows.withColumn("hull", F.explode(F.array(*map(F.lit, hulls))))
+    # whole groups are dealt by a hash: over several times as many tasks few meet in one
+    return rows.repartition(8 * n_buckets, "bucket", "hull").groupBy("bucket", "hull").applyInPandas(run, "hull string, n_queries long, avg_calc double, avg_dim_ops double")
 
 
 # scalars
