@@ -154,7 +154,7 @@ def build_effort(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def weighted_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Dimensions touched (box dimensions and whole vectors) instead of calculations, for straight and rotated boxes."""
+    """Dimensions touched (box dimensions and whole vectors) instead of calculations, for straight and rotated boxes: one tree of each over all documents."""
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("vec_id")
         x, ids = K.matrix(pdf["vec"]), pdf["vec_id"].to_numpy(np.int64)
@@ -163,10 +163,10 @@ def weighted_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
         return pd.DataFrame([(name, len(costs), float(np.mean([c.n_calc for c in costs] or [0])), float(np.mean([c.n_dim_ops for c in costs] or [0])))], columns=["hull", "n_queries", "avg_calc", "avg_dim_ops"])
 
     hulls = {"axis": _SINGLE, "rotated": VARIANTS["rotated_hull"]}
-    rows, n_buckets = K.bucketed(S.char_vectors(spark, sf_dir), K.BUCKET_ROWS)
-    rows = rows.withColumn("hull", F.explode(F.array(*map(F.lit, hulls))))
+    # costs are those of one tree, so all rows are one bucket, whatever their number
+    rows = S.char_vectors(spark, sf_dir).withColumns({"bucket": F.lit(0), "hull": F.explode(F.array(*map(F.lit, hulls)))})
     # whole groups are dealt by a hash: over several times as many tasks few meet in one
-    return rows.repartition(8 * n_buckets, "bucket", "hull").groupBy("bucket", "hull").applyInPandas(run, "hull string, n_queries long, avg_calc double, avg_dim_ops double")
+    return rows.repartition(8, "bucket", "hull").groupBy("bucket", "hull").applyInPandas(run, "hull string, n_queries long, avg_calc double, avg_dim_ops double")
 
 
 # scalars
